@@ -47,10 +47,10 @@ TEMPLATES = {
 NOT_WORD = r"[\x00-\x2F\x3A-\x60\x7B-\x7F]+"
 
 GRAM = 2
-#: Function words: a text that shares only these with the templates can't hold MIN_SCORE of the pairs of any of them, so its pairs needn't be looked up.
-FUNCTION_WORDS = frozenset("a all an and any are as by can charge copy do following for free from in including is it kind limited may not of on or out person that the this to under use version with without work you your 0 2 3 4".split())
+#: Function words and short words that are common in some language: a text that shares only these with the templates can't hold MIN_SCORE of the pairs of any of them, so its pairs needn't be looked up.
+FUNCTION_WORDS = frozenset("a all an and any are as by can charge copy do following for free from in including is it kind limited may not of on or out person that the this to under use version with without work you your 0 2 3 4 but file gnu met mit nc nd sa source".split())
 #: Share of a template's pairs that a verified span holds.
-MIN_SCORE = 0.8
+MIN_SCORE = 0.85
 #: Diagonals of one template this near are merged.
 MERGE_WORDS = 2
 
