@@ -6,6 +6,7 @@ from collections.abc import Callable
 
 from pyspark.sql import DataFrame, SparkSession
 
+from pixelmill.llm.html_text import op10_html_text
 from pixelmill.llm.license_scan import op1_license_scan
 from pixelmill.llm.secret_scan import op2_secret_scan
 from pixelmill.llm.packing import op6_best_fit_packing
@@ -18,7 +19,7 @@ from pixelmill.llm.url_filter import op9_url_filter
 
 
 def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
-    fns = [op1_license_scan, op2_secret_scan, op3_rendezvous_shards, op4_simhash_groups, op5_quality_rules, op6_best_fit_packing, op7_sentencepiece_codec, op8_impact_topk, op9_url_filter]
+    fns = [op1_license_scan, op2_secret_scan, op3_rendezvous_shards, op4_simhash_groups, op5_quality_rules, op6_best_fit_packing, op7_sentencepiece_codec, op8_impact_topk, op9_url_filter, op10_html_text]
     return {f.__name__: f for f in fns}
 
 
