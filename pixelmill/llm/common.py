@@ -3,6 +3,7 @@
 from __future__ import annotations
 
 import tempfile
+import uuid
 
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
@@ -26,8 +27,30 @@ def ensure_checkpoints(spark: SparkSession) -> None:
     sc.setCheckpointDir(tempfile.mkdtemp(prefix="pixelmill-checkpoints-"))
 
 
+def checkpoint_folder(spark: SparkSession) -> str:
+    """The folder for checkpoints, which all executors share."""
+    ensure_checkpoints(spark)
+    return spark.conf.get("spark.checkpoint.dir", None) or spark.sparkContext._jsc.sc().getCheckpointDir().get()
+
+
 def cut_lineage(df: DataFrame) -> DataFrame:
-    """A reliable checkpoint: it outlives lost executors, and what stands above it is not computed twice."""
+    """df as a table written to the shared folder: it outlives lost executors, and what stands above it is not computed twice."""
+    spark = df.sparkSession
+    path = f"{checkpoint_folder(spark)}/table-{uuid.uuid4().hex}"
+    df.write.parquet(path)
+    out = spark.read.schema(df.schema).parquet(path)
+    out._written_to = path
+    return out
+
+
+def discard(df: DataFrame) -> None:
+    """Delete the table behind a frame of cut_lineage, once nothing reads it any more."""
+    path = df.sparkSession._jvm.org.apache.hadoop.fs.Path(df._written_to)
+    path.getFileSystem(df.sparkSession._jsc.hadoopConfiguration()).delete(path, True)
+
+
+def numbered_rows(df: DataFrame) -> DataFrame:
+    """A reliable checkpoint of df, whose partitions are fixed, so that row_id() gives each row one number in every job."""
     ensure_checkpoints(df.sparkSession)
     return df.checkpoint(eager=True)
 

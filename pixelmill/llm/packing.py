@@ -18,7 +18,7 @@ from collections.abc import Iterator
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from pixelmill.llm.common import cut_lineage, table, text_of, worker_store
+from pixelmill.llm.common import cut_lineage, numbered_rows, row_id, table, text_of, worker_store
 
 CAPACITY, END_ID = 4096, 1
 #: A partition holds about so many bins, and so many items at most on average: bounds of one task's memory.
@@ -181,7 +181,7 @@ def pack(pieces: DataFrame, capacity: int = CAPACITY) -> DataFrame:
     pieces has to be a checkpoint or a table, as its rows are numbered.
     """
     columns = pieces.columns
-    numbered = pieces.withColumn("item", F.monotonically_increasing_id())
+    numbered = pieces.withColumn("item", row_id())
     full = numbered.where(F.col("length") == capacity).select(*columns, (-F.col("item") - 1).alias("sequence_id"), F.lit(0).cast("long").alias("offset"), F.lit(True).alias("bins_certified"))
     rest = numbered.where(F.col("length") < capacity)
     total = rest.agg(F.coalesce(F.sum("length"), F.lit(0)).alias("tokens"), F.count(F.lit(1)).alias("items")).first()
@@ -211,7 +211,7 @@ def pack(pieces: DataFrame, capacity: int = CAPACITY) -> DataFrame:
 
 def pack_documents(df: DataFrame, path: str | None = None, text: str = "text", key: str = "doc_id", capacity: int = CAPACITY, with_ids: bool = False) -> DataFrame:
     """A row for each piece: key, piece, start, length, ids_crc32 (and ids, little-endian), sequence_id, offset, bins_certified."""
-    pieces = cut_lineage(token_pieces(df, path or default_tokenizer(), text, key, capacity, with_ids))
+    pieces = numbered_rows(token_pieces(df, path or default_tokenizer(), text, key, capacity, with_ids))
     return pack(pieces, capacity).withColumnRenamed("key", key)
 
 

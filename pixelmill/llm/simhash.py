@@ -25,7 +25,7 @@ from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 from pyspark.sql import Window
 
-from pixelmill.llm.common import cut_lineage, table, text_of
+from pixelmill.llm.common import cut_lineage, discard, table, text_of
 
 BITS = 64
 #: Fixed values of the query's contract.
@@ -135,11 +135,14 @@ def components(edges: DataFrame, a: str, b: str) -> DataFrame:
             return now.select(F.col("u").alias("node"), F.col("v").alias("root")).unionByName(now.select(F.col("v").alias("node"), F.col("v").alias("root")).distinct())
         before = mark
         both = now.unionByName(now.select(F.col("v").alias("u"), F.col("u").alias("v")))
-        least = F.least("u", F.min("v").over(Window.partitionBy("u")))
-        large = both.withColumn("m", least).where("v > u").select(F.col("v").alias("u"), F.col("m").alias("v")).where("u <> v").distinct()
-        least = F.min("v").over(Window.partitionBy("u"))
-        small = large.withColumn("m", least)
-        now = cut_lineage(small.select(F.col("v").alias("u"), F.col("m").alias("v")).unionByName(small.select("u", F.col("m").alias("v"))).where("u <> v").distinct())
+        least = both.groupBy("u").agg(F.min("v").alias("m"))
+        # Each neighbour above u is tied to the least of u and its neighbours.
+        large = both.where("v > u").join(least, "u").select(F.col("v").alias("u"), F.least("u", "m").alias("v")).distinct()
+        # Each node and its neighbours below are tied to the least of them.
+        least = large.groupBy("u").agg(F.min("v").alias("m"))
+        small = large.join(least, "u").where("v <> m").select(F.col("v").alias("u"), F.col("m").alias("v")).unionByName(least.select("u", F.col("m").alias("v")))
+        old, now = now, cut_lineage(small.where("u <> v").distinct())
+        discard(old)
 
 
 def covering_links(fps: DataFrame, radius: int) -> DataFrame:

@@ -20,7 +20,7 @@ from __future__ import annotations
 from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
-from pixelmill.llm.common import cut_lineage, table
+from pixelmill.llm.common import cut_lineage, row_id, table
 
 K, SCALE, EVERY = 5, 256, 50
 #: Rows of a block of vectors and of a block of queries: bounds of one task's memory.
@@ -93,7 +93,7 @@ class ImpactIndex:
 
 def top_k(vectors: DataFrame, is_query, k: int = K, block_rows: int = BLOCK_ROWS, query_rows: int = QUERY_ROWS) -> DataFrame:
     """(query_id, rank, vec_id, score) for the rows of ``vectors`` (key, v) where is_query holds, against all rows but the query's own."""
-    numbered = cut_lineage(vectors.withColumn("row", F.monotonically_increasing_id()))
+    numbered = cut_lineage(vectors.withColumn("row", row_id()))
     sizes = numbered.agg(F.count(F.lit(1)).alias("n"), F.count_if(is_query).alias("q"), F.max(F.size("v")).alias("dims")).first()
     blocks, tiles, dims = max(1, -(-sizes["n"] // block_rows)), max(1, -(-sizes["q"] // query_rows)), sizes["dims"] or 1
     each = lambda n: F.explode(F.sequence(F.lit(0), F.lit(n - 1)))
