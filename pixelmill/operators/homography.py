@@ -157,7 +157,7 @@ def adjacency_round(lists: DataFrame) -> DataFrame:
     """
     spark = lists.sparkSession
     spark.udtf.register("adjacency_merge", AdjacencyMerge)
-    return spark.sql("SELECT src, dst, hops FROM adjacency_merge(TABLE({t}) PARTITION BY vertex ORDER BY flag, sender, dst)", t=lists)
+    return spark.sql("SELECT src, dst, hops FROM adjacency_merge(TABLE({t}) PARTITION BY vertex ORDER BY (flag, sender, dst))", t=lists)
 
 
 class _AdjacencyMerge:

@@ -6,10 +6,14 @@ from collections.abc import Callable
 
 from pyspark.sql import DataFrame, SparkSession
 
+from pixelmill import workloads
+from pixelmill.operators import relational
+from pixelmill.streaming import queries as streams
+
 
 def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
-    return {}
+    return {**workloads.QUERIES, **relational.QUERIES, **streams.QUERIES}
 
 
 def oracle_sql() -> dict[str, str]:
-    return {}
+    return {**workloads.ORACLES, **relational.ORACLES, **streams.ORACLES}
