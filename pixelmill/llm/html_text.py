@@ -23,6 +23,7 @@ from collections.abc import Iterator
 
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
+from pyspark.sql import types as T
 
 from pixelmill.llm.common import table, text_of
 from pixelmill.llm.url_filter import host_and_path
@@ -227,7 +228,7 @@ def decide(pages: list[list[tuple[int, str]]]) -> list[tuple[str, int, int]]:
 def extract_text(df: DataFrame, html: str = "html", url: str = "url", key: str = "page_id", chunk_pages: int = CHUNK_PAGES) -> DataFrame:
     """One row for each row of df: key, url, text, n_chars, n_repeated (tokens in repeated runs), n_dropped (undecided blocks that went)."""
     rows = df.select(F.col(key).alias("key"), F.col(url).alias("url"), host_and_path(text_of(url))[0].alias("host"), text_of(html).alias("html"))
-    schema = rows.drop("html").schema.add("roles", "array<int>").add("texts", "array<string>").add("chunk", "long")
+    schema = rows.drop("html").schema.add("roles", T.ArrayType(T.IntegerType())).add("texts", T.ArrayType(T.StringType())).add("chunk", "long")
 
     def read(batches: Iterator) -> Iterator:
         import zlib

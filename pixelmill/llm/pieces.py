@@ -18,6 +18,7 @@ from collections.abc import Iterator
 
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
+from pyspark.sql import types as T
 
 from pixelmill.llm.common import table, text_of, worker_store
 
@@ -141,7 +142,7 @@ def default_model() -> str:
 def encode(df: DataFrame, path: str, keep: list[Column], text: str = "text") -> DataFrame:
     """The kept columns and ids (array of int) for each row."""
     rows = df.select(*keep, text_of(text).alias("__text"))
-    schema = rows.drop("__text").schema.add("ids", "array<int>")
+    schema = rows.drop("__text").schema.add("ids", T.ArrayType(T.IntegerType()))
 
     def run(batches: Iterator) -> Iterator:
         import numpy as np

@@ -102,7 +102,7 @@ def measure(text: str) -> tuple:
             for k, most in TOP_SHARE.items():
                 h = _grams(ids, k)
                 _, at, times = np.unique(h, return_index=True, return_counts=True)
-                best = int(times.argmax())
+                best = int(np.lexsort((at, -times))[0])  # of equally frequent ones the one that starts first
                 if times[best] > 1:
                     share = float(sizes[at[best] : at[best] + k].sum() * times[best]) / whole
                     top = max(top, share)
@@ -150,4 +150,4 @@ def keep_good(df: DataFrame, text: str = "text") -> DataFrame:
 
 def op5_quality_rules(spark: SparkSession, sf_dir: str) -> DataFrame:
     judged = judge(table(spark, sf_dir, "documents", "doc_id", "text"), [F.col("doc_id")])
-    return judged.select("doc_id", "n_words", "word_chars", "n_symbols", "n_dup_lines", "n_repeat_words", "base_failed", "kept", "top_share", "cover_share")
+    return judged.select("doc_id", "n_words", "word_chars", "n_symbols", "n_dup_lines", "n_repeat_words", "base_failed", "kept", F.round("top_share", 9).alias("top_share"), F.round("cover_share", 9).alias("cover_share"))

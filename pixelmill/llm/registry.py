@@ -6,6 +6,7 @@ from collections.abc import Callable
 
 from pyspark.sql import DataFrame, SparkSession
 
+from pixelmill.llm import oracles
 from pixelmill.llm.html_text import op10_html_text
 from pixelmill.llm.license_scan import op1_license_scan
 from pixelmill.llm.secret_scan import op2_secret_scan
@@ -24,4 +25,4 @@ def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
 
 
 def oracle_sql() -> dict[str, str]:
-    return {}
+    return oracles.oracle_sql()
