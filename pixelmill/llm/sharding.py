@@ -13,7 +13,7 @@ from __future__ import annotations
 from pyspark.sql import Column, DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
-from pixelmill.llm.common import row_id, table, text_of
+from pixelmill.llm.common import cut_lineage, row_id, table, text_of
 
 #: Slots are counted in so many independent parts of a shard, so that no shard has to fit one task.
 SLOT_PARTS = 256
@@ -39,6 +39,8 @@ def assign_shards(df: DataFrame, key: str, weights: list[float], columns: list[C
     # A null key hashes like any other: xxhash64 passes over nulls and leaves the shard's number.
     placed = df.select(*columns, F.col(key).alias("__key"), row_id().alias("__rid"))
     placed = placed.withColumn("shard", shard_of(F.col("__key"), weights)).withColumn("grown_shard", shard_of(F.col("__key"), grown)).withColumn("__part", F.pmod(F.xxhash64("__rid"), F.lit(parts)).cast("int"))
+    # Counts and slots have to see the same numbers, whatever order the rows of df come in when they are read again.
+    placed = cut_lineage(placed)
     sizes = placed.groupBy("shard", "__part").agg(F.count(F.lit(1)).alias("__n"))
     # At most shards x parts rows: a bound that doesn't grow with the input.
     before = sizes.select(F.col("shard").alias("__s"), F.col("__part").alias("__p"), (F.sum("__n").over(Window.partitionBy("shard").orderBy("__part")) - F.col("__n")).alias("__before"))
