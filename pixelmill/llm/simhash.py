@@ -7,8 +7,8 @@ every such pair meets in some table, whatever the data.
 
 ``link_components`` gives exact groups at radius 2 or less: of the fingerprints that meet in some table, each is
 tied to itself and to its one-bit changes outside the mask; two within the radius share such a point, and points
-tie stars, so no bucket lists its pairs. ``near_groups`` is for larger radii: bucket members are compared with a
-leader, round by round, and a link counts when a wide sketch of word shingles confirms the similarity.
+tie stars, so no bucket lists its pairs. ``near_groups`` is for larger radii: bucket members are compared with
+leaders, and a link counts when a wide sketch of word shingles confirms the similarity.
 
 Defined results: null and empty texts have fingerprint zero; repeated rows and equal texts share a fingerprint
 and a group; an empty table gives an empty result; null ids are passed over when a smallest id is taken, and a
@@ -22,18 +22,23 @@ import math
 from collections.abc import Iterator
 
 from pyspark.sql import Column, DataFrame, SparkSession
-from pyspark.sql import functions as F
 from pyspark.sql import Window
+from pyspark.sql import functions as F
+from pyspark.sql import types as T
 
 from pixelmill.llm.common import cut_lineage, discard, table, text_of
 
 BITS = 64
 #: Fixed values of the query's contract.
 SEED, SHINGLE_WORDS, RADIUS = 42, 3, 2
-#: For similarity over word shingles: words in a shingle, least similarity, radius of the candidate search over single words, bits of the sketch.
-NEAR_WORDS, NEAR_SIMILARITY, NEAR_RADIUS, SKETCH_BITS = 5, 0.8, 6, 512
-#: How far below the least similarity a sketch's estimate may lie, about one standard deviation of it.
-SLACK = 0.02
+#: For similarity over word shingles: words in a shingle, least similarity, bits of the sketch that confirms it.
+NEAR_WORDS, NEAR_SIMILARITY, SKETCH_BITS = 5, 0.8, 512
+#: Candidates: so many independent fingerprints over single words, and the radius within which one of them has to agree.
+#: Several small radii find more than a large one with as many tables: a pair is missed only if all of them are too far.
+NEAR_PRINTS, NEAR_RADIUS = 4, 4
+LEADER_ROUNDS = 2
+#: How far below the least similarity a sketch's estimate may lie, about one and a half standard deviations of it.
+SLACK = 0.03
 #: Hashes turned into bits at once.
 CHUNK = 1 << 15
 
@@ -86,22 +91,22 @@ def fingerprints(df: DataFrame, text: str, keep: list[Column], shingle: int = SH
     return rows.mapInArrow(run, schema)
 
 
-def near_features(df: DataFrame, text: str, keep: list[Column], shingle: int = NEAR_WORDS, bits: int = SKETCH_BITS) -> DataFrame:
-    """The kept columns, fp over distinct words, and sketch over distinct shingles."""
+def near_features(df: DataFrame, text: str, keep: list[Column], shingle: int = NEAR_WORDS, bits: int = SKETCH_BITS, prints: int = NEAR_PRINTS) -> DataFrame:
+    """The kept columns, fps (fingerprints over distinct words) and sketch (over distinct shingles)."""
     rows = df.select(*keep, text_of(text).alias("__text"))
-    schema = rows.drop("__text").schema.add("fp", "long").add("sketch", "binary")
+    schema = rows.drop("__text").schema.add("fps", T.ArrayType(T.LongType())).add("sketch", "binary")
 
     def run(batches: Iterator) -> Iterator:
         import numpy as np
         import pyarrow as pa
 
         for batch in batches:
-            fp, sketch = [], []
+            fps, sketch = [], []
             for t in (x.as_py() for x in batch.column(batch.num_columns - 1)):
                 words = t.encode().lower().split()
-                fp.append(_majority(np.unique(_shingle_hashes(words, 1))))
+                fps.append(np.frombuffer(_sketch(np.unique(_shingle_hashes(words, 1)), BITS * prints), ">i8").astype(np.int64))
                 sketch.append(_sketch(np.unique(_shingle_hashes(words, shingle)), bits))
-            yield pa.RecordBatch.from_arrays([*batch.columns[:-1], pa.array(fp, pa.int64()), pa.array(sketch, pa.binary())], names=schema.names)
+            yield pa.RecordBatch.from_arrays([*batch.columns[:-1], pa.array(fps, pa.list_(pa.int64())), pa.array(sketch, pa.binary())], names=schema.names)
 
     return rows.mapInArrow(run, schema)
 
@@ -121,10 +126,6 @@ def table_keys(fp: Column, masks: list[int]) -> Column:
     return F.array(*(F.xxhash64(F.lit(i), fp.bitwiseAND(F.lit(m))) for i, m in enumerate(masks)))
 
 
-def hamming(a: Column, b: Column) -> Column:
-    return F.bit_count(a.bitwiseXOR(b))
-
-
 def components(edges: DataFrame, a: str, b: str) -> DataFrame:
     """(node, root): the smallest node that each node of the edges reaches. Large and small stars in turn, until nothing moves."""
     now = edges.select(F.greatest(a, b).alias("u"), F.least(a, b).alias("v")).where("u <> v").distinct()
@@ -174,34 +175,83 @@ def op4_simhash_groups(spark: SparkSession, sf_dir: str) -> DataFrame:
     return groups.select("doc_id", F.lower(F.lpad(F.hex("fp"), 16, "0")).alias("fingerprint"), "component_id")
 
 
-def sketch_agrees(a: Column, b: Column, similarity: float, bits: int = SKETCH_BITS) -> Column:
-    """Whether two sketches differ in few enough bits for a Jaccard similarity: its cosine is 2 J / (1 + J), and bits differ in proportion to the angle."""
+def most_bits(similarity: float, bits: int = SKETCH_BITS) -> int:
+    """Bits in which sketches may differ at a Jaccard similarity J: its cosine is 2 J / (1 + J), and bits differ in proportion to the angle."""
     j = similarity - SLACK
-    most = math.floor(math.acos(2 * j / (1 + j)) / math.pi * bits)
-    blocks = [F.bit_count(F.conv(F.hex(F.substring(a, 1 + 8 * i, 8)), 16, -10).cast("long").bitwiseXOR(F.conv(F.hex(F.substring(b, 1 + 8 * i, 8)), 16, -10).cast("long"))) for i in range(bits // BITS)]
-    return sum(blocks[1:], blocks[0]) <= most
+    return math.floor(math.acos(2 * j / (1 + j)) / math.pi * bits)
+
+
+def sketch_agrees(a: Column, b: Column, similarity: float, bits: int = SKETCH_BITS) -> Column:
+    """Whether two sketches differ in few enough bits for a Jaccard similarity."""
+    block = lambda x, i: F.conv(F.hex(F.substring(x, 1 + 8 * i, 8)), 16, -10).cast("long")
+    blocks = [F.bit_count(block(a, i).bitwiseXOR(block(b, i))) for i in range(bits // BITS)]
+    return sum(blocks[1:], blocks[0]) <= most_bits(similarity, bits)
 
 
-def near_groups(texts: DataFrame, similarity: float = NEAR_SIMILARITY, radius: int = NEAR_RADIUS) -> DataFrame:
-    """(node, root) over ``texts`` (h, fp, sketch; h is unique): texts that are linked, and the smallest h that each reaches.
+def _follow_leaders(members: DataFrame, similarity: float) -> DataFrame:
+    """(a, b) links in buckets k of (k, h, sketch) rows, read bucket by bucket in order: each row is linked to the leaders that it agrees with, or leads from then on. A task holds the leaders of one bucket."""
+    n = int(members.sparkSession.conf.get("spark.sql.shuffle.partitions"))
+    rows = members.select("k", "h", "sketch").repartition(n, "k").sortWithinPartitions("k", "h")
+    most = most_bits(similarity)
 
-    Texts with one fingerprint are compared with the first of them; first texts that share a bucket with its leader.
-    Those that aren't confirmed stay in the bucket and get another leader in the next round, until each has led or been confirmed.
+    def run(batches: Iterator) -> Iterator:
+        import numpy as np
+        import pyarrow as pa
+
+        key, leads, names = None, None, []
+        for batch in batches:
+            k, h = batch.column(0).to_numpy(), batch.column(1).to_pylist()
+            sketch = np.stack([np.frombuffer(x, ">u8") for x in batch.column(2).to_pylist()]).astype(np.uint64) if h else np.zeros((0, 1), np.uint64)
+            a, b = [], []
+            cuts = [0, *(np.flatnonzero(k[1:] != k[:-1]) + 1).tolist(), len(h)] if h else [0]
+            for start, end in zip(cuts, cuts[1:], strict=False):
+                if k[start] != key:
+                    key, leads, names = k[start], np.zeros((0, sketch.shape[1]), np.uint64), []
+                todo = np.arange(start, end)
+                free = np.ones(len(todo), bool)
+                for i, lead in enumerate(leads):
+                    near = np.bitwise_count(sketch[todo] ^ lead).sum(1) <= most
+                    a += [names[i]] * int(near.sum())
+                    b += [h[j] for j in todo[near]]
+                    free &= ~near
+                todo = todo[free]
+                while len(todo):
+                    lead, todo = todo[0], todo[1:]
+                    leads, names = np.vstack([leads, sketch[lead]]), [*names, h[lead]]
+                    near = np.bitwise_count(sketch[todo] ^ sketch[lead]).sum(1) <= most
+                    a += [h[lead]] * int(near.sum())
+                    b += [h[j] for j in todo[near]]
+                    todo = todo[~near]
+            yield pa.RecordBatch.from_arrays([pa.array(a, pa.string()), pa.array(b, pa.string())], names=["a", "b"])
+
+    return rows.mapInArrow(run, "a string, b string").distinct()
+
+
+def near_groups(texts: DataFrame, similarity: float = NEAR_SIMILARITY, radius: int = NEAR_RADIUS, prints: int = NEAR_PRINTS) -> DataFrame:
+    """(node, root) over ``texts`` (h, fps, sketch; h is unique): texts that are linked, and the smallest h that each reaches.
+
+    Texts with one first fingerprint are compared with the first of them; first texts that share a bucket, with its leaders.
+    Those that aren't confirmed stay in the bucket and get other leaders in the next round; after LEADER_ROUNDS rounds what
+    is left is read bucket by bucket until each text has led or been confirmed.
     """
-    first = cut_lineage(texts.groupBy("fp").agg(F.min("h").alias("h"), F.min_by("sketch", "h").alias("sketch")))
+    texts = texts.withColumn("fp", F.col("fps")[0])
+    first = cut_lineage(texts.groupBy("fp").agg(F.min("h").alias("h"), F.min_by("sketch", "h").alias("sketch"), F.min_by("fps", "h").alias("fps")))
     same = texts.alias("x").join(first.alias("f"), F.col("x.fp") == F.col("f.fp")).where((F.col("x.h") != F.col("f.h")) & sketch_agrees(F.col("x.sketch"), F.col("f.sketch"), similarity))
     edges = [cut_lineage(same.select(F.col("x.h").alias("a"), F.col("f.h").alias("b")))]
-    members = first.select("fp", F.explode(table_keys(F.col("fp"), covering_masks(radius))).alias("k"))
-    while True:
-        leads = members.groupBy("k").agg(F.min("fp").alias("lead"), F.max("fp").alias("last")).where("lead < last").drop("last")
-        met = cut_lineage(members.join(leads, "k").where("fp <> lead"))
-        if met.isEmpty():
-            break
-        pairs = met.select("lead", "fp").where(hamming(F.col("lead"), F.col("fp")) <= radius).distinct()
+    masks = covering_masks(radius)
+    keys = F.concat(*(F.transform(table_keys(F.col("fps")[i], masks), lambda k, i=i: F.xxhash64(k, F.lit(i))) for i in range(prints)))
+    members = first.select("fp", F.explode(keys).alias("k"))
+    for _ in range(LEADER_ROUNDS):
+        # Two leaders a bucket, the first and the last: large families of copies leave their buckets here, by joins of one row with many.
+        leads = members.groupBy("k").agg(F.min("fp").alias("lead"), F.max("fp").alias("last")).where("lead < last")
+        met = cut_lineage(members.join(leads, "k"))
+        pairs = met.select("lead", "fp").unionByName(met.select(F.col("last").alias("lead"), "fp")).where("fp <> lead").distinct()
         sides = pairs.join(first.select("fp", F.col("h").alias("b"), F.col("sketch").alias("sb")), "fp").join(first.select(F.col("fp").alias("lead"), F.col("h").alias("a"), F.col("sketch").alias("sa")), "lead")
         confirmed = cut_lineage(sides.where(sketch_agrees(F.col("sa"), F.col("sb"), similarity)).select("lead", "fp", "a", "b"))
         edges.append(confirmed.select("a", "b"))
-        members = met.join(confirmed.select("lead", "fp"), ["lead", "fp"], "left_anti").select("k", "fp")
+        led = confirmed.select("lead", "fp")
+        members = met.where("fp <> lead and fp <> last").join(led, ["lead", "fp"], "left_anti").join(led.withColumnRenamed("lead", "last"), ["last", "fp"], "left_anti").select("k", "fp")
+    edges.append(cut_lineage(_follow_leaders(members.join(first.select("fp", "h", "sketch"), "fp"), similarity)))
     every = edges[0]
     for e in edges[1:]:
         every = every.unionByName(e)
@@ -218,9 +268,9 @@ def drop_near_duplicates(df: DataFrame, text: str = "text", key: str = "doc_id",
     found = cut_lineage(near_features(df, text, [h.alias("h"), F.col(key).alias("key")]))
     # Rows with one key and one text are one identity; n tells how many of them there are.
     order = F.struct(F.col("key").isNull().alias("none"), F.col("key").alias("key"))
-    texts = found.groupBy("h").agg(F.min(order).alias("first"), F.first("fp").alias("fp"), F.first("sketch").alias("sketch"))
+    texts = found.groupBy("h").agg(F.min(order).alias("first"), F.first("fps").alias("fps"), F.first("sketch").alias("sketch"))
     texts = cut_lineage(texts)
-    roots = near_groups(texts.select("h", "fp", "sketch"), similarity, radius)
+    roots = near_groups(texts.select("h", "fps", "sketch"), similarity, radius)
     grouped = texts.select("h", "first").join(roots, texts.h == roots.node).select("root", "h", "first")
     stays = grouped.groupBy("root").agg(F.min(F.struct("first", "h")).alias("s")).select(F.col("s.h").alias("h"))
     gone = grouped.select("h").join(stays, "h", "left_anti")
