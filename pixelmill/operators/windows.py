@@ -97,12 +97,11 @@ def suppress(scores: DataFrame, size: int, thresh: int, ties: str = "strict", st
     if strategy == "emit":
         return _suppress_emit(kept, r, ties)
     if strategy == "join":
-        return _suppress_join(kept, r, ties)
+        return _suppress_join(kept, kept, r, ties)
     if strategy == "separable":
         if ties != "keep":
-            # A strict winner is an equal winner that no equal stands near.
-            equal = _suppress_separable(kept, r)
-            return _suppress_join(equal, r, ties)
+            # Few windows equal the maximum around them; only these have to be held against their equals.
+            return _suppress_join(_suppress_separable(kept, r), kept, r, ties)
         return _suppress_separable(kept, r)
     raise ValueError(f"unknown strategy {strategy!r}")
 
@@ -121,12 +120,12 @@ def _suppress_emit(kept: DataFrame, r: int, ties: str) -> DataFrame:
     return got.where(F.col("mine").isNotNull() & (F.col("other").isNull() | beats)).select("y", "x", F.col("mine.confidence").alias("confidence"))
 
 
-def _suppress_join(kept: DataFrame, r: int, ties: str) -> DataFrame:
-    """A window goes when a rival in its own or a neighbouring grid cell is as near and better. Cells are as wide as the neighbourhood's radius."""
+def _suppress_join(windows: DataFrame, kept: DataFrame, r: int, ties: str) -> DataFrame:
+    """A window goes when a rival of the kept ones in its own or a neighbouring grid cell is as near and better. Cells are as wide as the neighbourhood's radius."""
     side = max(1, r)
     cell = lambda c: F.floor(F.col(c) / side)
     near = F.sequence(F.lit(-1), F.lit(1))
-    a = kept.select("y", "x", "confidence", cell("y").alias("cy"), cell("x").alias("cx"))
+    a = windows.select("y", "x", "confidence", cell("y").alias("cy"), cell("x").alias("cx"))
     b = kept.select(F.col("y").alias("by"), F.col("x").alias("bx"), F.col("confidence").alias("bc"), F.explode(near).alias("ny")).select("*", F.explode(near).alias("nx")).select("by", "bx", "bc", (F.floor(F.col("by") / side) + F.col("ny")).alias("cy"), (F.floor(F.col("bx") / side) + F.col("nx")).alias("cx"))
     better = {"strict": F.col("bc") >= F.col("confidence"), "keep": F.col("bc") > F.col("confidence")}.get(ties)
     if better is None:
