@@ -5,7 +5,7 @@ from __future__ import annotations
 import uuid
 from collections.abc import Iterator
 
-from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from pixelmill.session import shared_folder
@@ -48,25 +48,29 @@ def run_to_end(stream: DataFrame, mode: str = "append") -> DataFrame:
     return spark.read.schema(stream.schema).parquet(f"{folder}/batches/{names[-1]}")
 
 
-n = F.count(F.lit(1)).alias("n")
+def n() -> Column:
+    """Columns need a session, so they are made when a query runs."""
+    return F.count(F.lit(1)).alias("n")
+
+
 
 
 @query("st_tumbling", "SELECT CAST(floor(epoch(ts) / 3600) AS BIGINT) AS hour, event_type, count(*) AS n FROM events GROUP BY 1, 2")
 def st_tumbling(spark, sf):
     ev = read_events(spark, sf)
-    out = ev.groupBy(F.window("ts", "1 hour"), "event_type").agg(n).select(F.floor(F.unix_timestamp(F.col("window.start")) / 3600).alias("hour"), "event_type", "n")
+    out = ev.groupBy(F.window("ts", "1 hour"), "event_type").agg(n()).select(F.floor(F.unix_timestamp(F.col("window.start")) / 3600).alias("hour"), "event_type", "n")
     return run_to_end(out, "complete")
 
 
 @query("st_sliding", "SELECT CAST(h - k AS BIGINT) AS hour, count(*) AS n FROM (SELECT CAST(floor(epoch(ts) / 3600) AS BIGINT) AS h FROM events), (SELECT unnest(range(0, 3)) AS k) GROUP BY 1")
 def st_sliding(spark, sf):
-    out = read_events(spark, sf).groupBy(F.window("ts", "3 hours", "1 hour")).agg(n).select(F.floor(F.unix_timestamp(F.col("window.start")) / 3600).alias("hour"), "n")
+    out = read_events(spark, sf).groupBy(F.window("ts", "3 hours", "1 hour")).agg(n()).select(F.floor(F.unix_timestamp(F.col("window.start")) / 3600).alias("hour"), "n")
     return run_to_end(out, "complete")
 
 
 @query("st_session", "WITH g AS (SELECT user_id, ts, CASE WHEN lag(ts) OVER w IS NULL OR ts - lag(ts) OVER w >= INTERVAL 6 HOUR THEN 1 ELSE 0 END AS new FROM events WINDOW w AS (PARTITION BY user_id ORDER BY ts, event_id)), s AS (SELECT user_id, sum(new) OVER (PARTITION BY user_id ORDER BY ts ROWS UNBOUNDED PRECEDING) AS s FROM g) SELECT user_id, count(DISTINCT s) AS sessions FROM s GROUP BY 1")
 def st_session(spark, sf):
-    out = read_events(spark, sf).groupBy(F.session_window("ts", "6 hours"), "user_id").agg(n)
+    out = read_events(spark, sf).groupBy(F.session_window("ts", "6 hours"), "user_id").agg(n())
     return run_to_end(out, "complete").groupBy("user_id").agg(F.count(F.lit(1)).alias("sessions"))
 
 
@@ -78,14 +82,14 @@ def st_late_drop(spark, sf):
     ev.where("event_id % 20 <> 0").coalesce(1).write.parquet(f"{folder}/a")
     ev.where("event_id % 20 = 0").coalesce(1).write.parquet(f"{folder}/b")
     stream = spark.readStream.schema(SCHEMA).option("maxFilesPerTrigger", 1).option("recursiveFileLookup", "true").parquet(folder).withColumn("ts", F.col("ts").cast("timestamp"))
-    out = stream.withWatermark("ts", "10 minutes").groupBy(F.window("ts", "1 hour")).agg(n).select(F.col("window.start").alias("start"), "n")
+    out = stream.withWatermark("ts", "10 minutes").groupBy(F.window("ts", "1 hour")).agg(n()).select(F.col("window.start").alias("start"), "n")
     return run_to_end(out)
 
 
 @query("st_dedup", "SELECT user_id, event_type, count(DISTINCT CAST(value AS BIGINT) % 10) AS n FROM events GROUP BY 1, 2")
 def st_dedup(spark, sf):
     kinds = read_events(spark, sf).select("user_id", "event_type", (F.floor(F.round("value", 6).cast("decimal(38,6)")) % 10).cast("long").alias("d")).dropDuplicates(["user_id", "event_type", "d"])
-    return run_to_end(kinds).groupBy("user_id", "event_type").agg(n)
+    return run_to_end(kinds).groupBy("user_id", "event_type").agg(n())
 
 
 ORACLES["st_dedup"] = "SELECT user_id, event_type, count(DISTINCT CAST(floor(round(value, 6)) AS BIGINT) % 10) AS n FROM events GROUP BY 1, 2"
@@ -93,13 +97,13 @@ ORACLES["st_dedup"] = "SELECT user_id, event_type, count(DISTINCT CAST(floor(rou
 
 @query("st_running_count", "SELECT event_type, count(*) AS n FROM events GROUP BY 1")
 def st_running_count(spark, sf):
-    return run_to_end(read_events(spark, sf).groupBy("event_type").agg(n), "complete")
+    return run_to_end(read_events(spark, sf).groupBy("event_type").agg(n()), "complete")
 
 
 @query("st_static_join", "SELECT event_type, u AS kind, count(*) AS n FROM events JOIN (SELECT unnest(range(3)) AS u) k ON user_id % 3 = u GROUP BY 1, 2")
 def st_static_join(spark, sf):
     kinds = spark.range(3).select(F.col("id").alias("kind"))
-    out = read_events(spark, sf).join(F.broadcast(kinds), F.col("user_id") % 3 == F.col("kind")).groupBy("event_type", "kind").agg(n)
+    out = read_events(spark, sf).join(F.broadcast(kinds), F.col("user_id") % 3 == F.col("kind")).groupBy("event_type", "kind").agg(n())
     return run_to_end(out, "complete")
 
 
