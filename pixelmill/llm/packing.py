@@ -13,6 +13,7 @@ gives an empty result; columns that aren't named are not read.
 from __future__ import annotations
 
 import math
+import re
 from collections.abc import Iterator
 
 from pyspark.sql import DataFrame, SparkSession
@@ -25,32 +26,31 @@ CAPACITY, END_ID = 4096, 1
 PART_BINS, PART_ITEMS = 4096, 200_000
 #: A partition that isn't certified gives so many of its loosest bins to the exchange.
 LOOSE_BINS = 64
-CACHE_WORDS = 1_000_000
-#: Fixed value: how the tokenizer file splits a lower-cased text.
-WORDS = r"'s|'t|'re|'ve|'m|'ll|'d|[\p{L}]+|[\p{N}]|[^\s\p{L}\p{N}]+"
+CACHE_TOKENS, CACHE_CHARS = 1_000_000, 64
 
 
 class _Encoder(dict):
-    """Word to ids as bytes, filled by the tokenizer. A text's ids are those of its words, as the tokenizer splits before it merges."""
+    """Token between white space to ids as bytes, filled by the tokenizer. Its words never reach over white space, so a text's ids are those of its tokens."""
 
     def __init__(self, path: str):
-        import regex
         from tokenizers import Tokenizer
 
         super().__init__()
-        self.tokenizer, self.words = Tokenizer.from_file(path), regex.compile(WORDS)
-        # Where splitting by words might differ from the tokenizer's own way: special tokens, control characters, a letter whose lower case is two.
-        self.odd = regex.compile(r"<\||[\x00-\x08\x1c-\x1f\x7f-\x9fİ]")
+        self.tokenizer = Tokenizer.from_file(path)
+        # Where white space might mean something else to the tokenizer, and a letter whose lower case is two.
+        self.odd = re.compile("[\x00-\x08\x0e-\x1f\x7f-\x9fİ]")
 
     def whole(self, text: str) -> bytes:
         import numpy as np
 
         return np.array(self.tokenizer.encode(text, add_special_tokens=False).ids, "<u4").tobytes()
 
-    def __missing__(self, word: str) -> bytes:
-        if len(self) >= CACHE_WORDS:
-            self.clear()
-        ids = self[word] = self.whole(word)
+    def __missing__(self, token: str) -> bytes:
+        ids = self.whole(token)
+        if len(token) <= CACHE_CHARS:
+            if len(self) >= CACHE_TOKENS:
+                self.clear()
+            self[token] = ids
         return ids
 
     def encode(self, text: str) -> bytes:
@@ -58,9 +58,9 @@ class _Encoder(dict):
 
         if not text.isascii():
             text = unicodedata.normalize("NFC", text).replace("Σ", "σ")
-        if self.odd.search(text):
+        if "<|" in text or self.odd.search(text):  # special tokens may hold anything
             return self.whole(text)
-        return b"".join(map(self.__getitem__, self.words.findall(text.lower())))
+        return b"".join(map(self.__getitem__, text.lower().split()))
 
 
 def encoder(path: str) -> _Encoder:
