@@ -7,8 +7,12 @@ every such pair meets in some table, whatever the data.
 
 ``link_components`` gives exact groups at radius 2 or less: of the fingerprints that meet in some table, each is
 tied to itself and to its one-bit changes outside the mask; two within the radius share such a point, and points
-tie stars, so no bucket lists its pairs. ``near_groups`` is for larger radii: bucket members are compared with
-leaders, and a link counts when a wide sketch of word shingles confirms the similarity.
+tie stars, so no bucket lists its pairs.
+
+Near-duplicates are exact at a Jaccard similarity of distinct word shingles. A text's prefix is its first
+n - ceil(similarity * n) + 1 shingles in one order for all texts; two texts that are similar enough share a
+shingle of their prefixes, whatever the edits (``near_members``). ``near_groups`` decides pairs that meet by their
+shingles and passes over only those that are in one group already, so groups are those of all links.
 
 Defined results: null and empty texts have fingerprint zero; repeated rows and equal texts share a fingerprint
 and a group; an empty table gives an empty result; null ids are passed over when a smallest id is taken, and a
@@ -18,7 +22,6 @@ columns of the rows that stay.
 
 from __future__ import annotations
 
-import math
 from collections.abc import Iterator
 
 from pyspark.sql import Column, DataFrame, SparkSession
@@ -26,19 +29,19 @@ from pyspark.sql import Window
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
-from pixelmill.llm.common import cut_lineage, discard, table, text_of
+from pixelmill.llm.common import cut_lineage, discard, row_id, table, text_of
 
 BITS = 64
 #: Fixed values of the query's contract.
 SEED, SHINGLE_WORDS, RADIUS = 42, 3, 2
-#: For similarity over word shingles: words in a shingle, least similarity, bits of the sketch that confirms it.
-NEAR_WORDS, NEAR_SIMILARITY, SKETCH_BITS = 5, 0.8, 512
-#: Candidates: so many independent fingerprints over single words, and the radius within which one of them has to agree.
-#: Several small radii find more than a large one with as many tables: a pair is missed only if all of them are too far.
-NEAR_PRINTS, NEAR_RADIUS = 4, 4
+#: For similarity over word shingles: words in a shingle, least similarity.
+NEAR_WORDS, NEAR_SIMILARITY = 5, 0.8
+#: Common shingles come last in the order of prefixes. They are those that stand in COMMON_TIMES or more of every
+#: COMMON_EVERY-th distinct text, COMMON_MOST at most; any order finds the same links, this one finds fewer other pairs.
+COMMON_EVERY, COMMON_TIMES, COMMON_MOST = 16, 4, 1 << 16
 LEADER_ROUNDS = 2
-#: How far below the least similarity a sketch's estimate may lie, about one and a half standard deviations of it.
-SLACK = 0.03
+#: For rounding.
+EPSILON = 1e-9
 #: Hashes turned into bits at once.
 CHUNK = 1 << 15
 
@@ -64,16 +67,18 @@ def _majority(hashes) -> int:
     return int(np.packbits(2 * ones > len(hashes)).view(">i8")[0])
 
 
-def _sketch(hashes, bits: int) -> bytes:
-    """A wide fingerprint: each block of 64 bits comes from another mix of the hashes."""
+def _shingle_set(text: str, size: int):
+    """Distinct shingle hashes in order; texts of fewer words are one shingle, so that no set is empty."""
     import numpy as np
 
-    out = []
-    for i in range(bits // BITS):
-        mixed = (hashes ^ np.uint64((0x9E3779B97F4A7C15 * (i + 1)) & 0xFFFFFFFFFFFFFFFF)) * np.uint64(0xFF51AFD7ED558CCD)
-        mixed = (mixed ^ (mixed >> np.uint64(33))) * np.uint64(0xC4CEB9FE1A85EC53)
-        out.append(_majority(mixed ^ (mixed >> np.uint64(29))).to_bytes(8, "big", signed=True))
-    return b"".join(out)
+    return np.unique(_shingle_hashes(text.encode().lower().split() or [b""], size).view(np.int64))
+
+
+def least_shared(size, similarity: float):
+    """How many of its shingles a text has to share with one that is similar enough."""
+    import numpy as np
+
+    return np.ceil(similarity * size - EPSILON).astype(np.int64)
 
 
 def fingerprints(df: DataFrame, text: str, keep: list[Column], shingle: int = SHINGLE_WORDS) -> DataFrame:
@@ -91,24 +96,71 @@ def fingerprints(df: DataFrame, text: str, keep: list[Column], shingle: int = SH
     return rows.mapInArrow(run, schema)
 
 
-def near_features(df: DataFrame, text: str, keep: list[Column], shingle: int = NEAR_WORDS, bits: int = SKETCH_BITS, prints: int = NEAR_PRINTS) -> DataFrame:
-    """The kept columns, fps (fingerprints over distinct words) and sketch (over distinct shingles)."""
+def _shingle_rows(df: DataFrame, text: str, keep: list[Column], kinds: list[T.DataType], made) -> DataFrame:
+    """The kept columns, and what ``made`` makes of each text: a list of Arrow columns."""
     rows = df.select(*keep, text_of(text).alias("__text"))
-    schema = rows.drop("__text").schema.add("fps", T.ArrayType(T.LongType())).add("sketch", "binary")
 
     def run(batches: Iterator) -> Iterator:
-        import numpy as np
         import pyarrow as pa
 
         for batch in batches:
-            fps, sketch = [], []
-            for t in (x.as_py() for x in batch.column(batch.num_columns - 1)):
-                words = t.encode().lower().split()
-                fps.append(np.frombuffer(_sketch(np.unique(_shingle_hashes(words, 1)), BITS * prints), ">i8").astype(np.int64))
-                sketch.append(_sketch(np.unique(_shingle_hashes(words, shingle)), bits))
-            yield pa.RecordBatch.from_arrays([*batch.columns[:-1], pa.array(fps, pa.list_(pa.int64())), pa.array(sketch, pa.binary())], names=schema.names)
+            columns = made([x.as_py() for x in batch.column(batch.num_columns - 1)])
+            names = [*batch.schema.names[:-1], *(f"made{i}" for i in range(len(columns)))]
+            yield pa.RecordBatch.from_arrays([*batch.columns[:-1], *columns], names=names)
+
+    def add(out: T.StructType) -> T.StructType:
+        for i, kind in enumerate(kinds):
+            out = out.add(f"made{i}", kind)
+        return out
+
+    return rows.mapInArrow(run, add(rows.drop("__text").schema))
+
+
+def common_shingles(df: DataFrame, text: str, h: Column, shingle: int = NEAR_WORDS):
+    """(shingles, counts) of the common ones in every COMMON_EVERY-th distinct text, as arrays ordered by shingle."""
+    import numpy as np
+    import pyarrow as pa
+
+    some = df.select(h.alias("h"), text_of(text).alias("text")).where(F.pmod(F.xxhash64("h"), F.lit(COMMON_EVERY)) == 0).dropDuplicates(["h"])
+    sets = _shingle_rows(some, "text", [], [T.ArrayType(T.LongType())], lambda texts: [pa.array([_shingle_set(t, shingle) for t in texts], pa.list_(pa.int64()))])
+    counts = sets.select(F.explode("made0").alias("k")).groupBy("k").agg(F.count(F.lit(1)).alias("n")).where(F.col("n") >= COMMON_TIMES)
+    rows = counts.orderBy(F.desc("n"), "k").limit(COMMON_MOST).toArrow()
+    k, n = rows["k"].to_numpy(), rows["n"].to_numpy()
+    order = np.argsort(k)
+    return k[order], n[order]
 
-    return rows.mapInArrow(run, schema)
+
+def near_features(df: DataFrame, text: str, keep: list[Column], common, similarity: float = NEAR_SIMILARITY, shingle: int = NEAR_WORDS) -> DataFrame:
+    """The kept columns, n (distinct shingles) and prefix (the first of them, rare ones before ``common`` ones)."""
+    known, times = common
+
+    def made(texts: list[str]) -> list:
+        import numpy as np
+        import pyarrow as pa
+
+        sizes, prefixes = [], []
+        for t in texts:
+            own = _shingle_set(t, shingle)
+            count = np.zeros(len(own), np.int64)
+            if len(known):
+                at = np.minimum(np.searchsorted(known, own), len(known) - 1)
+                count = np.where(known[at] == own, times[at], 0)
+            sizes.append(len(own))
+            prefixes.append(own[np.lexsort((own, count))][: len(own) - int(least_shared(np.float64(len(own)), similarity)) + 1])
+        return [pa.array(sizes, pa.int64()), pa.array(prefixes, pa.list_(pa.int64()))]
+
+    return _shingle_rows(df, text, keep, [T.LongType(), T.ArrayType(T.LongType())], made).withColumnRenamed("made0", "n").withColumnRenamed("made1", "prefix")
+
+
+def shingle_sets(df: DataFrame, text: str, keep: list[Column], shingle: int = NEAR_WORDS) -> DataFrame:
+    """The kept columns and shingles, the distinct ones."""
+
+    def made(texts: list[str]) -> list:
+        import pyarrow as pa
+
+        return [pa.array([_shingle_set(t, shingle) for t in texts], pa.list_(pa.int64()))]
+
+    return _shingle_rows(df, text, keep, [T.ArrayType(T.LongType())], made).withColumnRenamed("made0", "shingles")
 
 
 def covering_masks(radius: int, bits: int = BITS) -> list[int]:
@@ -149,7 +201,7 @@ def components(edges: DataFrame, a: str, b: str) -> DataFrame:
 def covering_links(fps: DataFrame, radius: int) -> DataFrame:
     """(a, b) edges over distinct fingerprints (column fp) whose components are those of all links at ``radius`` bits or fewer; radius 0 to 2."""
     if radius > 2:
-        raise ValueError("exact groups need a radius of 2 or less; near_groups takes more")
+        raise ValueError("exact groups need a radius of 2 or less")
     masks = covering_masks(radius)
     met = fps.select("fp", F.posexplode(table_keys(F.col("fp"), masks)).alias("t", "k"))
     met = met.withColumn("n", F.count(F.lit(1)).over(Window.partitionBy("k"))).where("n > 1")
@@ -175,103 +227,100 @@ def op4_simhash_groups(spark: SparkSession, sf_dir: str) -> DataFrame:
     return groups.select("doc_id", F.lower(F.lpad(F.hex("fp"), 16, "0")).alias("fingerprint"), "component_id")
 
 
-def most_bits(similarity: float, bits: int = SKETCH_BITS) -> int:
-    """Bits in which sketches may differ at a Jaccard similarity J: its cosine is 2 J / (1 + J), and bits differ in proportion to the angle."""
-    j = similarity - SLACK
-    return math.floor(math.acos(2 * j / (1 + j)) / math.pi * bits)
+def near_members(texts: DataFrame) -> DataFrame:
+    """(k, id, n, share) for each shingle k that is in the prefixes of several of ``texts`` (id, n, prefix): the texts, and the share of each prefix that other prefixes have too."""
+    rows = texts.select("id", "n", F.size("prefix").alias("own"), F.explode("prefix").alias("k"))
+    met = rows.withColumn("times", F.count(F.lit(1)).over(Window.partitionBy("k"))).where("times > 1")
+    return met.select("k", "id", "n", (F.count(F.lit(1)).over(Window.partitionBy("id")) / F.col("own")).alias("share"))
 
 
-def sketch_agrees(a: Column, b: Column, similarity: float, bits: int = SKETCH_BITS) -> Column:
-    """Whether two sketches differ in few enough bits for a Jaccard similarity."""
-    block = lambda x, i: F.conv(F.hex(F.substring(x, 1 + 8 * i, 8)), 16, -10).cast("long")
-    blocks = [F.bit_count(block(a, i).bitwiseXOR(block(b, i))) for i in range(bits // BITS)]
-    return sum(blocks[1:], blocks[0]) <= most_bits(similarity, bits)
+def confirmed(pairs: DataFrame, sets: DataFrame, similarity: float) -> DataFrame:
+    """The pairs (a, b) of ids whose shingles (id, shingles) have a Jaccard similarity of ``similarity`` or more."""
+    sides = pairs.join(sets.select(F.col("id").alias("b"), F.col("shingles").alias("sb")), "b").join(sets.select(F.col("id").alias("a"), F.col("shingles").alias("sa")), "a")
+    both = sides.select("a", "b", F.size(F.array_intersect("sa", "sb")).alias("both"), (F.size("sa") + F.size("sb")).alias("all"))
+    return both.where(F.col("both") >= similarity * (F.col("all") - F.col("both")) - EPSILON).select("a", "b")
 
 
-def _follow_leaders(members: DataFrame, similarity: float) -> DataFrame:
-    """(a, b) links in buckets k of (k, h, sketch) rows, read bucket by bucket in order: each row is linked to the leaders that it agrees with, or leads from then on. A task holds the leaders of one bucket."""
+def _bucket_pairs(members: DataFrame, similarity: float) -> DataFrame:
+    """(a, b) for all members of a bucket k that are in different groups and of sizes that allow the similarity. Buckets are read in order of size; a task holds the members of one bucket that are large enough for the next."""
     n = int(members.sparkSession.conf.get("spark.sql.shuffle.partitions"))
-    rows = members.select("k", "h", "sketch").repartition(n, "k").sortWithinPartitions("k", "h")
-    most = most_bits(similarity)
+    rows = members.select("k", "n", "id", "root").repartition(n, "k").sortWithinPartitions("k", "n")
 
     def run(batches: Iterator) -> Iterator:
         import numpy as np
         import pyarrow as pa
 
-        key, leads, names = None, None, []
+        none = np.zeros(0, np.int64)
+        key, sizes, ids, roots = None, none, none, none
         for batch in batches:
-            k, h = batch.column(0).to_numpy(), batch.column(1).to_pylist()
-            sketch = np.stack([np.frombuffer(x, ">u8") for x in batch.column(2).to_pylist()]).astype(np.uint64) if h else np.zeros((0, 1), np.uint64)
-            a, b = [], []
-            cuts = [0, *(np.flatnonzero(k[1:] != k[:-1]) + 1).tolist(), len(h)] if h else [0]
+            k, size, name, root = (c.to_numpy() for c in batch.columns)
+            cuts = [0, *(np.flatnonzero(k[1:] != k[:-1]) + 1).tolist(), len(k)] if len(k) else [0]
             for start, end in zip(cuts, cuts[1:], strict=False):
                 if k[start] != key:
-                    key, leads, names = k[start], np.zeros((0, sketch.shape[1]), np.uint64), []
-                todo = np.arange(start, end)
-                free = np.ones(len(todo), bool)
-                for i, lead in enumerate(leads):
-                    near = np.bitwise_count(sketch[todo] ^ lead).sum(1) <= most
-                    a += [names[i]] * int(near.sum())
-                    b += [h[j] for j in todo[near]]
-                    free &= ~near
-                todo = todo[free]
-                while len(todo):
-                    lead, todo = todo[0], todo[1:]
-                    leads, names = np.vstack([leads, sketch[lead]]), [*names, h[lead]]
-                    near = np.bitwise_count(sketch[todo] ^ sketch[lead]).sum(1) <= most
-                    a += [h[lead]] * int(near.sum())
-                    b += [h[j] for j in todo[near]]
-                    todo = todo[~near]
-            yield pa.RecordBatch.from_arrays([pa.array(a, pa.string()), pa.array(b, pa.string())], names=["a", "b"])
-
-    return rows.mapInArrow(run, "a string, b string").distinct()
-
-
-def near_groups(texts: DataFrame, similarity: float = NEAR_SIMILARITY, radius: int = NEAR_RADIUS, prints: int = NEAR_PRINTS) -> DataFrame:
-    """(node, root) over ``texts`` (h, fps, sketch; h is unique): texts that are linked, and the smallest h that each reaches.
-
-    Texts with one first fingerprint are compared with the first of them; first texts that share a bucket, with its leaders.
-    Those that aren't confirmed stay in the bucket and get other leaders in the next round; after LEADER_ROUNDS rounds what
-    is left is read bucket by bucket until each text has led or been confirmed.
+                    key, sizes, ids, roots = k[start], none, none, none
+                held = len(ids)
+                large = np.searchsorted(sizes, least_shared(size[start].astype(float), similarity)) if held else 0
+                sizes, ids, roots = (np.concatenate([x[large:], y[start:end]]) for x, y in ((sizes, size), (ids, name), (roots, root)))
+                held -= large
+                least = np.searchsorted(sizes, least_shared(sizes.astype(float), similarity))
+                for j in range(held, len(ids)):
+                    other = ids[least[j] : j][roots[least[j] : j] != roots[j]]
+                    if len(other):
+                        yield pa.RecordBatch.from_arrays([pa.array(np.minimum(other, ids[j])), pa.array(np.maximum(other, ids[j]))], names=["a", "b"])
+
+    return rows.mapInArrow(run, "a long, b long").distinct()
+
+
+def near_groups(members: DataFrame, sets: DataFrame, similarity: float = NEAR_SIMILARITY) -> DataFrame:
+    """(node, root) over members (k, id, n, share) with their sets (id, shingles): ids that are linked, and the smallest that each reaches.
+
+    All pairs that share a k are decided, but for those in one group already. In each of LEADER_ROUNDS rounds two members
+    of a bucket are compared with all others and leave it, the one that shares the most of its prefix, from which copies
+    tend to come, and the one that shares the least; buckets within one group are done. What is left is compared pair by pair.
     """
-    texts = texts.withColumn("fp", F.col("fps")[0])
-    first = cut_lineage(texts.groupBy("fp").agg(F.min("h").alias("h"), F.min_by("sketch", "h").alias("sketch"), F.min_by("fps", "h").alias("fps")))
-    same = texts.alias("x").join(first.alias("f"), F.col("x.fp") == F.col("f.fp")).where((F.col("x.h") != F.col("f.h")) & sketch_agrees(F.col("x.sketch"), F.col("f.sketch"), similarity))
-    edges = [cut_lineage(same.select(F.col("x.h").alias("a"), F.col("f.h").alias("b")))]
-    masks = covering_masks(radius)
-    keys = F.concat(*(F.transform(table_keys(F.col("fps")[i], masks), lambda k, i=i: F.xxhash64(k, F.lit(i))) for i in range(prints)))
-    members = first.select("fp", F.explode(keys).alias("k"))
-    for _ in range(LEADER_ROUNDS):
-        # Two leaders a bucket, the first and the last: large families of copies leave their buckets here, by joins of one row with many.
-        leads = members.groupBy("k").agg(F.min("fp").alias("lead"), F.max("fp").alias("last")).where("lead < last")
+    members = members.withColumn("root", F.col("id"))
+    edges, roots = None, None
+    for step in range(LEADER_ROUNDS + 1):
+        one = F.struct("share", "id", "n", "root")
+        leads = members.groupBy("k").agg(F.max(one).alias("hi"), F.min(one).alias("lo"), F.min("root").alias("r0"), F.max("root").alias("r1")).where("r0 < r1").select("k", "hi", "lo")
         met = cut_lineage(members.join(leads, "k"))
-        pairs = met.select("lead", "fp").unionByName(met.select(F.col("last").alias("lead"), "fp")).where("fp <> lead").distinct()
-        sides = pairs.join(first.select("fp", F.col("h").alias("b"), F.col("sketch").alias("sb")), "fp").join(first.select(F.col("fp").alias("lead"), F.col("h").alias("a"), F.col("sketch").alias("sa")), "lead")
-        confirmed = cut_lineage(sides.where(sketch_agrees(F.col("sa"), F.col("sb"), similarity)).select("lead", "fp", "a", "b"))
-        edges.append(confirmed.select("a", "b"))
-        led = confirmed.select("lead", "fp")
-        members = met.where("fp <> lead and fp <> last").join(led, ["lead", "fp"], "left_anti").join(led.withColumnRenamed("lead", "last"), ["last", "fp"], "left_anti").select("k", "fp")
-    edges.append(cut_lineage(_follow_leaders(members.join(first.select("fp", "h", "sketch"), "fp"), similarity)))
-    every = edges[0]
-    for e in edges[1:]:
-        every = every.unionByName(e)
-    return components(every, "a", "b")
-
-
-def drop_near_duplicates(df: DataFrame, text: str = "text", key: str = "doc_id", similarity: float = NEAR_SIMILARITY, radius: int = NEAR_RADIUS) -> DataFrame:
+        if step < LEADER_ROUNDS:
+            led = met.select("id", "n", "root", F.explode(F.array("hi", "lo")).alias("x")).where("root <> x.root")
+            led = led.where(F.least("n", "x.n") >= similarity * F.greatest("n", "x.n") - EPSILON)
+            pairs = led.select(F.least("id", "x.id").alias("a"), F.greatest("id", "x.id").alias("b")).distinct()
+        else:
+            pairs = _bucket_pairs(met, similarity)
+        found = cut_lineage(confirmed(pairs, sets, similarity))
+        edges = found if edges is None else edges.unionByName(found)
+        roots = components(edges, "a", "b")
+        if step < LEADER_ROUNDS:
+            left = met.where("id <> hi.id and id <> lo.id").select("k", "id", "n", "share")
+            roots = cut_lineage(roots)
+            members = left.join(roots, left.id == roots.node, "left").select("k", "id", "n", "share", F.coalesce("root", "id").alias("root"))
+    return roots
+
+
+def drop_near_duplicates(df: DataFrame, text: str = "text", key: str = "doc_id", similarity: float = NEAR_SIMILARITY) -> DataFrame:
     """The rows of df, with their columns, of which one of each group of equal or near texts stays: the one with the smallest key (a null key comes last).
 
     Null and empty texts are equal texts.
     """
     columns = df.columns
     h = F.md5(text_of(text).cast("binary"))
-    found = cut_lineage(near_features(df, text, [h.alias("h"), F.col(key).alias("key")]))
+    features = near_features(df, text, [h.alias("h"), F.col(key).alias("key")], common_shingles(df, text, h), similarity)
+    found = cut_lineage(features)
     # Rows with one key and one text are one identity; n tells how many of them there are.
     order = F.struct(F.col("key").isNull().alias("none"), F.col("key").alias("key"))
-    texts = found.groupBy("h").agg(F.min(order).alias("first"), F.first("fps").alias("fps"), F.first("sketch").alias("sketch"))
-    texts = cut_lineage(texts)
-    roots = near_groups(texts.select("h", "fps", "sketch"), similarity, radius)
-    grouped = texts.select("h", "first").join(roots, texts.h == roots.node).select("root", "h", "first")
+    texts = found.groupBy("h").agg(F.min(order).alias("first"), F.first("n").alias("n"), F.first("prefix").alias("prefix"))
+    # Written once, so that the numbers stay.
+    texts = cut_lineage(texts.withColumn("id", row_id()))
+    members = cut_lineage(near_members(texts))
+    named = members.select("id").distinct().join(texts, "id").select("id", F.col("h").alias("__h"), F.col("first.key").alias("__key"))
+    # The shingles of texts that met another, from one row of each text.
+    read = df.select(h.alias("__hh"), F.col(key).alias("__kk"), text_of(text).alias("__text")).join(named, (F.col("__hh") == F.col("__h")) & F.col("__kk").eqNullSafe(F.col("__key")))
+    sets = cut_lineage(shingle_sets(read, "__text", [F.col("id")]).groupBy("id").agg(F.first("shingles").alias("shingles")))
+    roots = near_groups(members, sets, similarity)
+    grouped = texts.select("id", "h", "first").join(roots, texts.id == roots.node).select("root", "h", "first")
     stays = grouped.groupBy("root").agg(F.min(F.struct("first", "h")).alias("s")).select(F.col("s.h").alias("h"))
     gone = grouped.select("h").join(stays, "h", "left_anti")
     kept = texts.join(gone, "h", "left_anti").select("h", F.col("first.key").alias("key"))

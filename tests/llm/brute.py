@@ -70,6 +70,28 @@ def groups(rows, radius=2):
     return [low.get(root(f)) for _, f in rows]
 
 
+def near_kept(texts, similarity=0.8, shingle=5):
+    """texts: id -> text. The smallest id of each group that pairs of an exact Jaccard similarity make."""
+    sets, ids = {}, sorted(texts)
+    for i in ids:
+        words = re.findall(f"[^{SPACE}]+", texts[i].translate(ASCII_LOWER))
+        sets[i] = {tuple(words[j : j + shingle]) for j in range(max(1, len(words) - shingle + 1))}
+    parent = {i: i for i in ids}
+
+    def root(i):
+        while parent[i] != i:
+            i = parent[i]
+        return i
+
+    for n, i in enumerate(ids):
+        for j in ids[:n]:
+            both = len(sets[i] & sets[j])
+            if both >= similarity * (len(sets[i]) + len(sets[j]) - both) - 1e-9:
+                a, b = root(i), root(j)
+                parent[max(a, b)] = min(a, b)
+    return sorted({root(i) for i in ids})
+
+
 def quality(text):
     text = text or ""
     words = re.findall(f"[^{SPACE}]+", text)
