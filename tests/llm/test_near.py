@@ -39,3 +39,12 @@ def test_texts_of_the_same_words_in_another_order_are_compared_too(spark):
                 break
         texts += [" ".join(words), near, other]
     assert kept(spark, texts) == wanted(texts) == [i for i in range(30) if i % 3 != 1]
+
+
+def test_cut_and_extended_copies_go(spark):
+    rnd, texts = random.Random(5), []
+    for size in (245, 250, 260, 280):
+        for _ in range(8):
+            words = words_of(rnd)
+            texts += [" ".join(words), " ".join(words[:size]), " ".join(words[300 - size :]), " ".join(words + words_of(rnd, 300 * 300 // size - 300))]
+    assert kept(spark, texts) == wanted(texts) == list(range(0, len(texts), 4))
