@@ -48,3 +48,14 @@ def test_cut_and_extended_copies_go(spark):
             words = words_of(rnd)
             texts += [" ".join(words), " ".join(words[:size]), " ".join(words[300 - size :]), " ".join(words + words_of(rnd, 300 * 300 // size - 300))]
     assert kept(spark, texts) == wanted(texts) == list(range(0, len(texts), 4))
+
+
+def test_texts_below_the_similarity_stay(spark):
+    rnd, texts = random.Random(6), []
+    for size in (234, 237, 240):
+        for _ in range(10):
+            words = words_of(rnd)
+            texts += [" ".join(words), " ".join(words[:size])]
+    short = ["one two three four", "one two three five", "One  two three four", "", " \t", "\n"]
+    assert kept(spark, texts + short) == wanted(texts + short)
+    assert wanted(texts + short) == [*range(len(texts)), len(texts), len(texts) + 1, len(texts) + 3]
