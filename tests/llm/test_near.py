@@ -59,3 +59,16 @@ def test_texts_below_the_similarity_stay(spark):
     short = ["one two three four", "one two three five", "One  two three four", "", " \t", "\n"]
     assert kept(spark, texts + short) == wanted(texts + short)
     assert wanted(texts + short) == [*range(len(texts)), len(texts), len(texts) + 1, len(texts) + 3]
+
+
+def test_groups_of_copies_edited_apart(spark):
+    """Most pairs of a family are just below or above the similarity, and groups are held together by a few of them."""
+    rnd, texts = random.Random(7), []
+    for _ in range(8):
+        words = words_of(rnd)
+        texts += [" ".join(edited(rnd, words, rnd.randint(4, 9))) for _ in range(25)]
+    for _ in range(4):  # chains: each is near a few before and after it
+        words = words_of(rnd, 700)
+        texts += [" ".join(words[i : i + 200]) for i in range(0, 500, 20)]
+    order = rnd.sample(texts, len(texts))
+    assert kept(spark, order) == wanted(order)
