@@ -2,7 +2,8 @@
 
 The patterns are matched leftmost and without overlap. Besides, every token of KEY_CHARS characters or more
 is scored by two first-order character models, one of random strings and one of ordinary identifiers; it is
-a secret when the mean log-likelihood ratio of its transitions reaches a threshold. Both models are counted
+a secret when the mean log-likelihood ratio of the transitions reaches a threshold over the whole token or over
+any stretch of KEY_CHARS characters or more, as a key may stand behind the words of a path. Both models are counted
 from labelled samples by ``train``; the alphabet bounds their size, so they travel as one literal.
 
 Defined results: a null text counts as empty; a text without a secret has no spans and the digest of the
@@ -31,7 +32,7 @@ HINTS = {"access": "AKIA"}
 ALPHABET = "ABCDEFGHIJKLMNOPQRSTUVWXYZabcdefghijklmnopqrstuvwxyz0123456789+/_=-"
 KEY_CHARS = 20
 KEY_PATTERN = rf"[A-Za-z0-9+/_=-]{{{KEY_CHARS},}}"
-#: Mean log-likelihood ratio, in nats a transition, from which a token counts as random.
+#: Mean log-likelihood ratio, in nats a transition, from which a stretch of a token counts as random.
 MIN_RATIO = 0.75
 REDACTED = "[SECRET]"
 
@@ -54,7 +55,7 @@ IDENTIFIER_WORDS = (
 
 
 def labelled_samples(spark: SparkSession, size: int = 4000) -> DataFrame:
-    """(text, secret): random strings in three alphabets, and identifiers, words, paths and rulers, all made from hashes of a number."""
+    """(text, secret): random strings in three alphabets, and identifiers, words, paths (in small letters, capitals and with initials) and rulers, all made from hashes of a number."""
     ids = spark.range(size)
     pick = lambda i: F.element_at(F.split(F.lit(" ".join(IDENTIFIER_WORDS)), " "), (F.pmod(F.xxhash64("id", F.lit(i)), F.lit(len(IDENTIFIER_WORDS))) + 1).cast("int"))
     digest = F.unhex(F.sha2(F.col("id").cast("string"), 256))
@@ -63,6 +64,7 @@ def labelled_samples(spark: SparkSession, size: int = 4000) -> DataFrame:
     plain = F.array(
         F.concat_ws("_", *map(pick, range(4))), F.concat(pick(4), *map(capital, range(5, 8))), F.upper(F.concat_ws("_", *map(pick, range(8, 11)))), F.concat_ws("/", *map(pick, range(11, 15))),
         F.concat_ws("-", *map(pick, range(15, 18)), F.pmod("id", F.lit(97)).cast("string")), F.concat(*map(pick, range(18, 22))), F.upper(F.concat(*map(pick, range(22, 25)))),
+        *(F.upper(F.concat_ws(x, *map(pick, range(i, i + 4)))) for x, i in (("/", 25), ("-", 29))), *(F.concat_ws(x, *map(capital, range(i, i + 4))) for x, i in (("/", 33), ("-", 37), ("_", 41))),
         F.concat_ws("-", F.lit("2024"), F.lpad((F.pmod("id", F.lit(12)) + 1).cast("string"), 2, "0"), F.lit("01")),
         F.repeat(F.element_at(F.array(*map(F.lit, "-=_+/")), (F.pmod("id", F.lit(5)) + 1).cast("int")), 24),
     )
@@ -91,12 +93,23 @@ def default_model(spark: SparkSession) -> list[float]:
     return train(labelled_samples(spark))
 
 
-def mean_ratio(token: Column, model: list[float]) -> Column:
-    """Mean log-likelihood ratio over the token's transitions."""
+def has_random_stretch(token: Column, model: list[float]) -> Column:
+    """Whether some stretch of KEY_CHARS characters or more, the whole token included, has a mean log-likelihood ratio of MIN_RATIO or more.
+
+    With MIN_RATIO taken off each ratio, that is a sum of zero or more: the sum so far, less the least sum at KEY_CHARS characters before or earlier.
+    """
     ratios = F.split(F.lit(",".join(map(str, model))), ",").cast("array<double>")
     code = lambda i: F.instr(F.lit(ALPHABET), F.substring(token, i, F.lit(1))) - 1
-    total = F.aggregate(F.sequence(F.lit(1), F.length(token) - 1), F.lit(0.0), lambda acc, i: acc + ratios[code(i) * len(ALPHABET) + code(i + 1)])
-    return total / (F.length(token) - 1)
+    far = F.lit(float("inf"))
+    # The last sums, oldest first; of places before the token there are none.
+    start = F.struct(F.array(*[far] * (KEY_CHARS - 2), F.lit(0.0)).alias("last"), far.alias("least"), F.lit(False).alias("found"))
+
+    def step(acc: Column, i: Column) -> Column:
+        now = F.element_at(acc["last"], -1) + ratios[code(i) * len(ALPHABET) + code(i + 1)] - F.lit(MIN_RATIO)
+        least = F.least(acc["least"], acc["last"][0])
+        return F.struct(F.concat(F.slice(acc["last"], 2, KEY_CHARS - 2), F.array(now)).alias("last"), least.alias("least"), (acc["found"] | (now - least >= -1e-9)).alias("found"))
+
+    return F.aggregate(F.sequence(F.lit(1), F.length(token) - 1), start, step, lambda acc: acc["found"])
 
 
 def _matches(text: Column, pattern: str, group: int = 0) -> Column:
@@ -112,7 +125,7 @@ def found(text: Column, kind: int, model: list[float]) -> Column:
         name, pattern, group, least, tried = "markov", KEY_PATTERN, 0, KEY_CHARS, text
     whole = _matches(tried, pattern)
     gaps = F.transform(F.split(text, pattern, -1), lambda x: F.length(x))
-    judged = F.transform(_matches(text, pattern, group), (lambda x: F.length(x) >= least) if name != "markov" else lambda x: mean_ratio(x, model) >= MIN_RATIO)
+    judged = F.transform(_matches(text, pattern, group), (lambda x: F.length(x) >= least) if name != "markov" else lambda x: has_random_stretch(x, model))
     rows = F.transform(F.arrays_zip(whole.alias("m"), judged.alias("ok"), gaps.alias("gap")), lambda x, i: F.struct(F.lit(kind).alias("kind"), i.alias("i"), x["gap"].alias("gap"), F.length(x["m"]).alias("size"), x["ok"].alias("ok")))
     return F.when(F.size(whole) > 0, F.filter(rows, lambda x: x["size"].isNotNull()))
 

@@ -89,6 +89,23 @@ def test_models_part_random_strings_from_identifiers(spark):
     assert found >= 0.97 * len(keys) and false <= 0.01 * len(plain)
 
 
+def test_keys_behind_words_are_found(spark):
+    import random
+
+    model = secret_scan.default_model(spark)
+    rnd = random.Random(8)
+    word = lambda n, change=str: [change(w) for w in rnd.choices(secret_scan.IDENTIFIER_WORDS, k=n)]
+    key = lambda n: "".join(rnd.choices(string.ascii_letters + string.digits, k=n))
+    keys = [sep.join([*word(n), key(24), *word(after)]) for sep in "/_-" for n in (3, 6, 10) for after in (0, 3) for _ in range(20)]
+    plain = [sep.join(word(n, change)) for sep in "/_-" for n in (6, 12) for change in (str, str.upper, str.capitalize) for _ in range(20)]
+    df = spark.createDataFrame([(i, f"see {t} now") for i, t in enumerate(keys + plain)], "doc_id long, text string")
+    found = {r["doc_id"]: r["n_markov"] for r in secret_scan.scan_secrets(df, model).collect()}
+    assert sum(found[i] for i in range(len(keys))) >= 0.99 * len(keys)
+    assert sum(found[i] for i in range(len(keys), len(found))) <= 0.02 * len(plain)
+    texts = {r["doc_id"]: r["text"] for r in secret_scan.redact(df, model).collect()}
+    assert all((texts[i] == "see [SECRET] now") == bool(found[i]) for i in found)
+
+
 def test_redaction(docs, empty):
     model = secret_scan.default_model(docs.sparkSession)
     out = {r["doc_id"]: r["text"] for r in secret_scan.redact(docs, model).collect()}
