@@ -8,7 +8,8 @@ that stand on several pages, and a block that such runs cover goes, while unique
 judged by repetition, as copies of an article are text on every page that holds one.
 
 A host with more than CHUNK_PAGES pages is split into chunks of pages, each with a suffix array of its own, so
-that no host has to fit one task. What recurs over a large host recurs in each chunk.
+that no host has to fit one task. Runs that stand in several chunks are found by 64-bit hashes and count as repeated
+in each, so that repetition is judged over the whole host, as it is without chunks.
 
 Defined results: null and empty pages have an empty text; a null URL counts as one host; repeated rows are read
 one by one (as pages of one host they also count as pages that repeat each other, but only among undecided
@@ -33,6 +34,8 @@ RUN_TOKENS, RUN_PAGES = 6, 2
 #: Share of an undecided block's tokens inside repeated runs from which the block is boilerplate.
 COVERED = 0.8
 CHUNK_PAGES = 2000
+#: The run hashes of a large host are compared in this many parts for each of its chunks.
+HASH_PARTS = 4
 
 #: Elements whose whole content is boilerplate, whatever their attributes.
 BOILERPLATE_TAGS = frozenset("nav header footer aside form script style noscript template button select option datalist textarea iframe object canvas svg dialog menu head title audio video map applet".split())
@@ -206,10 +209,36 @@ def repeated_tokens(pages: list[list[str]], run: int = RUN_TOKENS, least_pages:
     return [covered[e - len(t) - 1 : e - 1] for e, t in zip(ends, pages, strict=True)]
 
 
-def decide(pages: list[list[tuple[int, str]]]) -> list[tuple[str, int, int]]:
-    """For each page of one chunk of a host, given as its blocks: text, tokens in repeated runs, undecided blocks that went."""
+def run_hashes(tokens: list[str], run: int = RUN_TOKENS):
+    """A 64-bit hash of each run of ``run`` tokens, by its start."""
+    import numpy as np
+    import xxhash
+
+    n = len(tokens) - run + 1
+    if n < 1:
+        return np.zeros(0, np.uint64)
+    one = np.fromiter((xxhash.xxh64_intdigest(t.encode("utf-8", "surrogatepass")) for t in tokens), np.uint64, len(tokens))
+    out = np.zeros(n, np.uint64)
+    for i in range(run):
+        out = out * np.uint64(0x9E3779B97F4A7C15) + one[i : i + n]
+    return out
+
+
+def decide(pages: list[list[tuple[int, str]]], elsewhere=None) -> list[tuple[str, int, int]]:
+    """For each page of one chunk of a host, given as its blocks: text, tokens in repeated runs, undecided blocks that went.
+
+    elsewhere: hashes of runs that other chunks of the host have too.
+    """
+    import numpy as np
+
     split = [[t.split() for _, t in blocks] for blocks in pages]
-    masks = repeated_tokens([[w for words in page for w in words] for page in split])
+    streams = [[w for words in page for w in words] for page in split]
+    masks = repeated_tokens(streams)
+    if elsewhere is not None and len(elsewhere):
+        for tokens, mask in zip(streams, masks, strict=True):
+            starts = np.flatnonzero(np.isin(run_hashes(tokens), elsewhere))
+            for i in range(RUN_TOKENS):
+                mask[starts + i] = True
     out = []
     for blocks, words, mask in zip(pages, split, masks, strict=True):
         at = gone = 0
@@ -246,17 +275,59 @@ def extract_text(df: DataFrame, html: str = "html", url: str = "url", key: str =
 
     # Only hosts of more than one chunk are listed.
     large = rows.groupBy("host").agg(F.count(F.lit(1)).alias("n")).where(F.col("n") > chunk_pages).select(F.col("host").alias("large_host"), F.ceil(F.col("n") / chunk_pages).alias("chunks"))
-    read_rows = rows.mapInArrow(read, schema).join(large, F.col("host") == F.col("large_host"), "left")
-    read_rows = read_rows.withColumn("chunk", F.pmod("chunk", F.coalesce("chunks", F.lit(1)))).drop("large_host", "chunks")
+
+    def dealt(pages: DataFrame, how: str) -> DataFrame:
+        return pages.mapInArrow(read, schema).join(large, F.col("host") == F.col("large_host"), how).withColumn("chunk", F.pmod("chunk", F.coalesce("chunks", F.lit(1))))
+
+    shared = runs_of_several_chunks(dealt(rows.join(large.select("large_host"), F.col("host") == F.col("large_host"), "left_semi"), "inner"))
     result = rows.select("key", "url").schema.add("text", "string").add("n_chars", "long").add("n_repeated", "long").add("n_dropped", "long")
 
-    def judge(pdf):
+    def judge(pdf, runs):
+        import numpy as np
         import pandas as pd
 
-        found = decide([list(zip(r, t, strict=True)) for r, t in zip(pdf["roles"], pdf["texts"], strict=True)])
+        elsewhere = np.frombuffer(b"".join(runs["runs"]), np.uint64)
+        found = decide([list(zip(r, t, strict=True)) for r, t in zip(pdf["roles"], pdf["texts"], strict=True)], elsewhere)
         return pd.DataFrame({"key": pdf["key"], "url": pdf["url"], "text": [f[0] for f in found], "n_chars": [len(f[0]) for f in found], "n_repeated": [f[1] for f in found], "n_dropped": [f[2] for f in found]})
 
-    return read_rows.groupBy("host", "chunk").applyInPandas(judge, result).withColumnRenamed("key", key).withColumnRenamed("url", url)
+    pages = dealt(rows, "left").drop("large_host", "chunks").groupBy("host", "chunk")
+    return pages.cogroup(shared.groupBy("host", "chunk")).applyInPandas(judge, result).withColumnRenamed("key", key).withColumnRenamed("url", url)
+
+
+def runs_of_several_chunks(pages: DataFrame) -> DataFrame:
+    """(host, chunk, runs) over pages (host, chunk, chunks, texts): packed hashes of the chunk's runs that stand in other chunks of the host too."""
+
+    def pack(batches: Iterator) -> Iterator:
+        import numpy as np
+        import pyarrow as pa
+
+        for batch in batches:
+            held: dict[tuple, list] = {}
+            for host, chunk, chunks, texts in zip(*(c.to_pylist() for c in batch.columns), strict=True):
+                held.setdefault((host, chunk, chunks), []).append(run_hashes([w for t in texts for w in t.split()]))
+            out = []
+            for (host, chunk, chunks), found in held.items():
+                runs = np.unique(np.concatenate(found))
+                part = (runs >> np.uint64(20)) % np.uint64(HASH_PARTS * chunks)
+                order = np.argsort(part, kind="stable")
+                runs, part = runs[order], part[order]
+                cuts = [0, *(np.flatnonzero(np.diff(part)) + 1).tolist(), len(part)] if len(part) else [0]
+                out += [(host, int(part[a]), chunk, runs[a:b].tobytes()) for a, b in zip(cuts, cuts[1:], strict=False)]
+            columns = list(zip(*out, strict=True)) if out else [[], [], [], []]
+            kinds = (pa.string(), pa.int64(), pa.int64(), pa.binary())
+            yield pa.RecordBatch.from_arrays([pa.array(c, t) for c, t in zip(columns, kinds, strict=True)], names=["host", "part", "chunk", "runs"])
+
+    def compare(pdf):
+        import numpy as np
+        import pandas as pd
+
+        own = {c: np.unique(np.frombuffer(b"".join(x), np.uint64)) for c, x in pdf.groupby("chunk")["runs"]}
+        runs, times = np.unique(np.concatenate(list(own.values())), return_counts=True)
+        several = runs[times > 1]
+        return pd.DataFrame({"host": pdf["host"].iloc[0], "chunk": list(own), "runs": [np.intersect1d(x, several, assume_unique=True).tobytes() for x in own.values()]})
+
+    packed = pages.select("host", "chunk", "chunks", "texts").mapInArrow(pack, "host string, part long, chunk long, runs binary")
+    return packed.groupBy("host", "part").applyInPandas(compare, "host string, chunk long, runs binary")
 
 
 def op10_html_text(spark: SparkSession, sf_dir: str) -> DataFrame:
