@@ -227,7 +227,7 @@ def run_hashes(tokens: list[str], run: int = RUN_TOKENS):
 def decide(pages: list[list[tuple[int, str]]], elsewhere=None) -> list[tuple[str, int, int]]:
     """For each page of one chunk of a host, given as its blocks: text, tokens in repeated runs, undecided blocks that went.
 
-    elsewhere: hashes of runs that other chunks of the host have too.
+    elsewhere: hashes of runs that other chunks of the host have too, in order.
     """
     import numpy as np
 
@@ -236,7 +236,8 @@ def decide(pages: list[list[tuple[int, str]]], elsewhere=None) -> list[tuple[str
     masks = repeated_tokens(streams)
     if elsewhere is not None and len(elsewhere):
         for tokens, mask in zip(streams, masks, strict=True):
-            starts = np.flatnonzero(np.isin(run_hashes(tokens), elsewhere))
+            own = run_hashes(tokens)
+            starts = np.flatnonzero(elsewhere[np.minimum(np.searchsorted(elsewhere, own), len(elsewhere) - 1)] == own)
             for i in range(RUN_TOKENS):
                 mask[starts + i] = True
     out = []
@@ -273,20 +274,21 @@ def extract_text(df: DataFrame, html: str = "html", url: str = "url", key: str =
             columns = [[[r for r, _ in b] for b in blocks], [[t for _, t in b] for b in blocks], chunk]
             yield pa.RecordBatch.from_arrays([*batch.columns[:3], *(pa.array(c, arrow.field(3 + i).type) for i, c in enumerate(columns))], schema=arrow)
 
-    # Only hosts of more than one chunk are listed.
+    # Only hosts of more than one chunk are listed, so that their number is bounded by that of the chunks.
     large = rows.groupBy("host").agg(F.count(F.lit(1)).alias("n")).where(F.col("n") > chunk_pages).select(F.col("host").alias("large_host"), F.ceil(F.col("n") / chunk_pages).alias("chunks"))
+    large = F.broadcast(large)
 
     def dealt(pages: DataFrame, how: str) -> DataFrame:
         return pages.mapInArrow(read, schema).join(large, F.col("host") == F.col("large_host"), how).withColumn("chunk", F.pmod("chunk", F.coalesce("chunks", F.lit(1))))
 
-    shared = runs_of_several_chunks(dealt(rows.join(large.select("large_host"), F.col("host") == F.col("large_host"), "left_semi"), "inner"))
+    shared = runs_of_several_chunks(dealt(rows.join(F.broadcast(large.select("large_host")), F.col("host") == F.col("large_host"), "left_semi"), "inner"))
     result = rows.select("key", "url").schema.add("text", "string").add("n_chars", "long").add("n_repeated", "long").add("n_dropped", "long")
 
     def judge(pdf, runs):
         import numpy as np
         import pandas as pd
 
-        elsewhere = np.frombuffer(b"".join(runs["runs"]), np.uint64)
+        elsewhere = np.unique(np.frombuffer(b"".join(runs["runs"]), np.uint64))
         found = decide([list(zip(r, t, strict=True)) for r, t in zip(pdf["roles"], pdf["texts"], strict=True)], elsewhere)
         return pd.DataFrame({"key": pdf["key"], "url": pdf["url"], "text": [f[0] for f in found], "n_chars": [len(f[0]) for f in found], "n_repeated": [f[1] for f in found], "n_dropped": [f[2] for f in found]})
 
