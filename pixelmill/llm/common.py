@@ -49,6 +49,15 @@ def discard(df: DataFrame) -> None:
     path.getFileSystem(df.sparkSession._jsc.hadoopConfiguration()).delete(path, True)
 
 
+def own_exchange(groups: DataFrame, key: str) -> DataFrame:
+    """An aggregate by a key of integers, to be joined by that key.
+
+    The key is spelled as an expression that Spark doesn't take for the one the aggregate is dealt by, so the join gives this
+    side an exchange of its own and can split a hot key of the other side, which it can't above an aggregate.
+    """
+    return groups.withColumn(key, F.bitwise_not(F.bitwise_not(key)))
+
+
 def numbered_rows(df: DataFrame) -> DataFrame:
     """A reliable checkpoint of df, whose partitions are fixed, so that row_id() gives each row one number in every job."""
     ensure_checkpoints(df.sparkSession)

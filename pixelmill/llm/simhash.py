@@ -9,15 +9,11 @@ every such pair meets in some table, whatever the data.
 tied to itself and to its one-bit changes outside the mask; two within the radius share such a point, and points
 tie stars, so no bucket lists its pairs.
 
-Near-duplicates are exact at a Jaccard similarity of distinct word shingles. A text's prefix is its first
-n - ceil(similarity * n) + 1 shingles in one order for all texts; two texts that are similar enough share a
-shingle of their prefixes, whatever the edits (``near_members``). ``near_groups`` decides pairs that meet by their
-shingles and passes over only those that are in one group already, so groups are those of all links.
+``near`` takes its first candidates from here.
 
 Defined results: null and empty texts have fingerprint zero; repeated rows and equal texts share a fingerprint
 and a group; an empty table gives an empty result; null ids are passed over when a smallest id is taken, and a
-group of nulls only has a null id; columns that aren't named are not read. ``drop_near_duplicates`` keeps all
-columns of the rows that stay.
+group of nulls only has a null id; columns that aren't named are not read.
 """
 
 from __future__ import annotations
@@ -25,28 +21,18 @@ from __future__ import annotations
 from collections.abc import Iterator
 
 from pyspark.sql import Column, DataFrame, SparkSession
-from pyspark.sql import Window
 from pyspark.sql import functions as F
-from pyspark.sql import types as T
 
-from pixelmill.llm.common import cut_lineage, discard, row_id, table, text_of
+from pixelmill.llm.common import cut_lineage, discard, own_exchange, table, text_of
 
 BITS = 64
 #: Fixed values of the query's contract.
 SEED, SHINGLE_WORDS, RADIUS = 42, 3, 2
-#: For similarity over word shingles: words in a shingle, least similarity.
-NEAR_WORDS, NEAR_SIMILARITY = 5, 0.8
-#: Common shingles come last in the order of prefixes. They are those that stand in COMMON_TIMES or more of every
-#: COMMON_EVERY-th distinct text, COMMON_MOST at most; any order finds the same links, this one finds fewer other pairs.
-COMMON_EVERY, COMMON_TIMES, COMMON_MOST = 16, 4, 1 << 16
-LEADER_ROUNDS = 2
-#: For rounding.
-EPSILON = 1e-9
 #: Hashes turned into bits at once.
 CHUNK = 1 << 15
 
 
-def _shingle_hashes(words: list[bytes], size: int):
+def shingle_hashes(words: list[bytes], size: int):
     import numpy as np
     import xxhash
 
@@ -57,7 +43,7 @@ def _shingle_hashes(words: list[bytes], size: int):
     return np.fromiter((digest(s, SEED) for s in joined), np.uint64)
 
 
-def _majority(hashes) -> int:
+def majority(hashes) -> int:
     """A bit is 1 where it is set in over half of the hashes; signed, as Spark has no unsigned numbers."""
     import numpy as np
 
@@ -67,20 +53,6 @@ def _majority(hashes) -> int:
     return int(np.packbits(2 * ones > len(hashes)).view(">i8")[0])
 
 
-def _shingle_set(text: str, size: int):
-    """Distinct shingle hashes in order; texts of fewer words are one shingle, so that no set is empty."""
-    import numpy as np
-
-    return np.unique(_shingle_hashes(text.encode().lower().split() or [b""], size).view(np.int64))
-
-
-def least_shared(size, similarity: float):
-    """How many of its shingles a text has to share with one that is similar enough."""
-    import numpy as np
-
-    return np.ceil(similarity * size - EPSILON).astype(np.int64)
-
-
 def fingerprints(df: DataFrame, text: str, keep: list[Column], shingle: int = SHINGLE_WORDS) -> DataFrame:
     """The kept columns and fp, the fingerprint over word shingles with repeats."""
     rows = df.select(*keep, text_of(text).alias("__text"))
@@ -90,79 +62,12 @@ def fingerprints(df: DataFrame, text: str, keep: list[Column], shingle: int = SH
         import pyarrow as pa
 
         for batch in batches:
-            fp = [_majority(_shingle_hashes(t.encode().lower().split(), shingle)) for t in (x.as_py() for x in batch.column(batch.num_columns - 1))]
+            fp = [majority(shingle_hashes(t.encode().lower().split(), shingle)) for t in (x.as_py() for x in batch.column(batch.num_columns - 1))]
             yield pa.RecordBatch.from_arrays([*batch.columns[:-1], pa.array(fp, pa.int64())], names=schema.names)
 
     return rows.mapInArrow(run, schema)
 
 
-def _shingle_rows(df: DataFrame, text: str, keep: list[Column], kinds: list[T.DataType], made) -> DataFrame:
-    """The kept columns, and what ``made`` makes of each text: a list of Arrow columns."""
-    rows = df.select(*keep, text_of(text).alias("__text"))
-
-    def run(batches: Iterator) -> Iterator:
-        import pyarrow as pa
-
-        for batch in batches:
-            columns = made([x.as_py() for x in batch.column(batch.num_columns - 1)])
-            names = [*batch.schema.names[:-1], *(f"made{i}" for i in range(len(columns)))]
-            yield pa.RecordBatch.from_arrays([*batch.columns[:-1], *columns], names=names)
-
-    def add(out: T.StructType) -> T.StructType:
-        for i, kind in enumerate(kinds):
-            out = out.add(f"made{i}", kind)
-        return out
-
-    return rows.mapInArrow(run, add(rows.drop("__text").schema))
-
-
-def common_shingles(df: DataFrame, text: str, h: Column, shingle: int = NEAR_WORDS):
-    """(shingles, counts) of the common ones in every COMMON_EVERY-th distinct text, as arrays ordered by shingle."""
-    import numpy as np
-    import pyarrow as pa
-
-    some = df.select(h.alias("h"), text_of(text).alias("text")).where(F.pmod(F.xxhash64("h"), F.lit(COMMON_EVERY)) == 0).dropDuplicates(["h"])
-    sets = _shingle_rows(some, "text", [], [T.ArrayType(T.LongType())], lambda texts: [pa.array([_shingle_set(t, shingle) for t in texts], pa.list_(pa.int64()))])
-    counts = sets.select(F.explode("made0").alias("k")).groupBy("k").agg(F.count(F.lit(1)).alias("n")).where(F.col("n") >= COMMON_TIMES)
-    rows = counts.orderBy(F.desc("n"), "k").limit(COMMON_MOST).toArrow()
-    k, n = rows["k"].to_numpy(), rows["n"].to_numpy()
-    order = np.argsort(k)
-    return k[order], n[order]
-
-
-def near_features(df: DataFrame, text: str, keep: list[Column], common, similarity: float = NEAR_SIMILARITY, shingle: int = NEAR_WORDS) -> DataFrame:
-    """The kept columns, n (distinct shingles) and prefix (the first of them, rare ones before ``common`` ones)."""
-    known, times = common
-
-    def made(texts: list[str]) -> list:
-        import numpy as np
-        import pyarrow as pa
-
-        sizes, prefixes = [], []
-        for t in texts:
-            own = _shingle_set(t, shingle)
-            count = np.zeros(len(own), np.int64)
-            if len(known):
-                at = np.minimum(np.searchsorted(known, own), len(known) - 1)
-                count = np.where(known[at] == own, times[at], 0)
-            sizes.append(len(own))
-            prefixes.append(own[np.lexsort((own, count))][: len(own) - int(least_shared(np.float64(len(own)), similarity)) + 1])
-        return [pa.array(sizes, pa.int64()), pa.array(prefixes, pa.list_(pa.int64()))]
-
-    return _shingle_rows(df, text, keep, [T.LongType(), T.ArrayType(T.LongType())], made).withColumnRenamed("made0", "n").withColumnRenamed("made1", "prefix")
-
-
-def shingle_sets(df: DataFrame, text: str, keep: list[Column], shingle: int = NEAR_WORDS) -> DataFrame:
-    """The kept columns and shingles, the distinct ones."""
-
-    def made(texts: list[str]) -> list:
-        import pyarrow as pa
-
-        return [pa.array([_shingle_set(t, shingle) for t in texts], pa.list_(pa.int64()))]
-
-    return _shingle_rows(df, text, keep, [T.ArrayType(T.LongType())], made).withColumnRenamed("made0", "shingles")
-
-
 def covering_masks(radius: int, bits: int = BITS) -> list[int]:
     """2^(radius + 1) - 1 masks, signed. Bit i has the vector 1 + (i mod (2^(radius+1) - 1))."""
     size = (1 << (radius + 1)) - 1
@@ -190,10 +95,10 @@ def components(edges: DataFrame, a: str, b: str) -> DataFrame:
         both = now.unionByName(now.select(F.col("v").alias("u"), F.col("u").alias("v")))
         least = both.groupBy("u").agg(F.min("v").alias("m"))
         # Each neighbour above u is tied to the least of u and its neighbours.
-        large = both.where("v > u").join(least, "u").select(F.col("v").alias("u"), F.least("u", "m").alias("v")).distinct()
+        large = both.where("v > u").join(own_exchange(least, "u"), "u").select(F.col("v").alias("u"), F.least("u", "m").alias("v")).distinct()
         # Each node and its neighbours below are tied to the least of them.
         least = large.groupBy("u").agg(F.min("v").alias("m"))
-        small = large.join(least, "u").where("v <> m").select(F.col("v").alias("u"), F.col("m").alias("v")).unionByName(least.select("u", F.col("m").alias("v")))
+        small = large.join(own_exchange(least, "u"), "u").where("v <> m").select(F.col("v").alias("u"), F.col("m").alias("v")).unionByName(least.select("u", F.col("m").alias("v")))
         old, now = now, cut_lineage(small.where("u <> v").distinct())
         discard(old)
 
@@ -203,13 +108,14 @@ def covering_links(fps: DataFrame, radius: int) -> DataFrame:
     if radius > 2:
         raise ValueError("exact groups need a radius of 2 or less")
     masks = covering_masks(radius)
-    met = fps.select("fp", F.posexplode(table_keys(F.col("fp"), masks)).alias("t", "k"))
-    met = met.withColumn("n", F.count(F.lit(1)).over(Window.partitionBy("k"))).where("n > 1")
+    keys = fps.select("fp", F.posexplode(table_keys(F.col("fp"), masks)).alias("t", "k"))
+    met = keys.join(own_exchange(keys.groupBy("k").agg(F.count(F.lit(1)).alias("n")).where("n > 1"), "k"), "k", "left_semi")
     # Partners differ outside the mask only; either moves by one bit at most to the point they share.
     free = [[F.lit(1 << i if i < 63 else -(1 << 63)) for i in range(BITS) if not (m >> i) & 1] for m in masks]
     near = F.element_at(F.array(*(F.array(F.lit(0).cast("long"), *f) for f in free)), F.col("t") + 1)
     points = met.select("fp", F.explode(near).alias("flip")).select("fp", F.col("fp").bitwiseXOR(F.col("flip")).alias("point")).distinct()
-    return points.withColumn("lead", F.min("fp").over(Window.partitionBy("point"))).where("fp <> lead").select(F.col("fp").alias("a"), F.col("lead").alias("b")).distinct()
+    leads = points.groupBy("point").agg(F.min("fp").alias("lead"), F.max("fp").alias("last")).where("lead < last").select("point", "lead")
+    return points.join(own_exchange(leads, "point"), "point").where("fp <> lead").select(F.col("fp").alias("a"), F.col("lead").alias("b")).distinct()
 
 
 def link_components(df: DataFrame, text: str = "text", key: str = "doc_id", shingle: int = SHINGLE_WORDS, radius: int = RADIUS) -> DataFrame:
@@ -225,108 +131,3 @@ def link_components(df: DataFrame, text: str = "text", key: str = "doc_id", shin
 def op4_simhash_groups(spark: SparkSession, sf_dir: str) -> DataFrame:
     groups = link_components(table(spark, sf_dir, "documents", "doc_id", "text"))
     return groups.select("doc_id", F.lower(F.lpad(F.hex("fp"), 16, "0")).alias("fingerprint"), "component_id")
-
-
-def near_members(texts: DataFrame) -> DataFrame:
-    """(k, id, n, share) for each shingle k that is in the prefixes of several of ``texts`` (id, n, prefix): the texts, and the share of each prefix that other prefixes have too."""
-    rows = texts.select("id", "n", F.size("prefix").alias("own"), F.explode("prefix").alias("k"))
-    met = rows.withColumn("times", F.count(F.lit(1)).over(Window.partitionBy("k"))).where("times > 1")
-    return met.select("k", "id", "n", (F.count(F.lit(1)).over(Window.partitionBy("id")) / F.col("own")).alias("share"))
-
-
-def confirmed(pairs: DataFrame, sets: DataFrame, similarity: float) -> DataFrame:
-    """The pairs (a, b) of ids whose shingles (id, shingles) have a Jaccard similarity of ``similarity`` or more."""
-    sides = pairs.join(sets.select(F.col("id").alias("b"), F.col("shingles").alias("sb")), "b").join(sets.select(F.col("id").alias("a"), F.col("shingles").alias("sa")), "a")
-    both = sides.select("a", "b", F.size(F.array_intersect("sa", "sb")).alias("both"), (F.size("sa") + F.size("sb")).alias("all"))
-    return both.where(F.col("both") >= similarity * (F.col("all") - F.col("both")) - EPSILON).select("a", "b")
-
-
-def _bucket_pairs(members: DataFrame, similarity: float) -> DataFrame:
-    """(a, b) for all members of a bucket k that are in different groups and of sizes that allow the similarity. Buckets are read in order of size; a task holds the members of one bucket that are large enough for the next."""
-    n = int(members.sparkSession.conf.get("spark.sql.shuffle.partitions"))
-    rows = members.select("k", "n", "id", "root").repartition(n, "k").sortWithinPartitions("k", "n")
-
-    def run(batches: Iterator) -> Iterator:
-        import numpy as np
-        import pyarrow as pa
-
-        none = np.zeros(0, np.int64)
-        key, sizes, ids, roots = None, none, none, none
-        for batch in batches:
-            k, size, name, root = (c.to_numpy() for c in batch.columns)
-            cuts = [0, *(np.flatnonzero(k[1:] != k[:-1]) + 1).tolist(), len(k)] if len(k) else [0]
-            for start, end in zip(cuts, cuts[1:], strict=False):
-                if k[start] != key:
-                    key, sizes, ids, roots = k[start], none, none, none
-                held = len(ids)
-                large = np.searchsorted(sizes, least_shared(size[start].astype(float), similarity)) if held else 0
-                sizes, ids, roots = (np.concatenate([x[large:], y[start:end]]) for x, y in ((sizes, size), (ids, name), (roots, root)))
-                held -= large
-                least = np.searchsorted(sizes, least_shared(sizes.astype(float), similarity))
-                for j in range(held, len(ids)):
-                    other = ids[least[j] : j][roots[least[j] : j] != roots[j]]
-                    if len(other):
-                        yield pa.RecordBatch.from_arrays([pa.array(np.minimum(other, ids[j])), pa.array(np.maximum(other, ids[j]))], names=["a", "b"])
-
-    return rows.mapInArrow(run, "a long, b long").distinct()
-
-
-def near_groups(members: DataFrame, sets: DataFrame, similarity: float = NEAR_SIMILARITY) -> DataFrame:
-    """(node, root) over members (k, id, n, share) with their sets (id, shingles): ids that are linked, and the smallest that each reaches.
-
-    All pairs that share a k are decided, but for those in one group already. In each of LEADER_ROUNDS rounds two members
-    of a bucket are compared with all others and leave it, the one that shares the most of its prefix, from which copies
-    tend to come, and the one that shares the least; buckets within one group are done. What is left is compared pair by pair.
-    """
-    members = members.withColumn("root", F.col("id"))
-    edges, roots = None, None
-    for step in range(LEADER_ROUNDS + 1):
-        one = F.struct("share", "id", "n", "root")
-        leads = members.groupBy("k").agg(F.max(one).alias("hi"), F.min(one).alias("lo"), F.min("root").alias("r0"), F.max("root").alias("r1")).where("r0 < r1").select("k", "hi", "lo")
-        met = cut_lineage(members.join(leads, "k"))
-        if step < LEADER_ROUNDS:
-            led = met.select("id", "n", "root", F.explode(F.array("hi", "lo")).alias("x")).where("root <> x.root")
-            led = led.where(F.least("n", "x.n") >= similarity * F.greatest("n", "x.n") - EPSILON)
-            pairs = led.select(F.least("id", "x.id").alias("a"), F.greatest("id", "x.id").alias("b")).distinct()
-        else:
-            pairs = _bucket_pairs(met, similarity)
-        found = cut_lineage(confirmed(pairs, sets, similarity))
-        edges = found if edges is None else edges.unionByName(found)
-        roots = components(edges, "a", "b")
-        if step < LEADER_ROUNDS:
-            left = met.where("id <> hi.id and id <> lo.id").select("k", "id", "n", "share")
-            roots = cut_lineage(roots)
-            members = left.join(roots, left.id == roots.node, "left").select("k", "id", "n", "share", F.coalesce("root", "id").alias("root"))
-    return roots
-
-
-def drop_near_duplicates(df: DataFrame, text: str = "text", key: str = "doc_id", similarity: float = NEAR_SIMILARITY) -> DataFrame:
-    """The rows of df, with their columns, of which one of each group of equal or near texts stays: the one with the smallest key (a null key comes last).
-
-    Null and empty texts are equal texts.
-    """
-    columns = df.columns
-    h = F.md5(text_of(text).cast("binary"))
-    features = near_features(df, text, [h.alias("h"), F.col(key).alias("key")], common_shingles(df, text, h), similarity)
-    found = cut_lineage(features)
-    # Rows with one key and one text are one identity; n tells how many of them there are.
-    order = F.struct(F.col("key").isNull().alias("none"), F.col("key").alias("key"))
-    texts = found.groupBy("h").agg(F.min(order).alias("first"), F.first("n").alias("n"), F.first("prefix").alias("prefix"))
-    # Written once, so that the numbers stay.
-    texts = cut_lineage(texts.withColumn("id", row_id()))
-    members = cut_lineage(near_members(texts))
-    named = members.select("id").distinct().join(texts, "id").select("id", F.col("h").alias("__h"), F.col("first.key").alias("__key"))
-    # The shingles of texts that met another, from one row of each text.
-    read = df.select(h.alias("__hh"), F.col(key).alias("__kk"), text_of(text).alias("__text")).join(named, (F.col("__hh") == F.col("__h")) & F.col("__kk").eqNullSafe(F.col("__key")))
-    sets = cut_lineage(shingle_sets(read, "__text", [F.col("id")]).groupBy("id").agg(F.first("shingles").alias("shingles")))
-    roots = near_groups(members, sets, similarity)
-    grouped = texts.select("id", "h", "first").join(roots, texts.id == roots.node).select("root", "h", "first")
-    stays = grouped.groupBy("root").agg(F.min(F.struct("first", "h")).alias("s")).select(F.col("s.h").alias("h"))
-    gone = grouped.select("h").join(stays, "h", "left_anti")
-    kept = texts.join(gone, "h", "left_anti").select("h", F.col("first.key").alias("key"))
-    copies = found.groupBy("h", "key").agg(F.count(F.lit(1)).alias("n"))
-    kept = kept.alias("k").join(copies.alias("c"), (F.col("k.h") == F.col("c.h")) & F.col("k.key").eqNullSafe(F.col("c.key"))).select(F.col("k.h").alias("__h"), F.col("k.key").alias("__key"), F.col("n").alias("__n"))
-    rows = df.select(F.struct(*columns).alias("__row"), h.alias("__hh"), F.col(key).alias("__kk")).join(kept, (F.col("__hh") == F.col("__h")) & F.col("__kk").eqNullSafe(F.col("__key")))
-    single = rows.where("__n = 1").select("__row")
-    repeated = rows.where("__n > 1").groupBy("__h", "__key").agg(F.first("__row").alias("__row")).select("__row")
-    return single.unionByName(repeated).select("__row.*")

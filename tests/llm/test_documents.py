@@ -6,7 +6,7 @@ import string
 import pytest
 from pyspark.sql import functions as F
 
-from pixelmill.llm import license_scan, packing, pieces, quality, secret_scan, sharding, simhash
+from pixelmill.llm import license_scan, near, packing, pieces, quality, secret_scan, sharding, simhash
 from pixelmill.llm.common import table
 from tests.conftest import SF
 from tests.llm import brute
@@ -195,7 +195,7 @@ def test_near_duplicates_go(spark):
             near = list(words)
             for _ in range(3):
                 near[rnd.randrange(300)] = f"w{rnd.randrange(5000)}"
-            members.append(" ".join(near))
+            members.append(" ".join(edited))
         groups.append(range(len(rows), len(rows) + len(members)))
         rows += [(len(rows) + i, t, "x") for i, t in enumerate(members)]
     alone = [(1000 + i, " ".join(make()), "x") for i in range(40)]
@@ -203,14 +203,14 @@ def test_near_duplicates_go(spark):
     alone += [(2000, " ".join(half), "x"), (2001, " ".join(half[:150] + make()[:150]), "x")]
     hard = [(None, None, "a"), (3000, None, "a"), (3001, "", "a"), (3002, "tiny", "a"), (3002, "tiny", "a"), (None, "tiny", "a")]
     df = spark.createDataFrame(rows + alone + hard, "doc_id long, text string, h string").repartition(4)
-    out = simhash.drop_near_duplicates(df)
+    out = near.drop_near_duplicates(df)
     assert out.columns == df.columns
     kept = [r["doc_id"] for r in out.collect()]
     assert len(kept) == len(set(kept))
     assert all(sum(i in g for i in kept) == 1 and min(g) in kept for g in groups)
     assert {a[0] for a in alone} <= set(kept)
     assert sorted(i for i in kept if i is None or i >= 3000) == [3000, 3002]
-    assert simhash.drop_near_duplicates(df.where("false")).count() == 0
+    assert near.drop_near_duplicates(df.where("false")).count() == 0
 
 
 def test_quality(docs, clashing, empty):

@@ -3,7 +3,7 @@
 import hashlib
 import random
 
-from pixelmill.llm import simhash
+from pixelmill.llm import near
 from tests.llm import brute
 
 
@@ -20,7 +20,7 @@ def edited(rnd, words, times):
 
 def kept(spark, texts):
     df = spark.createDataFrame(list(enumerate(texts)), "doc_id long, text string").repartition(4)
-    return sorted(r["doc_id"] for r in simhash.drop_near_duplicates(df).collect())
+    return sorted(r["doc_id"] for r in near.drop_near_duplicates(df).collect())
 
 
 def wanted(texts):
