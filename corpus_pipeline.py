@@ -12,10 +12,10 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from pixelmill.llm.common import checkpoint_folder
+from pixelmill.llm.near import drop_near_duplicates
 from pixelmill.llm.packing import pack_documents
 from pixelmill.llm.quality import keep_good
 from pixelmill.llm.secret_scan import redact
-from pixelmill.llm.simhash import drop_near_duplicates
 
 
 def quality_rules(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
