@@ -9,7 +9,8 @@ what they can share (``may_share``); other buckets of the pair may drop it witho
 
 A pair that meets is held against parity bitmaps: a set's bitmap has a bit for each residue of its hashes, flipped by each
 hash. Bits in which two bitmaps differ are at most the shingles that stand in one set only, so the test never drops a
-link. The few pairs that pass are decided by their shingle sets, which are read again from the texts: nothing is dropped
+link. The few pairs that pass are
+decided by their shingle sets, which are read again from the texts: nothing is dropped
 or linked on an estimate. Pairs within one group already are passed over, so groups are those of all links.
 
 Defined results: null and empty texts are equal texts; repeated rows are one document; of rows with null keys one stays
@@ -38,6 +39,8 @@ COMMON_EVERY, COMMON_TIMES, COMMON_MOST = 16, 4, 1 << 16
 CLOSE_RADIUS = 2
 #: Bits of the filter that tells which texts are read again; what it lets through in vain goes in an exact join.
 FILTER_BITS = 1 << 23
+#: Bits of the short bitmap by which members of a bucket are held against each other, and members that one task compares.
+SHORT_BITS, BLOCK = 512, 4096
 #: For rounding.
 EPSILON = 1e-9
 
@@ -56,11 +59,11 @@ def least_shared(size, similarity: float):
     return np.ceil(similarity * size - EPSILON).astype(np.int64)
 
 
-def parity_bits(hashes) -> bytes:
-    """The parity bitmap of a set: as many bits as the power of two that holds its size, 64 at least."""
+def parity_bits(hashes, width: int = 0) -> bytes:
+    """The parity bitmap of a set: ``width`` bits, or the power of two that holds its size, 64 at least."""
     import numpy as np
 
-    width = max(64, 1 << (len(hashes) - 1).bit_length())
+    width = width or max(64, 1 << (len(hashes) - 1).bit_length())
     flips = np.bincount(hashes.view(np.uint64) & np.uint64(width - 1), minlength=width) & 1
     return np.packbits(flips.astype(np.uint8), bitorder="little").tobytes()
 
@@ -110,7 +113,7 @@ def common_shingles(df: DataFrame, text: str, h: Column, shingle: int = NEAR_WOR
 
 
 def near_features(df: DataFrame, text: str, keep: list[Column], common, similarity: float = NEAR_SIMILARITY, shingle: int = NEAR_WORDS) -> DataFrame:
-    """The kept columns, n (distinct shingles), fp (their SimHash fingerprint), bits (their parity bitmap) and prefix (the first of them, rare ones before ``common`` ones)."""
+    """The kept columns, n (distinct shingles), fp (their SimHash fingerprint), bits and short (their parity bitmaps) and prefix (the first of them, rare ones before ``common`` ones)."""
     known, times = common
 
     def made(text: str) -> tuple:
@@ -122,9 +125,9 @@ def near_features(df: DataFrame, text: str, keep: list[Column], common, similari
             at = np.minimum(np.searchsorted(known, own), len(known) - 1)
             count = np.where(known[at] == own, times[at], 0)
         size = len(own) - int(least_shared(np.float64(len(own)), similarity)) + 1
-        return len(own), majority(own.view(np.uint64)), parity_bits(own), own[np.lexsort((own, count))][:size]
+        return len(own), majority(own.view(np.uint64)), parity_bits(own), parity_bits(own, SHORT_BITS), own[np.lexsort((own, count))][:size]
 
-    return _made(df, text, keep, [("n", T.IntegerType()), ("fp", T.LongType()), ("bits", T.BinaryType()), ("prefix", T.ArrayType(T.LongType()))], made)
+    return _made(df, text, keep, [("n", T.IntegerType()), ("fp", T.LongType()), ("bits", T.BinaryType()), ("short", T.BinaryType()), ("prefix", T.ArrayType(T.LongType()))], made)
 
 
 def need(n1: Column, n2: Column, similarity: float) -> Column:
@@ -229,39 +232,52 @@ def leader_pairs(members: DataFrame, similarity: float) -> DataFrame:
     return met.select(F.least("id", "x.id").alias("a"), F.greatest("id", "x.id").alias("b")).distinct()
 
 
-def bucket_pairs(members: DataFrame, similarity: float) -> DataFrame:
-    """(a, b) for all members of a bucket k that are in different groups and may be similar enough. Buckets are read in order of size; a task holds the members of one bucket that are large enough for the next."""
-    several = members.groupBy("k").agg(F.min("root").alias("r0"), F.max("root").alias("r1")).where("r0 < r1").select("k")
-    rows = members.join(own_exchange(several, "k"), "k", "left_semi").select("k", "n", "pos", "id", "root")
-    rows = rows.repartition(int(members.sparkSession.conf.get("spark.sql.shuffle.partitions")), "k").sortWithinPartitions("k", "n")
+def bucket_pairs(members: DataFrame, texts: DataFrame, similarity: float, block: int = BLOCK) -> DataFrame:
+    """(a, b) for all members of a bucket k that are in different groups and that sizes, places and short bitmaps (texts: id, short) allow.
+
+    A bucket of more than ``block`` members is dealt into blocks by id, and each two of them are one unit of work, so a task
+    holds two blocks at most.
+    """
+    several = members.groupBy("k").agg(F.min("root").alias("r0"), F.max("root").alias("r1"), F.count(F.lit(1)).alias("times")).where("r0 < r1").select("k", F.ceil(F.col("times") / block).alias("blocks"))
+    rows = members.join(own_exchange(several, "k"), "k").withColumn("own", F.pmod(F.xxhash64("id"), F.col("blocks")))
+    other = F.explode(F.sequence(F.lit(0).cast("long"), F.col("blocks") - 1)).alias("other")
+    rows = rows.join(texts.select("id", "short"), "id").select("k", "n", "pos", "id", "root", "own", "short", other)
+    # Written, as Spark may otherwise take the exchange of a join below for this one, and split a unit with it.
+    rows = cut_lineage(rows.select("k", F.least("own", "other").alias("lo"), F.greatest("own", "other").alias("hi"), "n", "pos", "id", "root", "own", "short"))
+    dealt = rows.repartition(int(members.sparkSession.conf.get("spark.sql.shuffle.partitions")), "k", "lo", "hi").sortWithinPartitions("k", "lo", "hi", "n")
 
     def run(batches: Iterator) -> Iterator:
         import numpy as np
         import pyarrow as pa
 
-        none = np.zeros(0, np.int64)
-        key, held = None, (none,) * 4
+        unit, held = None, ()
         for batch in batches:
-            k, *columns = (c.to_numpy() for c in batch.columns)
-            cuts = [0, *(np.flatnonzero(k[1:] != k[:-1]) + 1).tolist(), len(k)] if len(k) else [0]
+            k, lo, hi = (batch.column(i).to_numpy() for i in range(3))
+            short = np.array(batch.column(8).to_pylist(), f"S{SHORT_BITS // 8}").view(np.uint64).reshape(len(k), -1)
+            columns = [*(batch.column(i).to_numpy() for i in range(3, 8)), short]
+            new = (k[1:] != k[:-1]) | (lo[1:] != lo[:-1]) | (hi[1:] != hi[:-1])
+            cuts = [0, *(np.flatnonzero(new) + 1).tolist(), len(k)] if len(k) else [0]
             for start, end in zip(cuts, cuts[1:], strict=False):
-                if k[start] != key:
-                    key, held = k[start], (none,) * 4
-                n = columns[0]
-                large = np.searchsorted(held[0], least_shared(n[start].astype(float), similarity)) if len(held[0]) else 0
+                if (k[start], lo[start], hi[start]) != unit:
+                    unit, held = (k[start], lo[start], hi[start]), tuple(c[:0] for c in columns)
+                large = np.searchsorted(held[0], least_shared(columns[0][start].astype(float), similarity))
                 before = len(held[0]) - large
                 held = tuple(np.concatenate([x[large:], y[start:end]]) for x, y in zip(held, columns, strict=True))
-                sizes, places, ids, roots = held
+                sizes, places, ids, roots, owns, bits = held
                 least = np.searchsorted(sizes, least_shared(sizes.astype(float), similarity))
                 for j in range(before, len(ids)):
                     a = slice(least[j], j)
-                    left = 1 + np.minimum(sizes[a] - places[a], sizes[j] - places[j]) - 1
-                    near = (roots[a] != roots[j]) & (left >= np.ceil(similarity / (1 + similarity) * (sizes[a] + sizes[j]) - EPSILON))
-                    other = ids[a][near]
-                    if len(other):
-                        yield pa.RecordBatch.from_arrays([pa.array(np.minimum(other, ids[j])), pa.array(np.maximum(other, ids[j]))], names=["a", "b"])
+                    both = sizes[a] + sizes[j]
+                    share = np.ceil(similarity / (1 + similarity) * both - EPSILON)
+                    near = (roots[a] != roots[j]) & (np.minimum(sizes[a] - places[a], sizes[j] - places[j]) >= share)
+                    near &= both - np.bitwise_count(bits[a] ^ bits[j]).sum(axis=1, dtype=np.int64) >= 2 * share
+                    if unit[1] != unit[2]:  # pairs within a block have a unit of their own
+                        near &= owns[a] != owns[j]
+                    found = ids[a][near]
+                    if len(found):
+                        yield pa.RecordBatch.from_arrays([pa.array(np.minimum(found, ids[j])), pa.array(np.maximum(found, ids[j]))], names=["a", "b"])
 
-    return rows.mapInArrow(run, "a long, b long").distinct()
+    return dealt.mapInArrow(run, "a long, b long").distinct()
 
 
 class _Groups:
@@ -306,7 +322,7 @@ class _Groups:
 
 
 def near_groups(texts: DataFrame, sets_of, similarity: float = NEAR_SIMILARITY) -> DataFrame:
-    """(node, root) over texts (id, n, fp, bits, prefix): ids that are linked, and the smallest that each reaches over all links.
+    """(node, root) over texts (id, n, fp, bits, short, prefix): ids that are linked, and the smallest that each reaches over all links.
 
     sets_of: gives (id, shingles) for a frame of ids.
     """
@@ -314,7 +330,7 @@ def near_groups(texts: DataFrame, sets_of, similarity: float = NEAR_SIMILARITY)
     members = cut_lineage(near_members(texts, similarity))
     groups.decide(close_pairs(texts))
     groups.decide(leader_pairs(groups.rooted(members), similarity))
-    groups.decide(bucket_pairs(groups.rooted(members), similarity))
+    groups.decide(bucket_pairs(groups.rooted(members), texts, similarity))
     discard(members)
     return groups.roots
 
@@ -326,7 +342,7 @@ def drop_near_duplicates(df: DataFrame, text: str = "text", key: str = "doc_id",
     # Rows with one key and one text are one document.
     order = F.struct(at.isNull().alias("none"), at.alias("key"))
     features = near_features(df, text, [h.alias("h"), order.alias("first")], common_shingles(df, text, h, shingle), similarity, shingle)
-    texts = features.groupBy("h").agg(F.min("first").alias("first"), *(F.first(c).alias(c) for c in ("n", "fp", "bits", "prefix")))
+    texts = features.groupBy("h").agg(F.min("first").alias("first"), *(F.first(c).alias(c) for c in ("n", "fp", "bits", "short", "prefix")))
     # Written once, so that the numbers stay.
     texts = cut_lineage(texts.withColumn("id", row_id()))
     names = texts.select("id", "h", F.col("first.key").alias("key"))

@@ -3,7 +3,10 @@
 import hashlib
 import random
 
+from pyspark.sql import functions as F
+
 from pixelmill.llm import near
+from pixelmill.llm.common import cut_lineage
 from tests.llm import brute
 
 
@@ -72,3 +75,33 @@ def test_groups_of_copies_edited_apart(spark):
         texts += [" ".join(words[i : i + 200]) for i in range(0, 500, 20)]
     order = rnd.sample(texts, len(texts))
     assert kept(spark, order) == wanted(order)
+
+
+def test_buckets_are_split_without_loss(spark):
+    """A hot bucket is compared block by block; every pair of its members that the bounds allow is met once at least."""
+    rnd = random.Random(9)
+    common = [f"c{i}" for i in range(60)]
+    texts = [" ".join(edited(rnd, common + words_of(rnd, 15), 2)) for _ in range(60)]
+    df = spark.createDataFrame(list(enumerate(texts)), "doc_id long, text string")
+    import numpy as np
+
+    found = near.near_features(df, "text", [F.col("doc_id").alias("id")], (np.zeros(0, np.int64), np.zeros(0, np.int64))).withColumn("root", F.col("id"))
+    found = cut_lineage(found)
+    members = cut_lineage(near.near_members(found, 0.5).withColumn("root", F.col("id")))
+    pairs = lambda block: {(r["a"], r["b"]) for r in near.bucket_pairs(members, found, 0.5, block).collect()}
+    whole = pairs(4096)
+    assert whole and whole == pairs(7) == pairs(1)
+
+
+def test_parity_bitmaps_bound_the_difference():
+    import numpy as np
+
+    rnd = np.random.default_rng(1)
+    for size in (1, 60, 300, 5000):
+        for other in (size, size + size // 5 + 1):
+            common = rnd.integers(-(1 << 62), 1 << 62, rnd.integers(0, size + 1))
+            a, b = (np.unique(np.concatenate([common, rnd.integers(-(1 << 62), 1 << 62, n - len(common))])) for n in (size, other))
+            apart = len(np.setxor1d(a, b))
+            assert near.parity_gap(near.parity_bits(a), near.parity_bits(b)) <= apart
+            assert near.parity_gap(near.parity_bits(a, 512), near.parity_bits(b, 512)) <= apart
+            assert near.parity_gap(near.parity_bits(a), near.parity_bits(a)) == 0
