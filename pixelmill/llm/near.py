@@ -11,7 +11,7 @@ A pair that meets is held against parity bitmaps: a set's bitmap has a bit for e
 hash. Bits in which two bitmaps differ are at most the shingles that stand in one set only, so the test never drops a
 link. The few pairs that pass are
 decided by their shingle sets, which are read again from the texts: nothing is dropped
-or linked on an estimate. Pairs within one group already are passed over, so groups are those of all links.
+or linked on an estimate. Pairs that links hold together already are passed over, so groups are those of all links.
 
 Defined results: null and empty texts are equal texts; repeated rows are one document; of rows with null keys one stays
 where no row of the group has a key; an empty table gives an empty result; all columns of the rows that stay are kept,
@@ -125,7 +125,7 @@ def near_features(df: DataFrame, text: str, keep: list[Column], common, similari
             at = np.minimum(np.searchsorted(known, own), len(known) - 1)
             count = np.where(known[at] == own, times[at], 0)
         size = len(own) - int(least_shared(np.float64(len(own)), similarity)) + 1
-        return len(own), majority(own.view(np.uint64)), parity_bits(own), parity_bits(own, SHORT_BITS), own[np.lexsort((own, count))][:size]
+        return len(own), majority(own.view(np.uint64)), parity_bits(own), parity_bits(own, SHORT_BITS), own[np.lexsort((own, count))[:size]]
 
     return _made(df, text, keep, [("n", T.IntegerType()), ("fp", T.LongType()), ("bits", T.BinaryType()), ("short", T.BinaryType()), ("prefix", T.ArrayType(T.LongType()))], made)
 
@@ -242,9 +242,10 @@ def bucket_pairs(members: DataFrame, texts: DataFrame, similarity: float, block:
     rows = members.join(own_exchange(several, "k"), "k").withColumn("own", F.pmod(F.xxhash64("id"), F.col("blocks")))
     other = F.explode(F.sequence(F.lit(0).cast("long"), F.col("blocks") - 1)).alias("other")
     rows = rows.join(texts.select("id", "short"), "id").select("k", "n", "pos", "id", "root", "own", "short", other)
-    # Written, as Spark may otherwise take the exchange of a join below for this one, and split a unit with it.
-    rows = cut_lineage(rows.select("k", F.least("own", "other").alias("lo"), F.greatest("own", "other").alias("hi"), "n", "pos", "id", "root", "own", "short"))
-    dealt = rows.repartition(int(members.sparkSession.conf.get("spark.sql.shuffle.partitions")), "k", "lo", "hi").sortWithinPartitions("k", "lo", "hi", "n")
+    rows = rows.select("k", F.least("own", "other").alias("lo"), F.greatest("own", "other").alias("hi"), "n", "pos", "id", "root", "own", "short")
+    # Dealt by an expression that no join below deals by: Spark would leave this exchange out for that one, and split a unit with it.
+    parts = int(members.sparkSession.conf.get("spark.sql.shuffle.partitions"))
+    dealt = rows.repartition(parts, F.xxhash64("k", "lo", "hi")).sortWithinPartitions("k", "lo", "hi", "n")
 
     def run(batches: Iterator) -> Iterator:
         import numpy as np
@@ -280,22 +281,22 @@ def bucket_pairs(members: DataFrame, texts: DataFrame, similarity: float, block:
     return dealt.mapInArrow(run, "a long, b long").distinct()
 
 
-class _Groups:
-    """Links found so far, and the smallest id that each linked id reaches (node, root)."""
+def reached(edges: DataFrame) -> DataFrame:
+    """(id, root): the smallest id within two links of each linked id. All of a star have one root; it tells what need not be compared, no more."""
+    both = edges.select(F.col("a").alias("id"), F.col("b").alias("to")).unionByName(edges.select(F.col("b").alias("id"), F.col("a").alias("to")))
+    one = cut_lineage(both.groupBy("id").agg(F.least(F.col("id"), F.min("to")).alias("root")))
+    two = both.join(one.select(F.col("id").alias("to"), "root"), "to").groupBy("id").agg(F.min("root").alias("root"))
+    out = cut_lineage(two)
+    discard(one)
+    return out
+
+
+class _Links:
+    """Links found so far."""
 
     def __init__(self, texts: DataFrame, sets_of, similarity: float):
         self.texts, self.sets_of, self.similarity = texts, sets_of, similarity
-        self.edges: DataFrame | None = None
-        self.roots: DataFrame | None = None
-
-    def apart(self, pairs: DataFrame) -> DataFrame:
-        """The pairs that aren't in one group yet."""
-        if self.roots is None:
-            return pairs
-        for x in "ab":
-            named = self.roots.select(F.col("node").alias(x), F.col("root").alias(f"r{x}"))
-            pairs = pairs.join(named, x, "left")
-        return pairs.where(F.coalesce("ra", "a") != F.coalesce("rb", "b")).drop("ra", "rb")
+        self.edges = texts.sparkSession.createDataFrame([], "a long, b long")
 
     def decide(self, pairs: DataFrame) -> None:
         """Decide the pairs: for each id its closest one first, as that settles most of a family, and then what is still apart."""
@@ -303,22 +304,18 @@ class _Groups:
         ends = near.select(F.col("a").alias("id"), "a", "b", "gap").unionByName(near.select(F.col("b").alias("id"), "a", "b", "gap"))
         sets = cut_lineage(self.sets_of(ends.select("id").distinct()))
         closest = ends.groupBy("id").agg(F.min(F.struct("gap", "a", "b")).alias("x")).select("x.a", "x.b").distinct()
-        self._link(confirmed(closest, sets, self.similarity))
-        rest = self.apart(near.select("a", "b").join(closest, ["a", "b"], "left_anti"))
-        self._link(confirmed(rest, sets, self.similarity))
-        discard(near)
-        discard(sets)
-
-    def _link(self, found: DataFrame) -> None:
-        found = cut_lineage(found)
-        self.edges = found if self.edges is None else self.edges.unionByName(found)
-        old, self.roots = self.roots, cut_lineage(components(self.edges, "a", "b"))
-        if old is not None:
-            discard(old)
+        found = cut_lineage(confirmed(closest, sets, self.similarity))
+        roots = reached(self.edges.unionByName(found))
+        rest = near.select("a", "b").join(closest, ["a", "b"], "left_anti")
+        for x in "ab":
+            rest = rest.join(roots.select(F.col("id").alias(x), F.col("root").alias(f"r{x}")), x, "left")
+        rest = rest.where(F.coalesce("ra", "a") != F.coalesce("rb", "b")).select("a", "b")
+        self.edges = self.edges.unionByName(found).unionByName(cut_lineage(confirmed(rest, sets, self.similarity)))
+        for done in (near, sets, roots):
+            discard(done)
 
     def rooted(self, members: DataFrame) -> DataFrame:
-        roots = self.roots.select(F.col("node").alias("id"), "root")
-        return members.join(roots, "id", "left").withColumn("root", F.coalesce("root", "id"))
+        return members.join(reached(self.edges), "id", "left").withColumn("root", F.coalesce("root", "id"))
 
 
 def near_groups(texts: DataFrame, sets_of, similarity: float = NEAR_SIMILARITY) -> DataFrame:
@@ -326,13 +323,13 @@ def near_groups(texts: DataFrame, sets_of, similarity: float = NEAR_SIMILARITY)
 
     sets_of: gives (id, shingles) for a frame of ids.
     """
-    groups = _Groups(texts, sets_of, similarity)
+    links = _Links(texts, sets_of, similarity)
     members = cut_lineage(near_members(texts, similarity))
-    groups.decide(close_pairs(texts))
-    groups.decide(leader_pairs(groups.rooted(members), similarity))
-    groups.decide(bucket_pairs(groups.rooted(members), texts, similarity))
+    apart = members.withColumn("root", F.col("id"))
+    links.decide(close_pairs(texts).unionByName(leader_pairs(apart, similarity)).distinct())
+    links.decide(bucket_pairs(links.rooted(members), texts, similarity))
     discard(members)
-    return groups.roots
+    return components(links.edges, "a", "b")
 
 
 def drop_near_duplicates(df: DataFrame, text: str = "text", key: str = "doc_id", similarity: float = NEAR_SIMILARITY, shingle: int = NEAR_WORDS) -> DataFrame:
