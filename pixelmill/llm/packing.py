@@ -2,8 +2,9 @@
 
 Documents are tokenised once; longer ones are cut into full sequences and a rest. The rests are dealt into
 partitions of bounded size, and each is packed best fit decreasing. Dual feasible functions bound from below the
-bins that the partition's lengths need; a partition whose count equals its bound is certified and settled. The
-others hand the documents of their loosest bins to an exchange: these are pooled, packed anew, and taken when
+bins that the partition's lengths need; a partition whose count equals its bound is certified and settled. Where
+there is a gap, the loosest bins are packed anew within the partition, over ever more of them. The partitions that keep
+one hand the documents of their loosest bins to an exchange: these are pooled, packed anew, and taken when
 that saves a bin. The pools are fewer each round, until one is left or all are certified.
 
 Defined results: null and empty texts are one end token; repeated rows are packed one by one; an empty table
@@ -26,7 +27,7 @@ CAPACITY, END_ID = 4096, 1
 PART_BINS, PART_ITEMS = 4096, 200_000
 #: A partition that isn't certified gives so many of its loosest bins to the exchange.
 LOOSE_BINS = 64
-CACHE_TOKENS, CACHE_CHARS = 1_000_000, 64
+CACHE_TOKENS, CACHE_CHARS = 250_000, 64
 
 
 class _Encoder(dict):
@@ -146,7 +147,7 @@ def lower_bound(lengths, capacity: int) -> int:
     mass, number = np.concatenate([[0], np.cumsum(count * x)]), np.concatenate([[0], np.cumsum(count)])
     a = np.arange(0, capacity // 2 + 1)
     middle = mass[capacity - a + 1] - mass[a]
-    best = int(-(-(middle + capacity * (number[-1] - number[capacity - a + 1])) // capacity).max())
+    best = int((-(-(middle + capacity * (number[-1] - number[capacity - a + 1])) // capacity)).max())
     for k in range(1, 21):
         scaled = (k + 1) * x
         value = np.where(scaled % capacity == 0, x * k, capacity * (scaled // capacity))  # in units of capacity x k
@@ -154,6 +155,29 @@ def lower_bound(lengths, capacity: int) -> int:
     return best
 
 
+def close_gap(lengths, bins, offsets, n: int, bound: int, capacity: int):
+    """(bin, offset, bins) after documents of the loosest bins are packed anew, best fit decreasing, over ever more bins while there is a gap to the bound."""
+    import numpy as np
+
+    some = LOOSE_BINS
+    while n > bound:
+        fill = np.bincount(bins, weights=lengths, minlength=n)
+        loose = np.argsort(fill, kind="stable")[:some]
+        rows = np.flatnonzero(np.isin(bins, loose))
+        own, at, m = best_fit_decreasing(lengths[rows], capacity)
+        if m < len(loose):
+            stay = np.setdiff1d(np.arange(n), loose)
+            number = np.empty(n, np.int64)
+            number[stay] = np.arange(len(stay))
+            bins = np.where(np.isin(bins, loose), 0, number[bins])
+            bins[rows], offsets[rows], n = len(stay) + own, at, len(stay) + m
+        elif some >= n:
+            break
+        else:
+            some *= 2
+    return bins, offsets, n
+
+
 def _pack(pdf, capacity: int, part: int, merge: bool):
     """Pack one partition; columns bin (0 is the loosest), offset, part, part_bins, part_bound. merge: keep the bins there are unless fewer do."""
     import numpy as np
@@ -164,11 +188,13 @@ def _pack(pdf, capacity: int, part: int, merge: bool):
     if merge:
         old, _ = pd.factorize(pd.MultiIndex.from_frame(pdf[["part", "bin"]]))
         if old.max() + 1 <= n:
-            bins, offsets, n = old, pdf["offset"].to_numpy(), int(old.max()) + 1
+            bins, offsets, n = old, pdf["offset"].to_numpy().copy(), int(old.max()) + 1
+    bound = lower_bound(lengths, capacity)
+    bins, offsets, n = close_gap(lengths, bins, offsets, n, bound, capacity)
     fill = np.bincount(bins, weights=lengths, minlength=n)
     rank = np.empty(n, np.int64)
     rank[np.argsort(fill, kind="stable")] = np.arange(n)
-    return pdf.assign(bin=rank[bins], offset=offsets, part=np.int64(part), part_bins=np.int64(n), part_bound=np.int64(lower_bound(lengths, capacity)))
+    return pdf.assign(bin=rank[bins], offset=offsets, part=np.int64(part), part_bins=np.int64(n), part_bound=np.int64(bound))
 
 
 def _packer(capacity: int, merge: bool):
@@ -216,4 +242,4 @@ def pack_documents(df: DataFrame, path: str | None = None, text: str = "text", k
 
 
 def op6_best_fit_packing(spark: SparkSession, sf_dir: str) -> DataFrame:
-    return pack_documents(table(spark, sf_dir, "documents", "doc_id", "text")).drop("bins_certified")
+    return pack_documents(table(spark, sf_dir, "documents", "doc_id", "text"))

@@ -192,9 +192,9 @@ def test_near_duplicates_go(spark):
         words = make()
         members = [" ".join(words)] * 2
         for _ in range(4):
-            near = list(words)
+            edited = list(words)
             for _ in range(3):
-                near[rnd.randrange(300)] = f"w{rnd.randrange(5000)}"
+                edited[rnd.randrange(300)] = f"w{rnd.randrange(5000)}"
             members.append(" ".join(edited))
         groups.append(range(len(rows), len(rows) + len(members)))
         rows += [(len(rows) + i, t, "x") for i, t in enumerate(members)]
@@ -311,3 +311,53 @@ def test_viterbi_is_the_best_path():
             else:
                 total, i = total + scores[model.pieces[ids[i]]], i + 1
         assert total == pytest.approx(best(run))
+
+
+def test_lower_bound_against_totals_and_optima():
+    """The bound is never under the total over the capacity, and never over the fewest bins, found by trying all ways."""
+    import random
+
+    def fewest(lengths, capacity):
+        best = len(lengths)
+
+        def place(i, bins):
+            nonlocal best
+            if len(bins) >= best:
+                return
+            if i == len(lengths):
+                best = len(bins)
+                return
+            for j in range(len(bins)):
+                if bins[j] + lengths[i] <= capacity:
+                    bins[j] += lengths[i]
+                    place(i + 1, bins)
+                    bins[j] -= lengths[i]
+            place(i + 1, [*bins, lengths[i]])
+
+        place(0, [])
+        return best
+
+    rnd = random.Random(2)
+    for _ in range(200):
+        capacity = rnd.choice((10, 37, 100))
+        lengths = sorted((rnd.randint(1, capacity) for _ in range(rnd.randint(1, 9))), reverse=True)
+        bound = packing.lower_bound(lengths, capacity)
+        assert -(-sum(lengths) // capacity) <= bound <= fewest(lengths, capacity)
+        assert bound <= packing.best_fit_decreasing(lengths, capacity)[2]
+
+
+def test_gaps_close_within_a_partition():
+    """What is packed anew holds every document once, within the capacity, in no more bins."""
+    import numpy as np
+
+    rng = np.random.default_rng(4)
+    for _ in range(20):
+        lengths = rng.integers(1, 90, 400)
+        bins = np.arange(400) // 2
+        offsets = np.where(np.arange(400) % 2, np.roll(lengths, 1), 0)
+        got, at, n = packing.close_gap(lengths, bins.copy(), offsets.copy(), 200, packing.lower_bound(lengths, 200), 200)
+        assert n <= 200 and set(got) == set(range(n))
+        for b in range(n):
+            own = np.flatnonzero(got == b)
+            own = own[np.argsort(at[own], kind="stable")]
+            assert at[own[0]] == 0 and all(at[own[1:]] == at[own[:-1]] + lengths[own[:-1]]) and lengths[own].sum() <= 200
