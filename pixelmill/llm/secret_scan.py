@@ -78,7 +78,7 @@ def train(samples: DataFrame, text: str = "text", secret: str = "secret", smooth
     Nulls and characters outside the alphabet count nothing. What comes to the driver is two tables of the alphabet's square at most.
     """
     pairs = samples.select(F.col(secret).alias("s"), F.explode(F.transform(F.sequence(F.lit(1), F.greatest(F.length(text) - 1, F.lit(1))), lambda i: F.substring(F.col(text), i, F.lit(2)))).alias("pair"))
-    counts = {(r["s"], r["pair"]): r["n"] for r in pairs.where((F.length("pair") == 2) & F.col("s").isNotNull()).groupBy("s", "pair").agg(F.count(F.lit(1)).alias("n")).collect()}
+    counts = {(r["s"], r["pair"]): r["n"] for r in pairs.where(F.col("pair").rlike(f"^[{ALPHABET}]{{2}}$") & F.col("s").isNotNull()).groupBy("s", "pair").agg(F.count(F.lit(1)).alias("n")).collect()}
     size = len(ALPHABET)
     out = []
     for a in ALPHABET:

@@ -25,7 +25,7 @@ def test_top_k(spark, monkeypatch):
     for block, few in ((8192, 128), (64, 4), (64, 128)):
         monkeypatch.setattr(topk, "FEW", few)
         monkeypatch.setattr(topk, "LOOK", 4)
-        got = [tuple(r) for r in topk.top_k(vectors, F.col("key") % 50 == 0, block_rows=block, query_rows=7).collect()]
+        got = [tuple(r) for r in topk.top_k(vectors, F.col("key") % 50 == 0, block_rows=block).collect()]
         assert sorted(got, key=repr) == sorted(brute.top5(rows), key=repr) or sorted(map(key, got)) == sorted(map(key, brute.top5(rows)))
     assert topk.top_k(vectors.where("false"), F.col("key") % 50 == 0).count() == 0
 
