@@ -4,10 +4,14 @@ from __future__ import annotations
 
 import tempfile
 import uuid
+from collections.abc import Iterator
 
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
+#: What is lower-cased where a contract names A-Z alone.
+UPPER, LOWER = "ABCDEFGHIJKLMNOPQRSTUVWXYZ", "abcdefghijklmnopqrstuvwxyz"
+
 
 def table(spark: SparkSession, sf_dir: str, name: str, *cols: str) -> DataFrame:
     """A table of the input folder, with the named columns only so that the scan is pruned."""
@@ -33,9 +37,15 @@ def checkpoint_folder(spark: SparkSession) -> str:
     return spark.conf.get("spark.checkpoint.dir", None) or spark.sparkContext._jsc.sc().getCheckpointDir().get()
 
 
-def cut_lineage(df: DataFrame) -> DataFrame:
-    """df as a table written to the shared folder: it outlives lost executors, and what stands above it is not computed twice."""
+#: Of the partitions of a shuffle, the part in which tables of links and ids are written: they are far smaller than texts.
+FEW = 8
+
+
+def cut_lineage(df: DataFrame, few: bool = False) -> DataFrame:
+    """df as a table written to the shared folder: it outlives lost executors, and what stands above it is not computed twice. few: in a FEW-th of a shuffle's partitions at most, and files."""
     spark = df.sparkSession
+    if few:
+        df = df.coalesce(max(1, int(spark.conf.get("spark.sql.shuffle.partitions")) // FEW))
     path = f"{checkpoint_folder(spark)}/table-{uuid.uuid4().hex}"
     df.write.parquet(path)
     out = spark.read.schema(df.schema).parquet(path)
@@ -74,8 +84,29 @@ def text_of(col: str) -> Column:
     return F.coalesce(F.col(col).cast("string"), F.lit(""))
 
 
-def worker_store() -> dict:
-    """A dictionary that outlives tasks within one Python worker."""
-    import builtins
+#: Rows that a Python worker turns into objects of its own at once.
+SLICE_ROWS = 512
+
+
+def slices(batches: Iterator, rows: int = SLICE_ROWS) -> Iterator:
+    """Arrow batches in slices, so that what a worker makes of them is bounded; at the end of a task it gives freed memory back."""
+    import ctypes
 
-    return builtins.__dict__.setdefault("_pixelmill_worker_store", {})
+    import pyarrow as pa
+
+    for batch in batches:
+        for start in range(0, batch.num_rows, rows):
+            yield batch.slice(start, rows)
+        del batch
+    pa.default_memory_pool().release_unused()
+    trim = getattr(ctypes.CDLL(None), "malloc_trim", None)
+    if trim:
+        trim(0)
+
+
+_STORE: dict = {}
+
+
+def worker_store() -> dict:
+    """A dictionary that outlives tasks within one Python worker: this module's own, as workers import it by name."""
+    return _STORE

@@ -26,7 +26,7 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
-from pixelmill.llm.common import table, text_of
+from pixelmill.llm.common import slices, table, text_of
 from pixelmill.llm.url_filter import host_and_path
 
 #: Tokens of a run that counts as repeated, and the distinct pages on which it has to stand.
@@ -267,7 +267,7 @@ def extract_text(df: DataFrame, html: str = "html", url: str = "url", key: str =
         from pyspark.sql.pandas.types import to_arrow_schema
 
         arrow = to_arrow_schema(schema)
-        for batch in batches:
+        for batch in slices(batches):
             pages = [x.as_py() for x in batch.column(3)]
             blocks = [read_blocks(p) for p in pages]
             chunk = [zlib.crc32(p.encode("utf-8", "surrogatepass")) ^ zlib.crc32(str(k).encode()) for p, k in zip(pages, batch.column(0).to_pylist(), strict=True)]
@@ -303,7 +303,7 @@ def runs_of_several_chunks(pages: DataFrame) -> DataFrame:
         import numpy as np
         import pyarrow as pa
 
-        for batch in batches:
+        for batch in slices(batches):
             held: dict[tuple, list] = {}
             for host, chunk, chunks, texts in zip(*(c.to_pylist() for c in batch.columns), strict=True):
                 held.setdefault((host, chunk, chunks), []).append(run_hashes([w for t in texts for w in t.split()]))

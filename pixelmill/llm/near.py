@@ -27,7 +27,7 @@ from pyspark.sql import Window
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
-from pixelmill.llm.common import cut_lineage, discard, own_exchange, row_id, text_of
+from pixelmill.llm.common import cut_lineage, discard, own_exchange, row_id, slices, text_of
 from pixelmill.llm.simhash import components, covering_links, majority, shingle_hashes
 
 #: Words in a shingle, least similarity.
@@ -92,7 +92,7 @@ def _made(df: DataFrame, text: str, keep: list[Column], fields: list[tuple[str,
 
         arrow = to_arrow_schema(schema)
         first = len(arrow) - len(fields)
-        for batch in batches:
+        for batch in slices(batches):
             rows = [made(x.as_py()) for x in batch.column(first)]
             yield pa.RecordBatch.from_arrays([*batch.columns[:first], *(pa.array([r[i] for r in rows], arrow.field(first + i).type) for i in range(len(fields)))], schema=arrow)
 
@@ -162,7 +162,7 @@ def within_bound(pairs: DataFrame, texts: DataFrame, similarity: float) -> DataF
         import numpy as np
         import pyarrow as pa
 
-        for batch in batches:
+        for batch in slices(batches):
             both = batch.column(2).to_numpy().astype(np.int64) + batch.column(3).to_numpy()
             gap = np.fromiter(map(parity_gap, batch.column(4).to_pylist(), batch.column(5).to_pylist()), np.int64, len(both))
             # both - gap is twice what the sets can share at most.
@@ -190,7 +190,7 @@ def read_sets(df: DataFrame, text: str, h: Column, key: Column, named: DataFrame
         from pyspark.sql.pandas.types import to_arrow_schema
 
         arrow, bits, seen = to_arrow_schema(schema), np.frombuffer(wanted, np.uint8), set()
-        for batch in batches:
+        for batch in slices(batches):
             at = batch.column(2).to_numpy().view(np.int64) % FILTER_BITS
             asked = np.flatnonzero(bits[at >> 3] >> (at & 7).astype(np.uint8) & 1)
             new = []
@@ -284,9 +284,9 @@ def bucket_pairs(members: DataFrame, texts: DataFrame, similarity: float, block:
 def reached(edges: DataFrame) -> DataFrame:
     """(id, root): the smallest id within two links of each linked id. All of a star have one root; it tells what need not be compared, no more."""
     both = edges.select(F.col("a").alias("id"), F.col("b").alias("to")).unionByName(edges.select(F.col("b").alias("id"), F.col("a").alias("to")))
-    one = cut_lineage(both.groupBy("id").agg(F.least(F.col("id"), F.min("to")).alias("root")))
+    one = cut_lineage(both.groupBy("id").agg(F.least(F.col("id"), F.min("to")).alias("root")), few=True)
     two = both.join(one.select(F.col("id").alias("to"), "root"), "to").groupBy("id").agg(F.min("root").alias("root"))
-    out = cut_lineage(two)
+    out = cut_lineage(two, few=True)
     discard(one)
     return out
 
@@ -300,17 +300,17 @@ class _Links:
 
     def decide(self, pairs: DataFrame) -> None:
         """Decide the pairs: for each id its closest one first, as that settles most of a family, and then what is still apart."""
-        near = cut_lineage(within_bound(pairs, self.texts, self.similarity))
+        near = cut_lineage(within_bound(pairs, self.texts, self.similarity), few=True)
         ends = near.select(F.col("a").alias("id"), "a", "b", "gap").unionByName(near.select(F.col("b").alias("id"), "a", "b", "gap"))
         sets = cut_lineage(self.sets_of(ends.select("id").distinct()))
         closest = ends.groupBy("id").agg(F.min(F.struct("gap", "a", "b")).alias("x")).select("x.a", "x.b").distinct()
-        found = cut_lineage(confirmed(closest, sets, self.similarity))
+        found = cut_lineage(confirmed(closest, sets, self.similarity), few=True)
         roots = reached(self.edges.unionByName(found))
         rest = near.select("a", "b").join(closest, ["a", "b"], "left_anti")
         for x in "ab":
             rest = rest.join(roots.select(F.col("id").alias(x), F.col("root").alias(f"r{x}")), x, "left")
         rest = rest.where(F.coalesce("ra", "a") != F.coalesce("rb", "b")).select("a", "b")
-        self.edges = self.edges.unionByName(found).unionByName(cut_lineage(confirmed(rest, sets, self.similarity)))
+        self.edges = self.edges.unionByName(found).unionByName(cut_lineage(confirmed(rest, sets, self.similarity), few=True))
         for done in (near, sets, roots):
             discard(done)
 
@@ -343,7 +343,7 @@ def drop_near_duplicates(df: DataFrame, text: str = "text", key: str = "doc_id",
     # Written once, so that the numbers stay.
     texts = cut_lineage(texts.withColumn("id", row_id()))
     names = texts.select("id", "h", F.col("first.key").alias("key"))
-    roots = near_groups(texts, lambda ids: read_sets(df, text, h, at, cut_lineage(names.join(ids, "id")), shingle), similarity)
+    roots = near_groups(texts, lambda ids: read_sets(df, text, h, at, cut_lineage(names.join(ids, "id"), few=True), shingle), similarity)
     grouped = texts.select("id", "h", "first").join(roots, texts.id == roots.node).select("root", "h", "first")
     stays = grouped.groupBy("root").agg(F.min(F.struct("first", "h")).alias("s")).select(F.col("s.h").alias("h"))
     gone = grouped.select("h").join(stays, "h", "left_anti")

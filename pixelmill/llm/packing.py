@@ -20,14 +20,14 @@ from collections.abc import Iterator
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from pixelmill.llm.common import cut_lineage, numbered_rows, row_id, table, text_of, worker_store
+from pixelmill.llm.common import cut_lineage, numbered_rows, row_id, slices, table, text_of, worker_store
 
 CAPACITY, END_ID = 4096, 1
 #: A partition holds about so many bins, and so many items at most on average: bounds of one task's memory.
 PART_BINS, PART_ITEMS = 4096, 200_000
 #: A partition that isn't certified gives so many of its loosest bins to the exchange.
 LOOSE_BINS = 64
-CACHE_TOKENS, CACHE_CHARS = 250_000, 64
+CACHE_TOKENS, CACHE_CHARS = 150_000, 64
 
 
 class _Encoder(dict):
@@ -91,7 +91,7 @@ def token_pieces(df: DataFrame, path: str, text: str = "text", key: str = "doc_i
 
         arrow, encode, end = to_arrow_schema(schema), encoder(path).encode, END_ID.to_bytes(4, "little")
         step = 4 * capacity
-        for batch in batches:
+        for batch in slices(batches):
             out: list[tuple] = []
             for k, t in zip(batch.column(0).to_pylist(), (x.as_py() for x in batch.column(1)), strict=True):
                 ids = encode(t) + end

@@ -20,7 +20,7 @@ from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
-from pixelmill.llm.common import table, text_of, worker_store
+from pixelmill.llm.common import slices, table, text_of, worker_store
 
 MARK = "▁"
 CACHE_RUNS = 1_000_000
@@ -149,7 +149,7 @@ def encode(df: DataFrame, path: str, keep: list[Column], text: str = "text") ->
         import pyarrow as pa
 
         model = pieces(path)
-        for batch in batches:
+        for batch in slices(batches):
             ids = [np.frombuffer(model.encode(t.as_py()), "<i4") for t in batch.column(batch.num_columns - 1)]
             yield pa.RecordBatch.from_arrays([*batch.columns[:-1], pa.array(ids, pa.list_(pa.int32()))], names=schema.names)
 
@@ -167,7 +167,7 @@ def decode(df: DataFrame, path: str, keep: list[Column], ids: str = "ids") -> Da
         import pyarrow as pa
 
         model = pieces(path)
-        for batch in batches:
+        for batch in slices(batches):
             texts = [None if x is None else model.decode(array.array("i", x).tobytes()) for x in batch.column(batch.num_columns - 1).to_pylist()]
             yield pa.RecordBatch.from_arrays([*batch.columns[:-1], pa.array(texts, pa.string())], names=schema.names)
 
@@ -189,7 +189,7 @@ def digest(df: DataFrame, path: str, keep: list[Column], text: str = "text") ->
         model, arrow = pieces(path), to_arrow_schema(schema)
         is_byte = np.zeros(len(model.pieces), bool)
         is_byte[list(model.is_byte)] = True
-        for batch in batches:
+        for batch in slices(batches):
             out = []
             for t in (x.as_py() for x in batch.column(batch.num_columns - 1)):
                 ids = model.encode(t)

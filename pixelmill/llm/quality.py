@@ -16,7 +16,7 @@ from collections.abc import Iterator
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from pixelmill.llm.common import table, text_of
+from pixelmill.llm.common import slices, table, text_of
 
 #: Fixed values of the base rule; the last one in hundredths of the words.
 BASE_WINDOW, BASE_LEAST_WORDS, BASE_MOST_REPEATED = 5, 10, 20
@@ -127,7 +127,7 @@ def judge(df: DataFrame, keep: list[Column], text: str = "text") -> DataFrame:
 
         arrow = to_arrow_schema(schema)
         kept = len(schema) - len(FIELDS.split(", "))
-        for batch in batches:
+        for batch in slices(batches):
             measured = [measure(x.as_py()) for x in batch.column(kept)]
             columns = [pa.array(c, arrow.field(kept + i).type) for i, c in enumerate(zip(*measured, strict=True))] if measured else [pa.array([], arrow.field(kept + i).type) for i in range(len(arrow) - kept)]
             yield pa.RecordBatch.from_arrays([*batch.columns[:kept], *columns], schema=arrow)
@@ -142,7 +142,7 @@ def keep_good(df: DataFrame, text: str = "text") -> DataFrame:
     def run(batches: Iterator) -> Iterator:
         import pyarrow as pa
 
-        for batch in batches:
+        for batch in slices(batches):
             yield batch.filter(pa.array([measure(x.as_py() or "")[KEPT] for x in batch.column(at)], pa.bool_()))
 
     return df.mapInArrow(run, df.schema)

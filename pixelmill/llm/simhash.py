@@ -23,7 +23,7 @@ from collections.abc import Iterator
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from pixelmill.llm.common import cut_lineage, discard, own_exchange, table, text_of
+from pixelmill.llm.common import cut_lineage, discard, own_exchange, slices, table, text_of
 
 BITS = 64
 #: Fixed values of the query's contract.
@@ -61,7 +61,7 @@ def fingerprints(df: DataFrame, text: str, keep: list[Column], shingle: int = SH
     def run(batches: Iterator) -> Iterator:
         import pyarrow as pa
 
-        for batch in batches:
+        for batch in slices(batches):
             fp = [majority(shingle_hashes(t.encode().lower().split(), shingle)) for t in (x.as_py() for x in batch.column(batch.num_columns - 1))]
             yield pa.RecordBatch.from_arrays([*batch.columns[:-1], pa.array(fp, pa.int64())], names=schema.names)
 
@@ -86,7 +86,7 @@ def table_keys(fp: Column, masks: list[int]) -> Column:
 def components(edges: DataFrame, a: str, b: str) -> DataFrame:
     """(node, root): the smallest node that each node of the edges reaches. Large and small stars in turn, until nothing moves."""
     now = edges.select(F.greatest(a, b).alias("u"), F.least(a, b).alias("v")).where("u <> v").distinct()
-    now, before = cut_lineage(now), None
+    now, before = cut_lineage(now, few=True), None
     while True:
         mark = now.agg(F.count(F.lit(1)), F.sum(F.xxhash64("u", "v").cast("decimal(38,0)"))).first()
         if mark == before or not mark[0]:
@@ -99,7 +99,7 @@ def components(edges: DataFrame, a: str, b: str) -> DataFrame:
         # Each node and its neighbours below are tied to the least of them.
         least = large.groupBy("u").agg(F.min("v").alias("m"))
         small = large.join(own_exchange(least, "u"), "u").where("v <> m").select(F.col("v").alias("u"), F.col("m").alias("v")).unionByName(least.select("u", F.col("m").alias("v")))
-        old, now = now, cut_lineage(small.where("u <> v").distinct())
+        old, now = now, cut_lineage(small.where("u <> v").distinct(), few=True)
         discard(old)
 
 
