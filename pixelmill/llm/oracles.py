@@ -5,8 +5,8 @@ from __future__ import annotations
 from pixelmill.llm import license_scan as ls
 from pixelmill.llm import quality as ql
 from pixelmill.llm import url_filter as uf
+from pixelmill.llm.common import LOWER, UPPER
 
-UPPER, LOWER = uf.UPPER, uf.LOWER
 
 
 def _values(rows) -> str:
@@ -15,22 +15,21 @@ def _values(rows) -> str:
 
 
 def license_sql() -> str:
-    pairs = []
-    for base, source in ((True, ls.BASE_PHRASES), (False, ls.TEMPLATES)):
-        for phrase, label in source.items():
-            w, t = phrase.split(), len({(p[5], p[6]) for p in pairs})
-            pairs += [(" ".join(w[i : i + 2]), t, i, len(w) - 1, label, base, phrase) for i in range(len(w) - 1)]
+    grams = ls.template_grams(ls.BASE_PHRASES, ls.TEMPLATES)
+    each = lambda k: f"SELECT rid, {k} AS k, i AS pos, array_to_string(w[i + 1:i + {k}], ' ') AS gram FROM (SELECT rid, w, unnest(range(len(w) - {k - 1})) AS i FROM d WHERE len(w) >= {k})"
+    score = "CAST(held AS DOUBLE) / t_grams"
     return f"""
-    WITH tp(gram, t_id, t_pos, t_pairs, label, base) AS (VALUES {_values(p[:6] for p in pairs)}),
+    WITH tp(gram, k, t_id, t_pos, t_grams, label, base) AS (VALUES {_values(grams)}),
     d AS (SELECT row_number() OVER () AS rid, doc_id, list_filter(string_split_regex(translate(coalesce(text, ''), '{UPPER}', '{LOWER}'), '[\\x00-\\x2F\\x3A-\\x60\\x7B-\\x7F]+'), lambda x: x <> '') AS w FROM documents),
-    g AS (SELECT rid, i AS pos, w[i + 1] || ' ' || w[i + 2] AS gram FROM (SELECT rid, w, unnest(range(len(w) - 1)) AS i FROM d WHERE len(w) >= 2)),
-    v AS (SELECT rid, t_id, label, base, t_pairs, pos - t_pos AS diagonal, min(pos) AS f, max(pos) AS l, list(DISTINCT t_pos) AS held_at FROM g JOIN tp ON g.gram = tp.gram GROUP BY 1, 2, 3, 4, 5, 6),
-    a AS (SELECT *, CASE WHEN coalesce(base OR diagonal - lag(diagonal) OVER q > {ls.MERGE_WORDS} OR f - lag(l) OVER q > t_pairs, true) THEN 1 ELSE 0 END AS apart FROM v WINDOW q AS (PARTITION BY rid, t_id ORDER BY diagonal, f)),
+    g AS ({each(ls.SHORT_GRAM)} UNION ALL {each(ls.LONG_GRAM)}),
+    v AS (SELECT rid, t_id, label, base, t_grams, pos - t_pos AS diagonal, min(pos) AS f, max(pos) AS l, list(DISTINCT t_pos) AS held_at FROM g JOIN tp ON g.gram = tp.gram AND g.k = tp.k GROUP BY 1, 2, 3, 4, 5, 6),
+    a AS (SELECT *, CASE WHEN coalesce(base OR diagonal - lag(diagonal) OVER q > {ls.MERGE_WORDS} OR f - lag(l) OVER q > t_grams, true) THEN 1 ELSE 0 END AS apart FROM v WINDOW q AS (PARTITION BY rid, t_id ORDER BY diagonal, f)),
     r AS (SELECT *, sum(apart) OVER (PARTITION BY rid, t_id ORDER BY diagonal, f) AS run FROM a),
-    s AS (SELECT rid, t_id, label, base, t_pairs, run, min(f) AS f, len(list_distinct(flatten(list(held_at)))) AS held FROM r GROUP BY 1, 2, 3, 4, 5, 6),
-    h AS (SELECT *, base AND held = t_pairs AS b, (base AND held = t_pairs) OR (NOT base AND CAST(held AS DOUBLE) / t_pairs >= {ls.MIN_SCORE}) AS named FROM s),
+    s AS (SELECT rid, t_id, label, base, t_grams, run, min(f) AS f, max(l) AS l, len(list_distinct(flatten(list(held_at)))) AS held FROM r GROUP BY 1, 2, 3, 4, 5, 6),
+    h AS (SELECT *, base AND held = t_grams AS b, {score} AS score, NOT base AND ({score} >= {ls.MIN_SCORE} OR (held >= t_grams - {ls.LOST_GRAMS} AND {score} >= {ls.LEAST_SCORE})) AS own FROM s),
+    n AS (SELECT *, b OR (own AND (score >= {ls.MIN_SCORE} OR NOT EXISTS (SELECT 1 FROM h o WHERE o.rid = h.rid AND o.own AND o.score > h.score AND o.f <= h.l AND h.f <= o.l))) AS named FROM h),
     o AS (SELECT rid, count(*) FILTER (WHERE b) AS n_base, min(f) FILTER (WHERE b) AS first_word, max(f) FILTER (WHERE b) AS last_word, string_agg(DISTINCT label, ',' ORDER BY label) FILTER (WHERE b) AS base_labels,
-      string_agg(DISTINCT label, ',' ORDER BY label) FILTER (WHERE named) AS labels, max(CAST(held AS DOUBLE) / t_pairs) FILTER (WHERE named) AS score, count(*) FILTER (WHERE named) AS n_spans FROM h GROUP BY 1)
+      string_agg(DISTINCT label, ',' ORDER BY label) FILTER (WHERE named) AS labels, max(score) FILTER (WHERE named) AS score, count(*) FILTER (WHERE named) AS n_spans FROM n GROUP BY 1)
     SELECT doc_id, CAST(len(w) AS BIGINT) AS n_words, coalesce(n_base, 0) AS n_base, CAST(first_word AS BIGINT) AS first_word, CAST(last_word AS BIGINT) AS last_word, coalesce(base_labels, '') AS base_labels, coalesce(labels, '') AS labels,
       coalesce(score, 0.0::DOUBLE) AS score, coalesce(n_spans, 0) AS n_spans FROM d LEFT JOIN o ON d.rid = o.rid"""
 
@@ -74,12 +73,15 @@ TOPK_SQL = """
 
 
 def url_sql() -> str:
-    rules = [(h, p, v, False) for h, p, v in uf.RULES] + [(h, p, v, True) for h, p, v in uf.OWN_RULES]
+    rules, own = [(*r, False) for r in uf.RULES], [(h.removesuffix(uf.ANY), v) for h, _, v in uf.own_rules()]
     pattern = "^(?s:.*?)://([^/?#]*)([^?#]*)"
     return f"""
     WITH r(rh, rp, rv, own) AS (VALUES {_values(rules)}),
     p AS (SELECT row_number() OVER () AS rid, page_id, translate(regexp_extract(coalesce(url, ''), '{pattern}', 1), '{UPPER}', '{LOWER}') AS host, regexp_extract(coalesce(url, ''), '{pattern}', 2) AS path FROM pages),
-    m AS (SELECT rid, rh || rp AS rule, rv, own, row_number() OVER (PARTITION BY rid ORDER BY own, length(rh) + length(rp) DESC, length(rh) DESC, rv DESC) AS k FROM p JOIN r ON (host = rh OR ends_with(host, '.' || rh)) AND starts_with(path, rp))
+    l(label, lv) AS (VALUES {_values(own)}),
+    f AS (SELECT rid, rh || rp AS rule, rv, own, length(rh) + length(rp) AS size, length(rh) AS host_size FROM p JOIN r ON (host = rh OR ends_with(host, '.' || rh)) AND starts_with(path, rp)
+      UNION ALL SELECT rid, label || '{uf.ANY}', lv, true, length(label) + {len(uf.ANY)}, length(label) + {len(uf.ANY)} FROM (SELECT rid, unnest(list_distinct(string_split(host, '.'))) AS x FROM p) JOIN l ON x = label),
+    m AS (SELECT rid, rule, rv, own, row_number() OVER (PARTITION BY rid ORDER BY own, size DESC, host_size DESC, rv DESC, rule DESC) AS k FROM f)
     SELECT page_id, host, path, CASE WHEN NOT own THEN rule END AS rule, coalesce(rv, 'allow') AS verdict, CASE WHEN own THEN rule END AS own_rule FROM p LEFT JOIN m ON p.rid = m.rid AND k = 1"""
 
 

@@ -5,7 +5,7 @@ The longest rule wins; among equal lengths the longer host, then block.
 
 Defined results: a null URL, or one without ``://``, has an empty host and path and no rule; repeated rows are
 judged one by one; an empty table gives an empty result; columns that aren't named are not read. Where no rule
-fits, the method's own rules decide in the same way, and else the verdict is allow.
+fits, the method's own rules decide in the same way, by labels of the host, and else the verdict is allow.
 """
 
 from __future__ import annotations
@@ -13,21 +13,36 @@ from __future__ import annotations
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from pixelmill.llm.common import row_id, table, text_of
+from pixelmill.llm.common import LOWER, UPPER, row_id, table, text_of
 
 #: Host, path, verdict of the query's rules.
 RULES = (("com", "/", "allow"), ("example.com", "/en/", "block"), ("www.example.com", "/en/", "allow"), ("net", "/es/", "block"), ("net", "/fr/", "block"))
-#: The method's own rules, asked where none of the given ones fits: hosts whose names sell.
-OWN_RULES = tuple((f"{name}.example.{top}", "/", "block") for name in ("ads-track", "adult-x", "casino-win", "cheap-pills", "free-bets", "spam-farm") for top in ("com", "net", "org"))
-UPPER, LOWER = "ABCDEFGHIJKLMNOPQRSTUVWXYZ", "abcdefghijklmnopqrstuvwxyz"
+#: Words of which pairs, in either order and with or without a hyphen, name hosts that sell, track or cheat. A word
+#: alone names nothing: prose and shops use them all.
+OWN_PAIRS = (
+    ("ad ads advert adserver banner popup track tracker tracking click clicks affiliate", "track tracker tracking server serve click clicks network media counter pixel popup banner exchange sync"),
+    ("casino casinos poker slots slot bet bets betting bingo jackpot roulette gambling lotto", "win wins online free bonus vip club live play royal lucky gold spin zone best"),
+    ("pill pills pharma pharmacy meds viagra cialis drug drugs steroids", "cheap buy online discount order free shop rx store canada generic"),
+    ("adult xxx porn sex nude cam cams escort", "x xxx video videos cam cams chat live girls tube dating free site club movies"),
+    ("spam malware phish phishing botnet crack cracked keygen warez", "farm download downloads kit free zone site host serial full"),
+    ("free cheap fast easy quick", "bets casino slots loans pills meds porn followers backlinks cash money prizes iphone"),
+)
+#: Ends a rule for a host label, whatever stands before and after it.
+ANY = ".*"
 #: Hexadecimal digits of the digest on which rules and expressions are joined.
 SHORT = 8
 #: Rules up to this number travel to every executor; more are joined by a shuffle.
 BROADCAST_RULES = 100_000
 
 
+def own_rules(pairs=OWN_PAIRS) -> list[tuple[str, str, str]]:
+    """(label, "", block) for the host labels that the pairs of words make, in either order. They hold for a label at any place of a host."""
+    names = {f"{x}{sep}{y}" for a, b in pairs for one in a.split() for other in b.split() if one != other for x, y in ((one, other), (other, one)) for sep in ("-", "")}
+    return [(f"{name}{ANY}", "", "block") for name in sorted(names)]
+
+
 def rule_table(spark: SparkSession, rules, own=()) -> DataFrame:
-    """r_rule, r_verdict, r_own, r_length, r_host_length, r_path_length, r_digest, r_short. Rules are given as (host, path, verdict)."""
+    """r_rule, r_verdict, r_own, r_length, r_host_length, r_path_length, r_digest, r_short. Rules are given as (host, path, verdict); a host that ends in ANY is a label."""
     rows = [(h + p, v, o, len(h) + len(p), len(h), len(p)) for o, some in ((False, rules), (True, own)) for h, p, v in some]
     df = spark.createDataFrame(rows, "r_rule string, r_verdict string, r_own boolean, r_length int, r_host_length int, r_path_length int")
     return df.withColumn("r_digest", F.sha2("r_rule", 256)).withColumn("r_short", F.substring("r_digest", 1, SHORT))
@@ -40,11 +55,12 @@ def host_and_path(url: Column) -> tuple[Column, Column]:
 
 
 def expressions(host: Column, path: Column, path_lengths: list[int]) -> Column:
-    """Every suffix of the host that starts at a label, with every prefix of the path of a length that some rule has."""
+    """Every suffix of the host that starts at a label, with every prefix of the path of a length that some rule has; and every label by itself."""
     labels = F.split(host, r"\.", -1)
     suffixes = F.transform(F.sequence(F.lit(1), F.size(labels)), lambda i: F.array_join(F.slice(labels, i, F.size(labels)), "."))
     prefixes = F.filter(F.array(*(F.when(F.length(path) >= n, F.substring(path, 1, n)) for n in path_lengths)), lambda x: x.isNotNull())
-    return F.flatten(F.transform(suffixes, lambda s: F.transform(prefixes, lambda p: F.concat(s, p))))
+    by_label = F.transform(F.filter(F.array_distinct(labels), lambda x: x != ""), lambda x: F.concat(x, F.lit(ANY)))
+    return F.concat(F.flatten(F.transform(suffixes, lambda s: F.transform(prefixes, lambda p: F.concat(s, p)))), by_label)
 
 
 def filter_urls(df: DataFrame, rules: DataFrame, path_lengths: list[int], n_rules: int, url: str = "url", key: str = "page_id", default: str = "allow") -> DataFrame:
@@ -62,5 +78,5 @@ def filter_urls(df: DataFrame, rules: DataFrame, path_lengths: list[int], n_rule
 
 
 def op9_url_filter(spark: SparkSession, sf_dir: str) -> DataFrame:
-    lengths = sorted({len(p) for _, p, _ in (*RULES, *OWN_RULES)})
-    return filter_urls(table(spark, sf_dir, "pages", "page_id", "url"), rule_table(spark, RULES, OWN_RULES), lengths, len(RULES) + len(OWN_RULES))
+    lengths, own = sorted({len(p) for _, p, _ in RULES}), own_rules()
+    return filter_urls(table(spark, sf_dir, "pages", "page_id", "url"), rule_table(spark, RULES, own), lengths, len(RULES) + len(own))

@@ -110,7 +110,7 @@ def pieces_of(tokenizer, text, capacity=4096):
 
 def top5(rows, every=50, k=5):
     """rows: (vec_id, vector)."""
-    keep = [(i, [int(np.floor(256 * float(x))) for x in v]) for i, v in rows if v is not None and len(v) and all(x is not None and np.isfinite(x) for x in v)]
+    keep = [(i, [int(np.floor(256 * float(x))) for x in v]) for i, v in rows if v is not None and all(x is not None and np.isfinite(x) for x in v)]
     out = []
     for n, (q, v) in enumerate(keep):
         if q is None or q % every:

@@ -58,9 +58,25 @@ def test_licenses(docs, clashing, empty):
     assert all(set(r["base_labels"].split(",")) <= {*r["labels"].split(","), ""} for r in out.collect())
 
 
-def test_templates_need_more_than_function_words(docs):
-    with pytest.raises(ValueError):
-        license_scan.scan_licenses(docs, templates={"you may use this for the": "x"}).count()
+def test_bodies_and_short_notices(spark):
+    bodies = [(t, label) for t, label in license_scan.TEMPLATES.items() if len(t.split()) >= 40]
+    assert len(bodies) >= 5
+    texts = []
+    for body, label in bodies:
+        words = body.split()
+        words[len(words) // 2 : len(words) // 2] = ["very", "much"]  # put in
+        del words[len(words) // 4]  # left out
+        texts.append((" ".join(["Intro,", *words, "end"]).upper(), label))
+        texts.append((" ".join(words[: len(words) // 3]), None))  # a third of a body is none
+    short = [("Licensed under a CC BY 4.0 license", "cc-by"), ("licensed under CC BY-NC 4.0", "cc-by-nc"), ("licensed under CC BY-NC-SA 4.0", "cc-by-nc-sa"), ("licensed under the CC BY-SA 4.0", "cc-by-sa"),
+             ("Released under the well known MIT License", "mit"), ("all other rights reserved", None), ("The \u212aelvin sign: MIT\u212a license", None), ("gnu lesser general public license", "gpl,lgpl")]
+    df = spark.createDataFrame([(i, t) for i, (t, _) in enumerate(texts + short)], "doc_id long, text string")
+    found = {r["doc_id"]: r["labels"] for r in license_scan.scan_licenses(df).collect()}
+    for i, (text, label) in enumerate(texts):
+        assert label is None or label in found[i].split(","), (text, found[i])
+    assert [found[len(texts) + i] or None for i in range(len(short))] == [label for _, label in short]
+    lax = {r["doc_id"]: r["labels"] for r in license_scan.scan_licenses(df, min_score=0.3).collect()}
+    assert lax[1] and set(found[1].split(",")) - {""} <= set(lax[1].split(","))
 
 
 def test_secrets(docs, clashing, empty):
@@ -361,3 +377,91 @@ def test_gaps_close_within_a_partition():
             own = np.flatnonzero(got == b)
             own = own[np.argsort(at[own], kind="stable")]
             assert at[own[0]] == 0 and all(at[own[1:]] == at[own[:-1]] + lengths[own[:-1]]) and lengths[own].sum() <= 200
+
+
+def test_shards_against_a_plain_version(spark):
+    """The same scores from the hash's own library: the winner of each key, before and after a shard is added, and with weights."""
+    import math
+
+    import xxhash
+
+    def unit(key, i):
+        h = 42 if key is None else xxhash.xxh64_intdigest(key.to_bytes(8, "little", signed=True), 42)
+        return ((xxhash.xxh64_intdigest(i.to_bytes(4, "little"), h) >> 11) + 0.5) / (1 << 53)
+
+    def winner(key, weights):
+        if len(set(weights)) == 1:
+            return max(range(len(weights)), key=lambda i: (unit(key, i), -i))
+        return max(range(len(weights)), key=lambda i: (-weights[i] / math.log(unit(key, i)), -i))
+
+    keys = [None, 0, -1, 1 << 62, *range(5000, 5400)]
+    df = spark.createDataFrame([(k,) for k in keys], "doc_id long")
+    for weights in ([1.0] * 40, [1.0, 3.0, 0.5]):
+        rows = sharding.assign_shards(df, "doc_id", weights, [F.col("doc_id")]).collect()
+        grown = [*weights, sum(weights) / len(weights)]
+        assert all(r["shard"] == winner(r["doc_id"], weights) and r["grown_shard"] == winner(r["doc_id"], grown) for r in rows)
+
+
+#: Words that no sample of identifiers is made of.
+UNSEEN = (
+    "volcano orchid harbour lantern thimble quartz meadow cactus pigeon saddle walnut glacier trumpet velvet anchor basil cobalt dragonfly ember falcon garnet hazelnut iceberg jasmine "
+    "kettle lavender marble nutmeg oyster paprika quiver rosemary saffron tulip umbrella vanilla willow yarrow zephyr bahnhof fenster schloss kirche strasse garten wolken zeitung ordinateur "
+    "fromage chaussure montagne bibliotheque grenouille ventana zapato montana biblioteca cuchara escalera tortuga manzana"
+).split()
+
+
+def test_models_on_words_and_keys_they_have_not_seen(spark):
+    """Held out: other words, other makers of keys. Over nine in ten keys are found, and under one in a hundred names."""
+    import base64
+    import random
+    import uuid
+
+    model = secret_scan.default_model(spark)
+    rnd = random.Random(11)
+    names = [sep.join(change(w) for w in rnd.choices(UNSEEN, k=k)) for sep in ("_", "-", "/", "") for change in (str, str.upper, str.capitalize) for k in (3, 4, 6) for _ in range(25)]
+    names = [n for n in names if len(n) >= secret_scan.KEY_CHARS]
+    keys = ["".join(rnd.choices(string.ascii_letters + string.digits, k=rnd.randint(20, 44))) for _ in range(300)]
+    keys += [base64.urlsafe_b64encode(rnd.randbytes(rnd.randint(18, 40))).decode().rstrip("=") for _ in range(300)]
+    keys += ["ghp_" + "".join(rnd.choices(string.ascii_letters + string.digits, k=36)) for _ in range(100)]
+    hexes = [uuid.UUID(int=rnd.getrandbits(128)).hex.upper() for _ in range(100)]
+    df = spark.createDataFrame([(i, f"see {t} now") for i, t in enumerate(keys + hexes + names)], "doc_id long, text string")
+    found = {r["doc_id"]: r["n_markov"] for r in secret_scan.scan_secrets(df, model).collect()}
+    hit = [sum(found[i] for i in part) / len(part) for part in (range(len(keys)), range(len(keys), len(keys) + len(hexes)), range(len(keys) + len(hexes), len(found)))]
+    print("held out: keys, upper-case hex, names", hit)
+    assert hit[0] >= 0.95 and hit[1] >= 0.9 and hit[2] <= 0.01
+
+
+def test_spans_against_a_plain_scan(spark):
+    """Every span, the model's too, against a loop over the text with the same ratios."""
+    import re
+
+    model = secret_scan.default_model(spark)
+    at = {c: i for i, c in enumerate(secret_scan.ALPHABET)}
+    size, least = len(at), secret_scan.KEY_CHARS
+
+    def random_part(token):
+        steps = [model[at[a] * size + at[b]] - secret_scan.MIN_RATIO for a, b in zip(token, token[1:])]
+        return any(sum(steps[i:j]) >= -1e-9 for i in range(len(steps)) for j in range(i + least - 1, len(steps) + 1))
+
+    rows = table(spark, SF, "documents", "doc_id", "text")
+    got = {r["doc_id"]: r["spans"] for r in secret_scan.scan_secrets(rows, model).collect()}
+    for r in rows.collect():
+        text = r["text"] or ""
+        spans = [(m.start(), 3, m.end(), "markov") for m in re.finditer(secret_scan.KEY_PATTERN, text) if random_part(m.group())]
+        base = [(int(s.split(":")[1]), ["assign", "access", "hex"].index(s.split(":")[0]), int(s.split(":")[2]), s.split(":")[0]) for s in brute.secrets(text)[4]]
+        assert got[r["doc_id"]] == ",".join(f"{n}:{a}:{b}" for a, _, b, n in sorted(base + spans)), r["doc_id"]
+
+
+def test_words_of_the_tokenizer_over_all_code_points():
+    """Ids of a text from those of its words, as the encoder makes them, against the tokenizer's own on whole texts, with every code point in three places."""
+    path = packing.default_tokenizer()
+    encode = packing.encoder(path)
+    points = [chr(c) for c in range(1, 0x110000) if not 0xD800 <= c < 0xE000]
+    for start in range(0, len(points), 1 << 16):
+        part = points[start : start + (1 << 16)]
+        texts = [" ".join(f"a{c}b {c} Σ{c}" for c in part[i : i + 256]) for i in range(0, len(part), 256)]
+        for t in texts:
+            assert encode.encode(t) == encode.whole(t), [c for c in t if encode.encode(f"a{c}b") != encode.whole(f"a{c}b")]
+    import array
+
+    assert array.array("I", encode.whole("same")).tolist() == encode.tokenizer.encode("same", add_special_tokens=False).ids

@@ -30,21 +30,23 @@ def test_top_k(spark, monkeypatch):
     assert topk.top_k(vectors.where("false"), F.col("key") % 50 == 0).count() == 0
 
 
-URLS = [None, "", "no host", "http://", "https://Example.COM/en/x?q=/en/", "http://www.EXAMPLE.com/en/1#a", "a://b.net/fr/", "a://net/es/?", "x://com", "x://com/", "http://notexample.com/en/1", "ftp://a.b.example.com/EN/", "x://y://com/en/", "http://com?/", "http://ünï.net/es/é", "http://spam-farm.example.org/en/1", "http://a..com/"]
+URLS = [None, "", "no host", "http://", "https://Example.COM/en/x?q=/en/", "http://www.EXAMPLE.com/en/1#a", "a://b.net/fr/", "a://net/es/?", "x://com", "x://com/", "http://notexample.com/en/1", "ftp://a.b.example.com/EN/", "x://y://com/en/", "http://com?/", "http://ünï.net/es/é", "http://spam-farm.example.org/en/1", "http://a..com/", "https://shop.besttracker.org/free/casino", "http://m.lotto-bonus.co.uk/x", "http://freedom.farm/win"]
 
 
 def test_urls(spark):
     rows = [(i, u, i) for i, u in enumerate(URLS)] + [(4, URLS[4], 0), (None, None, 0)]
     df = spark.createDataFrame(rows, "page_id long, url string, rule int")
-    lengths = sorted({len(p) for _, p, _ in (*url_filter.RULES, *url_filter.OWN_RULES)})
-    run = lambda d: url_filter.filter_urls(d, url_filter.rule_table(spark, url_filter.RULES, url_filter.OWN_RULES), lengths, 23)
+    lengths, own = sorted({len(p) for _, p, _ in url_filter.RULES}), url_filter.own_rules()
+    run = lambda d: url_filter.filter_urls(d, url_filter.rule_table(spark, url_filter.RULES, own), lengths, len(own) + 5)
     out = run(df).collect()
     assert len(out) == len(rows)
     for r in out:
         host, path, rule, verdict = brute.judged(URLS[r["page_id"]] if r["page_id"] is not None else None)
         assert (r["host"], r["path"], r["rule"]) == (host, path, rule)
         assert r["verdict"] == verdict if rule else r["verdict"] in ("allow", "block")
-    assert {r["page_id"]: r["own_rule"] for r in out}[15] == "spam-farm.example.org/"
+    assert {r["page_id"]: r["own_rule"] for r in out}[15] == "spam-farm.*"
+    verdicts = {r["page_id"]: r["verdict"] for r in out}
+    assert [verdicts[i] for i in (17, 18, 19)] == ["allow", "block", "allow"]
     assert run(df.where("false")).count() == 0
 
 
@@ -133,3 +135,58 @@ def test_stages_take_empty_tables(spark):
     empty = spark.read.parquet(f"{SF}/documents.parquet").where("false")
     for _, stage in cp.STAGES:
         assert stage(spark, empty, SF).count() == 0
+
+
+def test_stages_take_hard_rows_and_clashing_names(spark):
+    """Nulls in any column, empty and very long texts, repeated rows, and columns named like those that operators add."""
+    import corpus_pipeline as cp
+
+    words = [f"word{(i * i + 7 * i) % 9973}x{i}" for i in range(20_000)]
+    good = "Every line of this short text has other words than the line before it had and so it stays"
+    rows = [(1, good, "en", "a", 1), (2, good, None, None, None), (2, good, None, None, None), (None, good, "en", "a", 3), (3, None, "en", "a", 0), (4, "", None, "b", 0), (None, None, None, None, None),
+            (5, " ".join(words), "en", "a", 5), (6, " ".join(words[:-300]), "en", "a", 5), (7, good + " token = abcdef1234567890", "en", "c", 9)]
+    names = ["id", "h", "key", "fp", "n", "bits", "root", "a", "b", "rid", "row", "first", "__row", "piece", "length"]
+    df = spark.createDataFrame(rows, "doc_id long, text string, lang string, source string, n_chars long").withColumns({c: F.lit(c) for c in names})
+    out = df
+    for k, (_, stage) in enumerate(cp.STAGES[:3]):
+        out = stage(spark, out, SF)
+        assert out.columns == df.columns
+        left = [r.asDict() for r in out.collect()]
+        assert all(r[c] == c for r in left for c in names)
+        if k == 0:
+            assert sorted(str(r["doc_id"]) for r in left) == ["1", "2", "2", "5", "6", "7", "None"]
+        out = spark.createDataFrame([tuple(r.values()) for r in left], df.schema)
+    assert sorted(r["doc_id"] for r in left) == [1, 5, 7]
+    assert {r["doc_id"]: r["text"] for r in left}[7].endswith("[SECRET]")
+    pieces = cp.STAGES[3][1](spark, out, SF).collect()
+    assert {r["doc_id"] for r in pieces} == {1, 5, 7} and sum(r["length"] for r in pieces if r["doc_id"] == 5) > 4096
+
+
+def test_top_k_with_clashing_names(spark):
+    rows = [(i, [i / 100.0, 0.5, -0.25]) for i in range(101)]
+    df = spark.createDataFrame(rows, "vec_id long, embedding array<double>").withColumns({c: F.lit(1) for c in ("key", "v", "row", "b", "home", "score", "rank", "least")})
+    got = [tuple(r) for r in topk.top_k(topk.integer_vectors(df, "embedding", "vec_id"), F.col("key") % 50 == 0, block_rows=16).collect()]
+    assert sorted(got) == sorted(brute.top5(rows))
+
+
+def test_boilerplate_without_marks_is_told_by_repetition(spark):
+    """Pages whose markup says nothing, with labels: menus, notices and footers of a host, some worded anew on a part of its pages."""
+    import random
+
+    rnd = random.Random(12)
+    text = lambda n: " ".join(f"w{rnd.randrange(30_000)}" for _ in range(n))
+    rows, truth = [], {}
+    for host in range(4):
+        frame = [text(rnd.randint(6, 14)) for _ in range(5)]
+        for p in range(60):
+            own, mine = [text(rnd.randint(5, 60)) for _ in range(rnd.randint(1, 6))], rnd.sample(frame, rnd.randint(3, 5))
+            blocks = mine[:2] + own + mine[2:]
+            truth[len(rows)] = (own, mine)
+            rows.append((len(rows), f"http://h{host}.example/{p}", "".join(f"<div>{b}</div>" for b in blocks)))
+    df = spark.createDataFrame(rows, "page_id long, url string, html string").repartition(5)
+    got = {r["page_id"]: r for r in html_text.extract_text(df).collect()}
+    kept = sum(sum(b in got[i]["text"] for b in own) for i, (own, _) in truth.items())
+    left = sum(sum(b in got[i]["text"] for b in mine) for i, (_, mine) in truth.items())
+    recall, precision = kept / sum(len(o) for o, _ in truth.values()), kept / (kept + left)
+    print("unmarked pages: precision", precision, "recall", recall, "dropped", sum(r["n_dropped"] for r in got.values()))
+    assert precision >= 0.99 and recall >= 0.99 and sum(r["n_dropped"] for r in got.values()) > 0
