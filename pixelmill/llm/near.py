@@ -28,7 +28,7 @@ from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
 from pixelmill.llm.common import cut_lineage, discard, own_exchange, row_id, slices, text_of
-from pixelmill.llm.simhash import components, covering_links, majority, shingle_hashes
+from pixelmill.llm.simhash import components, covering_masks, majority, shingle_hashes, table_keys
 
 #: Words in a shingle, least similarity.
 NEAR_WORDS, NEAR_SIMILARITY = 5, 0.8
@@ -213,13 +213,11 @@ def confirmed(pairs: DataFrame, sets: DataFrame, similarity: float) -> DataFrame
 
 
 def close_pairs(texts: DataFrame) -> DataFrame:
-    """(a, b) of ids whose fingerprints (texts: id, fp) are equal or meet by covering hashing: a star for each fingerprint and stars over fingerprints, whatever their numbers."""
-    least = cut_lineage(texts.groupBy("fp").agg(F.min("id").alias("low"), F.count(F.lit(1)).alias("n")))
-    same = texts.join(own_exchange(least.where("n > 1"), "fp"), "fp").where("id <> low").select(F.col("low").alias("a"), F.col("id").alias("b"))
-    links = covering_links(least.select("fp"), CLOSE_RADIUS)
-    ids = least.select("fp", "low")
-    met = links.join(ids.select(F.col("fp").alias("a"), F.col("low").alias("ia")), "a").join(ids.select(F.col("fp").alias("b"), F.col("low").alias("ib")), "b")
-    return same.unionByName(met.select(F.least("ia", "ib").alias("a"), F.greatest("ia", "ib").alias("b"))).distinct()
+    """(a, b) of ids whose fingerprints (texts: id, fp) meet under a mask of the covering search, as a star in each bucket: as many rows as texts and masks at most, whatever the buckets hold."""
+    masks = covering_masks(CLOSE_RADIUS)
+    keys = texts.select("id", F.explode(table_keys(F.col("fp"), masks)).alias("k"))
+    leads = keys.groupBy("k").agg(F.min("id").alias("a"), F.max("id").alias("last")).where("a < last").select("k", "a")
+    return keys.join(own_exchange(leads, "k"), "k").where("id <> a").select("a", F.col("id").alias("b")).distinct()
 
 
 def leader_pairs(members: DataFrame, similarity: float) -> DataFrame:
