@@ -27,41 +27,66 @@ CAPACITY, END_ID = 4096, 1
 PART_BINS, PART_ITEMS = 4096, 200_000
 #: A partition that isn't certified gives so many of its loosest bins to the exchange.
 LOOSE_BINS = 64
-CACHE_TOKENS, CACHE_CHARS = 150_000, 64
+#: Tokens of a generation that a worker keeps, and the longest that is worth it.
+CACHE_TOKENS, CACHE_CHARS = 200_000, 64
 
 
-class _Encoder(dict):
-    """Token between white space to ids as bytes, filled by the tokenizer. Its words never reach over white space, so a text's ids are those of its tokens."""
+class _Encoder:
+    """Texts to ids as bytes, by their tokens between white space: the tokenizer's words never reach over white space, so a text's ids are those of its tokens.
+
+    Tokens are kept in two generations: what an old one holds moves on when it is met again, so that a worker's memory is
+    bounded and frequent tokens stay.
+    """
 
     def __init__(self, path: str):
+        import os
+
+        os.environ["TOKENIZERS_PARALLELISM"] = "false"  # a task has one core
         from tokenizers import Tokenizer
 
-        super().__init__()
         self.tokenizer = Tokenizer.from_file(path)
+        self.young: dict[str, bytes] = {}
+        self.old: dict[str, bytes] = {}
         # Where white space might mean something else to the tokenizer, and a letter whose lower case is two.
         self.odd = re.compile("[\x00-\x08\x0e-\x1f\x7f-\x9fİ]")
 
     def whole(self, text: str) -> bytes:
-        import numpy as np
-
-        return np.array(self.tokenizer.encode(text, add_special_tokens=False).ids, "<u4").tobytes()
+        import array
 
-    def __missing__(self, token: str) -> bytes:
-        ids = self.whole(token)
-        if len(token) <= CACHE_CHARS:
-            if len(self) >= CACHE_TOKENS:
-                self.clear()
-            self[token] = ids
-        return ids
+        return array.array("I", self.tokenizer.encode(text, add_special_tokens=False).ids).tobytes()
 
-    def encode(self, text: str) -> bytes:
+    def tokens(self, text: str) -> list[str] | None:
+        """None: the text has to be encoded as a whole."""
         import unicodedata
 
         if not text.isascii():
             text = unicodedata.normalize("NFC", text).replace("Σ", "σ")
         if "<|" in text or self.odd.search(text):  # special tokens may hold anything
-            return self.whole(text)
-        return b"".join(map(self.__getitem__, text.lower().split()))
+            return None
+        return text.lower().split()
+
+    def learn(self, tokens: set[str]) -> None:
+        """Have the tokens among the young ones."""
+        import array
+
+        new = []
+        for t in tokens.difference(self.young):
+            if t in self.old:
+                self.young[t] = self.old[t]
+            else:
+                new.append(t)
+        for t, e in zip(new, self.tokenizer.encode_batch_fast(new, add_special_tokens=False) if new else (), strict=True):
+            self.young[t] = array.array("I", e.ids).tobytes()
+
+    def encode_all(self, texts: list[str]) -> list[bytes]:
+        split = [self.tokens(t) for t in texts]
+        self.learn(set().union(*(s for s in split if s)))
+        out = [self.whole(t) if s is None else b"".join(map(self.young.__getitem__, s)) for t, s in zip(texts, split, strict=True)]
+        for t in {t for s in split if s for t in s if len(t) > CACHE_CHARS}:
+            del self.young[t]
+        if len(self.young) > CACHE_TOKENS:
+            self.old, self.young = self.young, {}
+        return out
 
 
 def encoder(path: str) -> _Encoder:
@@ -89,12 +114,12 @@ def token_pieces(df: DataFrame, path: str, text: str = "text", key: str = "doc_i
         import pyarrow as pa
         from pyspark.sql.pandas.types import to_arrow_schema
 
-        arrow, encode, end = to_arrow_schema(schema), encoder(path).encode, END_ID.to_bytes(4, "little")
+        arrow, encode, end = to_arrow_schema(schema), encoder(path).encode_all, END_ID.to_bytes(4, "little")
         step = 4 * capacity
         for batch in slices(batches):
             out: list[tuple] = []
-            for k, t in zip(batch.column(0).to_pylist(), (x.as_py() for x in batch.column(1)), strict=True):
-                ids = encode(t) + end
+            for k, ids in zip(batch.column(0).to_pylist(), encode(batch.column(1).to_pylist()), strict=True):
+                ids += end
                 for piece, i in enumerate(range(0, len(ids), step)):
                     part = ids[i : i + step]
                     out.append((k, piece, i // 4, len(part) // 4, zlib.crc32(part), *([part] if with_ids else [])))
