@@ -2,19 +2,18 @@
 
 from __future__ import annotations
 
-import json
 import time
-import urllib.request
 import uuid
 
 from pyspark.sql import DataFrame, SparkSession
 
+STAGE_FIELDS = "shuffleReadRecords executorRunTime numTasks shuffleWriteRecords shuffleWriteBytes diskBytesSpilled shuffleFetchWaitTime shuffleWriteTime jvmGcTime peakExecutionMemory".split()
+
 
 class JobMeter:
     """Times an action and reads the stages it ran.
 
-    Stages that read no shuffle are map side, the others reduce side. Figures of stages come from the session's REST
-    endpoint; where the UI is off they come from the status store of the context, and else only the clock is there.
+    Stages that read no shuffle are map side, the others reduce side.
     """
 
     def __init__(self, spark: SparkSession, name: str = ""):
@@ -35,29 +34,34 @@ class JobMeter:
         self.figures |= self._stages(jobs)
 
     def _stages(self, jobs: list[int]) -> dict:
-        sc = self.spark.sparkContext
-        if sc.uiWebUrl:
-            base = f"{sc.uiWebUrl}/api/v1/applications/{sc.applicationId}"
-            get = lambda path: json.load(urllib.request.urlopen(f"{base}/{path}", timeout=10))
-            ids = {s for j in get("jobs") if j["jobId"] in jobs for s in j["stageIds"]}
-            done = [s for s in get("stages") if s["stageId"] in ids and s["status"] == "COMPLETE"]
-            rows = [(s["shuffleReadRecords"], s["executorRunTime"], s["numTasks"], s["shuffleWriteRecords"], s["shuffleWriteBytes"], s["diskBytesSpilled"], s["inputRecords"]) for s in done]
-        else:
-            store, rows = sc._jsc.sc().statusStore(), []
-            for j in jobs:
-                ids = store.job(j).stageIds()
-                for i in range(ids.size()):
-                    try:
-                        s = store.lastStageAttempt(ids.apply(i))
-                    except Exception:  # a stage that was skipped has no attempt
-                        continue
-                    if str(s.status()) == "COMPLETE":
-                        rows.append((s.shuffleReadRecords(), s.executorRunTime(), s.numTasks(), s.shuffleWriteRecords(), s.shuffleWriteBytes(), s.diskBytesSpilled(), s.inputRecords()))
-        maps, reduces = [r for r in rows if not r[0]], [r for r in rows if r[0]]
-        mean = lambda rs: round(sum(r[1] for r in rs) / 1000 / max(1, sum(r[2] for r in rs)), 4)
+        """Figures of the stages that ran, from the context's status store, which the UI reads too."""
+        store, rows = self.spark.sparkContext._jsc.sc().statusStore(), []
+        seen = set()
+        for j in jobs:
+            ids = store.job(j).stageIds()
+            for i in range(ids.size()):
+                stage = ids.apply(i)
+                if stage in seen:
+                    continue
+                seen.add(stage)
+                try:
+                    s = store.lastStageAttempt(stage)
+                except Exception:  # a stage that was skipped has no attempt
+                    continue
+                if str(s.status()) == "COMPLETE":
+                    rows.append({f: getattr(s, f)() for f in STAGE_FIELDS})
+        maps, reduces = [r for r in rows if not r["shuffleReadRecords"]], [r for r in rows if r["shuffleReadRecords"]]
+        total = lambda f, rs=rows: sum(r[f] for r in rs)
+        mean = lambda rs: round(total("executorRunTime", rs) / 1000 / max(1, total("numTasks", rs)), 4)
+        slots = self.spark.sparkContext.defaultParallelism
         return {
-            "map_tasks": sum(r[2] for r in maps), "reduce_tasks": sum(r[2] for r in reduces), "map_mean_s": mean(maps), "reduce_mean_s": mean(reduces),
-            "shuffle_records": sum(r[3] for r in rows), "shuffle_bytes": sum(r[4] for r in rows), "spill_bytes": sum(r[5] for r in rows),
+            "map_tasks": total("numTasks", maps), "reduce_tasks": total("numTasks", reduces), "map_mean_s": mean(maps), "reduce_mean_s": mean(reduces),
+            "task_s": round(total("executorRunTime") / 1000, 3),
+            # What the job takes beyond its tasks' work spread evenly over all cores: scheduling, waiting, uneven tasks.
+            "remainder_s": round(max(0.0, self.figures["job_s"] - total("executorRunTime") / 1000 / slots), 3),
+            "fetch_wait_s": round(total("shuffleFetchWaitTime") / 1000, 3), "shuffle_write_s": round(total("shuffleWriteTime") / 1e9, 3), "gc_s": round(total("jvmGcTime") / 1000, 3),
+            "peak_memory": max((r["peakExecutionMemory"] for r in rows), default=0),
+            "shuffle_records": total("shuffleWriteRecords"), "shuffle_bytes": total("shuffleWriteBytes"), "spill_bytes": total("diskBytesSpilled"),
         }
 
 
@@ -80,3 +84,16 @@ def throughput(frames: int, height: int, width: int, seconds: float) -> dict:
 def closing_rounds(longest: int) -> int:
     """Rounds that add pairs where the longest shortest path has so many links."""
     return max(0, (longest - 1).bit_length())
+
+
+def growth(sizes: list[float], seconds: list[float]) -> float:
+    """The power by which seconds grow with the size, fitted to all points: 1 is in proportion."""
+    import numpy as np
+
+    return float(np.polyfit(np.log(sizes), np.log(seconds), 1)[0])
+
+
+def accumulator_bytes(clusters: int, dims: int, mode: str) -> int:
+    """Bytes that a task holds for centres and, where it combines by itself, for sums and counts: up to twice the centres."""
+    centres = 8 * clusters * dims
+    return centres + (8 * clusters * dims + 16 * clusters if mode == "in_task" else 0)

@@ -1,10 +1,13 @@
-"""Functions for Spark SQL: px_quantize(array), h_compose(a, b), h_inverse(h), h_apply(h, x, y), sliding_windows(height, width, h, w, step), and the table functions of the methods."""
+"""Functions for Spark SQL: px_quantize(array), px_hog(array, height, width), h_compose(a, b), h_inverse(h), h_apply(h, x, y), sliding_windows(height, width, h, w, step), block_mask(TABLE, p, q), and the table functions of the methods."""
 
 from __future__ import annotations
 
+import pandas as pd
 from pyspark.sql import SparkSession
+from pyspark.sql import functions as F
 from pyspark.sql.functions import udtf
 
+from pixelmill.operators.features import descriptor
 from pixelmill.operators.homography import AdjacencyMerge
 from pixelmill.operators.normalize import MinMaxScale
 
@@ -17,6 +20,34 @@ class SlidingWindows:
                 yield y, x
 
 
+@udtf(returnType="video_id bigint, frame_no bigint, pos int, v bigint, fg boolean")
+class BlockMask:
+    """The mask of a block for PARTITION BY (video_id, block, pos): a pixel is foreground when it lies more than p / q standard deviations from its block's mean. Holds the values of one pixel of one block."""
+
+    def __init__(self):
+        self.rows, self.z = [], (5, 2)
+
+    def eval(self, row, p: int, q: int):
+        self.rows.append((row["video_id"], row["frame_no"], row["pos"], row["v"]))
+        self.z = p, q
+
+    def terminate(self):
+        values = [r[3] for r in self.rows if r[3] is not None]
+        c, s, ss = len(values), sum(values), sum(v * v for v in values)
+        p, q = self.z
+        for row in self.rows:
+            yield *row, None if row[3] is None else (q * (c * row[3] - s)) ** 2 > p * p * (c * ss - s * s)
+
+
+def px_hog():
+    """The gradient histogram of an image, for batches of rows."""
+
+    def describe(pixels: pd.Series, height: pd.Series, width: pd.Series) -> pd.Series:
+        return pd.Series([None if p is None else descriptor(p, h, w) for p, h, w in zip(pixels, height, width, strict=True)])
+
+    return F.pandas_udf(describe, "array<double>")
+
+
 #: Scalar functions as SQL bodies, so that they stay in the JVM.
 BODIES = {
     "px_quantize": ("a ARRAY<DOUBLE>", "ARRAY<BIGINT>", "transform(a, x -> CAST(floor((x + 1) * 127.5) AS BIGINT))"),
@@ -29,6 +60,8 @@ BODIES = {
 def register(spark: SparkSession) -> None:
     for name, (args, out, body) in BODIES.items():
         spark.sql(f"CREATE OR REPLACE TEMPORARY FUNCTION {name}({args}) RETURNS {out} RETURN {body}")
+    spark.udf.register("px_hog", px_hog())
+    spark.udtf.register("block_mask", BlockMask)
     spark.udtf.register("sliding_windows", SlidingWindows)
     spark.udtf.register("minmax_scale", MinMaxScale)
     spark.udtf.register("adjacency_merge", AdjacencyMerge)

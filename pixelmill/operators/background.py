@@ -10,7 +10,7 @@ from __future__ import annotations
 from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
-from pixelmill.plans import two_phase
+from pixelmill.plans import keyed, two_phase
 from pixelmill.session import written
 
 Z = (5, 2)
@@ -86,15 +86,20 @@ def tile_mask(frames: DataFrame, block: int, tile: int, z: tuple[int, int] = Z,
     cut = cut.select("video_id", "frame_no", "block", "t.tile", "t.px")
     p, q = z
 
-    def run(pdf):
+    def run(rows):
         import numpy as np
+        import pyarrow as pa
 
-        x = np.array(pdf["px"].tolist(), np.int64)
+        px = rows.column("px").combine_chunks()
+        # The flat buffer of the group's arrays, reshaped: no Python object for a pixel.
+        x = px.flatten().to_numpy(zero_copy_only=False).astype(np.int64).reshape(len(px), -1)
         c, s, ss = len(x), x.sum(0), (x * x).sum(0)
         d = c * x - s
-        return pdf[["video_id", "frame_no", "tile"]].assign(first=pdf["tile"] * tile, fg=list(q * q * d * d > p * p * (c * ss - s * s)))
+        fg = pa.ListArray.from_arrays(pa.array(np.arange(len(x) + 1, dtype=np.int32) * x.shape[1]), pa.array((q * q * d * d > p * p * (c * ss - s * s)).ravel()))
+        first = pa.array(rows.column("tile").to_numpy() * tile, pa.int32())
+        return pa.table([rows.column("video_id"), rows.column("frame_no"), rows.column("tile"), first, fg], names=["video_id", "frame_no", "tile", "first", "fg"])
 
-    return cut.groupBy("video_id", "block", "tile").applyInPandas(run, "video_id long, frame_no long, tile int, first int, fg array<boolean>")
+    return cut.groupBy("video_id", "block", "tile").applyInArrow(run, "video_id long, frame_no long, tile int, first int, fg array<boolean>")
 
 
 def tile_pixels(masks: DataFrame) -> DataFrame:
@@ -134,20 +139,22 @@ def moving_mask(pixels: DataFrame, before: int, after: int, z: tuple[int, int] =
 def online_mask(pixels: DataFrame, alpha: float, z: float = 2.5, start_variance: float = 100.0) -> DataFrame:
     """The frame-serial baseline: test against the model, then move mean and variance towards the frame by alpha.
 
-    Pixels are independent, so the fold runs over each pixel's frames in order, in one task for a pixel.
+    Pixels are independent, so a forward scan over each pixel's frames in order carries mean and variance and nothing else.
     """
-    start = F.struct(F.lit(None).cast("double").alias("mean"), F.lit(start_variance).alias("var"), F.lit(False).alias("fg"))
-    seen = F.array_sort(F.collect_list(F.struct("frame_no", F.col("v").cast("double").alias("v"))))
-
-    def step(acc, x):
-        mean = F.coalesce(acc["m"]["mean"], x["v"])
-        d = x["v"] - mean
-        model = F.struct((mean * (1 - alpha) + x["v"] * alpha).alias("mean"), (acc["m"]["var"] * (1 - alpha) + d * d * alpha).alias("var"), (d * d > z * z * acc["m"]["var"]).alias("fg"))
-        return F.struct(model.alias("m"), F.concat(acc["out"], F.array(F.struct(x["frame_no"].alias("frame_no"), model["fg"].alias("fg")))).alias("out"))
-
-    empty = F.expr("cast(array() as array<struct<frame_no:bigint,fg:boolean>>)")
-    folded = pixels.groupBy("video_id", "pos").agg(seen.alias("seen")).select("video_id", "pos", F.aggregate("seen", F.struct(start.alias("m"), empty.alias("out")), step)["out"].alias("out"))
-    return folded.select("video_id", "pos", F.inline("out"))
+
+    def fold(state, pdf):
+        mean, var = state or (None, start_variance)
+        fg = []
+        for v in pdf["v"].astype(float):
+            mean = v if mean is None else mean
+            d = v - mean
+            fg.append(d * d > z * z * var)
+            mean, var = mean * (1 - alpha) + v * alpha, var * (1 - alpha) + d * d * alpha
+        return (mean, var), pdf[["video_id", "pos", "frame_no"]].assign(fg=fg)
+
+    schema = pixels.select("video_id", "pos", "frame_no").schema.add("fg", "boolean")
+    partitions = int(pixels.sparkSession.conf.get("spark.sql.shuffle.partitions"))
+    return keyed.ordered_scan(pixels.where("v is not null"), ["video_id", "pos"], ["frame_no"], fold, schema, partitions)
 
 
 def frame_stats(mask: DataFrame, width: int | None = None) -> DataFrame:

@@ -8,6 +8,10 @@ from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
 from pixelmill.operators import kmeans
+from pixelmill.session import bounded
+
+#: Clusters that are joined with every image when zeros are asked for.
+MAX_FILLED = 100_000
 
 
 def local_features(frames: DataFrame, width: int = 8, select: str = "all", n: int | None = None, layout: str = "exploded") -> DataFrame:
@@ -90,7 +94,7 @@ def _nearest_rows(features: DataFrame, codebook: DataFrame) -> DataFrame:
 
 def fill_zero(histogram: DataFrame, images: DataFrame, codebook: DataFrame) -> DataFrame:
     """Every image with every cluster, zeros included; images without features have zeros only. The codebook is small and bounded."""
-    every = images.select("image_id").distinct().join(F.broadcast(codebook.select("cluster_id")))
+    every = images.select("image_id").distinct().join(bounded(codebook.select("cluster_id"), MAX_FILLED, "clusters"))
     return every.join(histogram, ["image_id", "cluster_id"], "left").select("image_id", "cluster_id", F.coalesce("n", F.lit(0).cast("long")).alias("n"))
 
 

@@ -2,9 +2,14 @@
 
 from __future__ import annotations
 
+from collections.abc import Iterator
+
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
+from pixelmill.operators import kmeans
+from pixelmill.session import bounded
+
 MODEL = "model_id int, weights array<double>, bias double, n_pos long, n_neg long"
 
 
@@ -77,10 +82,10 @@ def mllib_svc(samples: DataFrame, model_id: int, iterations: int = 20):
     return LinearSVC(maxIter=iterations, weightCol="weight").fit(data)
 
 
-def score(images: DataFrame, models: DataFrame, key: str, feature: str, digits: int = 6) -> DataFrame:
-    """(image_id, model_id, score) of every image under every model; models are few and bounded."""
+def score(images: DataFrame, models: DataFrame, key: str, feature: str, digits: int = 6, most_models: int = 10_000) -> DataFrame:
+    """(image_id, model_id, score) of every image under every model; models are few, and counted first."""
     dot = F.aggregate(F.zip_with(F.col(feature), F.col("weights"), lambda a, b: a * b), F.lit(0.0), lambda x, y: x + y)
-    return images.select(F.col(key).alias("image_id"), feature).join(F.broadcast(models.select("model_id", "weights", "bias"))).select("image_id", "model_id", F.round(dot + F.col("bias"), digits).alias("score"))
+    return images.select(F.col(key).alias("image_id"), feature).join(bounded(models.select("model_id", "weights", "bias"), most_models, "models")).select("image_id", "model_id", F.round(dot + F.col("bias"), digits).alias("score"))
 
 
 def top1(scores: DataFrame) -> DataFrame:
@@ -101,12 +106,33 @@ def measures(confused: DataFrame) -> DataFrame:
 
 
 def knn(points: DataFrame, queries: DataFrame, k: int, key: str, vector: str, max_query_rows: int = 100_000) -> DataFrame:
-    """(query_id, rank, id, distance): nearest points by squared distance. Queries are a bounded set, checked."""
-    n = queries.count()
-    if n > max_query_rows:
-        raise ValueError(f"{n} queries; up to {max_query_rows} are broadcast")
-    q = queries.select(F.col(key).alias("query_id"), F.col(vector).alias("__q"))
-    d = F.aggregate(F.zip_with(F.col(vector), F.col("__q"), lambda a, b: (a - b) * (a - b)), F.lit(0).cast("long"), lambda x, y: x + y)
-    each = points.join(F.broadcast(q)).where(F.col(key) != F.col("query_id")).select("query_id", F.col(key).alias("id"), d.alias("distance"))
+    """(query_id, rank, id, distance): nearest points by squared distance, ties to the smaller id. Queries are a bounded set, counted first.
+
+    A task keeps the k best of each query over all its rows, so the shuffle carries k rows for each query and task.
+    """
+    rows = queries.select(F.col(key).cast("long").alias("id"), F.col(vector).cast("array<double>").alias("v")).limit(max_query_rows + 1).collect()
+    if len(rows) > max_query_rows:
+        raise ValueError(f"more than {max_query_rows} queries")
+    each = points.select(F.col(key).cast("long").alias("id"), F.col(vector).cast("array<double>").alias("v"))
+
+    def run(batches: Iterator) -> Iterator:
+        import numpy as np
+        import pyarrow as pa
+
+        asked, q = np.array([r["id"] for r in rows], np.int64), np.array([r["v"] for r in rows], float)
+        best, ids = np.full((len(q), k), np.inf), np.full((len(q), k), np.iinfo(np.int64).max)
+        for b in batches:
+            if not b.num_rows or not len(q):
+                continue
+            x, own = kmeans._rows(b.column(1)), b.column(0).to_numpy()
+            d = (q * q).sum(1)[:, None] - 2 * (q @ x.T) + (x * x).sum(1)
+            d[asked[:, None] == own] = np.inf
+            d, i = np.hstack([best, d]), np.hstack([ids, np.broadcast_to(own, d.shape)])
+            order = np.lexsort((i, d), axis=1)[:, :k]
+            best, ids = np.take_along_axis(d, order, 1), np.take_along_axis(i, order, 1)
+        at, rank = np.nonzero(np.isfinite(best))
+        yield pa.RecordBatch.from_arrays([pa.array(asked[at]), pa.array(ids[at, rank]), pa.array(best[at, rank].round().astype(np.int64))], names=["query_id", "id", "distance"])
+
     rank = F.row_number().over(Window.partitionBy("query_id").orderBy("distance", "id"))
-    return each.withColumn("rank", rank).where(F.col("rank") <= k).select("query_id", "rank", "id", "distance")
+    found = each.mapInArrow(run, "query_id long, id long, distance long")
+    return found.withColumn("rank", rank).where(F.col("rank") <= k).select("query_id", "rank", "id", "distance")

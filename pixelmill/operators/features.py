@@ -38,25 +38,28 @@ def hog_cells(pixels: DataFrame, width: int, cell: int = 4, bins: int = 9) -> Da
     return group.agg(F.round(F.sum(magnitude), 6).alias("weight"))
 
 
+def descriptor(pixels, height: int, width: int, cell: int = 4, bins: int = 9, norm: bool = True):
+    """The gradient histogram of one image: magnitudes by cell and unsigned orientation, as one vector."""
+    import numpy as np
+
+    x = np.asarray(pixels, float).reshape(height, width)
+    e = np.pad(x, 1, mode="edge")
+    gx, gy = e[1:-1, 2:] - e[1:-1, :-2], e[2:, 1:-1] - e[:-2, 1:-1]
+    turn = np.arctan2(gy, gx) / np.pi
+    turn = np.round(np.where(turn < 0, turn + 1, turn), 9)
+    number = np.floor(turn * bins).astype(int) % bins
+    ys, xs = np.indices(x.shape)
+    across = -(-width // cell)
+    at = ((ys // cell) * across + xs // cell) * bins + number
+    f = np.bincount(at.ravel(), weights=np.hypot(gx, gy).ravel(), minlength=-(-height // cell) * across * bins)
+    return f / max(np.linalg.norm(f), 1e-12) if norm else f
+
+
 def hog(frames: DataFrame, cell: int = 4, bins: int = 9, norm: bool = True) -> DataFrame:
     """(video_id, frame_no, feature): the whole descriptor in numpy, batch by batch."""
 
     def run(pdf):
-        import numpy as np
-
-        out = []
-        for h, w, p in zip(pdf["height"], pdf["width"], pdf["pixels"], strict=True):
-            x = np.asarray(p, float).reshape(h, w)
-            e = np.pad(x, 1, mode="edge")
-            gx, gy = e[1:-1, 2:] - e[1:-1, :-2], e[2:, 1:-1] - e[:-2, 1:-1]
-            turn = np.arctan2(gy, gx) / np.pi
-            turn = np.round(np.where(turn < 0, turn + 1, turn), 9)
-            number = np.floor(turn * bins).astype(int) % bins
-            ys, xs = np.indices(x.shape)
-            across = -(-w // cell)
-            at = ((ys // cell) * across + xs // cell) * bins + number
-            f = np.bincount(at.ravel(), weights=np.hypot(gx, gy).ravel(), minlength=-(-h // cell) * across * bins)
-            out.append(f / max(np.linalg.norm(f), 1e-12) if norm else f)
+        out = [descriptor(p, h, w, cell, bins, norm) for h, w, p in zip(pdf["height"], pdf["width"], pdf["pixels"], strict=True)]
         return pdf[["video_id", "frame_no"]].assign(feature=out)
 
     return map_images(frames.select("video_id", "frame_no", "height", "width", "pixels"), run, "video_id long, frame_no long, feature array<double>")

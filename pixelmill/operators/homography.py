@@ -62,15 +62,17 @@ def seed(links: DataFrame, symmetrise: bool = True, self_links: bool = True) ->
     return out
 
 
-def close(links: DataFrame, max_rounds: int | None = None, symmetrise: bool = True, frontier: str = "sharp", late_product: bool = True) -> tuple[DataFrame, list[dict]]:
+def close(links: DataFrame, max_rounds: int | None = None, symmetrise: bool = True, frontier: str = "sharp", matrices: bool = True) -> tuple[DataFrame, list[dict]]:
     """A link for every pair that links reach, by the fewest compositions, and a ledger of the rounds.
 
     A round composes links a-b with links b-c where a-c is missing, and of the candidates for a pair takes the one of
     fewest hops, then of the smallest middle. After round r all pairs up to 2^r hops apart are there. ``sharp``: only
-    middles at exactly 2^(r-1) hops are needed for that; ``all``: whatever the last round added. With late_product
-    candidates carry ids and hops alone, and matrices are multiplied for the winners.
+    middles at exactly 2^(r-1) hops are needed for that; ``all``: whatever the last round added. Candidates carry ids and
+    hops alone, and matrices are multiplied for the winners; without ``matrices`` pairs and hops are all that is asked for.
+    What a round adds is a table of its own, and what is known is the union of these.
     """
-    known = written(seed(links, symmetrise))
+    known = seed(links, symmetrise)
+    known = written(known if matrices else known.select("src", "dst", "hops"))
     delta, ledger, r = known.where("hops = 1"), [], 0
     while max_rounds is None or r < max_rounds:
         r += 1
@@ -84,12 +86,13 @@ def close(links: DataFrame, max_rounds: int | None = None, symmetrise: bool = Tr
         ledger.append({"round": r, "new_pairs": got["pairs"], "candidates": got["candidates"]})
         if not got["pairs"]:
             break
-        a = known.select(F.col("src").alias("src"), F.col("dst").alias("mid"), *aliased(entries(), [f"a{h}" for h in H]))
-        b = known.select(F.col("src").alias("mid"), F.col("dst").alias("dst"), *aliased(entries(), [f"b{h}" for h in H]))
-        product = normalise(compose(entries("b"), entries("a")))
-        delta = best.join(a, ["src", "mid"]).join(b, ["mid", "dst"]).select("src", "dst", "hops", *aliased(product))
-        delta = written(delta)
-        known = written(known.unionByName(delta))
+        delta = best.select("src", "dst", "hops")
+        if matrices:
+            a = known.select(F.col("src").alias("src"), F.col("dst").alias("mid"), *aliased(entries(), [f"a{h}" for h in H]))
+            b = known.select(F.col("src").alias("mid"), F.col("dst").alias("dst"), *aliased(entries(), [f"b{h}" for h in H]))
+            product = normalise(compose(entries("b"), entries("a")))
+            delta = written(best.join(a, ["src", "mid"]).join(b, ["mid", "dst"]).select("src", "dst", "hops", *aliased(product)))
+        known = known.unionByName(delta)
     return known, ledger
 
 
@@ -139,9 +142,18 @@ def temporal_graph(frames: DataFrame, k: int) -> DataFrame:
 
 
 def random_graph(frames: DataFrame, keep: int, of: int) -> DataFrame:
-    """(video_id, a, b): about keep in ``of`` pairs of a clip, by a hash of both."""
-    pairs = dense_graph(frames)
-    return pairs.where(F.pmod(F.col("a") * 7919 + F.col("b") * 104729, F.lit(of)) < keep)
+    """(video_id, a, b): about keep in ``of`` pairs of a clip, by a rule over both numbers.
+
+    Which b a frame takes depends on b modulo ``of`` alone, so each frame lists its partners: as many rows as the result,
+    not all pairs.
+    """
+    last = frames.groupBy("video_id").agg(F.max("frame_no").alias("last"))
+    rule = lambda a, r: F.pmod(a * 7919 + r * 104729, F.lit(of)) < keep
+    residues = F.filter(F.sequence(F.lit(0).cast("long"), F.lit(of - 1).cast("long")), lambda r: rule(F.col("a"), r))
+    each = frames.select("video_id", F.col("frame_no").alias("a")).join(last, "video_id").select("video_id", "a", "last", F.explode(residues).alias("r"))
+    first = F.col("a") + 1 + F.pmod(F.col("r") - F.col("a") - 1, F.lit(of))
+    reach = each.withColumn("first", first).where("first <= last").select("video_id", "a", F.explode(F.sequence("first", "last", F.lit(of).cast("long"))).alias("b"))
+    return reach.join(frames.select("video_id", F.col("frame_no").alias("b")), ["video_id", "b"]).select("video_id", "a", "b")
 
 
 def dense_graph(frames: DataFrame) -> DataFrame:

@@ -12,34 +12,39 @@ from collections.abc import Iterator
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from pixelmill.session import written
+from pixelmill.session import bounded, written
 
 PARTIAL = "cluster_id int, n long, sums array<double>, sse double"
 #: Bytes of centres that a task may hold.
 MAX_CENTRE_BYTES = 256 << 20
+#: Centres that are joined with every point in SQL.
+MAX_SQL_CENTRES = 4096
 
 
 def first_centres(points: DataFrame, k: int, key: str = "point_id", point: str = "point") -> DataFrame:
     """The k points of smallest id, numbered by their order: the same in every run."""
-    rows = points.select(F.col(key).alias("id"), F.transform(F.col(point), lambda x: x.cast("double")).alias("center")).orderBy("id").limit(k).collect()
+    rows = points.select(F.col(key).alias("id"), _doubles(point).alias("center")).orderBy("id").limit(k).collect()
     return points.sparkSession.createDataFrame([(i, r["center"]) for i, r in enumerate(rows)], "cluster_id int, center array<double>")
 
 
 def hashed_centres(points: DataFrame, k: int, seed: int = 0, key: str = "point_id", point: str = "point") -> DataFrame:
     """k points picked by a hash of their id."""
-    picked = points.select(F.col(key).alias("id"), F.transform(F.col(point), lambda x: x.cast("double")).alias("center"), F.xxhash64(F.lit(seed), F.col(key)).alias("h")).orderBy("h", "id").limit(k).collect()
+    picked = points.select(F.col(key).alias("id"), _doubles(point).alias("center"), F.xxhash64(F.lit(seed), F.col(key)).alias("h")).orderBy("h", "id").limit(k).collect()
     return points.sparkSession.createDataFrame([(i, r["center"]) for i, r in enumerate(picked)], "cluster_id int, center array<double>")
 
 
-def _matrix(centres: DataFrame):
-    """Ids and matrix of the centres, on the driver: K x D numbers, which the limit bounds."""
+def _matrix(centres: DataFrame, most_bytes: int | None = None):
+    """Ids and matrix of the centres, on the driver: K x D numbers. No more rows are asked for than the limit allows for the first centre's length."""
     import numpy as np
 
-    rows = centres.orderBy("cluster_id").collect()
-    ids, c = np.array([r["cluster_id"] for r in rows], np.int32), np.array([r["center"] for r in rows], float)
-    if c.nbytes > MAX_CENTRE_BYTES:
-        raise ValueError(f"{c.nbytes} bytes of centres; use step_sharded")
-    return ids, c
+    most_bytes = MAX_CENTRE_BYTES if most_bytes is None else most_bytes
+    first = centres.select(F.size("center").alias("d")).first()
+    most = most_bytes // (8 * max(1, first["d"])) if first else 0
+    rows = centres.select("cluster_id", "center").limit(most + 1).collect()
+    if len(rows) > most:
+        raise ValueError(f"more than {most_bytes} bytes of centres; use step_sharded")
+    rows.sort(key=lambda r: r["cluster_id"])
+    return np.array([r["cluster_id"] for r in rows], np.int32), np.array([r["center"] for r in rows], float)
 
 
 def nearest(x, c, metric: str = "sqeuclidean"):
@@ -59,9 +64,22 @@ def nearest(x, c, metric: str = "sqeuclidean"):
 
 
 def _rows(column):
+    """A list column as a matrix over its flat buffer: no Python object for a number."""
     import numpy as np
 
-    return np.stack([np.asarray(v, float) for v in column.to_numpy(zero_copy_only=False)]) if len(column) else np.zeros((0, 0))
+    n = len(column)
+    if not n:
+        return np.zeros((0, 0))
+    flat = column.flatten().to_numpy(zero_copy_only=False).astype(float, copy=False)
+    offsets = column.offsets.to_numpy()
+    if column.null_count or np.ptp(np.diff(offsets)):
+        raise ValueError("points of different lengths")
+    return flat.reshape(n, -1)
+
+
+def _doubles(point: str):
+    """The point as doubles; nothing to do where it holds doubles already."""
+    return F.col(point).cast("array<double>")
 
 
 def assign(points: DataFrame, centres: DataFrame, key: str = "point_id", point: str = "point", metric: str = "sqeuclidean") -> DataFrame:
@@ -76,14 +94,14 @@ def assign(points: DataFrame, centres: DataFrame, key: str = "point_id", point:
                 at, d = nearest(_rows(b.column(1)), c, metric)
                 yield pa.RecordBatch.from_arrays([b.column(0), pa.array(ids[at]), pa.array(d)], names=["point_id", "cluster_id", "distance"])
 
-    return points.select(F.col(key).cast("long").alias("point_id"), F.transform(F.col(point), lambda x: x.cast("double")).alias("p")).mapInArrow(run, "point_id long, cluster_id int, distance double")
+    return points.select(F.col(key).cast("long").alias("point_id"), _doubles(point).alias("p")).mapInArrow(run, "point_id long, cluster_id int, distance double")
 
 
 def assign_sql(points: DataFrame, centres: DataFrame, key: str = "point_id", point: str = "point") -> DataFrame:
-    """The same by joining every point with every centre, whose number is bounded."""
+    """The same by joining every point with every centre, whose number is bounded by MAX_SQL_CENTRES."""
     d = F.aggregate(F.zip_with(F.col(point), F.col("center"), lambda a, b: (a - b) * (a - b)), F.lit(0.0), lambda x, y: x + y)
     best = F.min(F.struct(d.alias("distance"), F.col("cluster_id").alias("cluster_id")))
-    return points.join(F.broadcast(centres)).groupBy(F.col(key).cast("long").alias("point_id")).agg(best.alias("b")).select("point_id", "b.cluster_id", "b.distance")
+    return points.join(bounded(centres, MAX_SQL_CENTRES, "centres")).groupBy(F.col(key).cast("long").alias("point_id")).agg(best.alias("b")).select("point_id", "b.cluster_id", "b.distance")
 
 
 def partials(points: DataFrame, centres: DataFrame, point: str = "point", flush: str = "task") -> DataFrame:
@@ -106,7 +124,9 @@ def partials(points: DataFrame, centres: DataFrame, point: str = "point", flush:
             if b.num_rows:
                 x = _rows(b.column(0))
                 at, d = nearest(x, c)
-                np.add.at(sums, at, x)
+                order = np.argsort(at, kind="stable")
+                starts = np.flatnonzero(np.diff(at[order], prepend=-1))
+                sums[at[order][starts]] += np.add.reduceat(x[order], starts)
                 n += np.bincount(at, minlength=len(c))
                 sse += np.bincount(at, weights=d, minlength=len(c))
                 if flush == "batch":
@@ -115,7 +135,7 @@ def partials(points: DataFrame, centres: DataFrame, point: str = "point", flush:
         if n.any():
             yield out(sums, n, sse)
 
-    return points.select(F.transform(F.col(point), lambda x: x.cast("double")).alias("p")).mapInArrow(run, PARTIAL)
+    return points.select(_doubles(point).alias("p")).mapInArrow(run, PARTIAL)
 
 
 def merge(parts: DataFrame, reducers: int | None = None) -> DataFrame:
@@ -163,7 +183,7 @@ def _assigned(points: DataFrame, centres: DataFrame, point: str) -> DataFrame:
                 at, d = nearest(_rows(b.column(0)), c)
                 yield pa.RecordBatch.from_arrays([pa.array(ids[at]), pa.array(d), b.column(0)], names=["cluster_id", "distance", "p"])
 
-    return points.select(F.transform(F.col(point), lambda x: x.cast("double")).alias("p")).mapInArrow(run, "cluster_id int, distance double, p array<double>")
+    return points.select(_doubles(point).alias("p")).mapInArrow(run, "cluster_id int, distance double, p array<double>")
 
 
 def _sum_points(near: DataFrame) -> DataFrame:
@@ -172,23 +192,71 @@ def _sum_points(near: DataFrame) -> DataFrame:
     return sums.groupBy("cluster_id").agg(F.max("n").alias("n"), F.transform(F.array_sort(F.collect_list(F.struct("dim", (F.col("s") / F.col("n")).alias("v")))), lambda x: x["v"]).alias("center"), F.max("sse").alias("sse"))
 
 
+def assign_pruned(points: DataFrame, centres: DataFrame, groups: int | None = None, key: str = "point_id", point: str = "point") -> DataFrame:
+    """(point_id, cluster_id, distance, compared): exact assignment that skips centres by the triangle inequality.
+
+    Centres are put into groups around anchors. A group can't hold the nearest centre of a point when its anchor is
+    farther away than the best distance so far and the group's radius together. compared: centres that were looked at.
+    """
+    import numpy as np
+
+    ids, c = _matrix(centres)
+    k = len(c)
+    some = max(1, min(k, groups or round(k**0.5)))
+    anchors = c[np.linspace(0, k - 1, some).astype(int)] if k else c
+    home = nearest(c, anchors)[0] if k else np.zeros(0, int)
+    anchors = np.stack([c[home == g].mean(0) if (home == g).any() else anchors[g] for g in range(len(anchors))]) if k else anchors
+    radius = np.array([np.sqrt(((c[home == g] - anchors[g]) ** 2).sum(1).max()) if (home == g).any() else -np.inf for g in range(len(anchors))])
+
+    def run(batches: Iterator) -> Iterator:
+        import pyarrow as pa
+
+        for b in batches:
+            if not b.num_rows:
+                continue
+            x = _rows(b.column(1))
+            far = np.sqrt(np.maximum((x * x).sum(1)[:, None] - 2 * (x @ anchors.T) + (anchors * anchors).sum(1), 0)) - radius
+            best, at, compared = np.full(len(x), np.inf), np.full(len(x), k), np.zeros(len(x), np.int64)
+            for rank in range(len(anchors)):  # groups by nearness, each point its own order
+                group = np.argpartition(far, rank, axis=1)[:, rank] if rank < len(anchors) - 1 else far.argmax(1)
+                bound = far[np.arange(len(x)), group]
+                open_ = np.flatnonzero(bound <= np.sqrt(best) * (1 + 1e-9) + 1e-6)
+                if not len(open_):
+                    break
+                for g in np.unique(group[open_]):
+                    rows, own = open_[group[open_] == g], np.flatnonzero(home == g)
+                    if len(own):
+                        n, d = nearest(x[rows], c[own])
+                        better = (d < best[rows]) | ((d == best[rows]) & (own[n] < at[rows]))
+                        best[rows], at[rows] = np.where(better, d, best[rows]), np.where(better, own[n], at[rows])
+                        compared[rows] += len(own)
+            yield pa.RecordBatch.from_arrays([b.column(0), pa.array(ids[at]), pa.array(best), pa.array(compared)], names=["point_id", "cluster_id", "distance", "compared"])
+
+    return points.select(F.col(key).cast("long").alias("point_id"), _doubles(point).alias("p")).mapInArrow(run, "point_id long, cluster_id int, distance double, compared long")
+
+
 def assign_sharded(points: DataFrame, centres: DataFrame, shard_rows: int, key: str = "point_id", point: str = "point") -> DataFrame:
     """(point_id, cluster_id, distance) with centres too many for a task: the best of each shard, then the best of all.
 
-    Only ids and distances are shuffled, one row for each point and shard.
+    Shards go by a hash of the cluster's id, whatever ids there are. The driver holds one shard at a time, its rows are
+    written, and only ids and distances are shuffled, one row for each point and shard.
     """
-    n = centres.count()
-    shards = [centres.where(F.col("cluster_id").between(i, i + shard_rows - 1)) for i in range(0, n, shard_rows)]
+    shards = -(-centres.count() // shard_rows)
     near = None
-    for s in shards:
-        one = assign(points, s, key, point)
+    for i in range(shards):
+        shard = centres.where(F.pmod(F.xxhash64("cluster_id"), F.lit(shards)) == i)
+        if shard.isEmpty():
+            continue
+        one = written(assign(points, shard, key, point))
         near = one if near is None else near.unionByName(one)
+    if near is None:
+        raise ValueError("there are no centres")
     return near.groupBy("point_id").agg(F.min(F.struct("distance", "cluster_id")).alias("b")).select("point_id", "b.cluster_id", "b.distance")
 
 
 def step_sharded(points: DataFrame, centres: DataFrame, shard_rows: int, key: str = "point_id", point: str = "point") -> DataFrame:
     near = assign_sharded(points, centres, shard_rows, key, point)
-    joined = near.join(points.select(F.col(key).cast("long").alias("point_id"), F.transform(F.col(point), lambda x: x.cast("double")).alias("p")), "point_id")
+    joined = near.join(points.select(F.col(key).cast("long").alias("point_id"), _doubles(point).alias("p")), "point_id")
     new = _sum_points(joined)
     return centres.select("cluster_id", F.col("center").alias("before")).join(new, "cluster_id", "left").select("cluster_id", F.coalesce("n", F.lit(0).cast("long")).alias("n"), F.coalesce("center", "before").alias("center"), F.coalesce("sse", F.lit(0.0)).alias("sse"))
 
@@ -200,8 +268,9 @@ def fit(points: DataFrame, centres: DataFrame, max_iter: int = 20, tol: float =
     """
     spark, log = points.sparkSession, []
     while len(log) < max_iter:
-        old = {r["cluster_id"]: r["center"] for r in centres.collect()}
-        rows = step(points, centres, combine, empty).collect()
+        ids, c = _matrix(centres)
+        old = dict(zip(ids.tolist(), c.tolist(), strict=True))
+        rows = step(points, centres, combine, empty).collect()  # as many as there are centres, which _matrix has bounded
         shift = max((sum((a - b) ** 2 for a, b in zip(r["center"], old[r["cluster_id"]], strict=True)) for r in rows), default=0.0)
         log.append({"iter": len(log) + 1, "inertia": sum(r["sse"] for r in rows), "max_shift": shift, "clusters": len(rows)})
         centres = spark.createDataFrame([(r["cluster_id"], r["center"], r["n"]) for r in rows], "cluster_id int, center array<double>, n long")
@@ -237,12 +306,12 @@ def segment(frames: DataFrame, centres: DataFrame, width: int) -> DataFrame:
     return rows.mapInArrow(run, rows.select("k").schema.add("cluster_id", "integer")).select("k.*", "cluster_id")
 
 
-def mllib_centres(points: DataFrame, centres: DataFrame, point: str = "point", max_iter: int = 20) -> float:
+def library_cost(points: DataFrame, centres: DataFrame, point: str = "point", max_iter: int = 20) -> float:
     """Cost of the library's own k-means on the same points, to compare with."""
     from pyspark.ml.clustering import KMeans
     from pyspark.ml.functions import array_to_vector
 
-    data = points.select(array_to_vector(F.transform(F.col(point), lambda x: x.cast("double"))).alias("features"))
+    data = points.select(array_to_vector(_doubles(point)).alias("features"))
     return KMeans(k=centres.count(), maxIter=max_iter, seed=1).fit(data).summary.trainingCost
 
 

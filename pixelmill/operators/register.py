@@ -10,31 +10,26 @@ from pyspark.sql import functions as F
 from pixelmill.operators import homography as hg
 
 
-def _reference(frames: DataFrame, frame_no: int, width: int, max_pixels: int = 100_000_000):
-    """The reference frame on the driver: one frame, of a checked size."""
-    import numpy as np
-
-    rows = frames.where(F.col("frame_no") == frame_no).select("pixels").limit(2).collect()
-    if len(rows) != 1:
-        raise ValueError(f"there are {len(rows)} frames with the reference's number")
-    ref = np.asarray(rows[0]["pixels"], np.int64)
-    if ref.size > max_pixels:
-        raise ValueError(f"the reference has {ref.size} pixels")
-    return ref.reshape(-1, width)
+#: Pixels of reference frames that travel to every task; more are joined by clip.
+MAX_REFERENCE_PIXELS = 50_000_000
 
 
 def best_shift(ref, x):
-    """(dy, dx, residual) of the cyclic shift of ref that is nearest to x by squared difference: ties to the smallest |dy| + |dx|, then dy, dx. Exact: the scores are whole numbers."""
+    """(dy, dx, residual) of the cyclic shift of ref that is nearest to x by squared difference: ties to the smallest dy + dx, then dy, dx.
+
+    All shifts at once: the squared difference is what both images hold less twice their correlation, which two
+    transforms give. Products of whole numbers are whole, so rounding makes the scores exact.
+    """
     import numpy as np
 
-    h, w = ref.shape
-    best = None
-    for dy in range(h):
-        for dx in range(w):
-            d = int(((np.roll(ref, (dy, dx), (0, 1)) - x) ** 2).sum())
-            rank = (d, dy + dx, dy, dx)
-            best = rank if best is None or rank < best else best
-    return best[2], best[3], best[0]
+    corr = np.fft.irfft2(np.fft.rfft2(x) * np.conj(np.fft.rfft2(ref)), s=ref.shape)
+    whole = np.rint(corr)
+    if np.abs(corr - whole).max() > 0.25:  # values too large for exact transforms
+        whole = np.array([[int((np.roll(ref, (dy, dx), (0, 1)) * x).sum()) for dx in range(ref.shape[1])] for dy in range(ref.shape[0])])
+    d = int((ref * ref).sum()) + int((x * x).sum()) - 2 * whole.astype(np.int64)
+    dy, dx = np.nonzero(d == d.min())
+    first = np.lexsort((dx, dy, dy + dx))[0]
+    return int(dy[first]), int(dx[first]), int(d.min())
 
 
 def phase_shift(ref, x):
@@ -47,29 +42,45 @@ def phase_shift(ref, x):
 
 
 def to_reference(frames: DataFrame, frame_no: int, width: int, kind: str = "ssd", limit: float | None = None, on_failure: str = "null") -> DataFrame:
-    """(video_id, frame_no, dy, dx, residual, ok, pixels): every frame in the coordinates of the reference. Map only: the reference is side data.
+    """(video_id, frame_no, dy, dx, residual, ok, pixels): every frame in the coordinates of its clip's reference, the frame of that number.
 
+    Map only while the references of all clips are small enough to travel (MAX_REFERENCE_PIXELS); more are joined by clip.
     A frame whose residual for a pixel is above the limit isn't registered: it is marked, with null pixels, or dropped.
+    So are the frames of a clip without that number. Two references in a clip are an error.
     """
-    ref = _reference(frames, frame_no, width)
+    refs = frames.where(F.col("frame_no") == frame_no).select(F.col("video_id").alias("__clip"), F.col("pixels").alias("__ref"))
+    size = refs.groupBy("__clip").agg(F.count(F.lit(1)).alias("n"), F.sum(F.size("__ref")).alias("px")).agg(F.max("n").alias("most"), F.coalesce(F.sum("px"), F.lit(0)).alias("px")).first()
+    if not size["most"] or size["most"] > 1:
+        raise ValueError(f"there are {size['most'] or 0} frames with the reference's number in a clip")
+    side = F.broadcast(refs) if size["px"] <= MAX_REFERENCE_PIXELS else refs
 
-    def run(batches: Iterator) -> Iterator:
+    def one(p, r):
         import numpy as np
 
-        for pdf in batches:
-            out = []
-            for p in pdf["pixels"]:
-                x = np.asarray(p, np.int64).reshape(ref.shape)
-                dy, dx = best_shift(ref, x)[:2] if kind == "ssd" else phase_shift(ref, x)
-                back = np.roll(x, (-dy, -dx), (0, 1))
-                residual = int(((back - ref) ** 2).sum())
-                ok = limit is None or residual <= limit * ref.size
-                out.append((dy, dx, residual, ok, back.ravel() if ok else None))
-            for i, c in enumerate(("dy", "dx", "residual", "ok", "pixels")):
-                pdf[c] = [o[i] for o in out]
-            yield pdf[pdf["ok"]] if on_failure == "drop" else pdf
+        if r is None:
+            return None, None, None, False, None
+        ref = np.asarray(r, np.int64).reshape(-1, width)
+        x = np.asarray(p, np.int64).reshape(ref.shape)
+        dy, dx = best_shift(ref, x)[:2] if kind == "ssd" else phase_shift(ref, x)
+        back = np.roll(x, (-dy, -dx), (0, 1))
+        residual = int(((back - ref) ** 2).sum())
+        ok = limit is None or residual <= limit * ref.size
+        return dy, dx, residual, ok, back.ravel() if ok else None
+
+    def run(batches: Iterator) -> Iterator:
+        import pyarrow as pa
+
+        kinds = (pa.int32(), pa.int32(), pa.int64(), pa.bool_(), pa.list_(pa.int64()))
+        for b in batches:
+            pixels, of = b.column(2).values.to_numpy(), b.column(2).offsets.to_numpy()
+            refs, at, absent = b.column(3).values.to_numpy(), b.column(3).offsets.to_numpy(), b.column(3).is_null().to_pylist()
+            out = [one(pixels[of[i] : of[i + 1]], None if absent[i] else refs[at[i] : at[i + 1]]) for i in range(b.num_rows)]
+            rows = pa.RecordBatch.from_arrays([b.column(0), b.column(1), *(pa.array([o[i] for o in out], t) for i, t in enumerate(kinds))], names=["video_id", "frame_no", "dy", "dx", "residual", "ok", "pixels"])
+            yield rows.filter(rows.column(5)) if on_failure == "drop" else rows
 
-    return frames.select("video_id", "frame_no", "pixels").mapInPandas(lambda b: ((p[["video_id", "frame_no", "dy", "dx", "residual", "ok", "pixels"]]) for p in run(b)), "video_id long, frame_no long, dy int, dx int, residual long, ok boolean, pixels array<bigint>")
+    rows = frames.select(F.col("video_id").cast("long").alias("video_id"), F.col("frame_no").cast("long").alias("frame_no"), F.col("pixels").cast("array<bigint>").alias("pixels"))
+    joined = rows.join(side, F.col("video_id") == F.col("__clip"), "left").select("video_id", "frame_no", "pixels", F.col("__ref").cast("array<bigint>").alias("ref"))
+    return joined.mapInArrow(run, "video_id long, frame_no long, dy int, dx int, residual long, ok boolean, pixels array<bigint>")
 
 
 def estimate_homography(src, dst):
@@ -96,6 +107,8 @@ def robust_homography(src, dst, rounds: int = 200, limit: float = 1.0, seed: int
     import numpy as np
 
     src, dst = np.asarray(src, float), np.asarray(dst, float)
+    if len(src) < 4:
+        raise ValueError("four correspondences are needed")
     rng, best = np.random.default_rng(seed), np.zeros(len(src), bool)
     for _ in range(rounds):
         pick = rng.choice(len(src), 4, replace=False)
@@ -113,6 +126,29 @@ def robust_homography(src, dst, rounds: int = 200, limit: float = 1.0, seed: int
     return estimate_homography(src[best], dst[best]), best
 
 
+def pair_homographies(matches: DataFrame, rounds: int = 200, limit: float = 1.0, keys: tuple[str, str] = ("src", "dst")) -> DataFrame:
+    """(src, dst, h00..h22, n, inliers, ok): the plane-to-plane map of each pair of frames, from its point correspondences (keys, xs, ys, xd, yd).
+
+    The map that most of them agree with, refitted to those; a pair without four that agree isn't registered: ok is false
+    and its map null. A group holds the matches of one pair, which a detector bounds.
+    """
+
+    def fit(key, pdf):
+        import pandas as pd
+
+        pdf = pdf.sort_values(["xs", "ys", "xd", "yd"], kind="stable")
+        try:
+            h, inside = robust_homography(pdf[["xs", "ys"]].to_numpy(), pdf[["xd", "yd"]].to_numpy(), rounds, limit)
+            row = [*key, *h.ravel().tolist(), len(pdf), int(inside.sum()), True]
+        except ValueError:
+            row = [*key, *[None] * 9, len(pdf), 0, False]
+        return pd.DataFrame([row], columns=[*keys, *hg.H, "n", "inliers", "ok"])
+
+    kinds = ", ".join(f"{k} long" for k in keys)
+    rows = matches.select(*(F.col(k).cast("long").alias(k) for k in keys), *(F.col(c).cast("double").alias(c) for c in ("xs", "ys", "xd", "yd")))
+    return rows.groupBy(*keys).applyInPandas(fit, f"{kinds}, {', '.join(f'{h} double' for h in hg.H)}, n long, inliers long, ok boolean")
+
+
 def warp_nearest(pixels: DataFrame, width: int, height: int, matrix: list[float]) -> DataFrame:
     """(video_id, frame_no, pos, v): the image after a map, by looking up the nearest source pixel of each target pixel; null outside."""
     y, x = F.floor(F.col("pos") / width).cast("double"), (F.col("pos") % width).cast("double")

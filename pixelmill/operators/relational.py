@@ -199,7 +199,7 @@ query("agg_filtered", "SELECT o_orderstatus, count(*) FILTER (WHERE o_totalprice
 query("agg_count_distinct", "SELECT count(DISTINCT l_suppkey) AS suppliers FROM lineitem", LI)(lambda li: li.agg(F.count_distinct("l_suppkey").alias("suppliers")))
 query("agg_multi_distinct", "SELECT l_returnflag, count(DISTINCT l_suppkey) AS s, count(DISTINCT l_partkey) AS p FROM lineitem GROUP BY 1", LI)(lambda li: li.groupBy("l_returnflag").agg(F.count_distinct("l_suppkey").alias("s"), F.count_distinct("l_partkey").alias("p")))
 query("agg_sum_distinct", "SELECT l_returnflag, CAST(sum(DISTINCT l_linenumber) AS BIGINT) AS s FROM lineitem GROUP BY 1", LI)(lambda li: li.groupBy("l_returnflag").agg(F.sum_distinct("l_linenumber").alias("s")))
-query("agg_approx", None, LI)(lambda li: li.agg(F.approx_count_distinct("l_partkey").alias("parts"), F.percentile_approx("l_quantity", 0.5).alias("median")))
+query("agg_approx", "SELECT count(DISTINCT l_partkey) AS parts, true AS parts_near, CAST(quantile_disc(l_quantity, 0.5) AS DOUBLE) AS median FROM lineitem", LI)(lambda li: li.agg(F.count_distinct("l_partkey").alias("parts"), F.approx_count_distinct("l_partkey", 0.02).alias("a"), F.percentile_approx("l_quantity", 0.5, 100000).alias("median")).select("parts", (F.abs(F.col("a") - F.col("parts")) <= 0.12 * F.col("parts")).alias("parts_near"), "median"))
 query("agg_grouping_sets", "SELECT r_name, n_name, count(*) AS n FROM customer JOIN nation ON c_nationkey = n_nationkey JOIN region ON n_regionkey = r_regionkey GROUP BY GROUPING SETS ((r_name, n_name), (r_name), ())", ("customer", "c_nationkey", "c_mktsegment"), ("nation", "n_nationkey", "n_name", "n_regionkey"), ("region", "r_regionkey", "r_name"))(lambda c, na, r: _places(c, na, r).groupingSets([[F.col("r_name"), F.col("n_name")], [F.col("r_name")], []], "r_name", "n_name").agg(n()).select("r_name", "n_name", "n"))
 query("agg_rollup", "SELECT r_name, c_mktsegment, count(*) AS n FROM customer JOIN nation ON c_nationkey = n_nationkey JOIN region ON n_regionkey = r_regionkey GROUP BY ROLLUP (r_name, c_mktsegment)", ("customer", "c_nationkey", "c_mktsegment"), ("nation", "n_nationkey", "n_name", "n_regionkey"), ("region", "r_regionkey", "r_name"))(lambda c, na, r: _places(c, na, r).rollup("r_name", "c_mktsegment").agg(n()))
 query("agg_cube", "SELECT r_name, c_mktsegment, count(*) AS n FROM customer JOIN nation ON c_nationkey = n_nationkey JOIN region ON n_regionkey = r_regionkey GROUP BY CUBE (r_name, c_mktsegment)", ("customer", "c_nationkey", "c_mktsegment"), ("nation", "n_nationkey", "n_name", "n_regionkey"), ("region", "r_regionkey", "r_name"))(lambda c, na, r: _places(c, na, r).cube("r_name", "c_mktsegment").agg(n()))
@@ -253,11 +253,12 @@ query("topk_global", "SELECT c_custkey, c_acctbal FROM customer ORDER BY c_acctb
 query("topk_per_group", "SELECT o_custkey, o_orderkey FROM (SELECT *, row_number() OVER (PARTITION BY o_custkey ORDER BY o_totalprice DESC, o_orderkey) AS r FROM orders) WHERE r <= 3", ORD)(lambda o: o.withColumn("r", F.row_number().over(Window.partitionBy("o_custkey").orderBy(F.desc("o_totalprice"), "o_orderkey"))).where("r <= 3").select("o_custkey", "o_orderkey"))
 query("limit_offset", "SELECT o_orderkey FROM orders ORDER BY o_orderkey LIMIT 10 OFFSET 25", ORD)(lambda o: o.orderBy("o_orderkey").offset(25).limit(10).select("o_orderkey"))
 query("nulls_first_last", "SELECT o_orderkey FROM orders LEFT JOIN (SELECT DISTINCT l_orderkey FROM lineitem) ON o_orderkey = l_orderkey ORDER BY l_orderkey NULLS FIRST, o_orderkey LIMIT 20", O2, L2)(lambda o, li: o.join(li.select("l_orderkey").distinct(), on_order(), "left").orderBy(F.asc_nulls_first("l_orderkey"), "o_orderkey").limit(20).select("o_orderkey"))
-A, B = "SELECT s_nationkey AS k FROM supplier", "SELECT c_nationkey AS k FROM customer WHERE c_custkey % 50 = 0"
+#: Two whole tables of keys that overlap and differ: orders repeat theirs, and there are more customers than suppliers.
+A, B = "SELECT o_custkey AS k FROM orders", "SELECT s_suppkey AS k FROM supplier"
 
 
 def _keys(spark, sf):
-    return load_table(spark, sf, "supplier", "s_nationkey").select(F.col("s_nationkey").alias("k")), load_table(spark, sf, "customer", "c_custkey", "c_nationkey").where("c_custkey % 50 = 0").select(F.col("c_nationkey").alias("k"))
+    return load_table(spark, sf, "orders", "o_custkey").select(F.col("o_custkey").alias("k")), load_table(spark, sf, "supplier", "s_suppkey").select(F.col("s_suppkey").alias("k"))
 
 
 for _name, _op, _fn in (("set_union_all", "UNION ALL", "union"), ("set_intersect", "INTERSECT", "intersect"), ("set_except", "EXCEPT", "subtract"), ("set_except_all", "EXCEPT ALL", "exceptAll"), ("set_intersect_all", "INTERSECT ALL", "intersectAll")):
@@ -274,7 +275,7 @@ def sql_query(name: str, spark_sql: str, oracle: str | None = None, **named):
 
 sql_query("subq_scalar", "SELECT o_orderkey FROM {orders} WHERE o_totalprice > (SELECT avg(o_totalprice) FROM {orders})")
 sql_query("subq_exists", "SELECT c_custkey FROM {customer} WHERE EXISTS (SELECT 1 FROM {orders} WHERE o_custkey = c_custkey AND o_orderstatus = 'P')")
-sql_query("subq_in", "SELECT c_custkey FROM {customer} WHERE c_custkey NOT IN (SELECT o_custkey FROM {orders})")
+sql_query("subq_in", "SELECT c_custkey FROM {customer} WHERE c_custkey NOT IN (SELECT o_custkey FROM {orders} WHERE o_orderstatus = 'F')")
 sql_query("subq_correlated", "SELECT c_custkey, (SELECT count(*) FROM {orders} WHERE o_custkey = c_custkey) AS n FROM {customer}")
 sql_query("cte_chain", "WITH a AS (SELECT o_custkey, count(*) AS n FROM {orders} GROUP BY 1), b AS (SELECT n, count(*) AS customers FROM a GROUP BY 1) SELECT * FROM b")
 sql_query("cte_recursive_hops", "WITH RECURSIVE h(k, hops) AS (SELECT CAST(0 AS BIGINT), 0 UNION ALL SELECT k * 2 + 1, hops + 1 FROM h WHERE hops < 6) SELECT * FROM h")
@@ -316,9 +317,36 @@ query("struct_nest", "SELECT n_nationkey, n_name, n_regionkey + 1 AS region FROM
 query("hash_md5_bucket", "SELECT o_orderkey, CAST(('0x' || substr(md5(CAST(o_orderkey AS VARCHAR)), 1, 8)) AS BIGINT) % 64 AS bucket FROM orders", ORD)(lambda o: o.select("o_orderkey", (F.conv(F.substring(F.md5(F.col("o_orderkey").cast("string")), 1, 8), 16, 10).cast("long") % 64).alias("bucket")))
 query("bin_base64", "SELECT n_name, base64(CAST(n_name AS BLOB)) AS b, lower(hex(CAST(n_name AS BLOB))) AS h FROM nation", ("nation", "n_name"))(lambda na: na.select("n_name", F.base64(F.col("n_name").cast("binary")).alias("b"), F.lower(F.hex(F.col("n_name").cast("binary"))).alias("h")))
 query("sample_hash", "SELECT count(*) AS n FROM orders WHERE (o_orderkey * 2654435761) % 100 < 10", ORD)(lambda o: o.where(F.pmod(F.col("o_orderkey") * 2654435761, F.lit(100)) < 10).agg(n()))
-query("sample_bernoulli", None, ORD)(lambda o: o.sample(0.1, seed=7).agg(n()))
-query("sample_stratified", None, ORD)(lambda o: o.sampleBy("o_orderstatus", {"F": 0.1, "O": 0.2}, seed=7).groupBy("o_orderstatus").agg(n()))
-query("agg_sketches", None, LI)(lambda li: li.agg(F.hll_sketch_estimate(F.hll_sketch_agg("l_partkey")).alias("parts"), F.expr("kll_sketch_get_quantile_double(kll_sketch_agg_double(l_quantity), 0.5d)").alias("median")))
+
+
+def within(sampled, total, share: float):
+    """Whether a sample's size is within six standard deviations of its expectation; what is drawn isn't the same in two engines, but this is."""
+    return F.abs(sampled - total * share) <= 6 * F.sqrt(total * (share * (1 - share)))
+
+
+query("sample_bernoulli", "SELECT count(*) AS n, true AS fits FROM orders", ORD)(lambda o: o.sample(0.1, seed=7).agg(F.count(F.lit(1)).alias("k")).join(F.broadcast(o.agg(n()))).select("n", within(F.col("k"), F.col("n"), 0.1).alias("fits")))
+
+
+@query("sample_stratified", "SELECT o_orderstatus, count(*) AS n, true AS fits FROM orders GROUP BY 1")
+def sample_stratified(spark, sf):
+    """A tenth of the finished orders, a fifth of the open ones and none of the others."""
+    o, shares = load_table(spark, sf, "orders", "o_orderstatus"), {"F": 0.1, "O": 0.2}
+    drawn = o.sampleBy("o_orderstatus", shares, seed=7).groupBy("o_orderstatus").agg(F.count(F.lit(1)).alias("k"))
+    share = F.coalesce(*(F.when(F.col("o_orderstatus") == s, F.lit(x)) for s, x in shares.items()), F.lit(0.0))
+    return o.groupBy("o_orderstatus").agg(n()).join(drawn, "o_orderstatus", "left").select("o_orderstatus", "n", within(F.coalesce("k", F.lit(0)), F.col("n"), share).alias("fits"))
+
+
+def near(estimate, exact, share: float):
+    return F.abs(estimate - exact) <= exact * share
+
+
+@query("agg_sketches", "SELECT count(DISTINCT l_partkey) AS parts, true AS parts_near, true AS median_near FROM lineitem")
+def agg_sketches(spark, sf):
+    """Sketches against exact values: distinct parts within a tenth, and a median whose rank is within a twentieth of the middle."""
+    li = load_table(spark, sf, "lineitem", "l_partkey", "l_quantity")
+    made = li.agg(F.hll_sketch_estimate(F.hll_sketch_agg("l_partkey")).alias("sketched"), F.expr("kll_sketch_get_quantile_double(kll_sketch_agg_double(l_quantity), 0.5d)").alias("median"))
+    exact = li.join(F.broadcast(made)).groupBy("sketched", "median").agg(F.count_distinct("l_partkey").alias("parts"), n(), F.count_if(F.col("l_quantity") < F.col("median")).alias("below"), F.count_if(F.col("l_quantity") <= F.col("median")).alias("upto"))
+    return exact.select("parts", near(F.col("sketched"), F.col("parts"), 0.1).alias("parts_near"), ((F.col("below") <= 0.55 * F.col("n")) & (F.col("upto") >= 0.45 * F.col("n"))).alias("median_near"))
 
 
 @query("udf_scalar", "SELECT n_name, reverse(n_name) AS r FROM nation")
@@ -327,13 +355,15 @@ def udf_scalar(spark, sf):
     return load_table(spark, sf, "nation", "n_name").select("n_name", back("n_name").alias("r"))
 
 
-@query("udf_pandas", "SELECT o_orderkey, round(o_totalprice * 1.1, 2) AS p FROM orders")
+@query("udf_pandas", "SELECT o_orderkey, CAST(round(o_totalprice * 100) AS BIGINT) * 11 // 10 AS p FROM orders")
 def udf_pandas(spark, sf):
-    @F.pandas_udf("double")
+    """Prices in cents, a tenth up: whole numbers, as products of doubles meet ties that engines round apart."""
+
+    @F.pandas_udf("long")
     def raised(x: pd.Series) -> pd.Series:
-        return x * 1.1
+        return x * 11 // 10
 
-    return load_table(spark, sf, "orders", "o_orderkey", "o_totalprice").select("o_orderkey", F.round(raised("o_totalprice"), 2).alias("p"))
+    return load_table(spark, sf, "orders", "o_orderkey", "o_totalprice").select("o_orderkey", raised(F.round(F.col("o_totalprice") * 100).cast("long")).alias("p"))
 
 
 @query("udaf_geomean", "SELECT event_type, round(exp(avg(ln(1 + value))), 6) AS g FROM events GROUP BY 1")

@@ -26,8 +26,12 @@ def map_task(df: DataFrame, setup, each, flush, schema) -> DataFrame:
 
 
 def route(df: DataFrame, keys: list[str], partitions: int, *order: str) -> DataFrame:
-    """Rows dealt by part of a key, and sorted within each partition by the whole of it."""
-    return df.repartition(partitions, *keys).sortWithinPartitions(*keys, *order)
+    """Rows dealt by part of a key, and sorted within each partition by the whole of it.
+
+    Dealt by a hash of the keys, which is no partitioning that a join or aggregate below can have: Spark would leave this
+    exchange out for theirs, and may split or re-read that one in other parts while the query runs.
+    """
+    return df.repartition(partitions, F.xxhash64(*keys)).sortWithinPartitions(*keys, *order)
 
 
 def partition_sizes(df: DataFrame) -> DataFrame:

@@ -12,12 +12,13 @@ from collections.abc import Iterator
 from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
+from pixelmill.plans import keyed
 from pixelmill.session import written
 
 STRATEGIES = ("window", "agg_join", "two_jobs", "flagged_sort", "buffer")
 
 
-def scan(df: DataFrame, keys: list[str], stats: dict[str, Column], apply: dict[str, Column], strategy: str = "window", max_group_rows: int = 1_000_000) -> DataFrame:
+def scan(df: DataFrame, keys: list[str], stats: dict[str, Column], apply: dict[str, Column], strategy: str = "window") -> DataFrame:
     """Rows of df with the columns of ``apply``, which may use the statistics by name; the statistics themselves go.
 
     Statistics pass over nulls; null keys are a key. Rows keep their multiplicity.
@@ -48,7 +49,7 @@ def stream(df: DataFrame, keys: list[str], fold, finish, apply, schema, partitio
     """
     n = partitions or int(df.sparkSession.conf.get("spark.sql.shuffle.partitions"))
     both = (df if precombine is None else precombine.select(*df.columns)).withColumn("__flag", F.lit(0)).unionByName(df.withColumn("__flag", F.lit(1)))
-    ordered = both.repartition(n, *keys).sortWithinPartitions(*keys, "__flag")
+    ordered = keyed.route(both, keys, n, "__flag")
 
     def read(batches: Iterator) -> Iterator:
         import pandas as pd

@@ -74,15 +74,31 @@ def st_session(spark, sf):
     return run_to_end(out, "complete").groupBy("user_id").agg(F.count(F.lit(1)).alias("sessions"))
 
 
-@query("st_late_drop")
+LATE = "date_trunc('hour', ts) + INTERVAL 1 HOUR <= (SELECT max(ts) - INTERVAL 10 MINUTE FROM events)"
+
+
+@query("st_late_drop", f"SELECT CAST(floor(epoch(ts) / 3600) AS BIGINT) AS hour, count(*) AS n FROM events WHERE event_id % 20 <> 0 AND {LATE} GROUP BY 1")
 def st_late_drop(spark, sf):
-    """Every twentieth event comes in a second file half an hour late; a watermark of ten minutes leaves it out of closed windows."""
+    """Every twentieth event comes when its hour is closed already, by a watermark ten minutes behind the newest event, and is left out.
+
+    Files are read one by one in the order of their times: what is on time, then one event, then what is late. The batch
+    that drops late rows goes by the watermark of the batch before, which the first file has moved to its end.
+    """
     folder = f"{shared_folder(spark)}/late-{uuid.uuid4().hex}"
     ev = spark.read.parquet(f"{sf}/events.parquet")
-    ev.where("event_id % 20 <> 0").coalesce(1).write.parquet(f"{folder}/a")
-    ev.where("event_id % 20 = 0").coalesce(1).write.parquet(f"{folder}/b")
+    closed = ev.agg(F.expr("max(ts) - interval 10 minutes").alias("closed"))
+    marked = ev.join(F.broadcast(closed)).withColumn("late", (F.col("event_id") % 20 == 0) & (F.date_trunc("hour", "ts").cast("timestamp_ntz") + F.expr("interval 1 hour") <= F.col("closed"))).drop("closed")
+    first = ev.where("event_id % 20 <> 0").agg(F.min(F.struct("ts", "event_id")).alias("f")).select("f.event_id").first()
+    alone = F.col("event_id") == (first["event_id"] if first else None)
+    parts = (~F.col("late") & ~alone, ~F.col("late") & alone, F.col("late"))
+    path, conf = spark._jvm.org.apache.hadoop.fs.Path, spark._jsc.hadoopConfiguration()
+    for i, part in enumerate(parts):
+        marked.where(part).drop("late").coalesce(1).write.parquet(f"{folder}/{i}")
+        fs = path(folder).getFileSystem(conf)
+        for status in fs.listStatus(path(f"{folder}/{i}")):
+            fs.setTimes(status.getPath(), 1_000_000_000_000 + 60_000 * i, -1)
     stream = spark.readStream.schema(SCHEMA).option("maxFilesPerTrigger", 1).option("recursiveFileLookup", "true").parquet(folder).withColumn("ts", F.col("ts").cast("timestamp"))
-    out = stream.withWatermark("ts", "10 minutes").groupBy(F.window("ts", "1 hour")).agg(n()).select(F.col("window.start").alias("start"), "n")
+    out = stream.withWatermark("ts", "10 minutes").groupBy(F.window("ts", "1 hour")).agg(n()).select(F.floor(F.unix_timestamp(F.col("window.start")) / 3600).alias("hour"), "n")
     return run_to_end(out)
 
 
@@ -100,6 +116,15 @@ def st_running_count(spark, sf):
     return run_to_end(read_events(spark, sf).groupBy("event_type").agg(n()), "complete")
 
 
+@query("st_memory", "SELECT user_id % 10 AS bucket, count(*) AS n FROM events GROUP BY 1")
+def st_memory(spark, sf):
+    """A small complete result in the driver's memory: ten rows, whatever the stream holds."""
+    name = f"memory_{uuid.uuid4().hex}"
+    counts = read_events(spark, sf).groupBy((F.col("user_id") % 10).alias("bucket")).agg(n())
+    counts.writeStream.format("memory").queryName(name).outputMode("complete").option("checkpointLocation", f"{shared_folder(spark)}/{name}").trigger(availableNow=True).start().awaitTermination()
+    return spark.table(name)
+
+
 @query("st_static_join", "SELECT event_type, u AS kind, count(*) AS n FROM events JOIN (SELECT unnest(range(3)) AS u) k ON user_id % 3 = u GROUP BY 1, 2")
 def st_static_join(spark, sf):
     kinds = spark.range(3).select(F.col("id").alias("kind"))
@@ -116,15 +141,29 @@ def st_stream_join(spark, sf):
     return run_to_end(out.select("a", "b"))
 
 
-@query("st_block_mask", "WITH e AS (SELECT CAST(floor(epoch(ts) / 86400) AS BIGINT) AS day, event_type, CAST(round(value * 100) AS BIGINT) AS v FROM events) SELECT day, event_type, count(*) AS c, CAST(sum(v) AS BIGINT) AS s, CAST(sum(v * v) AS BIGINT) AS ss FROM e GROUP BY 1, 2")
+@query("st_block_mask", """WITH e AS (SELECT event_id, CAST(floor(epoch(ts) / 86400) AS BIGINT) AS day, event_type, CAST(round(value * 100) AS BIGINT) AS v FROM events),
+  b AS (SELECT *, count(*) OVER w AS c, CAST(sum(v) OVER w AS BIGINT) AS s, CAST(sum(v * v) OVER w AS BIGINT) AS ss FROM e WINDOW w AS (PARTITION BY day, event_type))
+  SELECT event_id, day, event_type, CAST(4 * (c * v - s) * (c * v - s) AS HUGEINT) > CAST(25 * (c * ss - s * s) AS HUGEINT) AS fg FROM b WHERE (day + 1) * 86400 <= (SELECT floor(epoch(max(ts) - INTERVAL 10 MINUTE)) FROM events)""")
 def st_block_mask(spark, sf):
-    """The models of blocks of a day as they grow: what a mask needs, in state that a watermark would free."""
-    v = F.round(F.col("value") * 100).cast("long")
-    out = read_events(spark, sf).withColumn("v", v).groupBy(F.window("ts", "1 day"), "event_type").agg(F.count("v").alias("c"), F.sum("v").alias("s"), F.sum(F.col("v") * F.col("v")).alias("ss"))
-    return run_to_end(out.select(F.floor(F.unix_timestamp(F.col("window.start")) / 86400).alias("day"), "event_type", "c", "s", "ss"), "complete")
-
-
-@query("st_online_gaussian")
+    """The mask of each block of a day, once the watermark closes it: events meet the moments of their block, and both sides' state goes with the block."""
+    def blocks():
+        ev = read_events(spark, sf).withColumn("v", F.round(F.col("value") * 100).cast("long")).withWatermark("ts", "10 minutes")
+        return ev.withColumn("block", F.window("ts", "1 day"))
+
+    v = F.col("v")
+    models = blocks().groupBy("block", F.col("event_type").alias("kind")).agg(F.count(v).alias("c"), F.sum(v).alias("s"), F.sum(v * v).alias("ss")).withColumnRenamed("block", "closed")
+    pixels = blocks().select("event_id", "event_type", "v", "block")
+    out = pixels.join(models, (F.col("block") == F.col("closed")) & (F.col("event_type") == F.col("kind")))
+    wide = lambda c: F.col(c).cast("decimal(38,0)")
+    d = wide("c") * wide("v") - wide("s")
+    fg = 4 * d * d > 25 * (wide("c") * wide("ss") - wide("s") * wide("s"))
+    return run_to_end(out.select("event_id", F.floor(F.unix_timestamp(F.col("block.start")) / 86400).alias("day"), "event_type", fg.alias("fg")))
+
+
+@query("st_online_gaussian", """WITH RECURSIVE e AS (SELECT user_id, value AS v, row_number() OVER (PARTITION BY user_id ORDER BY event_id) AS r FROM events),
+  g AS (SELECT user_id, r, v AS mean, 100.0::DOUBLE + (0.0::DOUBLE - 100.0::DOUBLE) / 16 AS var, 0 AS fg FROM e WHERE r = 1
+    UNION ALL SELECT e.user_id, e.r, mean + (v - mean) / 16, var + ((v - mean) * (v - mean) - var) / 16, CASE WHEN (v - mean) * (v - mean) > 6.25 * var THEN 1 ELSE 0 END FROM g JOIN e ON e.user_id = g.user_id AND e.r = g.r + 1)
+  SELECT user_id, count(*) AS n, CAST(sum(fg) AS BIGINT) AS n_fg FROM g GROUP BY 1""")
 def st_online_gaussian(spark, sf):
     """Mean and variance of each user's values, moved by each event: the frame-serial model as state."""
     import pandas as pd

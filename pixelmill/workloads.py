@@ -14,7 +14,7 @@ from pixelmill.operators import homography as hg
 from pixelmill.plans import keyed, local_combine, sweep
 from pixelmill.session import written
 from pixelmill.sources import formats, tables
-from pixelmill.sources.tables import with_sql
+from pixelmill.sources.tables import SQL, with_sql
 
 QUERIES: dict = {}
 ORACLES: dict[str, str] = {}
@@ -62,10 +62,13 @@ def udtf_reduce(spark, sf):
     return spark.sql("SELECT term, total FROM sum_by_key(TABLE({t}) PARTITION BY term)", t=rows)
 
 
-@query("partitioner_counts")
+@query("partitioner_counts", "SELECT count(*) AS n, count(DISTINCT l_orderkey) AS keys, true AS whole, true AS dealt FROM lineitem")
 def partitioner_counts(spark, sf):
-    """Rows of each partition after dealing by order."""
-    return keyed.partition_sizes(keyed.route(tables.load_table(spark, sf, "lineitem", "l_orderkey"), ["l_orderkey"], 10))
+    """Rows dealt by order over ten partitions: none is lost, no order is in two, and every partition has some."""
+    dealt = keyed.route(tables.load_table(spark, sf, "lineitem", "l_orderkey"), ["l_orderkey"], 10)
+    keys = dealt.groupBy("l_orderkey", F.spark_partition_id().alias("partition")).agg(F.count(F.lit(1)).alias("n"))
+    out = keys.agg(F.sum("n").alias("n"), F.count(F.lit(1)).alias("places"), F.count_distinct("l_orderkey").alias("keys"), F.count_distinct("partition").alias("partitions"))
+    return out.select("n", "keys", (F.col("places") == F.col("keys")).alias("whole"), (F.col("partitions") == 10).alias("dealt"))
 
 
 @query("partial_key_route", "SELECT l_orderkey, count(*) AS n, CAST(min(l_linenumber) AS INTEGER) AS first_line FROM lineitem GROUP BY 1")
@@ -144,7 +147,7 @@ def param_sweep_jobs(spark, sf):
     return sweep.parameter_sweep(tables.gray_pixels(spark, sf), params, lambda df, x: bg.block_mask(df, x["block"], (x["p"], x["q"])).agg(F.count_if("fg").alias("n_fg")), "jobs").select("param_id", "n_fg")
 
 
-@query("external_pipe")
+@query("external_pipe", "SELECT n_name AS line FROM nation")
 def external_pipe(spark, sf):
     """Lines through a command."""
     return keyed.external(tables.load_table(spark, sf, "nation", "n_name"), "cat")
@@ -383,12 +386,26 @@ def kmeans_segment(spark, sf):
     return kmeans.segment(tables.gray_frames(spark, sf), c, 8).groupBy("frame_no", "cluster_id").agg(F.count(F.lit(1)).alias("n"))
 
 
-@query("combine_ratio")
+@query("combine_ratio", f"{with_sql('px')}, {CENTRES}, {ASSIGN} SELECT count(*) AS points, count(DISTINCT cluster_id) AS clusters, true AS bounded FROM a")
 def combine_ratio(spark, sf):
-    """Points, rows after combining in tasks, and their ratio."""
+    """Points, clusters that got some, and whether a task sends a row for each cluster at most: K M rows instead of N."""
     points, centres = _points(spark, sf), _centres(spark, sf)
-    parts = kmeans.partials(points, centres).agg(F.count(F.lit(1)).alias("combined"), F.sum("n").alias("points"))
-    return parts.select("points", "combined", (F.col("points") / F.col("combined")).alias("ratio"))
+    parts = kmeans.partials(points, centres).withColumn("task", F.spark_partition_id())
+    out = parts.agg(F.sum("n").alias("points"), F.count_distinct("cluster_id").alias("clusters"), F.count(F.lit(1)).alias("combined"), F.count_distinct("task").alias("tasks"))
+    return out.select("points", "clusters", (F.col("combined") <= K * F.col("tasks")).alias("bounded"))
+
+
+query("kmeans_assign_pruned", ASSIGN_SQL)(lambda spark, sf: kmeans.assign_pruned(_points(spark, sf), _centres(spark, sf)).drop("compared"))
+
+
+@query("kmeans_library", "SELECT count(*) AS n, true AS near FROM embeddings")
+def kmeans_library(spark, sf):
+    """The library's k-means against this one after as many steps: neither cost is over a tenth above the other."""
+    points, start = kmeans.cached(_points(spark, sf)), _centres(spark, sf)
+    centres, _ = kmeans.fit(points, start, 10)
+    other = kmeans.library_cost(points, start, max_iter=10)
+    own = kmeans.inertia(points, centres)
+    return own.select("n", ((F.col("inertia") <= 1.1 * other) & (F.lit(other) <= 1.1 * F.col("inertia"))).alias("near"))
 
 
 # ---- bags of features -----------------------------------------------------------------------------------------
@@ -446,7 +463,24 @@ def bof_topk(spark, sf):
     return bof.similar(w, w.where("image_id % 20 = 0"), 3)
 
 
-@query("bof_pipeline")
+def _bof_fit_sql(steps: int) -> str:
+    """Features, the codebook after so many steps from the first K features, and histograms over it."""
+    near = lambda c: f"SELECT image_id, feature_no, cluster_id FROM (SELECT ft.image_id, ft.feature_no, c.cluster_id, row_number() OVER (PARTITION BY ft.image_id, ft.feature_no ORDER BY sum((ft.v - c.v) * (ft.v - c.v)), c.cluster_id) AS r FROM ft JOIN {c} c ON ft.i = c.i GROUP BY 1, 2, 3) WHERE r = 1"
+    sql = f"{with_sql('px')}, {FEATS}, c0 AS (SELECT CAST(dense_rank() OVER (ORDER BY image_id, feature_no) - 1 AS INTEGER) AS cluster_id, i, CAST(v AS DOUBLE) AS v FROM ft QUALIFY dense_rank() OVER (ORDER BY image_id, feature_no) <= {K})"
+    for j in range(steps):
+        sql += f", n{j} AS ({near(f'c{j}')}), m{j} AS (SELECT cluster_id, i, CAST(sum(v) AS DOUBLE) / count(*) AS v FROM n{j} JOIN ft USING (image_id, feature_no) GROUP BY 1, 2), c{j + 1} AS (SELECT o.cluster_id, o.i, coalesce(m.v, o.v) AS v FROM c{j} o LEFT JOIN m{j} m ON o.cluster_id = m.cluster_id AND o.i = m.i)"
+    return f"{sql}, last AS ({near(f'c{steps}')}) SELECT image_id, cluster_id, count(*) AS n FROM last GROUP BY 1, 2"
+
+
+@query("bof_chosen", f"{BOF} SELECT * FROM hg")
+def bof_chosen(spark, sf):
+    """Histograms by the way that the images' features and the codebook ask for."""
+    cb = _codebook(spark, sf)
+    how = bof.choose_strategy(8, K, 8)
+    return bof.histograms(_feats(spark, sf, layout=how), cb, how)
+
+
+@query("bof_pipeline", _bof_fit_sql(3))
 def bof_pipeline(spark, sf):
     """Features, codebook and histograms in one go."""
     return bof.pipeline(tables.gray_frames(spark, sf), K)
@@ -474,8 +508,41 @@ def _gap_sql(weight: str) -> str:
 query("train_centroid_gap", _gap_sql("1"))(lambda spark, sf: classify.centroid_gap(_samples(spark, sf)).select("model_id", "dim", F.round("w", 6).alias("w")))
 query("train_weighted", _gap_sql("(1 + image_id % 3)"))(lambda spark, sf: classify.centroid_gap(_samples(spark, sf, True)).select("model_id", "dim", F.round("w", 6).alias("w")))
 query("neg_sampling", f"WITH {SAMPLES} SELECT model_id, CAST(polarity AS INTEGER) AS polarity, count(*) AS n FROM sm WHERE polarity = 1 OR (image_id * 31 + model_id * 17) % 10 < 3 GROUP BY 1, 2")(lambda spark, sf: classify.sampled_negatives(_samples(spark, sf), 3, 10).groupBy("model_id", "polarity").agg(F.count(F.lit(1)).alias("n")))
-query("train_hinge_sgd")(lambda spark, sf: classify.train(_samples(spark, sf), "hinge_sgd").select("model_id", "bias", "n_pos", "n_neg"))
-query("train_ridge")(lambda spark, sf: classify.train(_samples(spark, sf), "ridge").select("model_id", F.round("bias", 6).alias("bias"), "n_pos", "n_neg"))
+TRAINED = f"WITH {SAMPLES} SELECT model_id, count(*) FILTER (WHERE polarity = 1) AS n_pos, count(*) FILTER (WHERE polarity = -1) AS n_neg, true AS holds FROM sm GROUP BY 1"
+
+
+def _trained(spark, sf, models: DataFrame, holds) -> DataFrame:
+    """Models with what their training samples say of them: holds is told from the scores of samples under their own model."""
+    samples = _samples(spark, sf).select("model_id", "feature", "polarity")
+    dot = F.aggregate(F.zip_with("feature", "weights", lambda a, b: a * b), F.lit(0.0), lambda x, y: x + y) + F.col("bias")
+    scored = samples.join(F.broadcast(models), "model_id").withColumn("score", dot)
+    return scored.groupBy("model_id", "n_pos", "n_neg").agg(holds.alias("holds"))
+
+
+@query("train_hinge_sgd", TRAINED)
+def train_hinge_sgd(spark, sf):
+    """Positives score above negatives on average."""
+    mean = lambda p: F.avg(F.when(F.col("polarity") == p, F.col("score")))
+    return _trained(spark, sf, written(classify.train(_samples(spark, sf), "hinge_sgd")), mean(1) > mean(-1))
+
+
+@query("train_ridge", TRAINED)
+def train_ridge(spark, sf):
+    """The normal equation of the bias: errors add up to the bias, as the penalty is 1."""
+    rest = F.sum(F.col("polarity") - F.col("score")) - F.max("bias")
+    return _trained(spark, sf, written(classify.train(_samples(spark, sf), "ridge")), F.abs(rest) < 1e-6 * F.count(F.lit(1)))
+
+
+@query("train_library_svc", "SELECT count(*) AS n, count(*) FILTER (WHERE label = 0) AS n_pos, true AS fits FROM embeddings")
+def train_library_svc(spark, sf):
+    """The library's linear SVM for class 0: right as often as always saying no, or more."""
+    samples = _samples(spark, sf).where("model_id = 0")
+    model = classify.mllib_svc(samples, 0)
+    weights, bias = F.array(*map(F.lit, model.coefficients.toArray().tolist())), F.lit(float(model.intercept))
+    dot = F.aggregate(F.zip_with("feature", weights, lambda a, b: a * b), F.lit(0.0), lambda x, y: x + y) + bias
+    out = samples.agg(F.count(F.lit(1)).alias("n"), F.count_if(F.col("polarity") == 1).alias("n_pos"), F.count_if((dot > 0) == (F.col("polarity") == 1)).alias("right"))
+    return out.select("n", "n_pos", (F.col("right") >= 0.99 * F.greatest(F.col("n_pos"), F.col("n") - F.col("n_pos"))).alias("fits"))
+
 
 SCORES = f"""{with_sql('px')}, {SAMPLES}, gp AS (SELECT model_id, pos, avg(v) FILTER (WHERE polarity = 1) - avg(v) FILTER (WHERE polarity = -1) AS w, (avg(v) FILTER (WHERE polarity = 1) + avg(v) FILTER (WHERE polarity = -1)) / 2 AS mid FROM sm JOIN px ON sm.image_id = px.frame_no GROUP BY 1, 2),
   bi AS (SELECT model_id, -sum(w * mid) AS bias FROM gp GROUP BY 1), sc AS (SELECT px.frame_no AS image_id, gp.model_id, round(sum(px.v * gp.w) + any_value(bias), 4) AS score FROM px JOIN gp ON px.pos = gp.pos JOIN bi ON bi.model_id = gp.model_id GROUP BY 1, 2),
@@ -504,12 +571,61 @@ HOG = f"""{with_sql('px')}, g AS (SELECT frame_no, pos // 8 AS y, pos % 8 AS x,
   a AS (SELECT *, atan2(CAST(gy AS DOUBLE), CAST(gx AS DOUBLE)) / 3.141592653589793 AS ang FROM g WHERE gx <> 0 OR gy <> 0), t AS (SELECT *, round(CASE WHEN ang < 0 THEN ang + 1 ELSE ang END, 9) AS turn FROM a)
   SELECT frame_no, CAST(y // 4 AS INTEGER) AS cell_y, CAST(x // 4 AS INTEGER) AS cell_x, CAST(floor(turn * 9) AS INTEGER) % 9 AS bin, round(sum(sqrt(CAST(gx * gx + gy * gy AS DOUBLE))), 6) AS weight FROM t GROUP BY 1, 2, 3, 4"""
 query("hog_cells", HOG)(lambda spark, sf: features.hog_cells(tables.gray_pixels(spark, sf), 8).select("frame_no", "cell_y", "cell_x", "bin", "weight"))
-query("hog_descriptor")(lambda spark, sf: features.hog(tables.gray_frames(spark, sf)).select("frame_no", F.size("feature").alias("dims")))
+
+
+@query("hog_descriptor", f"SELECT * FROM ({HOG}) WHERE weight > 0")
+def hog_descriptor(spark, sf):
+    """The whole descriptor of each frame, taken apart by cell and bin."""
+    return _cells(features.hog(tables.gray_frames(spark, sf), norm=False))
+
+
+def _cells(described: DataFrame) -> DataFrame:
+    each = described.select("frame_no", F.posexplode("feature").alias("at", "weight"))
+    cell = F.floor(F.col("at") / 9)
+    return each.select("frame_no", F.floor(cell / 2).cast("int").alias("cell_y"), (cell % 2).cast("int").alias("cell_x"), (F.col("at") % 9).cast("int").alias("bin"), F.round("weight", 6).alias("weight")).where("weight > 0")
+
+
+@query("sql_px_hog", f"SELECT frame_no, CAST(36 AS INTEGER) AS dims, count(*) AS filled, true AS unit FROM ({HOG}) WHERE weight > 0 GROUP BY 1")
+def sql_px_hog(spark, sf):
+    """The descriptor as a function of SQL: its cells that hold something, and its length, which is 1."""
+    from pixelmill.functions import sqlfuncs
+
+    sqlfuncs.register(spark)
+    out = spark.sql("SELECT frame_no, px_hog(pixels, height, width) AS f FROM {t}", t=tables.gray_frames(spark, sf))
+    return out.select("frame_no", F.size("f").alias("dims"), F.size(F.filter("f", lambda x: x > 0)).cast("long").alias("filled"), (F.abs(F.aggregate("f", F.lit(0.0), lambda a, x: a + x * x) - 1) < 1e-9).alias("unit"))
+
+
+@query("sql_block_mask", f"{_mask_sql('px', 'frame_no // 50')} SELECT frame_no, CAST(pos AS INTEGER) AS pos, fg FROM m")
+def sql_block_mask(spark, sf):
+    """The block mask as a table function of SQL."""
+    from pixelmill.functions import sqlfuncs
+
+    sqlfuncs.register(spark)
+    rows = bg.in_blocks(tables.gray_pixels(spark, sf), 50)
+    return spark.sql("SELECT frame_no, pos, fg FROM block_mask(TABLE({t}) PARTITION BY (video_id, block, pos), 5, 2)", t=rows)
+
+
 query("knn_topk", f"{with_sql('px')}, d AS (SELECT a.frame_no AS query_id, b.frame_no AS id, CAST(sum((a.v - b.v) * (a.v - b.v)) AS BIGINT) AS distance FROM px a JOIN px b ON a.pos = b.pos WHERE a.frame_no % 50 = 0 AND a.frame_no <> b.frame_no GROUP BY 1, 2) SELECT query_id, CAST(r AS INTEGER) AS rank, id, distance FROM (SELECT *, row_number() OVER (PARTITION BY query_id ORDER BY distance, id) AS r FROM d) WHERE r <= 5")(lambda spark, sf: classify.knn(_points(spark, sf), _points(spark, sf).where("point_id % 50 = 0"), 5, "point_id", "point"))
 
 # ---- sliding windows ------------------------------------------------------------------------------------------
 
 query("window_grid", "SELECT y, x FROM (SELECT unnest(range(0, 29, 2)) AS y), (SELECT unnest(range(0, 35, 2)) AS x)")(lambda spark, sf: windows.grid(spark, 32, 40, 4, 6, 2))
+query("image_windows", "SELECT vec_id AS image_id, y, x FROM embeddings, (SELECT unnest(range(0, 6)) AS y), (SELECT unnest(range(0, 5)) AS x)")(lambda spark, sf: windows.image_grid(tables.gray_frames(spark, sf).select(F.col("frame_no").alias("image_id"), "height", "width"), 3, 4))
+
+
+def _rasters(spark, sf) -> DataFrame:
+    """Each frame a raster of its own: image_id, y, x, v."""
+    return tables.gray_pixels(spark, sf).select(F.col("frame_no").alias("image_id"), F.floor(F.col("pos") / 8).alias("y"), (F.col("pos") % 8).cast("long").alias("x"), "v")
+
+
+IMAGES = f"{with_sql('px')}, im AS (SELECT frame_no AS image_id, CAST(pos // 8 AS BIGINT) AS y, CAST(pos % 8 AS BIGINT) AS x, v FROM px)"
+for _name, _fn in (("image_scores", windows.box_scores), ("image_scores_sat", windows.box_scores_table), ("image_scores_tiled", lambda r, h, w, by: windows.box_scores_tiled(r, h, w, 4, by))):
+    query(_name, f"{IMAGES} SELECT a.image_id, a.y, a.x, CAST(sum(b.v) AS BIGINT) AS confidence FROM im a JOIN im b ON a.image_id = b.image_id AND b.y BETWEEN a.y AND a.y + 2 AND b.x BETWEEN a.x AND a.x + 3 GROUP BY 1, 2, 3")(lambda spark, sf, f=_fn: f(_rasters(spark, sf), 3, 4, by=("image_id",)))
+IMAGE_NMS = f"{IMAGES}, k AS (SELECT * FROM im WHERE v > 130) SELECT image_id, y, x, v AS confidence FROM k a WHERE NOT EXISTS (SELECT 1 FROM k b WHERE b.image_id = a.image_id AND abs(b.y - a.y) <= 1 AND abs(b.x - a.x) <= 1 AND (b.y <> a.y OR b.x <> a.x) AND b.v >= a.v)"
+for _s in ("emit", "join", "separable"):
+    query(f"image_nms_{_s}", IMAGE_NMS)(lambda spark, sf, s=_s: windows.suppress(_rasters(spark, sf).withColumnRenamed("v", "confidence"), 3, 130, "strict", s, ("image_id",)))
+query("image_tiles", f"{IMAGES} SELECT image_id, y // 3 AS tile_y, x // 4 AS tile_x, (y // 3) * 3 AS off_y, (x // 4) * 4 AS off_x, count(*) AS n, CAST(sum(v) AS BIGINT) AS total FROM im GROUP BY 1, 2, 3")(lambda spark, sf: windows.disjoint_tiles(_rasters(spark, sf), 3, 4, ("image_id",)))
+query("image_pyramid", f"{IMAGES}, s AS (SELECT unnest([2, 4]) AS scale) SELECT image_id, scale, y // scale AS y, x // scale AS x, CAST(sum(v) AS BIGINT) AS v FROM im, s GROUP BY 1, 2, 3, 4")(lambda spark, sf: windows.pyramid(_rasters(spark, sf), [2, 4], ("image_id",)))
 query("tiles_disjoint", f"{with_sql('raster')} SELECT y // 4 AS tile_y, x // 6 AS tile_x, (y // 4) * 4 AS off_y, (x // 6) * 6 AS off_x, count(*) AS n, CAST(sum(v) AS BIGINT) AS total FROM raster GROUP BY 1, 2")(lambda spark, sf: windows.disjoint_tiles(tables.supplier_months(spark, sf), 4, 6))
 query("tiles_halo", f"""{with_sql('raster')}, ty AS (SELECT DISTINCT y // 8 AS t FROM raster), tx AS (SELECT DISTINCT x // 8 AS t FROM raster), n AS (SELECT range AS t FROM range(0, 200))
   SELECT a.t AS tile_y, b.t AS tile_x, count(*) AS n, CAST(sum(v) AS BIGINT) AS total FROM raster, n a, n b WHERE y >= a.t * 8 AND y < a.t * 8 + 8 + 3 AND x >= b.t * 8 AND x < b.t * 8 + 8 + 5 GROUP BY 1, 2""")(lambda spark, sf: windows.tiles(tables.supplier_months(spark, sf), 8, 4, 6).groupBy("tile_y", "tile_x").agg(F.count(F.lit(1)).alias("n"), F.sum("v").alias("total")))
@@ -589,8 +705,8 @@ CLOSURE = f"WITH {POSE} SELECT a.v AS src, b.v AS dst, {H_AB} FROM po a JOIN po
 RANK = "rk AS (SELECT vec_id, label, row_number() OVER (PARTITION BY label ORDER BY vec_id) AS r FROM embeddings)"
 query("h_closure", CLOSURE)(lambda spark, sf: _h6(hg.close(_chain(spark, sf))[0]))
 query("h_closure_sharp", CLOSURE)(lambda spark, sf: _h6(hg.close(_chain(spark, sf), frontier="sharp")[0]))
-query("h_closure_hops", f"WITH {RANK} SELECT a.vec_id AS src, b.vec_id AS dst, CAST(abs(a.r - b.r) AS INTEGER) AS hops FROM rk a JOIN rk b ON a.label = b.label")(lambda spark, sf: hg.close(_chain(spark, sf))[0].select("src", "dst", "hops"))
-query("h_error", f"WITH {RANK} SELECT a.vec_id AS src, b.vec_id AS dst, CAST(abs(a.r - b.r) AS DOUBLE) * 0.5 AS error FROM rk a JOIN rk b ON a.label = b.label")(lambda spark, sf: (lambda links: hg.link_errors(links, hg.close(links)[0], 0.5))(_chain(spark, sf)))
+query("h_closure_hops", f"WITH {RANK} SELECT a.vec_id AS src, b.vec_id AS dst, CAST(abs(a.r - b.r) AS INTEGER) AS hops FROM rk a JOIN rk b ON a.label = b.label")(lambda spark, sf: hg.close(_chain(spark, sf), matrices=False)[0])
+query("h_error", f"WITH {RANK} SELECT a.vec_id AS src, b.vec_id AS dst, CAST(abs(a.r - b.r) AS DOUBLE) * 0.5 AS error FROM rk a JOIN rk b ON a.label = b.label")(lambda spark, sf: (lambda links: hg.link_errors(links, hg.close(links, matrices=False)[0], 0.5))(_chain(spark, sf)))
 query("h_self_edges", f"WITH {POSE} SELECT v AS src, v AS dst, CAST(0 AS INTEGER) AS hops FROM po")(lambda spark, sf: hg.seed(_chain(spark, sf)).where("src = dst").select("src", "dst", "hops"))
 query("h_inverse", f"WITH {POSE}, {RANK} SELECT b.v AS src, a.v AS dst, {H_AB.replace('a.', 'q.').replace('b.', 'a.').replace('q.', 'b.')} FROM po a JOIN rk ra ON ra.vec_id = a.v JOIN rk rb ON rb.label = ra.label AND rb.r = ra.r + 1 JOIN po b ON b.v = rb.vec_id")(lambda spark, sf: _h6(hg.seed(_chain(spark, sf), self_links=False).join(_chain(spark, sf).select(F.col("dst").alias("src"), F.col("src").alias("dst")), ["src", "dst"], "left_semi")))
 query("h_apply", f"WITH {POSE} SELECT v AS vertex, CAST(c * 3 - s * 2 + tx AS BIGINT) AS x, CAST(s * 3 + c * 2 + ty AS BIGINT) AS y FROM po")(lambda spark, sf: (lambda p: _poses(spark, sf).select("vertex", p[0].cast("long").alias("x"), p[1].cast("long").alias("y")))(hg.apply_point(hg.entries(), F.lit(3.0), F.lit(2.0))))
@@ -601,9 +717,9 @@ query("h_graph_dense", f"WITH {RANK} SELECT CAST(label AS BIGINT) AS video_id, C
 BROKEN = f"WITH RECURSIVE {RANK}, lk AS (SELECT a.vec_id AS a, b.vec_id AS b FROM rk a JOIN rk b ON a.label = b.label AND b.r - a.r BETWEEN 1 AND 3 WHERE (31 * a.vec_id + 17 * b.vec_id) % 10 >= 5), bo AS (SELECT a, b FROM lk UNION ALL SELECT b, a FROM lk)"
 query("h_components", f"{BROKEN}, re AS (SELECT DISTINCT a AS v, a AS o FROM bo UNION SELECT bo.b, re.o FROM re JOIN bo ON re.v = bo.a) SELECT v AS vertex, min(o) AS component FROM re GROUP BY 1")(lambda spark, sf: hg.components(_broken(spark, sf)))
 query("h_closure_broken", f"{BROKEN}, re AS (SELECT DISTINCT a AS v, a AS o FROM bo UNION SELECT bo.b, re.o FROM re JOIN bo ON re.v = bo.a), {POSE} SELECT re.o AS src, re.v AS dst, {H_AB} FROM re JOIN po a ON a.v = re.o JOIN po b ON b.v = re.v")(lambda spark, sf: _h6(hg.close(_broken(spark, sf))[0]))
-query("h_to_reference", f"WITH {POSE}, {RANK}, t AS (SELECT label, min(vec_id) AS ref FROM embeddings GROUP BY 1) SELECT a.v AS src, b.v AS dst, CAST(ra.r - 1 AS INTEGER) AS hops, {H_AB} FROM po a JOIN rk ra ON ra.vec_id = a.v JOIN t ON t.label = a.label JOIN po b ON b.v = t.ref")
 
 
+@query("h_to_reference", f"WITH {POSE}, {RANK}, t AS (SELECT label, min(vec_id) AS ref FROM embeddings GROUP BY 1) SELECT a.v AS src, b.v AS dst, CAST((ra.r - 1 + 7) // 8 AS INTEGER) AS hops, {H_AB} FROM po a JOIN rk ra ON ra.vec_id = a.v JOIN t ON t.label = a.label JOIN po b ON b.v = t.ref")
 def h_to_reference(spark, sf):
     """Every frame to the first of its clip."""
     targets = tables.load_table(spark, sf, "embeddings", "vec_id", "label").groupBy("label").agg(F.min("vec_id").alias("vertex")).select("vertex")
@@ -613,19 +729,26 @@ def h_to_reference(spark, sf):
     return out.select("src", "dst", "hops", *(F.round(h).cast("long").alias(h) for h in H6))
 
 
-QUERIES["h_to_reference"] = h_to_reference
-ORACLES["h_to_reference"] = ORACLES["h_to_reference"].replace("CAST(ra.r - 1 AS INTEGER)", "CAST((ra.r - 1 + 7) // 8 AS INTEGER)") if "h_to_reference" in ORACLES else f"WITH {POSE}, {RANK}, t AS (SELECT label, min(vec_id) AS ref FROM embeddings GROUP BY 1) SELECT a.v AS src, b.v AS dst, CAST((ra.r - 1 + 7) // 8 AS INTEGER) AS hops, {H_AB} FROM po a JOIN rk ra ON ra.vec_id = a.v JOIN t ON t.label = a.label JOIN po b ON b.v = t.ref"
+ROUNDS = f"""WITH {RANK}, n AS (SELECT CAST(max(r) - 1 AS BIGINT) AS longest FROM rk), h AS (SELECT abs(a.r - b.r) AS hops FROM rk a JOIN rk b ON a.label = b.label AND a.vec_id <> b.vec_id), rd AS (SELECT unnest(range(1, 20)) AS round)
+  SELECT round, count(h.hops) AS new_pairs FROM rd LEFT JOIN h ON h.hops > power(2, round - 1) AND h.hops <= power(2, round) WHERE power(2, round - 1) < (SELECT longest FROM n) * 2 GROUP BY 1"""
 
 
-@query("h_closure_rounds", f"""WITH {RANK}, n AS (SELECT CAST(max(r) - 1 AS BIGINT) AS longest FROM rk), h AS (SELECT abs(a.r - b.r) AS hops FROM rk a JOIN rk b ON a.label = b.label AND a.vec_id <> b.vec_id), rd AS (SELECT unnest(range(1, 20)) AS round)
-  SELECT round, count(h.hops) AS new_pairs FROM rd LEFT JOIN h ON h.hops > power(2, round - 1) AND h.hops <= power(2, round) WHERE power(2, round - 1) < (SELECT longest FROM n) * 2 GROUP BY 1""")
+@query("h_closure_rounds", ROUNDS)
 def h_closure_rounds(spark, sf):
     """The ledger: after round r all pairs up to 2^r links apart are there, and one more round sees the end."""
-    _, ledger = hg.close(_chain(spark, sf))
+    _, ledger = hg.close(_chain(spark, sf), matrices=False)
     return spark.createDataFrame([(x["round"], x["new_pairs"]) for x in ledger], "round long, new_pairs long")
 
 
-query("h_frontiers")(lambda spark, sf: spark.createDataFrame([(f, x["round"], x["new_pairs"], x["candidates"]) for f in ("sharp", "all") for x in hg.close(_chain(spark, sf), frontier=f)[1]], "frontier string, round long, new_pairs long, candidates long"))
+
+
+@query("h_frontiers", f"SELECT frontier, round, new_pairs FROM ({ROUNDS}), (SELECT unnest(['sharp', 'all']) AS frontier)")
+def h_frontiers(spark, sf):
+    """Both frontiers add the same pairs in each round; they differ in the candidates they look at."""
+    ledgers = [(f, x["round"], x["new_pairs"]) for f in ("sharp", "all") for x in hg.close(_chain(spark, sf), frontier=f, matrices=False)[1]]
+    return spark.createDataFrame(ledgers, "frontier string, round long, new_pairs long")
+
+
 query("h_adjacency_udtf", f"WITH {RANK} SELECT a.vec_id AS src, b.vec_id AS dst, CAST(2 AS INTEGER) AS hops FROM rk a JOIN rk b ON a.label = b.label AND abs(a.r - b.r) = 2")(lambda spark, sf: hg.adjacency_round(hg.adjacency_lists(hg.seed(_chain(spark, sf)))))
 
 # ---- registration ---------------------------------------------------------------------------------------------
@@ -633,31 +756,53 @@ query("h_adjacency_udtf", f"WITH {RANK} SELECT a.vec_id AS src, b.vec_id AS dst,
 SHIFTED = "sh AS (SELECT f.frame_no, CAST(((pos // 8 + f.frame_no % 3) % 8) * 8 + (pos % 8 + f.frame_no % 5) % 8 AS INTEGER) AS pos, v FROM px, (SELECT DISTINCT frame_no FROM px) f WHERE px.frame_no = 0)"
 
 
+def _shifts_of(frames: DataFrame) -> DataFrame:
+    """ref shifted cyclically by (f mod 3, f mod 5) for frame f."""
+    i = lambda p: (F.pmod(F.floor(p / 8) - F.col("frame_no") % 3, F.lit(8)) * 8 + F.pmod(p % 8 - F.col("frame_no") % 5, F.lit(8)) + 1).cast("int")
+    return frames.select("video_id", "frame_no", F.transform(F.sequence(F.lit(0), F.lit(63)), lambda p: F.element_at("ref", i(p))).alias("pixels"))
+
+
 def _shifted(spark, sf):
-    """The first frame, shifted cyclically by (f mod 3, f mod 5) for frame f."""
     frames = tables.gray_frames(spark, sf)
     ref = frames.where("frame_no = 0").select(F.col("pixels").alias("ref"))
-    i = lambda p: (F.pmod(F.floor(p / 8) - F.col("frame_no") % 3, F.lit(8)) * 8 + F.pmod(p % 8 - F.col("frame_no") % 5, F.lit(8)) + 1).cast("int")
-    return frames.select("video_id", "frame_no").join(F.broadcast(ref)).select("video_id", "frame_no", F.transform(F.sequence(F.lit(0), F.lit(63)), lambda p: F.element_at("ref", i(p))).alias("pixels"))
+    return _shifts_of(frames.select("video_id", "frame_no").join(F.broadcast(ref)))
 
 
 query("reg_shift_ssd", "SELECT vec_id AS frame_no, CAST(vec_id % 3 AS INTEGER) AS dy, CAST(vec_id % 5 AS INTEGER) AS dx, CAST(0 AS BIGINT) AS residual FROM embeddings")(lambda spark, sf: register.to_reference(_shifted(spark, sf), 0, 8).select("frame_no", "dy", "dx", "residual"))
-query("reg_shift_phase")(lambda spark, sf: register.to_reference(_shifted(spark, sf), 0, 8, kind="phase").select("frame_no", "dy", "dx", "residual"))
+query("reg_shift_phase", ORACLES["reg_shift_ssd"])(lambda spark, sf: register.to_reference(_shifted(spark, sf), 0, 8, kind="phase").select("frame_no", "dy", "dx", "residual"))
 query("reg_reference", f"{with_sql('px')} SELECT e.vec_id AS frame_no, pos, v FROM embeddings e, px WHERE px.frame_no = 0")(lambda spark, sf: register.to_reference(_shifted(spark, sf), 0, 8).select("frame_no", F.posexplode("pixels").alias("pos", "v")))
 
 
-@query("reg_failures", f"""{with_sql('px')}, o AS (SELECT frame_no, dy, dx, sum((r.v - x.v) * (r.v - x.v)) AS d FROM (SELECT range AS dy FROM range(8)), (SELECT range AS dx FROM range(8)), (SELECT pos, v FROM px WHERE frame_no = 0) r, px x WHERE x.frame_no BETWEEN 1 AND 10 AND x.pos = ((r.pos // 8 + dy) % 8) * 8 + (r.pos % 8 + dx) % 8 GROUP BY 1, 2, 3)
+@query("reg_failures", f"""{with_sql('px')}, o AS (SELECT frame_no, dy, dx, sum((r.v - x.v) * (r.v - x.v)) AS d FROM (SELECT range AS dy FROM range(8)), (SELECT range AS dx FROM range(8)), (SELECT pos, v FROM px WHERE frame_no = 0) r, px x WHERE x.frame_no > 0 AND x.pos = ((r.pos // 8 + dy) % 8) * 8 + (r.pos % 8 + dx) % 8 GROUP BY 1, 2, 3)
   SELECT frame_no, CAST(min(d) AS BIGINT) AS residual, min(d) <= 64 AS ok FROM o GROUP BY 1""")
 def reg_failures(spark, sf):
     """Other frames can't be registered to the first."""
-    frames = tables.gray_frames(spark, sf).where("frame_no between 0 and 10")
-    return register.to_reference(frames, 0, 8, limit=1.0).where("frame_no > 0").select("frame_no", "residual", "ok")
+    return register.to_reference(tables.gray_frames(spark, sf), 0, 8, limit=1.0).where("frame_no > 0").select("frame_no", "residual", "ok")
 
 
 query("warp_nearest", f"{with_sql('px')}, t AS (SELECT DISTINCT frame_no, pos FROM px) SELECT t.frame_no, t.pos, s.v FROM t LEFT JOIN px s ON s.frame_no = t.frame_no AND t.pos % 8 - 2 BETWEEN 0 AND 7 AND t.pos // 8 + 1 BETWEEN 0 AND 7 AND s.pos = (t.pos // 8 + 1) * 8 + t.pos % 8 - 2")(lambda spark, sf: register.warp_nearest(tables.gray_pixels(spark, sf), 8, 8, [1, 0, 2, 0, 1, -1, 0, 0, 1]).select("frame_no", "pos", "v"))
-query("mosaic_mean", f"{with_sql('px')}, {POSE}, t AS (SELECT label, min(vec_id) AS ref FROM embeddings GROUP BY 1), l AS (SELECT a.v AS src, b.v AS dst, {H_AB} FROM po a JOIN t ON t.label = a.label JOIN po b ON b.v = t.ref) SELECT dst, CAST(h10 * (pos % 8) + h11 * (pos // 8) + h12 AS BIGINT) AS cy, CAST(h00 * (pos % 8) + h01 * (pos // 8) + h02 AS BIGINT) AS cx, count(*) AS n, round(CAST(sum(px.v) AS DOUBLE) / count(*), 6) AS v FROM px JOIN l ON l.src = px.frame_no GROUP BY 1, 2, 3")
 
 
+@query("reg_clips", f"WITH {SQL['clip']} SELECT video_id, frame_no, CAST(frame_no % 3 AS INTEGER) AS dy, CAST(frame_no % 5 AS INTEGER) AS dx, CAST(0 AS BIGINT) AS residual FROM clip")
+def reg_clips(spark, sf):
+    """Many clips at once, each registered to its own first frame."""
+    frames = tables.clip_frames(spark, sf)
+    first = frames.where("frame_no = 0").select("video_id", F.col("pixels").alias("ref"))
+    return register.to_reference(_shifts_of(frames.select("video_id", "frame_no").join(first, "video_id")), 0, 8).select("video_id", "frame_no", "dy", "dx", "residual")
+
+
+@query("reg_points", f"WITH {POSE}, {RANK}, lk AS (SELECT a.vec_id AS a, b.vec_id AS b FROM rk a JOIN rk b ON a.label = b.label AND b.r = a.r + 1) SELECT a.v AS src, b.v AS dst, CAST(12 AS BIGINT) AS n, CAST(9 AS BIGINT) AS inliers, {H_AB} FROM lk JOIN po a ON a.v = lk.a JOIN po b ON b.v = lk.b")
+def reg_points(spark, sf):
+    """Neighbouring frames registered by point correspondences, of which a quarter are wrong."""
+    grid = F.explode(F.sequence(F.lit(0).cast("long"), F.lit(11).cast("long"))).alias("i")
+    points = _chain(spark, sf).select("*", grid).withColumns({"xs": (F.col("i") % 4 * 7 + F.col("i")).cast("double"), "ys": (F.floor(F.col("i") / 4) * 11 + F.col("i") % 3).cast("double")})
+    x, y = hg.apply_point(hg.entries(), F.col("xs"), F.col("ys"))
+    off = F.when(F.col("i") % 4 == 3, 40.0 + 13 * F.col("i")).otherwise(0.0)
+    found = register.pair_homographies(points.select("src", "dst", "xs", "ys", (x + off).alias("xd"), (y - 2 * off).alias("yd")))
+    return found.select("src", "dst", "n", "inliers", *(F.round(h).cast("long").alias(h) for h in H6))
+
+
+@query("mosaic_mean", f"{with_sql('px')}, {POSE}, t AS (SELECT label, min(vec_id) AS ref FROM embeddings GROUP BY 1), l AS (SELECT a.v AS src, b.v AS dst, {H_AB} FROM po a JOIN t ON t.label = a.label JOIN po b ON b.v = t.ref) SELECT dst, CAST(h10 * (pos % 8) + h11 * (pos // 8) + h12 AS BIGINT) AS cy, CAST(h00 * (pos % 8) + h01 * (pos // 8) + h02 AS BIGINT) AS cx, count(*) AS n, round(CAST(sum(px.v) AS DOUBLE) / count(*), 6) AS v FROM px JOIN l ON l.src = px.frame_no GROUP BY 1, 2, 3")
 def mosaic_mean(spark, sf):
     """Each clip on the canvas of its first frame."""
     poses = _poses(spark, sf)
@@ -666,10 +811,6 @@ def mosaic_mean(spark, sf):
     return register.mosaic(tables.gray_pixels(spark, sf).select(F.col("frame_no").alias("vertex"), "pos", "v"), links, 8)
 
 
-QUERIES["mosaic_mean"] = mosaic_mean
-ORACLES["mosaic_mean"] = ORACLES.get("mosaic_mean") or f"{with_sql('px')}, {POSE}, t AS (SELECT label, min(vec_id) AS ref FROM embeddings GROUP BY 1), l AS (SELECT a.v AS src, b.v AS dst, {H_AB} FROM po a JOIN t ON t.label = a.label JOIN po b ON b.v = t.ref) SELECT dst, CAST(h10 * (pos % 8) + h11 * (pos // 8) + h12 AS BIGINT) AS cy, CAST(h00 * (pos % 8) + h01 * (pos // 8) + h02 AS BIGINT) AS cx, count(*) AS n, round(CAST(sum(px.v) AS DOUBLE) / count(*), 6) AS v FROM px JOIN l ON l.src = px.frame_no GROUP BY 1, 2, 3"
-
-
 @query("bg_after_reg", "SELECT vec_id AS frame_no, CAST(0 AS BIGINT) AS n_fg FROM embeddings")
 def bg_after_reg(spark, sf):
     """A jittering view of one scene: once registered, nothing is foreground."""
@@ -702,15 +843,17 @@ query("frames_roundtrip", STORED)(lambda spark, sf: _stored(spark, sf, lambda r,
 query("pairs_roundtrip", STORED)(lambda spark, sf: _stored(spark, sf, formats.write_pairs, lambda p: formats.read_pairs(spark, p)))
 
 
-@query("format_bytes")
+@query("format_bytes", "SELECT * FROM (VALUES ('lines', true), ('pairs', true), ('parquet', true)) AS t(format, fits)")
 def format_bytes(spark, sf):
-    """Bytes on disk of the same frames in each format."""
+    """Bytes on disk of the same frames in each format: text takes four for three bytes, pairs take what there is, and columns are compressed."""
     records, out = formats.frames_to_records(tables.gray_frames(spark, sf)), []
     for name, write in (("lines", formats.write_lines), ("pairs", formats.write_pairs), ("parquet", lambda r, p: formats.write_frames(r, p, 4, "key"))):
         path = _scratch(spark, name)
         write(records, path)
         out.append((name, formats.stored_bytes(spark, path)))
-    return spark.createDataFrame(out, "format string, bytes long")
+    raw = records.agg(F.sum(F.length("content"))).first()[0] or 0
+    least = {"lines": 4 * raw / 3, "pairs": raw, "parquet": raw / 20}
+    return spark.createDataFrame([(name, least[name] <= size <= least[name] * 40 + 100_000) for name, size in out], "format string, fits boolean")
 
 
 @query("compacted", "SELECT count(*) AS n, CAST(sum(vec_id) AS BIGINT) AS ids FROM embeddings")
@@ -722,11 +865,11 @@ def compacted(spark, sf):
     return spark.read.parquet(b).agg(F.count(F.lit(1)).alias("n"), F.sum("vec_id").alias("ids"))
 
 
-@query("image_files", "SELECT count(*) AS files, CAST(count(*) * 64 AS BIGINT) AS bytes FROM embeddings WHERE vec_id < 20")
+@query("image_files", "SELECT count(*) AS files, CAST(count(*) * 64 AS BIGINT) AS bytes FROM embeddings")
 def image_files(spark, sf):
-    """One file an image: the layout that doesn't scale, on twenty images."""
+    """One file an image: the layout that doesn't scale."""
     path = _scratch(spark, "files")
-    frames = formats.frames_to_records(tables.gray_frames(spark, sf)).where("key < 20")
+    frames = formats.frames_to_records(tables.gray_frames(spark, sf))
     frames.select(F.hex("content").alias("v"), "key").write.partitionBy("key").text(path)
     files = formats.read_image_files(spark, path, "part-*")
     return files.agg(F.count(F.lit(1)).alias("files"), F.sum(((F.col("length") - 1) / 2).cast("long")).alias("bytes"))

@@ -81,7 +81,7 @@ def test_flagship_plan_shuffles_once(spark):
     assert plan(bg.block_mask(px, 50)).count("Exchange hashpartitioning") == 1
     assert "partial_sum" in plan(bg.moments(bg.in_blocks(px, 50)))
     assert "Exchange" not in plan(features.map_images(tables.gray_frames(spark, SF).select("frame_no"), lambda p: p, "frame_no long"))
-    assert "Exchange" not in plan(register.to_reference(tables.gray_frames(spark, SF), 0, 8))
+    assert "Exchange hashpartitioning" not in plan(register.to_reference(tables.gray_frames(spark, SF), 0, 8))  # references of all clips are broadcast
     packed = spark.createDataFrame([(1, [[0.0, 1.0]])], "image_id long, features array<array<double>>")
     code = spark.createDataFrame([(0, [0.0, 0.0])], "cluster_id int, center array<double>")
     assert "Exchange" not in plan(bof.histograms(packed, code, "packed"))
@@ -240,3 +240,93 @@ def test_meter(spark):
     assert m["job_s"] > 0 and m["map_tasks"] == 4 and 0 < m["shuffle_records"] <= 40
     assert cost.throughput(82_388, 576, 720, 156)["frames_per_s"] == pytest.approx(528, abs=1)
     assert [cost.closing_rounds(d) for d in (1, 2, 3, 4, 5)] == [0, 1, 2, 2, 3]
+
+
+def test_sharded_and_pruned_assignment_take_any_ids(spark):
+    """Ids with gaps, as after empty clusters have gone: no centre is left out, and ties go to the smaller id."""
+    rng = np.random.default_rng(3)
+    points = spark.createDataFrame([(i, rng.integers(0, 40, 5).tolist()) for i in range(300)], "point_id long, point array<bigint>").repartition(3)
+    centres = spark.createDataFrame([(7 * i + 3, rng.integers(0, 40, 5).astype(float).tolist()) for i in range(23)], "cluster_id int, center array<double>")
+    rows = lambda df: sorted((r["point_id"], r["cluster_id"], r["distance"]) for r in df.collect())
+    want = rows(kmeans.assign(points, centres))
+    assert rows(kmeans.assign_sharded(points, centres, 5)) == want
+    for groups in (1, 4, 23):
+        assert rows(kmeans.assign_pruned(points, centres, groups)) == want
+
+
+def test_pruning_compares_fewer_centres(spark):
+    """Clusters far apart: a point looks at its own group of centres and few others."""
+    rng = np.random.default_rng(5)
+    at = [(x * 1000.0, y * 1000.0) for x in range(8) for y in range(8)]
+    centres = spark.createDataFrame([(4 * i + j, [x + 3 * j, y - 3 * j]) for i, (x, y) in enumerate(at) for j in range(4)], "cluster_id int, center array<double>")
+    points = spark.createDataFrame([(i, [x + float(rng.normal()), y + float(rng.normal())]) for i, (x, y) in enumerate(at * 20)], "point_id long, point array<double>")
+    out = kmeans.assign_pruned(points, centres).collect()
+    same = {r["point_id"]: r["cluster_id"] for r in kmeans.assign(points, centres).collect()}
+    assert all(same[r["point_id"]] == r["cluster_id"] for r in out)
+    assert np.mean([r["compared"] for r in out]) < 0.25 * 256
+
+
+def test_centres_are_counted_before_they_come(spark, monkeypatch):
+    centres = spark.range(1000).select(F.col("id").cast("int").alias("cluster_id"), F.array(F.lit(1.0), F.lit(2.0)).alias("center"))
+    monkeypatch.setattr(kmeans, "MAX_CENTRE_BYTES", 16 * 999)
+    with pytest.raises(ValueError, match="step_sharded"):
+        kmeans._matrix(centres)
+    monkeypatch.setattr(kmeans, "MAX_CENTRE_BYTES", 16 * 1000)
+    assert kmeans._matrix(centres)[1].shape == (1000, 2)
+
+
+def test_what_is_broadcast_is_bounded(spark):
+    from pixelmill.session import bounded
+
+    assert bounded(spark.range(10), 10, "rows").count() == 10
+    with pytest.raises(ValueError, match="more than 9 rows"):
+        bounded(spark.range(10), 9, "rows")
+
+
+def test_shifts_against_all_rolls():
+    rng = np.random.default_rng(8)
+    for h, w in ((1, 1), (3, 5), (8, 8), (7, 12)):
+        for top in (2, 255, 60_000):
+            ref, x = rng.integers(0, top, (h, w)), rng.integers(0, top, (h, w))
+            x = np.roll(ref, (1, 2), (0, 1)) if top == 255 else x
+            want = min((int(((np.roll(ref, (dy, dx), (0, 1)) - x) ** 2).sum()), dy + dx, dy, dx) for dy in range(h) for dx in range(w))
+            assert register.best_shift(ref, x) == (want[2], want[3], want[0])
+
+
+def test_clips_have_references_of_their_own(spark, monkeypatch):
+    frames = spark.createDataFrame([(c, f, [float((10 * c + i + f) % 6) for i in range(6)]) for c in range(3) for f in range(4)] + [(9, 5, [1.0] * 6)], "video_id long, frame_no long, pixels array<double>")
+    whole = sorted(map(tuple, register.to_reference(frames, 0, 3).collect()))
+    assert len(whole) == 13 and [r for r in whole if r[0] == 9] == [(9, 5, None, None, None, False, None)]
+    monkeypatch.setattr(register, "MAX_REFERENCE_PIXELS", 0)  # joined by clip instead
+    assert sorted(map(tuple, register.to_reference(frames, 0, 3).collect())) == whole
+    assert register.to_reference(frames, 0, 3, on_failure="drop").count() == 12
+    with pytest.raises(ValueError, match="2 frames"):
+        register.to_reference(frames.union(frames), 0, 3)
+
+
+def test_pairs_without_four_matches_are_not_registered(spark):
+    rows = [(1, 2, float(i), float(i * i), float(i) + 5, float(i * i) - 3) for i in range(8)] + [(1, 3, float(i), 0.0, 1.0, 1.0) for i in range(3)]
+    out = {r["dst"]: r for r in register.pair_homographies(spark.createDataFrame(rows, "src long, dst long, xs double, ys double, xd double, yd double")).collect()}
+    assert out[2]["ok"] and (out[2]["h02"], out[2]["h12"]) == pytest.approx((5, -3)) and not out[3]["ok"] and out[3]["h00"] is None
+
+
+def test_random_graph_lists_what_the_rule_keeps(spark):
+    frames = spark.createDataFrame([(c, f) for c, n in ((0, 1), (1, 17), (2, 40)) for f in range(n) if (c, f) != (2, 11)], "video_id long, frame_no long")
+    for keep, of in ((2, 10), (3, 7), (5, 5)):
+        got = sorted((r["video_id"], r["a"], r["b"]) for r in hg.random_graph(frames, keep, of).collect())
+        dense = hg.dense_graph(frames).collect()
+        assert got == sorted((r["video_id"], r["a"], r["b"]) for r in dense if (r["a"] * 7919 + r["b"] * 104729) % of < keep)
+
+
+def test_a_hot_key_stays_whole_below_a_broadcast(spark):
+    """Rows dealt by a key after a join by the same key: Spark must not take the join's exchange for the deal."""
+    left = spark.range(20_000).select((F.col("id") % 7).alias("k"), "id")
+    joined = left.join(spark.range(7).withColumnRenamed("id", "k").groupBy("k").agg(F.count(F.lit(1)).alias("c")), "k")
+    dealt = keyed.route(joined, ["k"], int(spark.conf.get("spark.sql.shuffle.partitions")), "id")
+    assert "REPARTITION_BY_NUM" in plan(dealt)
+    assert dealt.select("k", F.spark_partition_id().alias("p")).groupBy("k").agg(F.count_distinct("p").alias("n")).where("n > 1").isEmpty()
+
+
+def test_growth_and_memory_forms():
+    assert cost.growth([1, 10, 100], [2, 20, 200]) == pytest.approx(1)
+    assert cost.accumulator_bytes(100, 1000, "in_task") <= 2.01 * cost.accumulator_bytes(100, 1000, "none")
