@@ -1,8 +1,11 @@
 """SentencePiece encoding and decoding with an Aho-Corasick automaton over the pieces.
 
-One pass over a run of characters follows the automaton and its output links: every piece that ends at a
-position relaxes that position's best score, so a Viterbi path needs no second look at the text. A character
-that no piece covers falls back to its bytes at a penalty below any piece.
+One pass over a run of characters follows the automaton and its output links: the pieces that end at a position compete
+to be the last one of the path up to there, so no second look at the text is needed. What they compete by is what the
+model was made for. A unigram model has log-probabilities: the best sum wins (Viterbi). A merge model has the order of its
+merges for scores, and the ids of its own library are those that merging gives: at each position exactly one piece can
+follow the path that leads to its start without a merge across the boundary, which ``apart`` tells from the two pieces
+alone. A character that no piece covers falls back to its bytes.
 
 No piece holds a space mark after another character or a line break, so texts are cut before space marks and
 around line breaks, and equal runs are encoded once per worker. Decoding gives back the text, byte by byte.
@@ -26,6 +29,8 @@ MARK = "▁"
 CACHE_RUNS = 1_000_000
 #: How far the penalty of a character in bytes lies below the lowest score of a piece.
 PENALTY = 10.0
+#: At this score or below stand merges that come after all others.
+LAST_MERGE = -1e8
 #: Longest run that is worth keeping.
 CACHE_CHARS = 64
 
@@ -44,6 +49,10 @@ class Pieces(dict):
         self.automaton = ahocorasick.Automaton()
         lowest = 0.0
         self.text: list[bytes] = []
+        self.number: dict[str, int] = {}
+        self.score: dict[str, float] = {}
+        self.parts_of: dict[int, tuple[int, int] | None] = {}
+        self.is_apart: dict[tuple[int, int], bool] = {}
         for i, piece in enumerate(self.pieces):
             if model.is_byte(i):
                 self.byte_ids[int(piece[3:-1], 16)] = i
@@ -55,18 +64,93 @@ class Pieces(dict):
                     raise ValueError(f"the piece {piece!r} crosses a place where runs are cut")
                 score = model.get_score(i)
                 lowest = min(lowest, score)
+                self.number[piece], self.score[piece] = i, score
                 self.automaton.add_word(piece, (i, score, len(piece)))
                 self.text.append(piece.replace(MARK, " ").encode())
         if len(self.byte_ids) != 256:
             raise ValueError("the model has no pieces for single bytes")
         self.automaton.make_automaton()
         self.fallback = lowest - PENALTY
+        ranks = [x for x in self.score.values() if x > LAST_MERGE]
+        #: Whole numbers of which none is twice are the order of merges, log-probabilities are not; merges that come last share one score.
+        self.merges = len(set(ranks)) == len(ranks) and all(x == int(x) for x in ranks)
         self.runs = re.compile(f"{MARK}+[^{MARK}\n]*|[^{MARK}\n]+|\n")
         self.is_byte = frozenset(self.byte_ids.values())
 
     def bytes_of(self, text: str) -> list[int]:
         return [self.byte_ids[b] for b in text.encode("utf-8", "surrogatepass")]
 
+    def merged(self, run: str) -> list[str]:
+        """What merging makes of a run, by trying it: of neighbours the pair whose piece has the best score, the leftmost of equals."""
+        parts = list(run)
+        while True:
+            best = max(((self.score.get(x + y, -float("inf")), -i) for i, (x, y) in enumerate(zip(parts, parts[1:], strict=False))), default=(-float("inf"), 0))
+            if best[0] == -float("inf"):
+                return parts
+            i = -best[1]
+            parts[i : i + 2] = [parts[i] + parts[i + 1]]
+
+    def halves(self, i: int) -> tuple[int, int] | None:
+        """The two pieces that the last merge to piece i puts together; None for a character, and (-1, -1) for a piece that merging never makes."""
+        if i not in self.parts_of:
+            piece = self.pieces[i]
+            found: tuple[int, int] | None = None
+            if len(piece) > 1:
+                score = self.score.pop(piece)  # all merges but the last one
+                parts = self.merged(piece)
+                self.score[piece] = score
+                found = (self.number[parts[0]], self.number[parts[1]]) if len(parts) == 2 and all(p in self.number for p in parts) else (-1, -1)
+            self.parts_of[i] = found
+        return self.parts_of[i]
+
+    def apart(self, a: int, b: int) -> bool:
+        """Whether piece b can follow piece a, that is, whether merging their characters gives the two again.
+
+        Looked at backwards in time: the pieces at the boundary, when each was made and when it went into the next one.
+        A merge across the boundary that would have come before either was taken in makes the pair impossible; of equal
+        merges the one more to the left comes first.
+        """
+        known = self.is_apart.get((a, b))
+        if known is not None:
+            return known
+        x, y, x_gone, y_gone = a, b, -float("inf"), -float("inf")
+        out = True
+        while True:
+            across = self.score.get(self.pieces[x] + self.pieces[y])
+            if across is not None and across > x_gone and across >= y_gone:
+                out = False
+                break
+            one, other = self.halves(x), self.halves(y)
+            if one is None and other is None:
+                break
+            made_x, made_y = self.score[self.pieces[x]], self.score[self.pieces[y]]
+            if other is None or (one is not None and made_x < made_y):
+                x, x_gone = one[1], made_x
+            else:
+                y, y_gone = other[0], made_y
+        if len(self.is_apart) >= CACHE_RUNS:
+            self.is_apart.clear()
+        self.is_apart[a, b] = out
+        return out
+
+    def by_merges(self, run: str) -> list[int]:
+        """Ids that the model's merges give, from one pass: ``last`` has the last piece of each beginning of the run, -1 for a character without a piece."""
+        last = [-1] * (len(run) + 1)
+        for at, (i, _, size) in self.automaton.iter(run):
+            end = at + 1
+            if last[end] < 0 and (size == 1 or self.halves(i) != (-1, -1)):
+                before = last[end - size] if end > size else -1
+                if before < 0 or self.apart(before, i):
+                    last[end] = i
+        out: list[int] = []
+        end = len(run)
+        while end:
+            i = last[end]
+            start = end - (len(self.pieces[i]) if i >= 0 else 1)
+            out += [i] if i >= 0 else self.bytes_of(run[start:end])[::-1]
+            end = start
+        return out[::-1]
+
     def viterbi(self, run: str) -> list[int]:
         """Ids of the best path; among equal scores the one whose last piece is longest."""
         best, back = [0.0], [(0, -1)]
@@ -97,7 +181,7 @@ class Pieces(dict):
     def __missing__(self, run: str) -> bytes:
         import array
 
-        ids = array.array("i", self.viterbi(run)).tobytes()
+        ids = array.array("i", self.by_merges(run) if self.merges else self.viterbi(run)).tobytes()
         if len(run) <= CACHE_CHARS:
             if len(self) >= CACHE_RUNS:
                 self.clear()

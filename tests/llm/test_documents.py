@@ -465,3 +465,33 @@ def test_words_of_the_tokenizer_over_all_code_points():
     import array
 
     assert array.array("I", encode.whole("same")).tolist() == encode.tokenizer.encode("same", add_special_tokens=False).ids
+
+
+def test_ids_are_those_of_the_library(spark):
+    """Merging decides the ids of a merge model: texts of the table, hard texts and random runs against the model's own encoder."""
+    import random
+
+    import numpy as np
+    from sentencepiece import SentencePieceProcessor
+
+    path = pieces.default_model()
+    model, sp = pieces.Pieces(path), SentencePieceProcessor(model_file=path)
+    assert model.merges
+    rnd = random.Random(7)
+    texts = [r["text"] or "" for r in table(spark, SF, "documents", "text").collect()] + [t for t in TEXTS if t and "▁" not in t and "\x00" not in t]
+    texts += ["".join(rnd.choice(chars) for _ in range(rnd.randint(1, 40))) for chars in ("ab", "aeinst ", "aaaab  ", "theqrü ", " \n\t", "0123456789.,-", "日本語のテスト𝔘é") for _ in range(300)]
+    for t in texts:
+        assert np.frombuffer(model.encode(t), "<i4").tolist() == sp.encode(t), t[:80]
+
+
+def test_neighbours_that_merging_keeps_apart():
+    """The test of two pieces against merging their characters."""
+    import random
+
+    model = pieces.pieces(pieces.default_model())
+    rnd = random.Random(3)
+    some = [p for p in model.number if 1 <= len(p) <= 6 and p.isascii() and p.isalpha()]
+    for _ in range(5000):
+        a, b = rnd.choice(some), rnd.choice(some)
+        if model.merged(a) == [a] and model.merged(b) == [b]:
+            assert model.apart(model.number[a], model.number[b]) == (model.merged(a + b) == [a, b])
