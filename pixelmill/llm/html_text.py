@@ -8,7 +8,7 @@ that stand on several pages, and a block that such runs cover goes, while unique
 judged by repetition, as copies of an article are text on every page that holds one.
 
 A host with more than CHUNK_PAGES pages is split into chunks of pages, each with a suffix array of its own, so
-that no host has to fit one task. Runs that stand in several chunks are found by 64-bit hashes and count as repeated
+that no host has to fit one task. Runs that stand in several chunks are found by their hashes and count as repeated
 in each, so that repetition is judged over the whole host, as it is without chunks.
 
 Defined results: null and empty pages have an empty text; a null URL counts as one host; repeated rows are read
@@ -24,7 +24,6 @@ from collections.abc import Iterator
 
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
-from pyspark.sql import types as T
 
 from pixelmill.llm.common import slices, table, text_of
 from pixelmill.llm.url_filter import host_and_path
@@ -36,6 +35,9 @@ COVERED = 0.8
 CHUNK_PAGES = 2000
 #: The run hashes of a large host are compared in this many parts for each of its chunks.
 HASH_PARTS = 4
+#: Bits of a run's hash: among ten million distinct runs of a host a fifth of a false match is expected. Pages whose runs
+#: are packed at once, and tokens whose hashes a worker keeps.
+RUN_BITS, PACKED_PAGES, HASHED_TOKENS = 48, 4096, 1_000_000
 
 #: Elements whose whole content is boilerplate, whatever their attributes.
 BOILERPLATE_TAGS = frozenset("nav header footer aside form script style noscript template button select option datalist textarea iframe object canvas svg dialog menu head title audio video map applet".split())
@@ -209,19 +211,60 @@ def repeated_tokens(pages: list[list[str]], run: int = RUN_TOKENS, least_pages:
     return [covered[e - len(t) - 1 : e - 1] for e, t in zip(ends, pages, strict=True)]
 
 
-def run_hashes(tokens: list[str], run: int = RUN_TOKENS):
-    """A 64-bit hash of each run of ``run`` tokens, by its start."""
+class _TokenHashes(dict):
+    """64-bit hash of each token, kept while a worker reads a batch."""
+
+    def __missing__(self, token: str) -> int:
+        import xxhash
+
+        if len(self) >= HASHED_TOKENS:
+            self.clear()
+        self[token] = out = xxhash.xxh64_intdigest(token.encode("utf-8", "surrogatepass"))
+        return out
+
+
+def run_hashes(tokens: list[str], run: int = RUN_TOKENS, known: _TokenHashes | None = None):
+    """A hash of RUN_BITS for each run of ``run`` tokens, by its start."""
     import numpy as np
-    import xxhash
 
     n = len(tokens) - run + 1
     if n < 1:
         return np.zeros(0, np.uint64)
-    one = np.fromiter((xxhash.xxh64_intdigest(t.encode("utf-8", "surrogatepass")) for t in tokens), np.uint64, len(tokens))
+    one = np.fromiter(map((_TokenHashes() if known is None else known).__getitem__, tokens), np.uint64, len(tokens))
     out = np.zeros(n, np.uint64)
     for i in range(run):
         out = out * np.uint64(0x9E3779B97F4A7C15) + one[i : i + n]
-    return out
+    return out >> np.uint64(64 - RUN_BITS)
+
+
+def squeeze(numbers) -> bytes:
+    """Ascending numbers as the bytes of their steps, plane by plane, compressed."""
+    import numpy as np
+    import zstandard
+
+    steps = np.diff(numbers, prepend=np.uint64(0)).astype("<u8")
+    return zstandard.compress(np.ascontiguousarray(steps.view(np.uint8).reshape(-1, 8).T).tobytes(), 1)
+
+
+def unsqueeze(raw: bytes):
+    import numpy as np
+    import zstandard
+
+    planes = np.frombuffer(zstandard.decompress(raw), np.uint8).reshape(8, -1)
+    return np.cumsum(np.ascontiguousarray(planes.T).view("<u8").ravel(), dtype=np.uint64)
+
+
+def squeeze_blocks(texts: list[str]) -> bytes:
+    """Blocks as one compressed text; white space in a block is one space, so a line break parts them."""
+    import zstandard
+
+    return zstandard.compress("\n".join(texts).encode("utf-8", "surrogatepass"), 3)
+
+
+def unsqueeze_blocks(raw: bytes, n: int) -> list[str]:
+    import zstandard
+
+    return zstandard.decompress(raw).decode("utf-8", "surrogatepass").split("\n") if n else []
 
 
 def decide(pages: list[list[tuple[int, str]]], elsewhere=None) -> list[tuple[str, int, int]]:
@@ -235,8 +278,9 @@ def decide(pages: list[list[tuple[int, str]]], elsewhere=None) -> list[tuple[str
     streams = [[w for words in page for w in words] for page in split]
     masks = repeated_tokens(streams)
     if elsewhere is not None and len(elsewhere):
+        known = _TokenHashes()
         for tokens, mask in zip(streams, masks, strict=True):
-            own = run_hashes(tokens)
+            own = run_hashes(tokens, known=known)
             starts = np.flatnonzero(elsewhere[np.minimum(np.searchsorted(elsewhere, own), len(elsewhere) - 1)] == own)
             for i in range(RUN_TOKENS):
                 mask[starts + i] = True
@@ -258,7 +302,7 @@ def decide(pages: list[list[tuple[int, str]]], elsewhere=None) -> list[tuple[str
 def extract_text(df: DataFrame, html: str = "html", url: str = "url", key: str = "page_id", chunk_pages: int = CHUNK_PAGES) -> DataFrame:
     """One row for each row of df: key, url, text, n_chars, n_repeated (tokens in repeated runs), n_dropped (undecided blocks that went)."""
     rows = df.select(F.col(key).alias("key"), F.col(url).alias("url"), host_and_path(text_of(url))[0].alias("host"), text_of(html).alias("html"))
-    schema = rows.drop("html").schema.add("roles", T.ArrayType(T.IntegerType())).add("texts", T.ArrayType(T.StringType())).add("chunk", "long")
+    schema = rows.drop("html").schema.add("roles", "binary").add("texts", "binary").add("chunk", "long")
 
     def read(batches: Iterator) -> Iterator:
         import zlib
@@ -271,7 +315,7 @@ def extract_text(df: DataFrame, html: str = "html", url: str = "url", key: str =
             pages = [x.as_py() for x in batch.column(3)]
             blocks = [read_blocks(p) for p in pages]
             chunk = [zlib.crc32(p.encode("utf-8", "surrogatepass")) ^ zlib.crc32(str(k).encode()) for p, k in zip(pages, batch.column(0).to_pylist(), strict=True)]
-            columns = [[[r for r, _ in b] for b in blocks], [[t for _, t in b] for b in blocks], chunk]
+            columns = [[bytes(r for r, _ in b) for b in blocks], [squeeze_blocks([t for _, t in b]) for b in blocks], chunk]
             yield pa.RecordBatch.from_arrays([*batch.columns[:3], *(pa.array(c, arrow.field(3 + i).type) for i, c in enumerate(columns))], schema=arrow)
 
     # Only hosts of more than one chunk are listed, so that their number is bounded by that of the chunks.
@@ -288,8 +332,8 @@ def extract_text(df: DataFrame, html: str = "html", url: str = "url", key: str =
         import numpy as np
         import pandas as pd
 
-        elsewhere = np.unique(np.frombuffer(b"".join(runs["runs"]), np.uint64))
-        found = decide([list(zip(r, t, strict=True)) for r, t in zip(pdf["roles"], pdf["texts"], strict=True)], elsewhere)
+        elsewhere = np.unique(np.concatenate([np.zeros(0, np.uint64), *map(unsqueeze, runs["runs"])]))
+        found = decide([list(zip(r, unsqueeze_blocks(t, len(r)), strict=True)) for r, t in zip(pdf["roles"], pdf["texts"], strict=True)], elsewhere)
         return pd.DataFrame({"key": pdf["key"], "url": pdf["url"], "text": [f[0] for f in found], "n_chars": [len(f[0]) for f in found], "n_repeated": [f[1] for f in found], "n_dropped": [f[2] for f in found]})
 
     pages = dealt(rows, "left").drop("large_host", "chunks").groupBy("host", "chunk")
@@ -297,24 +341,25 @@ def extract_text(df: DataFrame, html: str = "html", url: str = "url", key: str =
 
 
 def runs_of_several_chunks(pages: DataFrame) -> DataFrame:
-    """(host, chunk, runs) over pages (host, chunk, chunks, texts): packed hashes of the chunk's runs that stand in other chunks of the host too."""
+    """(host, chunk, runs) over pages (host, chunk, chunks, roles, texts): squeezed hashes of the chunk's runs that stand in other chunks of the host too."""
 
     def pack(batches: Iterator) -> Iterator:
         import numpy as np
         import pyarrow as pa
 
-        for batch in slices(batches):
+        for batch in slices(batches, PACKED_PAGES):
+            known = _TokenHashes()
             held: dict[tuple, list] = {}
-            for host, chunk, chunks, texts in zip(*(c.to_pylist() for c in batch.columns), strict=True):
-                held.setdefault((host, chunk, chunks), []).append(run_hashes([w for t in texts for w in t.split()]))
+            for host, chunk, chunks, roles, texts in zip(*(c.to_pylist() for c in batch.columns), strict=True):
+                held.setdefault((host, chunk, chunks), []).append(run_hashes([w for t in unsqueeze_blocks(texts, len(roles)) for w in t.split()], known=known))
             out = []
             for (host, chunk, chunks), found in held.items():
                 runs = np.unique(np.concatenate(found))
-                part = (runs >> np.uint64(20)) % np.uint64(HASH_PARTS * chunks)
-                order = np.argsort(part, kind="stable")
-                runs, part = runs[order], part[order]
+                parts = np.uint64(HASH_PARTS * chunks)
+                # Parts are ranges of the hash, so that steps within a part are small.
+                part = runs // (np.uint64((1 << RUN_BITS) - 1) // parts + np.uint64(1))
                 cuts = [0, *(np.flatnonzero(np.diff(part)) + 1).tolist(), len(part)] if len(part) else [0]
-                out += [(host, int(part[a]), chunk, runs[a:b].tobytes()) for a, b in zip(cuts, cuts[1:], strict=False)]
+                out += [(host, int(part[a]), chunk, squeeze(runs[a:b])) for a, b in zip(cuts, cuts[1:], strict=False)]
             columns = list(zip(*out, strict=True)) if out else [[], [], [], []]
             kinds = (pa.string(), pa.int64(), pa.int64(), pa.binary())
             yield pa.RecordBatch.from_arrays([pa.array(c, t) for c, t in zip(columns, kinds, strict=True)], names=["host", "part", "chunk", "runs"])
@@ -323,12 +368,12 @@ def runs_of_several_chunks(pages: DataFrame) -> DataFrame:
         import numpy as np
         import pandas as pd
 
-        own = {c: np.unique(np.frombuffer(b"".join(x), np.uint64)) for c, x in pdf.groupby("chunk")["runs"]}
+        own = {c: np.unique(np.concatenate([unsqueeze(r) for r in x])) for c, x in pdf.groupby("chunk")["runs"]}
         runs, times = np.unique(np.concatenate(list(own.values())), return_counts=True)
         several = runs[times > 1]
-        return pd.DataFrame({"host": pdf["host"].iloc[0], "chunk": list(own), "runs": [np.intersect1d(x, several, assume_unique=True).tobytes() for x in own.values()]})
+        return pd.DataFrame({"host": pdf["host"].iloc[0], "chunk": list(own), "runs": [squeeze(np.intersect1d(x, several, assume_unique=True)) for x in own.values()]})
 
-    packed = pages.select("host", "chunk", "chunks", "texts").mapInArrow(pack, "host string, part long, chunk long, runs binary")
+    packed = pages.select("host", "chunk", "chunks", "roles", "texts").mapInArrow(pack, "host string, part long, chunk long, runs binary")
     return packed.groupBy("host", "part").applyInPandas(compare, "host string, chunk long, runs binary")
 
 
