@@ -28,7 +28,9 @@ PART_BINS, PART_ITEMS = 4096, 200_000
 #: A partition that isn't certified gives so many of its loosest bins to the exchange.
 LOOSE_BINS = 64
 #: Tokens of a generation that a worker keeps, and the longest that is worth it.
-CACHE_TOKENS, CACHE_CHARS = 200_000, 64
+CACHE_TOKENS, CACHE_CHARS = 250_000, 64
+#: New tokens that are encoded together, and what stands between them: a control character, as texts that hold one are encoded as a whole.
+TOKENS_AT_ONCE, PARTING = 1000, "\x01"
 
 
 class _Encoder:
@@ -45,6 +47,7 @@ class _Encoder:
         from tokenizers import Tokenizer
 
         self.tokenizer = Tokenizer.from_file(path)
+        (self.parting,) = self.tokenizer.encode(PARTING, add_special_tokens=False).ids
         self.young: dict[str, bytes] = {}
         self.old: dict[str, bytes] = {}
         # Where white space might mean something else to the tokenizer, and a letter whose lower case is two.
@@ -66,17 +69,22 @@ class _Encoder:
         return text.lower().split()
 
     def learn(self, tokens: set[str]) -> None:
-        """Have the tokens among the young ones."""
-        import array
+        """Have the tokens among the young ones. New ones are encoded in one text, parted by a character that no token holds."""
+        import numpy as np
 
         new = []
         for t in tokens.difference(self.young):
-            if t in self.old:
-                self.young[t] = self.old[t]
-            else:
+            ids = self.old.get(t)
+            if ids is None:
                 new.append(t)
-        for t, e in zip(new, self.tokenizer.encode_batch_fast(new, add_special_tokens=False) if new else (), strict=True):
-            self.young[t] = array.array("I", e.ids).tobytes()
+            else:
+                self.young[t] = ids
+        for i in range(0, len(new), TOKENS_AT_ONCE):
+            part = new[i : i + TOKENS_AT_ONCE]
+            ids = np.array(self.tokenizer.encode(f" {PARTING} ".join(part), add_special_tokens=False).ids, "<u4")
+            raw, start = ids.tobytes(), 0
+            for t, end in zip(part, [*(4 * np.flatnonzero(ids == self.parting)).tolist(), len(raw)], strict=True):
+                self.young[t], start = raw[start:end], end + 4
 
     def encode_all(self, texts: list[str]) -> list[bytes]:
         split = [self.tokens(t) for t in texts]
