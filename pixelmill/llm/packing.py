@@ -27,10 +27,10 @@ CAPACITY, END_ID = 4096, 1
 PART_BINS, PART_ITEMS = 4096, 200_000
 #: A partition that isn't certified gives so many of its loosest bins to the exchange.
 LOOSE_BINS = 64
-#: Tokens of a generation that a worker keeps, and the longest that is worth it.
-CACHE_TOKENS, CACHE_CHARS = 250_000, 64
+#: Tokens of a generation that a worker keeps (about 200 bytes each, in two generations), and the longest that is worth it.
+CACHE_TOKENS, CACHE_CHARS = 600_000, 64
 #: New tokens that are encoded together, and what stands between them: a control character, as texts that hold one are encoded as a whole.
-TOKENS_AT_ONCE, PARTING = 1000, "\x01"
+TOKENS_AT_ONCE, PARTING, STOPS = 1000, "\x01", frozenset(".,")
 
 
 class _Encoder:
@@ -40,9 +40,10 @@ class _Encoder:
     bounded and frequent tokens stay.
     """
 
-    def __init__(self, path: str):
+    def __init__(self, path: str, cache_tokens: int = CACHE_TOKENS):
         import os
 
+        self.cache_tokens = cache_tokens
         os.environ["TOKENIZERS_PARALLELISM"] = "false"  # a task has one core
         from tokenizers import Tokenizer
 
@@ -69,22 +70,33 @@ class _Encoder:
         return text.lower().split()
 
     def learn(self, tokens: set[str]) -> None:
-        """Have the tokens among the young ones. New ones are encoded in one text, parted by a character that no token holds."""
+        """Have the tokens among the young ones. New ones are encoded in one text, parted by a character that no token holds; letters before a full stop or comma are a word of their own."""
         import numpy as np
 
-        new = []
-        for t in tokens.difference(self.young):
-            ids = self.old.get(t)
-            if ids is None:
+        young, old = self.young, self.old
+        new, ended = [], []
+        for t in tokens.difference(young):
+            ids = old.get(t)
+            if ids is not None:
+                young[t] = ids
+            elif t[-1] in STOPS and t[:-1].isalpha():
+                ended.append(t)
+            else:
                 new.append(t)
+        words = {t[:-1] for t in ended}.union(t[-1] for t in ended).difference(young)
+        for t in words.difference(new):
+            if t in old:
+                young[t] = old[t]
             else:
-                self.young[t] = ids
+                new.append(t)
         for i in range(0, len(new), TOKENS_AT_ONCE):
             part = new[i : i + TOKENS_AT_ONCE]
             ids = np.array(self.tokenizer.encode(f" {PARTING} ".join(part), add_special_tokens=False).ids, "<u4")
             raw, start = ids.tobytes(), 0
             for t, end in zip(part, [*(4 * np.flatnonzero(ids == self.parting)).tolist(), len(raw)], strict=True):
-                self.young[t], start = raw[start:end], end + 4
+                young[t], start = raw[start:end], end + 4
+        for t in ended:
+            young[t] = young[t[:-1]] + young[t[-1]]
 
     def encode_all(self, texts: list[str]) -> list[bytes]:
         split = [self.tokens(t) for t in texts]
@@ -92,16 +104,17 @@ class _Encoder:
         out = [self.whole(t) if s is None else b"".join(map(self.young.__getitem__, s)) for t, s in zip(texts, split, strict=True)]
         for t in {t for s in split if s for t in s if len(t) > CACHE_CHARS}:
             del self.young[t]
-        if len(self.young) > CACHE_TOKENS:
+            self.young.pop(t[:-1], None)
+        if len(self.young) > self.cache_tokens:
             self.old, self.young = self.young, {}
         return out
 
 
-def encoder(path: str) -> _Encoder:
+def encoder(path: str, cache_tokens: int = CACHE_TOKENS) -> _Encoder:
     store = worker_store()
-    if ("words", path) not in store:
-        store["words", path] = _Encoder(path)
-    return store["words", path]
+    if ("words", path, cache_tokens) not in store:
+        store["words", path, cache_tokens] = _Encoder(path, cache_tokens)
+    return store["words", path, cache_tokens]
 
 
 def default_tokenizer() -> str:
@@ -110,7 +123,7 @@ def default_tokenizer() -> str:
     return _tokenizer_assets.path("word_bpe_49k.json")
 
 
-def token_pieces(df: DataFrame, path: str, text: str = "text", key: str = "doc_id", capacity: int = CAPACITY, with_ids: bool = False) -> DataFrame:
+def token_pieces(df: DataFrame, path: str, text: str = "text", key: str = "doc_id", capacity: int = CAPACITY, with_ids: bool = False, cache_tokens: int = CACHE_TOKENS) -> DataFrame:
     """key, piece, start, length, ids_crc32 (and ids) for each piece of each document."""
     rows = df.select(F.col(key).alias("key"), text_of(text).alias("__text"))
     schema = rows.select("key").schema.add("piece", "integer").add("start", "long").add("length", "long").add("ids_crc32", "long")
@@ -122,7 +135,7 @@ def token_pieces(df: DataFrame, path: str, text: str = "text", key: str = "doc_i
         import pyarrow as pa
         from pyspark.sql.pandas.types import to_arrow_schema
 
-        arrow, encode, end = to_arrow_schema(schema), encoder(path).encode_all, END_ID.to_bytes(4, "little")
+        arrow, encode, end = to_arrow_schema(schema), encoder(path, cache_tokens).encode_all, END_ID.to_bytes(4, "little")
         step = 4 * capacity
         for batch in slices(batches):
             out: list[tuple] = []
@@ -268,9 +281,9 @@ def pack(pieces: DataFrame, capacity: int = CAPACITY) -> DataFrame:
     return out
 
 
-def pack_documents(df: DataFrame, path: str | None = None, text: str = "text", key: str = "doc_id", capacity: int = CAPACITY, with_ids: bool = False) -> DataFrame:
+def pack_documents(df: DataFrame, path: str | None = None, text: str = "text", key: str = "doc_id", capacity: int = CAPACITY, with_ids: bool = False, cache_tokens: int = CACHE_TOKENS) -> DataFrame:
     """A row for each piece: key, piece, start, length, ids_crc32 (and ids, little-endian), sequence_id, offset, bins_certified."""
-    pieces = numbered_rows(token_pieces(df, path or default_tokenizer(), text, key, capacity, with_ids))
+    pieces = numbered_rows(token_pieces(df, path or default_tokenizer(), text, key, capacity, with_ids, cache_tokens))
     return pack(pieces, capacity).withColumnRenamed("key", key)
 
 
