@@ -38,7 +38,8 @@ def secret_scan(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
 
 def best_fit_packing(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """doc_id, piece, start, length, ids_crc32, sequence_id, offset, bins_certified for each piece of each document."""
-    return pack_documents(docs.select("doc_id", "text"))
+    # Workers come from the stages before and hold their memory, so they keep fewer tokens than a run of its own.
+    return pack_documents(docs.select("doc_id", "text"), cache_tokens=200_000)
 
 
 STAGES = [("quality rules", quality_rules), ("SimHash near-dedup", near_duplicates), ("secret scans", secret_scan), ("best-fit packing", best_fit_packing)]
