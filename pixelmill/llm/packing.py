@@ -29,28 +29,32 @@ PART_BINS, PART_ITEMS = 4096, 200_000
 LOOSE_BINS = 64
 #: Tokens of a generation that a worker keeps (about 200 bytes each, in two generations), and the longest that is worth it.
 CACHE_TOKENS, CACHE_CHARS = 600_000, 64
-#: New tokens that are encoded together, and what stands between them: a control character, as texts that hold one are encoded as a whole.
-TOKENS_AT_ONCE, PARTING, STOPS = 1000, "\x01", frozenset(".,")
+STOPS = frozenset(".,")
 
 
-class _Encoder:
-    """Texts to ids as bytes, by their tokens between white space: the tokenizer's words never reach over white space, so a text's ids are those of its tokens.
+class _Encoder(dict):
+    """Token between white space to its ids as bytes: the tokenizer's words never reach over white space, so a text's ids are those of its tokens.
 
-    Tokens are kept in two generations: what an old one holds moves on when it is met again, so that a worker's memory is
-    bounded and frequent tokens stay.
+    A token of letters alone is one word, for which the merge model is asked without the tokenizer's text stages; so are
+    the letters before a full stop or comma. Tokens are kept in two generations: what the old one holds moves on when it
+    is met again, so that a worker's memory is bounded and frequent tokens stay.
     """
 
     def __init__(self, path: str, cache_tokens: int = CACHE_TOKENS):
         import os
 
+        super().__init__()
         self.cache_tokens = cache_tokens
         os.environ["TOKENIZERS_PARALLELISM"] = "false"  # a task has one core
         from tokenizers import Tokenizer
 
         self.tokenizer = Tokenizer.from_file(path)
-        (self.parting,) = self.tokenizer.encode(PARTING, add_special_tokens=False).ids
-        self.young: dict[str, bytes] = {}
+        self.model = self.tokenizer.model
         self.old: dict[str, bytes] = {}
+        # Letters reach the model as the characters that stand for their bytes.
+        free = iter(range(256, 512))
+        plain = {*range(0x21, 0x7F), *range(0xA1, 0xAD), *range(0xAE, 0x100)}
+        self.of_byte = [chr(i) if i in plain else chr(next(free)) for i in range(256)]
         # Where white space might mean something else to the tokenizer, and a letter whose lower case is two.
         self.odd = re.compile("[\x00-\x08\x0e-\x1f\x7f-\x9fİ]")
 
@@ -59,55 +63,36 @@ class _Encoder:
 
         return array.array("I", self.tokenizer.encode(text, add_special_tokens=False).ids).tobytes()
 
-    def tokens(self, text: str) -> list[str] | None:
-        """None: the text has to be encoded as a whole."""
+    def word(self, letters: str) -> bytes:
+        import array
+
+        spelled = letters if letters.isascii() else "".join(map(self.of_byte.__getitem__, letters.encode()))
+        return array.array("I", [t.id for t in self.model.tokenize(spelled)]).tobytes()
+
+    def __missing__(self, token: str) -> bytes:
+        ids = self.old.get(token)
+        if ids is None:
+            if token.isalpha():
+                ids = self.word(token)
+            elif token[-1] in STOPS and token[:-1].isalpha():
+                ids = self[token[:-1]] + self[token[-1]]
+            else:
+                ids = self.whole(token)
+        if len(token) <= CACHE_CHARS:
+            if len(self) >= self.cache_tokens:
+                self.old = dict(self)
+                self.clear()
+            self[token] = ids
+        return ids
+
+    def encode(self, text: str) -> bytes:
         import unicodedata
 
         if not text.isascii():
             text = unicodedata.normalize("NFC", text).replace("Σ", "σ")
         if "<|" in text or self.odd.search(text):  # special tokens may hold anything
-            return None
-        return text.lower().split()
-
-    def learn(self, tokens: set[str]) -> None:
-        """Have the tokens among the young ones. New ones are encoded in one text, parted by a character that no token holds; letters before a full stop or comma are a word of their own."""
-        import numpy as np
-
-        young, old = self.young, self.old
-        new, ended = [], []
-        for t in tokens.difference(young):
-            ids = old.get(t)
-            if ids is not None:
-                young[t] = ids
-            elif t[-1] in STOPS and t[:-1].isalpha():
-                ended.append(t)
-            else:
-                new.append(t)
-        words = {t[:-1] for t in ended}.union(t[-1] for t in ended).difference(young)
-        for t in words.difference(new):
-            if t in old:
-                young[t] = old[t]
-            else:
-                new.append(t)
-        for i in range(0, len(new), TOKENS_AT_ONCE):
-            part = new[i : i + TOKENS_AT_ONCE]
-            ids = np.array(self.tokenizer.encode(f" {PARTING} ".join(part), add_special_tokens=False).ids, "<u4")
-            raw, start = ids.tobytes(), 0
-            for t, end in zip(part, [*(4 * np.flatnonzero(ids == self.parting)).tolist(), len(raw)], strict=True):
-                young[t], start = raw[start:end], end + 4
-        for t in ended:
-            young[t] = young[t[:-1]] + young[t[-1]]
-
-    def encode_all(self, texts: list[str]) -> list[bytes]:
-        split = [self.tokens(t) for t in texts]
-        self.learn(set().union(*(s for s in split if s)))
-        out = [self.whole(t) if s is None else b"".join(map(self.young.__getitem__, s)) for t, s in zip(texts, split, strict=True)]
-        for t in {t for s in split if s for t in s if len(t) > CACHE_CHARS}:
-            del self.young[t]
-            self.young.pop(t[:-1], None)
-        if len(self.young) > self.cache_tokens:
-            self.old, self.young = self.young, {}
-        return out
+            return self.whole(text)
+        return b"".join(map(self.__getitem__, text.lower().split()))
 
 
 def encoder(path: str, cache_tokens: int = CACHE_TOKENS) -> _Encoder:
@@ -135,12 +120,12 @@ def token_pieces(df: DataFrame, path: str, text: str = "text", key: str = "doc_i
         import pyarrow as pa
         from pyspark.sql.pandas.types import to_arrow_schema
 
-        arrow, encode, end = to_arrow_schema(schema), encoder(path, cache_tokens).encode_all, END_ID.to_bytes(4, "little")
+        arrow, encode, end = to_arrow_schema(schema), encoder(path, cache_tokens).encode, END_ID.to_bytes(4, "little")
         step = 4 * capacity
         for batch in slices(batches):
             out: list[tuple] = []
-            for k, ids in zip(batch.column(0).to_pylist(), encode(batch.column(1).to_pylist()), strict=True):
-                ids += end
+            for k, t in zip(batch.column(0).to_pylist(), (x.as_py() for x in batch.column(1)), strict=True):
+                ids = encode(t) + end
                 for piece, i in enumerate(range(0, len(ids), step)):
                     part = ids[i : i + step]
                     out.append((k, piece, i // 4, len(part) // 4, zlib.crc32(part), *([part] if with_ids else [])))

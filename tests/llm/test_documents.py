@@ -459,9 +459,9 @@ def test_words_of_the_tokenizer_over_all_code_points():
     points = [chr(c) for c in range(1, 0x110000) if not 0xD800 <= c < 0xE000]
     for start in range(0, len(points), 1 << 16):
         part = points[start : start + (1 << 16)]
-        texts = [" ".join(f"a{c}b {c} Σ{c}" for c in part[i : i + 256]) for i in range(0, len(part), 256)]
+        texts = [" ".join(f"a{c}b {c} Σ{c}, {c}." for c in part[i : i + 256]) for i in range(0, len(part), 256)]
         for t in texts:
-            assert encode.encode_all([t])[0] == encode.whole(t), [c for c in t if encode.encode_all([f"a{c}b"])[0] != encode.whole(f"a{c}b")]
+            assert encode.encode(t) == encode.whole(t), [c for c in t if encode.encode(f"a{c}b") != encode.whole(f"a{c}b")]
     import array
 
     assert array.array("I", encode.whole("same")).tolist() == encode.tokenizer.encode("same", add_special_tokens=False).ids
