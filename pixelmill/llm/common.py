@@ -37,6 +37,8 @@ def checkpoint_folder(spark: SparkSession) -> str:
     return spark.conf.get("spark.checkpoint.dir", None) or spark.sparkContext._jsc.sc().getCheckpointDir().get()
 
 
+#: Tables of cut_lineage that this driver has written and not deleted.
+_WRITTEN: list[str] = []
 #: Of the partitions of a shuffle, the part in which tables of links and ids are written: they are far smaller than texts.
 FEW = 8
 
@@ -48,15 +50,34 @@ def cut_lineage(df: DataFrame, few: bool = False) -> DataFrame:
         df = df.coalesce(max(1, int(spark.conf.get("spark.sql.shuffle.partitions")) // FEW))
     path = f"{checkpoint_folder(spark)}/table-{uuid.uuid4().hex}"
     df.write.parquet(path)
+    _WRITTEN.append(path)
     out = spark.read.schema(df.schema).parquet(path)
     out._written_to = path
     return out
 
 
+def _delete(spark: SparkSession, name: str) -> None:
+    path = spark._jvm.org.apache.hadoop.fs.Path(name)
+    path.getFileSystem(spark._jsc.hadoopConfiguration()).delete(path, True)
+    _WRITTEN.remove(name)
+
+
 def discard(df: DataFrame) -> None:
     """Delete the table behind a frame of cut_lineage, once nothing reads it any more."""
-    path = df.sparkSession._jvm.org.apache.hadoop.fs.Path(df._written_to)
-    path.getFileSystem(df.sparkSession._jsc.hadoopConfiguration()).delete(path, True)
+    _delete(df.sparkSession, df._written_to)
+
+
+def tables_written() -> list[str]:
+    """Tables of cut_lineage that are there now."""
+    return list(_WRITTEN)
+
+
+def discard_tables(spark: SparkSession, but: list[str]) -> int:
+    """Delete the tables of cut_lineage that are there, ``but`` those named, once the results that read them are written; their number."""
+    names = [name for name in _WRITTEN if name not in set(but)]
+    for name in names:
+        _delete(spark, name)
+    return len(names)
 
 
 def own_exchange(groups: DataFrame, key: str) -> DataFrame:

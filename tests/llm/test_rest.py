@@ -5,7 +5,7 @@ import math
 import pytest
 from pyspark.sql import functions as F
 
-from pixelmill.llm import html_text, topk, url_filter
+from pixelmill.llm import common, html_text, topk, url_filter
 from pixelmill.llm import registry as llm_registry
 from tests.compare import connect, differences
 from tests.conftest import SF
@@ -125,7 +125,9 @@ def test_pipeline(spark):
             assert len(left) == before.count()
             assert not any(sum(brute.secrets(r["text"])[:3]) for r in left) and all(r["n_chars"] == len(r["text"]) for r in left)
         before = out
+    tables = common.tables_written()
     packed = cp.run(spark, SF)
+    assert common.tables_written() == tables  # what the stages wrote on their way is gone
     assert packed.select("doc_id").distinct().count() == len(left)
 
 
