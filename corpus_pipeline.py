@@ -11,7 +11,7 @@ import uuid
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from pixelmill.llm.common import checkpoint_folder
+from pixelmill.llm.common import checkpoint_folder, discard_tables, tables_written
 from pixelmill.llm.near import drop_near_duplicates
 from pixelmill.llm.packing import pack_documents
 from pixelmill.llm.quality import keep_good
@@ -54,6 +54,8 @@ def run(spark: SparkSession, sf_dir: str) -> DataFrame:
     docs = spark.read.parquet(f"{sf_dir}/documents.parquet")
     for k, (name, stage) in enumerate(STAGES):
         path = f"{folder}/{k}-{re.sub('[^a-z]+', '-', name.lower())}"
+        before = tables_written()
         stage(spark, docs, sf_dir).write.parquet(path)
+        discard_tables(spark, before)  # what the stage has written on its way
         docs = spark.read.parquet(path)
     return docs
