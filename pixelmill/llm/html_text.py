@@ -25,11 +25,11 @@ from collections.abc import Iterator
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from pixelmill.llm.common import slices, table, text_of
+from pixelmill.llm.common import slices, table, text_of, worker_store
 from pixelmill.llm.url_filter import host_and_path
 
-#: Tokens of a run that counts as repeated, and the distinct pages on which it has to stand.
-RUN_TOKENS, RUN_PAGES = 6, 2
+#: Tokens of a run that counts as repeated where it stands on two distinct pages.
+RUN_TOKENS = 6
 #: Share of an undecided block's tokens inside repeated runs from which the block is boilerplate.
 COVERED = 0.8
 CHUNK_PAGES = 2000
@@ -159,23 +159,23 @@ def read_blocks(page: str) -> list[tuple[int, str]]:
 
 
 def suffix_array(tokens, depth: int):
-    """Order of the suffixes by their first ``depth`` tokens at least, and whether each agrees with the one before on ``depth`` tokens.
+    """Order of the suffixes by their first ``depth`` tokens, and whether each agrees with the one before on all of these.
 
-    tokens: non-negative numbers. Prefix doubling: each round sorts by twice as many tokens.
+    tokens: non-negative numbers. Prefix doubling: each round sorts by twice as many tokens; equal suffixes come in any order.
     """
     import numpy as np
 
     n = len(tokens)
-    rank, width = np.unique(tokens, return_inverse=True)[1].astype(np.int64), 1
-    order = np.argsort(rank, kind="stable")
+    rank, width = tokens.astype(np.int64), 1
+    order = np.argsort(rank)
     while width < depth:
         step = min(width, depth - width)
         second = np.zeros(n, np.int64)
         if step < n:
             second[: n - step] = rank[step:] + 1
         # With overlap when depth is no power of two: the last step compares exactly ``depth`` tokens.
-        key = rank * (n + 1) + second
-        order = np.argsort(key, kind="stable")
+        key = rank * (rank.max() + 2) + second
+        order = np.argsort(key)
         new = np.empty(n, np.int64)
         new[order] = np.concatenate([[0], np.cumsum(np.diff(key[order]) != 0)])
         rank, width = new, width + step
@@ -184,35 +184,33 @@ def suffix_array(tokens, depth: int):
     return order, same
 
 
-def repeated_tokens(pages: list[list[str]], run: int = RUN_TOKENS, least_pages: int = RUN_PAGES):
-    """For each page, given as its tokens, a mask of those inside a run of ``run`` tokens or more that stands on ``least_pages`` distinct pages or more."""
+def repeated_tokens(pages: list[list[str]], run: int = RUN_TOKENS):
+    """For each page, given as its tokens, a mask of those inside a run of ``run`` tokens or more that stands on two distinct pages or more."""
     import numpy as np
 
     codes: dict[str, int] = {}
     stream: list[int] = []
-    owner: list[int] = []
     for p, tokens in enumerate(pages):
         stream += [codes.setdefault(t, len(codes)) for t in tokens]
         stream.append(-1 - p)  # pages end in marks of their own, so that no run crosses them
-        owner += [p] * (len(tokens) + 1)
     if not stream:
         return []
-    text, page = np.array(stream, np.int64), np.array(owner, np.int64)
+    text, ends = np.array(stream, np.int64), np.cumsum([len(t) + 1 for t in pages])
+    page = np.repeat(np.arange(len(pages)), [len(t) + 1 for t in pages])
     order, same = suffix_array(text - text.min(), run)
-    group = np.cumsum(~same) - 1
-    pairs = np.unique(np.stack([group, page[order]]), axis=1)[0]
-    wide = np.bincount(pairs, minlength=group[-1] + 1) >= least_pages
-    starts = order[wide[group]]
+    first = np.flatnonzero(~same)
+    owner = page[order]
+    wide = np.minimum.reduceat(owner, first) < np.maximum.reduceat(owner, first)
+    starts = order[np.repeat(wide, np.diff(first, append=len(order)))]
     edge = np.zeros(len(text) + run + 1, np.int64)
     edge[starts] += 1
     edge[starts + run] -= 1
     covered = np.cumsum(edge)[: len(text)] > 0
-    ends = np.cumsum([len(t) + 1 for t in pages])
     return [covered[e - len(t) - 1 : e - 1] for e, t in zip(ends, pages, strict=True)]
 
 
 class _TokenHashes(dict):
-    """64-bit hash of each token, kept while a worker reads a batch."""
+    """64-bit hash of each token, kept by a worker."""
 
     def __missing__(self, token: str) -> int:
         import xxhash
@@ -223,14 +221,15 @@ class _TokenHashes(dict):
         return out
 
 
-def run_hashes(tokens: list[str], run: int = RUN_TOKENS, known: _TokenHashes | None = None):
+def run_hashes(tokens: list[str], run: int = RUN_TOKENS):
     """A hash of RUN_BITS for each run of ``run`` tokens, by its start."""
     import numpy as np
 
     n = len(tokens) - run + 1
     if n < 1:
         return np.zeros(0, np.uint64)
-    one = np.fromiter(map((_TokenHashes() if known is None else known).__getitem__, tokens), np.uint64, len(tokens))
+    known = worker_store().setdefault("token hashes", _TokenHashes())
+    one = np.fromiter(map(known.__getitem__, tokens), np.uint64, len(tokens))
     out = np.zeros(n, np.uint64)
     for i in range(run):
         out = out * np.uint64(0x9E3779B97F4A7C15) + one[i : i + n]
@@ -278,10 +277,10 @@ def decide(pages: list[list[tuple[int, str]]], elsewhere=None) -> list[tuple[str
     streams = [[w for words in page for w in words] for page in split]
     masks = repeated_tokens(streams)
     if elsewhere is not None and len(elsewhere):
-        known = _TokenHashes()
-        for tokens, mask in zip(streams, masks, strict=True):
-            own = run_hashes(tokens, known=known)
-            starts = np.flatnonzero(elsewhere[np.minimum(np.searchsorted(elsewhere, own), len(elsewhere) - 1)] == own)
+        own = [run_hashes(tokens) for tokens in streams]
+        met = np.isin(np.concatenate(own), elsewhere)
+        for mask, end, n in zip(masks, np.cumsum([len(x) for x in own]), map(len, own), strict=True):
+            starts = np.flatnonzero(met[end - n : end])
             for i in range(RUN_TOKENS):
                 mask[starts + i] = True
     out = []
@@ -305,8 +304,6 @@ def extract_text(df: DataFrame, html: str = "html", url: str = "url", key: str =
     schema = rows.drop("html").schema.add("roles", "binary").add("texts", "binary").add("chunk", "long")
 
     def read(batches: Iterator) -> Iterator:
-        import zlib
-
         import pyarrow as pa
         from pyspark.sql.pandas.types import to_arrow_schema
 
@@ -314,7 +311,7 @@ def extract_text(df: DataFrame, html: str = "html", url: str = "url", key: str =
         for batch in slices(batches):
             pages = [x.as_py() for x in batch.column(3)]
             blocks = [read_blocks(p) for p in pages]
-            chunk = [zlib.crc32(p.encode("utf-8", "surrogatepass")) ^ zlib.crc32(str(k).encode()) for p, k in zip(pages, batch.column(0).to_pylist(), strict=True)]
+            chunk = [_deal(p, k) for p, k in zip(pages, batch.column(0).to_pylist(), strict=True)]
             columns = [[bytes(r for r, _ in b) for b in blocks], [squeeze_blocks([t for _, t in b]) for b in blocks], chunk]
             yield pa.RecordBatch.from_arrays([*batch.columns[:3], *(pa.array(c, arrow.field(3 + i).type) for i, c in enumerate(columns))], schema=arrow)
 
@@ -322,10 +319,7 @@ def extract_text(df: DataFrame, html: str = "html", url: str = "url", key: str =
     large = rows.groupBy("host").agg(F.count(F.lit(1)).alias("n")).where(F.col("n") > chunk_pages).select(F.col("host").alias("large_host"), F.ceil(F.col("n") / chunk_pages).alias("chunks"))
     large = F.broadcast(large)
 
-    def dealt(pages: DataFrame, how: str) -> DataFrame:
-        return pages.mapInArrow(read, schema).join(large, F.col("host") == F.col("large_host"), how).withColumn("chunk", F.pmod("chunk", F.coalesce("chunks", F.lit(1))))
-
-    shared = runs_of_several_chunks(dealt(rows.join(F.broadcast(large.select("large_host")), F.col("host") == F.col("large_host"), "left_semi"), "inner"))
+    shared = runs_of_several_chunks(rows.join(large, F.col("host") == F.col("large_host")).select("key", "host", "html", "chunks"))
     result = rows.select("key", "url").schema.add("text", "string").add("n_chars", "long").add("n_repeated", "long").add("n_dropped", "long")
 
     def judge(pdf, runs):
@@ -336,22 +330,29 @@ def extract_text(df: DataFrame, html: str = "html", url: str = "url", key: str =
         found = decide([list(zip(r, unsqueeze_blocks(t, len(r)), strict=True)) for r, t in zip(pdf["roles"], pdf["texts"], strict=True)], elsewhere)
         return pd.DataFrame({"key": pdf["key"], "url": pdf["url"], "text": [f[0] for f in found], "n_chars": [len(f[0]) for f in found], "n_repeated": [f[1] for f in found], "n_dropped": [f[2] for f in found]})
 
-    pages = dealt(rows, "left").drop("large_host", "chunks").groupBy("host", "chunk")
+    pages = rows.mapInArrow(read, schema).join(large, F.col("host") == F.col("large_host"), "left").withColumn("chunk", F.pmod("chunk", F.coalesce("chunks", F.lit(1)))).drop("large_host", "chunks").groupBy("host", "chunk")
     return pages.cogroup(shared.groupBy("host", "chunk")).applyInPandas(judge, result).withColumnRenamed("key", key).withColumnRenamed("url", url)
 
 
-def runs_of_several_chunks(pages: DataFrame) -> DataFrame:
-    """(host, chunk, runs) over pages (host, chunk, chunks, roles, texts): squeezed hashes of the chunk's runs that stand in other chunks of the host too."""
+def _deal(page: str, key) -> int:
+    """A number by which a page of a large host goes to a chunk."""
+    import zlib
+
+    return zlib.crc32(page.encode("utf-8", "surrogatepass")) ^ zlib.crc32(str(key).encode())
+
+
+def runs_of_several_chunks(rows: DataFrame) -> DataFrame:
+    """(host, chunk, runs) over pages (key, host, html, chunks): squeezed hashes of a chunk's runs that stand in other chunks of the host too."""
 
     def pack(batches: Iterator) -> Iterator:
         import numpy as np
         import pyarrow as pa
 
         for batch in slices(batches, PACKED_PAGES):
-            known = _TokenHashes()
             held: dict[tuple, list] = {}
-            for host, chunk, chunks, roles, texts in zip(*(c.to_pylist() for c in batch.columns), strict=True):
-                held.setdefault((host, chunk, chunks), []).append(run_hashes([w for t in unsqueeze_blocks(texts, len(roles)) for w in t.split()], known=known))
+            for key, host, page, chunks in zip(*(c.to_pylist() for c in batch.columns), strict=True):
+                tokens = [w for _, t in read_blocks(page) for w in t.split()]
+                held.setdefault((host, _deal(page, key) % chunks, chunks), []).append(run_hashes(tokens))
             out = []
             for (host, chunk, chunks), found in held.items():
                 runs = np.unique(np.concatenate(found))
@@ -373,7 +374,7 @@ def runs_of_several_chunks(pages: DataFrame) -> DataFrame:
         several = runs[times > 1]
         return pd.DataFrame({"host": pdf["host"].iloc[0], "chunk": list(own), "runs": [squeeze(np.intersect1d(x, several, assume_unique=True)) for x in own.values()]})
 
-    packed = pages.select("host", "chunk", "chunks", "roles", "texts").mapInArrow(pack, "host string, part long, chunk long, runs binary")
+    packed = rows.mapInArrow(pack, "host string, part long, chunk long, runs binary")
     return packed.groupBy("host", "part").applyInPandas(compare, "host string, chunk long, runs binary")
 
 
