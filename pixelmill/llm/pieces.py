@@ -52,7 +52,9 @@ class Pieces(dict):
         self.number: dict[str, int] = {}
         self.score: dict[str, float] = {}
         self.parts_of: dict[int, tuple[int, int] | None] = {}
-        self.is_apart: dict[tuple[int, int], bool] = {}
+        self.is_apart: dict[int, bool] = {}
+        #: Whether merging makes a piece; None: not asked yet.
+        self.made: list[bool | None] = [None] * len(self.pieces)
         for i, piece in enumerate(self.pieces):
             if model.is_byte(i):
                 self.byte_ids[int(piece[3:-1], 16)] = i
@@ -103,6 +105,11 @@ class Pieces(dict):
             self.parts_of[i] = found
         return self.parts_of[i]
 
+    def is_made(self, i: int) -> bool:
+        """Whether merging the characters of piece i gives the piece."""
+        self.made[i] = out = self.halves(i) != (-1, -1)
+        return out
+
     def apart(self, a: int, b: int) -> bool:
         """Whether piece b can follow piece a, that is, whether merging their characters gives the two again.
 
@@ -110,9 +117,6 @@ class Pieces(dict):
         A merge across the boundary that would have come before either was taken in makes the pair impossible; of equal
         merges the one more to the left comes first.
         """
-        known = self.is_apart.get((a, b))
-        if known is not None:
-            return known
         x, y, x_gone, y_gone = a, b, -float("inf"), -float("inf")
         out = True
         while True:
@@ -130,18 +134,28 @@ class Pieces(dict):
                 y, y_gone = other[0], made_y
         if len(self.is_apart) >= CACHE_RUNS:
             self.is_apart.clear()
-        self.is_apart[a, b] = out
+        self.is_apart[a << 32 | b] = out
         return out
 
     def by_merges(self, run: str) -> list[int]:
         """Ids that the model's merges give, from one pass: ``last`` has the last piece of each beginning of the run, -1 for a character without a piece."""
+        whole = self.number.get(run)
+        if whole is not None and (self.is_made(whole) if self.made[whole] is None else self.made[whole]):
+            return [whole]
         last = [-1] * (len(run) + 1)
+        known, made = self.is_apart, self.made
         for at, (i, _, size) in self.automaton.iter(run):
             end = at + 1
-            if last[end] < 0 and (size == 1 or self.halves(i) != (-1, -1)):
-                before = last[end - size] if end > size else -1
-                if before < 0 or self.apart(before, i):
-                    last[end] = i
+            if last[end] >= 0 or (made[i] is False) or (made[i] is None and not self.is_made(i)):
+                continue
+            before = last[end - size] if end > size else -1
+            if before >= 0:
+                fits = known.get(before << 32 | i)
+                if fits is None:
+                    fits = self.apart(before, i)
+                if not fits:
+                    continue
+            last[end] = i
         out: list[int] = []
         end = len(run)
         while end:
