@@ -153,7 +153,7 @@ def top_k(vectors: DataFrame, is_query, k: int = K, block_rows: int = BLOCK_ROWS
     found = cut_lineage(ask(queries.select(F.col("home").alias("b"), "key", "row", "v", none.alias("least"))))
     if blocks > 1:
         known = found.groupBy("query_row").agg(F.min("score").alias("low"), F.count(F.lit(1)).alias("n")).where(F.col("n") >= k).select(F.col("query_row").alias("row"), "low")
-        others = queries.join(known, "row", "left").withColumn("b", F.explode(F.sequence(F.lit(0), F.lit(blocks - 1))).cast("long")).where("b <> home")
+        others = queries.join(known, "row", "left").withColumn("b", F.explode(F.sequence(F.lit(0).cast("long"), F.lit(blocks - 1).cast("long")))).where("b <> home")
         found = found.unionByName(ask(others.select("b", "key", "row", "v", F.col("low").alias("least"))))
     return found.withColumn("rank", F.row_number().over(best)).where(F.col("rank") <= k).select("query_id", "rank", "vec_id", "score")
 
