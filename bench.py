@@ -76,14 +76,15 @@ def kmeans_rows(spark, folder: str, sizes, dims: int = 1000, k: int = 100) -> li
     """One step with fixed points and centres by size, way to combine and number of reducers."""
     rows = []
     spark.conf.set("spark.sql.adaptive.coalescePartitions.enabled", "false")
-    for n in sizes:
+    for i, n in enumerate([min(sizes), *sizes]):  # the first round compiles
         points = random_points(spark, n, dims, folder)
         centres = kmeans.first_centres(points, k)
         for combine, reducers in (("none", 10), ("none", 100), ("partial", 10), ("in_task", 10)):
             spark.conf.set("spark.sql.shuffle.partitions", reducers)
             figures = cost.measure(kmeans.step(points, centres, combine, reducers=reducers))
             gain = cost.combine_gain(n, k, max(1, figures["map_tasks"]))
-            rows.append({"workload": "kmeans", "points": n, "combine": combine, "reducers": reducers, "expected_gain": round(gain, 2), "task_bytes": cost.accumulator_bytes(k, dims, combine)} | figures)
+            if i:
+                rows.append({"workload": "kmeans", "points": n, "combine": combine, "reducers": reducers, "expected_gain": round(gain, 2), "task_bytes": cost.accumulator_bytes(k, dims, combine)} | figures)
     spark.conf.set("spark.sql.shuffle.partitions", 8)
     spark.conf.set("spark.sql.adaptive.coalescePartitions.enabled", "true")
     return rows
@@ -112,6 +113,7 @@ def split_rows(spark, folder: str, n: int, dims: int = 1000) -> list[dict]:
     centres = kmeans.first_centres(points, 100)
     for split in ("1m", "4m", "16m", "64m"):
         spark.conf.set("spark.sql.files.maxPartitionBytes", split)
+        spark.conf.set("spark.sql.files.openCostInBytes", "64k")  # or small files are put together whatever the size of a split
         fresh = spark.read.parquet(f"{folder}/points-{n}-{dims}")
         parts = kmeans.partials(fresh, centres).withColumn("task", F.spark_partition_id())
         got = parts.agg(F.count(F.lit(1)).alias("rows"), F.count_distinct("task").alias("tasks")).first()

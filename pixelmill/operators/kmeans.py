@@ -187,9 +187,13 @@ def _assigned(points: DataFrame, centres: DataFrame, point: str) -> DataFrame:
 
 
 def _sum_points(near: DataFrame) -> DataFrame:
-    each = near.select("cluster_id", "distance", F.posexplode("p").alias("dim", "v"))
-    sums = each.groupBy("cluster_id", "dim").agg(F.sum("v").alias("s"), F.count(F.lit(1)).alias("n"), F.sum("distance").alias("sse"))
-    return sums.groupBy("cluster_id").agg(F.max("n").alias("n"), F.transform(F.array_sort(F.collect_list(F.struct("dim", (F.col("s") / F.col("n")).alias("v")))), lambda x: x["v"]).alias("center"), F.max("sse").alias("sse"))
+    """(cluster_id, n, center, sse): vectors added up in the JVM, before the shuffle where there is one to come."""
+    from pyspark.ml.functions import array_to_vector, vector_to_array
+    from pyspark.ml.stat import Summarizer
+
+    each = near.select("cluster_id", "distance", array_to_vector("p").alias("v"))
+    sums = each.groupBy("cluster_id").agg(F.count(F.lit(1)).alias("n"), Summarizer.mean(F.col("v")).alias("c"), F.sum("distance").alias("sse"))
+    return sums.select("cluster_id", "n", vector_to_array("c").alias("center"), "sse")
 
 
 def assign_pruned(points: DataFrame, centres: DataFrame, groups: int | None = None, key: str = "point_id", point: str = "point") -> DataFrame:
@@ -238,16 +242,19 @@ def assign_pruned(points: DataFrame, centres: DataFrame, groups: int | None = No
 def assign_sharded(points: DataFrame, centres: DataFrame, shard_rows: int, key: str = "point_id", point: str = "point") -> DataFrame:
     """(point_id, cluster_id, distance) with centres too many for a task: the best of each shard, then the best of all.
 
-    Shards go by a hash of the cluster's id, whatever ids there are. The driver holds one shard at a time, its rows are
-    written, and only ids and distances are shuffled, one row for each point and shard.
+    Shards go by a hash of the cluster's id, whatever ids there are. Only ids and distances are shuffled, one row for each
+    point and shard. Where all centres are more than MAX_CENTRE_BYTES, the driver holds one shard at a time and its rows
+    are written.
     """
-    shards = -(-centres.count() // shard_rows)
-    near = None
+    n, first = centres.count(), centres.select(F.size("center").alias("d")).first()
+    shards, near = -(-n // shard_rows), None
+    one_at_a_time = first is not None and 8 * n * first["d"] > MAX_CENTRE_BYTES
     for i in range(shards):
         shard = centres.where(F.pmod(F.xxhash64("cluster_id"), F.lit(shards)) == i)
         if shard.isEmpty():
             continue
-        one = written(assign(points, shard, key, point))
+        one = assign(points, shard, key, point)
+        one = written(one) if one_at_a_time else one
         near = one if near is None else near.unionByName(one)
     if near is None:
         raise ValueError("there are no centres")
