@@ -10,6 +10,7 @@ import json
 import os
 import sys
 import time
+import uuid
 
 from pyspark.sql import functions as F
 
@@ -48,7 +49,7 @@ def random_points(spark, n: int, dims: int, folder: str):
             yield pa.RecordBatch.from_arrays([b.column(0), pa.ListArray.from_arrays(np.arange(len(ids) + 1, dtype=np.int32) * dims, values.ravel())], names=["point_id", "point"])
 
     path = f"{folder}/points-{n}-{dims}"
-    spark.range(n).mapInArrow(make, "point_id long, point array<float>").write.mode("overwrite").parquet(path)
+    spark.range(n).mapInArrow(make, "point_id long, point array<float>").write.mode("overwrite").option("parquet.block.size", 1 << 20).parquet(path)
     return spark.read.parquet(path)
 
 
@@ -144,19 +145,21 @@ def method_rows(spark) -> list[dict]:
     return rows
 
 
-def report(spark) -> list[dict]:
+def report(spark):
+    """Rows of all sweeps, as they come. $BENCH_FOLDER: where points and frames are written, else the shared folder."""
     from pixelmill.session import shared_folder
 
-    folder = f"{shared_folder(spark)}/report"
+    folder = f"{os.environ.get('BENCH_FOLDER') or shared_folder(spark)}/report-{uuid.uuid4().hex}"
     sizes = [int(x) for x in os.environ.get("BENCH_POINTS", "10000,40000,160000").split(",")]
     rows = kmeans_rows(spark, folder, sizes)
+    yield from rows
     for combine, reducers in (("none", 10), ("none", 100), ("partial", 10), ("in_task", 10)):
         own = [r for r in rows if r["combine"] == combine and r["reducers"] == reducers]
-        rows.append({"workload": "kmeans growth", "combine": combine, "reducers": reducers, "power": round(cost.growth([r["points"] for r in own], [r["job_s"] for r in own]), 3), "shuffle_power": round(cost.growth([r["points"] for r in own], [max(1, r["shuffle_bytes"]) for r in own]), 3)})
-    rows += split_rows(spark, folder, sizes[1])
-    rows += background_rows(spark, folder, 240, 576, 720, 60)
-    rows += format_rows(spark, folder) + method_rows(spark)
-    return rows
+        yield {"workload": "kmeans growth", "combine": combine, "reducers": reducers, "power": round(cost.growth([r["points"] for r in own], [r["job_s"] for r in own]), 3), "shuffle_power": round(cost.growth([r["points"] for r in own], [max(1, r["shuffle_bytes"]) for r in own]), 3)}
+    yield from split_rows(spark, folder, sizes[1])
+    yield from background_rows(spark, folder, 240, 576, 720, 60)
+    yield from format_rows(spark, folder)
+    yield from method_rows(spark)
 
 
 def main() -> None:
@@ -164,7 +167,7 @@ def main() -> None:
     spark.sparkContext.setLogLevel("ERROR")
     if sys.argv[1:] == ["report"]:
         for r in report(spark):
-            print(json.dumps(r))
+            print(json.dumps(r), flush=True)
         return
     timed(spark, HEADLINE[:1])  # compile
     queries = timed(spark, HEADLINE)
