@@ -146,7 +146,7 @@ def test_stages_take_hard_rows_and_clashing_names(spark):
     words = [f"word{(i * i + 7 * i) % 9973}x{i}" for i in range(20_000)]
     good = "Every line of this short text has other words than the line before it had and so it stays"
     rows = [(1, good, "en", "a", 1), (2, good, None, None, None), (2, good, None, None, None), (None, good, "en", "a", 3), (3, None, "en", "a", 0), (4, "", None, "b", 0), (None, None, None, None, None),
-            (5, " ".join(words), "en", "a", 5), (6, " ".join(words[:-300]), "en", "a", 5), (7, good + " token = abcdef1234567890", "en", "c", 9)]
+            (5, " ".join(words), "en", "a", 5), (6, " ".join(words[:-300]), "en", "a", 5), (7, "Quite another note with its own dozen of words and then a line: token = abcdef1234567890", "en", "c", 9)]
     names = ["id", "h", "key", "fp", "n", "bits", "root", "a", "b", "rid", "row", "first", "__row", "piece", "length"]
     df = spark.createDataFrame(rows, "doc_id long, text string, lang string, source string, n_chars long").withColumns({c: F.lit(c) for c in names})
     out = df
