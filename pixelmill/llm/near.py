@@ -9,9 +9,12 @@ what they can share (``may_share``); other buckets of the pair may drop it witho
 
 A pair that meets is held against parity bitmaps: a set's bitmap has a bit for each residue of its hashes, flipped by each
 hash. Bits in which two bitmaps differ are at most the shingles that stand in one set only, so the test never drops a
-link. The few pairs that pass are
-decided by their shingle sets, which are read again from the texts: nothing is dropped
-or linked on an estimate. Pairs that links hold together already are passed over, so groups are those of all links.
+link. What passes is decided by shingle sets, which are read again from the texts: nothing is dropped or linked on an
+estimate. Pairs that links hold together already are passed over, so groups are those of all links.
+
+No bucket lists its pairs. A member with few partners in a bucket names them. Members with more are dense: they go to
+their bucket once more, with their sets, where all pairs of dense members are decided in place, and only links that join
+two groups come out, fewer than members. So rows grow with members, whatever a family looks like.
 
 Defined results: null and empty texts are equal texts; repeated rows are one document; of rows with null keys one stays
 where no row of the group has a key; an empty table gives an empty result; all columns of the rows that stay are kept,
@@ -39,8 +42,10 @@ COMMON_EVERY, COMMON_TIMES, COMMON_MOST = 16, 4, 1 << 16
 CLOSE_RADIUS = 2
 #: Bits of the filter that tells which texts are read again; what it lets through in vain goes in an exact join.
 FILTER_BITS = 1 << 23
-#: Bits of the short bitmap by which members of a bucket are held against each other, and members that one task compares.
-SHORT_BITS, BLOCK = 512, 4096
+#: Bits of the narrowest bitmap, members in a block of a bucket, and shingles in a block of its dense members; a task holds two blocks.
+LEAST_BITS, BLOCK, DENSE_BLOCK = 512, 4096, 1 << 20
+#: Partners that a member of a bucket may have and still name them one by one.
+PARTNERS = 2
 #: For rounding.
 EPSILON = 1e-9
 
@@ -60,10 +65,10 @@ def least_shared(size, similarity: float):
 
 
 def parity_bits(hashes, width: int = 0) -> bytes:
-    """The parity bitmap of a set: ``width`` bits, or the power of two that holds its size, 64 at least."""
+    """The parity bitmap of a set: ``width`` bits, or the power of two that holds its size, LEAST_BITS at least."""
     import numpy as np
 
-    width = width or max(64, 1 << (len(hashes) - 1).bit_length())
+    width = width or max(LEAST_BITS, 1 << (len(hashes) - 1).bit_length())
     flips = np.bincount(hashes.view(np.uint64) & np.uint64(width - 1), minlength=width) & 1
     return np.packbits(flips.astype(np.uint8), bitorder="little").tobytes()
 
@@ -113,7 +118,7 @@ def common_shingles(df: DataFrame, text: str, h: Column, shingle: int = NEAR_WOR
 
 
 def near_features(df: DataFrame, text: str, keep: list[Column], common, similarity: float = NEAR_SIMILARITY, shingle: int = NEAR_WORDS) -> DataFrame:
-    """The kept columns, n (distinct shingles), fp (their SimHash fingerprint), bits and short (their parity bitmaps) and prefix (the first of them, rare ones before ``common`` ones)."""
+    """The kept columns, n (distinct shingles), fp (their SimHash fingerprint), bits (their parity bitmap) and prefix (the first of them, rare ones before ``common`` ones)."""
     known, times = common
 
     def made(text: str) -> tuple:
@@ -125,9 +130,9 @@ def near_features(df: DataFrame, text: str, keep: list[Column], common, similari
             at = np.minimum(np.searchsorted(known, own), len(known) - 1)
             count = np.where(known[at] == own, times[at], 0)
         size = len(own) - int(least_shared(np.float64(len(own)), similarity)) + 1
-        return len(own), majority(own.view(np.uint64)), parity_bits(own), parity_bits(own, SHORT_BITS), own[np.lexsort((own, count))[:size]]
+        return len(own), majority(own.view(np.uint64)), parity_bits(own), own[np.lexsort((own, count))[:size]]
 
-    return _made(df, text, keep, [("n", T.IntegerType()), ("fp", T.LongType()), ("bits", T.BinaryType()), ("short", T.BinaryType()), ("prefix", T.ArrayType(T.LongType()))], made)
+    return _made(df, text, keep, [("n", T.IntegerType()), ("fp", T.LongType()), ("bits", T.BinaryType()), ("prefix", T.ArrayType(T.LongType()))], made)
 
 
 def need(n1: Column, n2: Column, similarity: float) -> Column:
@@ -230,51 +235,151 @@ def leader_pairs(members: DataFrame, similarity: float) -> DataFrame:
     return met.select(F.least("id", "x.id").alias("a"), F.greatest("id", "x.id").alias("b")).distinct()
 
 
-def bucket_pairs(members: DataFrame, texts: DataFrame, similarity: float, block: int = BLOCK) -> DataFrame:
-    """(a, b) for all members of a bucket k that are in different groups and that sizes, places and short bitmaps (texts: id, short) allow.
+def in_units(members: DataFrame, blocks: Column, held: DataFrame) -> DataFrame:
+    """(k, lo, hi, n, pos, id, root, own and the columns of ``held``, which has an id) for the members of buckets that aren't one group already.
 
-    A bucket of more than ``block`` members is dealt into blocks by id, and each two of them are one unit of work, so a task
-    holds two blocks at most.
+    A bucket is dealt into blocks by id, ``blocks`` of them by an aggregate over the bucket, and each two of them are one unit
+    of work, so a task holds two blocks at most. A unit comes whole and in the order of n.
     """
-    several = members.groupBy("k").agg(F.min("root").alias("r0"), F.max("root").alias("r1"), F.count(F.lit(1)).alias("times")).where("r0 < r1").select("k", F.ceil(F.col("times") / block).alias("blocks"))
+    several = members.groupBy("k").agg(F.min("root").alias("r0"), F.max("root").alias("r1"), F.ceil(blocks).alias("blocks")).where("r0 < r1").select("k", "blocks")
     rows = members.join(own_exchange(several, "k"), "k").withColumn("own", F.pmod(F.xxhash64("id"), F.col("blocks")))
     other = F.explode(F.sequence(F.lit(0).cast("long"), F.col("blocks") - 1)).alias("other")
-    rows = rows.join(texts.select("id", "short"), "id").select("k", "n", "pos", "id", "root", "own", "short", other)
-    rows = rows.select("k", F.least("own", "other").alias("lo"), F.greatest("own", "other").alias("hi"), "n", "pos", "id", "root", "own", "short")
+    more = [c for c in held.columns if c != "id"]
+    rows = rows.join(held, "id").select("k", "n", "pos", "id", "root", "own", *more, other)
+    rows = rows.select("k", F.least("own", "other").alias("lo"), F.greatest("own", "other").alias("hi"), "n", "pos", "id", "root", "own", *more)
     # Dealt by an expression that no join below deals by: Spark would leave this exchange out for that one, and split a unit with it.
     parts = int(members.sparkSession.conf.get("spark.sql.shuffle.partitions"))
-    dealt = rows.repartition(parts, F.xxhash64("k", "lo", "hi")).sortWithinPartitions("k", "lo", "hi", "n")
+    return rows.repartition(parts, F.xxhash64("k", "lo", "hi")).sortWithinPartitions("k", "lo", "hi", "n")
+
+
+def folded(bits, words: int):
+    """Rows of bitmaps, folded to a width of so many words."""
+    while bits.shape[1] > words:
+        half = bits.shape[1] // 2
+        bits = bits[:, :half] ^ bits[:, half:]
+    return bits
+
+
+def meetings(batches: Iterator, similarity: float) -> Iterator:
+    """(unit, x, near, y, j) over rows of ``in_units`` with bits first: the places ``near`` of x whose members are in other groups than the one at place j of y, and which sizes, places and bitmaps allow. x and y are arrays of n, pos, id, root, own and, where rows have them, shingles."""
+    import numpy as np
+
+    unit, held = None, {}  # by the width of bitmaps, which grows with n
+    for batch in batches:
+        k, lo, hi = (batch.column(i).to_numpy() for i in range(3))
+        columns = [batch.column(i).to_numpy() for i in range(3, 8)]
+        bits = batch.column(8).to_pylist()
+        if batch.num_columns > 9:
+            flat, ends = batch.column(9).values.to_numpy(), batch.column(9).offsets.to_numpy()
+            sets = np.empty(len(k), object)
+            for i in range(len(k)):
+                sets[i] = flat[ends[i] : ends[i + 1]]
+            columns.append(sets)
+        width = np.fromiter(map(len, bits), np.int64, len(k)) // 8
+        new = (k[1:] != k[:-1]) | (lo[1:] != lo[:-1]) | (hi[1:] != hi[:-1]) | (width[1:] != width[:-1])
+        cuts = [0, *(np.flatnonzero(new) + 1).tolist(), len(k)] if len(k) else [0]
+        for start, end in zip(cuts, cuts[1:], strict=False):
+            if (k[start], lo[start], hi[start]) != unit:
+                unit, held = (k[start], lo[start], hi[start]), {}
+            y, own = [c[start:end] for c in columns], np.frombuffer(b"".join(bits[start:end]), np.uint64).reshape(end - start, -1)
+            smallest, words, before = least_shared(y[0].astype(float), similarity), int(width[start]), 0
+            for w, (x, known) in list(held.items()):
+                large = np.searchsorted(x[0], smallest[0])
+                held[w] = [c[large:] for c in x], known[large:]
+                if large == len(known):
+                    del held[w]
+            if words in held:
+                x, known = held[words]
+                before = len(known)
+                held[words] = [np.concatenate(c) for c in zip(x, y, strict=True)], np.concatenate([known, own])
+            else:
+                held[words] = y, own
+            for w, (x, known) in held.items():
+                sizes, places, _, roots, owns = x[:5]
+                least, other = np.searchsorted(sizes, smallest), folded(own, w)
+                for j in range(end - start):
+                    a = slice(least[j], before + j if w == words else len(sizes))
+                    both = sizes[a].astype(np.int64) + y[0][j]
+                    share = np.ceil(similarity / (1 + similarity) * both - EPSILON)
+                    near = (roots[a] != y[3][j]) & (np.minimum(sizes[a] - places[a], y[0][j] - y[1][j]) >= share)
+                    if unit[1] != unit[2]:  # pairs within a block have a unit of their own
+                        near &= owns[a] != y[4][j]
+                    near = np.flatnonzero(near)
+                    if len(near):
+                        gap = np.bitwise_count(known[a][near] ^ other[j]).sum(axis=1, dtype=np.int64)
+                        near = near[both[near] - gap >= 2 * share[near]] + a.start
+                    if len(near):
+                        yield unit, x, near, y, j
+
+
+def bucket_pairs(members: DataFrame, texts: DataFrame, similarity: float, block: int = BLOCK, partners: float = float("inf")) -> DataFrame:
+    """(k, a, b) for members of a bucket that are in different groups and that sizes, places and bitmaps (texts: id, bits) allow.
+
+    A member with so many ``partners`` in a unit of the bucket or fewer names each: (null, a, b). One with more names itself as
+    dense: (k, a, null). So two that no row names as a pair are both dense in one bucket.
+    """
+    dealt = in_units(members, F.count(F.lit(1)) / block, texts.select("id", "bits"))
+
+    def run(batches: Iterator) -> Iterator:
+        import pyarrow as pa
+
+        def rows(unit, met: dict) -> pa.RecordBatch:
+            few = {x for x, others in met.items() if len(others) <= partners}
+            pairs = [(min(x, o), max(x, o)) for x in few for o in met[x] if x < o or o not in few]
+            dense = [x for x in met if x not in few]
+            columns = [None] * len(pairs) + [unit[0]] * len(dense), [a for a, _ in pairs] + dense, [b for _, b in pairs] + [None] * len(dense)
+            return pa.RecordBatch.from_arrays([pa.array(c, pa.int64()) for c in columns], names=["k", "a", "b"])
+
+        unit, met = None, {}
+        for at, x, near, y, j in meetings(batches, similarity):
+            if at != unit:
+                if met:
+                    yield rows(unit, met)
+                unit, met = at, {}
+            one = int(y[2][j])
+            own = met.setdefault(one, [])
+            for other in x[2][near].tolist():
+                theirs = met.setdefault(other, [])
+                if len(own) <= partners:
+                    own.append(other)
+                if len(theirs) <= partners:
+                    theirs.append(one)
+        if met:
+            yield rows(unit, met)
+
+    return dealt.mapInArrow(run, "k long, a long, b long").distinct()
+
+
+def dense_links(members: DataFrame, texts: DataFrame, sets: DataFrame, similarity: float, block: int = DENSE_BLOCK) -> DataFrame:
+    """(a, b): links between members of a bucket, decided by their shingles (sets: id, shingles), that join all groups of the bucket which any links join; fewer than members of a unit."""
+    dealt = in_units(members, F.sum("n") / block, texts.select("id", "bits").join(sets, "id"))
 
     def run(batches: Iterator) -> Iterator:
         import numpy as np
         import pyarrow as pa
 
-        unit, held = None, ()
-        for batch in batches:
-            k, lo, hi = (batch.column(i).to_numpy() for i in range(3))
-            short = np.array(batch.column(8).to_pylist(), f"S{SHORT_BITS // 8}").view(np.uint64).reshape(len(k), -1)
-            columns = [*(batch.column(i).to_numpy() for i in range(3, 8)), short]
-            new = (k[1:] != k[:-1]) | (lo[1:] != lo[:-1]) | (hi[1:] != hi[:-1])
-            cuts = [0, *(np.flatnonzero(new) + 1).tolist(), len(k)] if len(k) else [0]
-            for start, end in zip(cuts, cuts[1:], strict=False):
-                if (k[start], lo[start], hi[start]) != unit:
-                    unit, held = (k[start], lo[start], hi[start]), tuple(c[:0] for c in columns)
-                large = np.searchsorted(held[0], least_shared(columns[0][start].astype(float), similarity))
-                before = len(held[0]) - large
-                held = tuple(np.concatenate([x[large:], y[start:end]]) for x, y in zip(held, columns, strict=True))
-                sizes, places, ids, roots, owns, bits = held
-                least = np.searchsorted(sizes, least_shared(sizes.astype(float), similarity))
-                for j in range(before, len(ids)):
-                    a = slice(least[j], j)
-                    both = sizes[a] + sizes[j]
-                    share = np.ceil(similarity / (1 + similarity) * both - EPSILON)
-                    near = (roots[a] != roots[j]) & (np.minimum(sizes[a] - places[a], sizes[j] - places[j]) >= share)
-                    near &= both - np.bitwise_count(bits[a] ^ bits[j]).sum(axis=1, dtype=np.int64) >= 2 * share
-                    if unit[1] != unit[2]:  # pairs within a block have a unit of their own
-                        near &= owns[a] != owns[j]
-                    found = ids[a][near]
-                    if len(found):
-                        yield pa.RecordBatch.from_arrays([pa.array(np.minimum(found, ids[j])), pa.array(np.maximum(found, ids[j]))], names=["a", "b"])
+        unit, up = None, {}
+
+        def top(root: int) -> int:
+            while up.get(root, root) != root:
+                root = up[root] = up.get(up[root], up[root])
+            return root
+
+        for at, x, near, y, j in meetings(batches, similarity):
+            if at != unit:
+                unit, up = at, {}
+            found = []
+            for i in near.tolist():
+                a, b = top(int(x[3][i])), top(int(y[3][j]))
+                if a != b:
+                    one, other = x[5][i], y[5][j]
+                    both = len(np.intersect1d(one, other, assume_unique=True))
+                    if both >= similarity * (len(one) + len(other) - both) - EPSILON:
+                        up[max(a, b)] = min(a, b)
+                        found.append(int(x[2][i]))
+            if found:
+                own = int(y[2][j])
+                yield pa.RecordBatch.from_arrays([pa.array([min(i, own) for i in found]), pa.array([max(i, own) for i in found])], names=["a", "b"])
 
     return dealt.mapInArrow(run, "a long, b long").distinct()
 
@@ -312,12 +417,21 @@ class _Links:
         for done in (near, sets, roots):
             discard(done)
 
+    def decide_dense(self, members: DataFrame, dense: DataFrame) -> None:
+        """Decide the pairs of dense members (k, id) of a bucket."""
+        sets = cut_lineage(self.sets_of(dense.select("id").distinct()))
+        rows = self.rooted(members.join(dense, ["k", "id"], "left_semi"))
+        self.edges = self.edges.unionByName(cut_lineage(dense_links(rows, self.texts, sets, self.similarity), few=True))
+        discard(sets)
+
     def rooted(self, members: DataFrame) -> DataFrame:
-        return members.join(reached(self.edges), "id", "left").withColumn("root", F.coalesce("root", "id"))
+        """The members and the root of their group, by all links however long the way: parts of a family that links hold together are not compared."""
+        roots = components(self.edges, "a", "b").select(F.col("node").alias("id"), "root")
+        return members.join(roots, "id", "left").withColumn("root", F.coalesce("root", "id"))
 
 
 def near_groups(texts: DataFrame, sets_of, similarity: float = NEAR_SIMILARITY) -> DataFrame:
-    """(node, root) over texts (id, n, fp, bits, short, prefix): ids that are linked, and the smallest that each reaches over all links.
+    """(node, root) over texts (id, n, fp, bits, prefix): ids that are linked, and the smallest that each reaches over all links.
 
     sets_of: gives (id, shingles) for a frame of ids.
     """
@@ -325,8 +439,13 @@ def near_groups(texts: DataFrame, sets_of, similarity: float = NEAR_SIMILARITY)
     members = cut_lineage(near_members(texts, similarity))
     apart = members.withColumn("root", F.col("id"))
     links.decide(close_pairs(texts).unionByName(leader_pairs(apart, similarity)).distinct())
-    links.decide(bucket_pairs(links.rooted(members), texts, similarity))
-    discard(members)
+    met = cut_lineage(bucket_pairs(links.rooted(members), texts, similarity, partners=PARTNERS), few=True)
+    links.decide(met.where("b is not null").select("a", "b").distinct())
+    dense = met.where("b is null").select("k", F.col("a").alias("id"))
+    if not dense.isEmpty():
+        links.decide_dense(members, dense)
+    for done in (members, met):
+        discard(done)
     return components(links.edges, "a", "b")
 
 
@@ -337,7 +456,7 @@ def drop_near_duplicates(df: DataFrame, text: str = "text", key: str = "doc_id",
     # Rows with one key and one text are one document.
     order = F.struct(at.isNull().alias("none"), at.alias("key"))
     features = near_features(df, text, [h.alias("h"), order.alias("first")], common_shingles(df, text, h, shingle), similarity, shingle)
-    texts = features.groupBy("h").agg(F.min("first").alias("first"), *(F.first(c).alias(c) for c in ("n", "fp", "bits", "short", "prefix")))
+    texts = features.groupBy("h").agg(F.min("first").alias("first"), *(F.first(c).alias(c) for c in ("n", "fp", "bits", "prefix")))
     # Written once, so that the numbers stay.
     texts = cut_lineage(texts.withColumn("id", row_id()))
     names = texts.select("id", "h", F.col("first.key").alias("key"))

@@ -105,3 +105,46 @@ def test_parity_bitmaps_bound_the_difference():
             assert near.parity_gap(near.parity_bits(a), near.parity_bits(b)) <= apart
             assert near.parity_gap(near.parity_bits(a, 512), near.parity_bits(b, 512)) <= apart
             assert near.parity_gap(near.parity_bits(a), near.parity_bits(a)) == 0
+
+
+def test_rows_of_a_dense_family_grow_with_its_members(spark):
+    """Members of a family that are just above or below the similarity: few rows name candidates, none is lost, and links decided in place join what all links join."""
+    import numpy as np
+
+    rnd = random.Random(11)
+    words = words_of(rnd, 150)
+    texts = [" ".join(edited(rnd, words, rnd.randint(1, 3))) for _ in range(80)]
+    df = spark.createDataFrame(list(enumerate(texts)), "doc_id long, text string")
+    found = cut_lineage(near.near_features(df, "text", [F.col("doc_id").alias("id")], (np.zeros(0, np.int64), np.zeros(0, np.int64))))
+    members = cut_lineage(near.near_members(found).withColumn("root", F.col("id")))
+    whole = {(r["a"], r["b"]) for r in near.bucket_pairs(members, found, 0.8).collect()}
+    rows = near.bucket_pairs(members, found, 0.8, partners=2).collect()
+    pairs = {(r["a"], r["b"]) for r in rows if r["b"] is not None}
+    dense = {}
+    for r in rows:
+        if r["b"] is None:
+            dense.setdefault(r["k"], set()).add(r["a"])
+    assert len(whole) > 80 * 8 and len(rows) <= 2 * members.count()
+    assert all((a, b) in pairs or any({a, b} <= ids for ids in dense.values()) for a, b in whole)
+
+    sets = [set(near.shingle_set(t, 5).tolist()) for t in texts]
+    linked = lambda a, b: len(sets[a] & sets[b]) >= 0.8 * len(sets[a] | sets[b]) - 1e-9
+    shingles = spark.createDataFrame([(i, near.shingle_set(t, 5).tolist()) for i, t in enumerate(texts)], "id long, shingles array<long>")
+
+    def groups(edges):
+        up = list(range(len(texts)))
+        for a, b in edges:
+            up = [min(up[a], up[b]) if r in (up[a], up[b]) else r for r in up]
+        return up
+
+    links, split = ([(r["a"], r["b"]) for r in near.dense_links(members, found, shingles, 0.8, block).collect()] for block in (near.DENSE_BLOCK, 2000))
+    assert len(links) < members.count() and all(linked(a, b) for a, b in links + split)
+    assert groups(links) == groups(split) == groups((a, b) for a in range(80) for b in range(a + 1, 80) if linked(a, b))
+
+
+def test_parts_of_a_long_chain_have_one_root(spark):
+    """Links that hold a family together by more than two steps leave nothing to compare."""
+    ids = spark.createDataFrame([(i,) for i in range(40)], "id long")
+    links = near._Links(ids, None, 0.8)
+    links.edges = spark.createDataFrame([(i, i + 1) for i in range(39)], "a long, b long")
+    assert {r["root"] for r in links.rooted(ids).collect()} == {0}
