@@ -199,7 +199,16 @@ query("agg_filtered", "SELECT o_orderstatus, count(*) FILTER (WHERE o_totalprice
 query("agg_count_distinct", "SELECT count(DISTINCT l_suppkey) AS suppliers FROM lineitem", LI)(lambda li: li.agg(F.count_distinct("l_suppkey").alias("suppliers")))
 query("agg_multi_distinct", "SELECT l_returnflag, count(DISTINCT l_suppkey) AS s, count(DISTINCT l_partkey) AS p FROM lineitem GROUP BY 1", LI)(lambda li: li.groupBy("l_returnflag").agg(F.count_distinct("l_suppkey").alias("s"), F.count_distinct("l_partkey").alias("p")))
 query("agg_sum_distinct", "SELECT l_returnflag, CAST(sum(DISTINCT l_linenumber) AS BIGINT) AS s FROM lineitem GROUP BY 1", LI)(lambda li: li.groupBy("l_returnflag").agg(F.sum_distinct("l_linenumber").alias("s")))
-query("agg_approx", "SELECT count(DISTINCT l_partkey) AS parts, true AS parts_near, CAST(quantile_disc(l_quantity, 0.5) AS DOUBLE) AS median FROM lineitem", LI)(lambda li: li.agg(F.count_distinct("l_partkey").alias("parts"), F.approx_count_distinct("l_partkey", 0.02).alias("a"), F.percentile_approx("l_quantity", 0.5, 100000).alias("median")).select("parts", (F.abs(F.col("a") - F.col("parts")) <= 0.12 * F.col("parts")).alias("parts_near"), "median"))
+
+
+@query("agg_approx", "SELECT count(DISTINCT l_partkey) AS parts, true AS parts_near, CAST(quantile_disc(l_quantity, 0.5) AS DOUBLE) AS median FROM lineitem", LI)
+def agg_approx(li):
+    """Sketches of all rows beside the exact count of parts. Each is an aggregation of its own: beside a distinct count, Spark would keep a sketch and a digest for every part."""
+    parts = li.agg(F.count_distinct("l_partkey").alias("parts"))
+    rough = li.agg(F.approx_count_distinct("l_partkey", 0.02).alias("a"), F.percentile_approx("l_quantity", 0.5, 100000).alias("median"))
+    return parts.join(F.broadcast(rough)).select("parts", (F.abs(F.col("a") - F.col("parts")) <= 0.12 * F.col("parts")).alias("parts_near"), "median")
+
+
 query("agg_grouping_sets", "SELECT r_name, n_name, count(*) AS n FROM customer JOIN nation ON c_nationkey = n_nationkey JOIN region ON n_regionkey = r_regionkey GROUP BY GROUPING SETS ((r_name, n_name), (r_name), ())", ("customer", "c_nationkey", "c_mktsegment"), ("nation", "n_nationkey", "n_name", "n_regionkey"), ("region", "r_regionkey", "r_name"))(lambda c, na, r: _places(c, na, r).groupingSets([[F.col("r_name"), F.col("n_name")], [F.col("r_name")], []], "r_name", "n_name").agg(n()).select("r_name", "n_name", "n"))
 query("agg_rollup", "SELECT r_name, c_mktsegment, count(*) AS n FROM customer JOIN nation ON c_nationkey = n_nationkey JOIN region ON n_regionkey = r_regionkey GROUP BY ROLLUP (r_name, c_mktsegment)", ("customer", "c_nationkey", "c_mktsegment"), ("nation", "n_nationkey", "n_name", "n_regionkey"), ("region", "r_regionkey", "r_name"))(lambda c, na, r: _places(c, na, r).rollup("r_name", "c_mktsegment").agg(n()))
 query("agg_cube", "SELECT r_name, c_mktsegment, count(*) AS n FROM customer JOIN nation ON c_nationkey = n_nationkey JOIN region ON n_regionkey = r_regionkey GROUP BY CUBE (r_name, c_mktsegment)", ("customer", "c_nationkey", "c_mktsegment"), ("nation", "n_nationkey", "n_name", "n_regionkey"), ("region", "r_regionkey", "r_name"))(lambda c, na, r: _places(c, na, r).cube("r_name", "c_mktsegment").agg(n()))
