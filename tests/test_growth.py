@@ -30,3 +30,12 @@ def test_sketches_are_not_kept_for_each_part(spark, same):
     held = [x for x in plan.splitlines() if "keys=[l_partkey" in x or "key=[l_partkey" in x]
     assert held and not any("approx" in x for x in held)
     same("agg_approx", SF)
+
+
+def test_many_events_of_a_day(spark, same, tmp_path):
+    """Products of counts and sums pass 64 bits here; DuckDB's too, so its SQL runs on wide integers."""
+    day = spark.range(60_000).select(F.col("id").alias("event_id"), F.lit("2024-01-01 05:00:00").cast("timestamp_ntz").alias("ts"), F.lit("view").alias("event_type"), F.when(F.col("id") % 1000 == 7, 900.0).otherwise(1.0).alias("value"))
+    one_file(day, tmp_path / "events.parquet")
+    wide = ORACLES["bg_timed_blocks"].replace("count(v) OVER w AS c, CAST(sum(v) OVER w AS BIGINT) AS s, CAST(sum(v * v) OVER w AS BIGINT) AS ss", "CAST(count(v) OVER w AS HUGEINT) AS c, sum(v) OVER w AS s, sum(v * v) OVER w AS ss")
+    assert wide != ORACLES["bg_timed_blocks"]
+    same("bg_timed_blocks", tmp_path, wide)
