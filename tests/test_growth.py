@@ -39,3 +39,17 @@ def test_many_events_of_a_day(spark, same, tmp_path):
     wide = ORACLES["bg_timed_blocks"].replace("count(v) OVER w AS c, CAST(sum(v) OVER w AS BIGINT) AS s, CAST(sum(v * v) OVER w AS BIGINT) AS ss", "CAST(count(v) OVER w AS HUGEINT) AS c, sum(v) OVER w AS s, sum(v * v) OVER w AS ss")
     assert wide != ORACLES["bg_timed_blocks"]
     same("bg_timed_blocks", tmp_path, wide)
+
+
+def test_orders_go_on_over_batches(spark, same, tmp_path):
+    """Runs longer than a batch, keys and lines that are null, and no Python call for each of 40,000 orders."""
+    import time
+
+    key = F.when(F.col("id") < 25_000, 7).when(F.col("id") < 25_100, None).when(F.col("id") < 37_000, F.col("id") % 3 + 1).otherwise(F.col("id"))
+    rows = spark.range(77_000).select(key.cast("long").alias("l_orderkey"), F.when(F.col("id") % 5 > 0, F.col("id") % 6 + 1).cast("int").alias("l_linenumber"))
+    rows.coalesce(1).write.parquet(f"{tmp_path}/lineitem.parquet")
+    began = time.perf_counter()
+    got = registry.queries()["partial_key_route"](spark, str(tmp_path)).collect()
+    assert time.perf_counter() - began < 15
+    want = rows.groupBy("l_orderkey").agg(F.count(F.lit(1)).alias("n"), F.min("l_linenumber").alias("first_line")).collect()
+    assert sorted(map(repr, got)) == sorted(map(repr, want))
