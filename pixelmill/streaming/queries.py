@@ -165,20 +165,25 @@ def st_block_mask(spark, sf):
     UNION ALL SELECT e.user_id, e.r, mean + (v - mean) / 16, var + ((v - mean) * (v - mean) - var) / 16, CASE WHEN (v - mean) * (v - mean) > 6.25 * var THEN 1 ELSE 0 END FROM g JOIN e ON e.user_id = g.user_id AND e.r = g.r + 1)
   SELECT user_id, count(*) AS n, CAST(sum(fg) AS BIGINT) AS n_fg FROM g GROUP BY 1""")
 def st_online_gaussian(spark, sf):
-    """Mean and variance of each user's values, moved by each event: the frame-serial model as state."""
+    """Mean and variance of each user's values, moved by each event: the frame-serial model as state.
+
+    A user's events of a micro-batch come in chunks, from several tasks, in no order; they are put in order as a whole.
+    What comes with a later micro-batch moves the model that there is, and counts are added up at the end.
+    """
+    import numpy as np
     import pandas as pd
 
     def update(key, batches: Iterator, state) -> Iterator:
         mean, var = state.get if state.exists else (None, 100.0)
         seen = fg = 0
-        for pdf in batches:
-            for v in pdf.sort_values("event_id")["value"]:
-                mean = v if mean is None else mean
-                d = v - mean
-                fg += d * d > 6.25 * var
-                mean, var, seen = mean + d / 16, var + (d * d - var) / 16, seen + 1
+        ids, values = zip(*((pdf["event_id"].to_numpy(), pdf["value"].to_numpy()) for pdf in batches), strict=True)
+        for v in np.concatenate(values)[np.argsort(np.concatenate(ids), kind="stable")].tolist():
+            mean = v if mean is None else mean
+            d = v - mean
+            fg += d * d > 6.25 * var
+            mean, var, seen = mean + d / 16, var + (d * d - var) / 16, seen + 1
         state.update((mean, var))
         yield pd.DataFrame({"user_id": [key[0]], "n": [seen], "n_fg": [int(fg)]})
 
     out = read_events(spark, sf).select("user_id", "event_id", "value").groupBy("user_id").applyInPandasWithState(update, "user_id long, n long, n_fg long", "mean double, var double", "append", "NoTimeout")
-    return run_to_end(out)
+    return run_to_end(out).groupBy("user_id").agg(F.sum("n").alias("n"), F.sum("n_fg").alias("n_fg"))

@@ -53,3 +53,18 @@ def test_orders_go_on_over_batches(spark, same, tmp_path):
     assert time.perf_counter() - began < 15
     want = rows.groupBy("l_orderkey").agg(F.count(F.lit(1)).alias("n"), F.min("l_linenumber").alias("first_line")).collect()
     assert sorted(map(repr, got)) == sorted(map(repr, want))
+
+
+def test_events_of_a_user_are_ordered_as_a_whole(spark, same, tmp_path):
+    """More events of a user than a chunk holds, and in the file in no order."""
+    n = 25_000
+    at = (F.col("id") * 7919 % n).cast("long")
+    one_file(spark.range(n).select(at.alias("event_id"), F.lit("2024-01-01 05:00:00").cast("timestamp_ntz").alias("ts"), (F.lit(3) + F.when(F.col("id") % 100 == 0, F.col("id") % 3).otherwise(0)).cast("long").alias("user_id"), F.lit("view").alias("event_type"), (at % 97 + F.when(at % 50 == 0, at % 1000).otherwise(0)).cast("double").alias("value"), F.lit("").alias("props")), tmp_path / "events.parquet")
+    rows = sorted(spark.read.parquet(f"{tmp_path}/events.parquet").select("user_id", "event_id", "value").collect())
+    model = {}
+    for u, _, v in rows:
+        mean, var, seen, fg = model.get(u, (v, 100.0, 0, 0))
+        d = v - mean
+        model[u] = mean + d / 16, var + (d * d - var) / 16, seen + 1, fg + (d * d > 6.25 * var)
+    got = registry.queries()["st_online_gaussian"](spark, str(tmp_path)).collect()
+    assert sorted(tuple(r) for r in got) == sorted((u, m[2], m[3]) for u, m in model.items())
