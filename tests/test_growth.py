@@ -4,6 +4,7 @@ import pytest
 from pyspark.sql import functions as F
 
 from pixelmill import registry
+from pixelmill.operators import homography as hg
 from tests.compare import connect, differences
 from tests.conftest import SF
 
@@ -68,3 +69,47 @@ def test_events_of_a_user_are_ordered_as_a_whole(spark, same, tmp_path):
         model[u] = mean + d / 16, var + (d * d - var) / 16, seen + 1, fg + (d * d > 6.25 * var)
     got = registry.queries()["st_online_gaussian"](spark, str(tmp_path)).collect()
     assert sorted(tuple(r) for r in got) == sorted((u, m[2], m[3]) for u, m in model.items())
+
+
+def random_links(spark, seed, n, m):
+    import random
+
+    rnd = random.Random(seed)
+    pairs = {(a, b) for a, b in ((rnd.randrange(n), rnd.randrange(n)) for _ in range(m)) if a != b} | {(1000 + i, 1001 + i) for i in range(9)}
+    return spark.createDataFrame([(a, b, *(float(rnd.randrange(-3, 4)) for _ in range(8)), 1.0) for a, b in sorted(pairs)], "src long, dst long, " + ", ".join(f"{h} double" for h in hg.H))
+
+
+@pytest.mark.parametrize("both", [True, False])
+def test_walks_find_what_joins_find(spark, both, monkeypatch):
+    links = random_links(spark, 5, 30, 40)
+    targets = spark.createDataFrame([(3,), (7,), (1004,), (5000,)], "vertex long")
+    rows = lambda df: sorted(map(repr, df.collect()))
+    walked = rows(hg.to_target(links, targets, both))
+    pairs = rows(hg.all_pairs(links, both, matrices=False))
+    assert pairs == rows(hg.close(links, symmetrise=both, matrices=False)[0])
+    assert [(r["src"], r["dst"], r["hops"]) for r in hg.all_pairs(links, both).orderBy("src", "dst").collect()] == [tuple(r) for r in hg.close(links, symmetrise=both, matrices=False)[0].orderBy("src", "dst").collect()]
+    monkeypatch.setattr(hg, "TASK_PAIRS", 50)  # several tasks for a component
+    assert rows(hg.all_pairs(links, both, matrices=False)) == pairs
+    monkeypatch.setattr(hg, "MAX_TASK_LINKS", 12)  # the larger components by joins
+    assert rows(hg.to_target(links, targets, both)) == walked
+    assert rows(hg.all_pairs(links, both, matrices=False)) == pairs
+
+
+@pytest.mark.parametrize("frontier", ["sharp", "all"])
+def test_ledger_of_bits(spark, frontier, monkeypatch):
+    links = random_links(spark, 6, 40, 45)
+    want = hg.close(links, frontier=frontier, matrices=False)[1]
+    assert hg.ledger(links, frontier=frontier) == want
+    monkeypatch.setattr(hg, "MAX_BIT_VERTICES", 12)
+    assert hg.ledger(links, frontier=frontier) == want
+
+
+@pytest.mark.parametrize("name", ["h_closure", "h_closure_hops", "h_error", "h_to_reference", "h_closure_rounds", "h_frontiers"])
+def test_pairs_are_not_written(spark, name, monkeypatch):
+    """What goes to the shared folder grows with frames and links, not with pairs or hops."""
+    rows, before = [], hg.written
+    monkeypatch.setattr(hg, "written", lambda df: (out := before(df), rows.append(out.count()))[0])
+    registry.queries()[name](spark, SF).count()
+    frames = spark.read.parquet(f"{SF}/embeddings.parquet").count()
+    most = (16 if name == "h_to_reference" else 2) * frames
+    assert max(rows) <= most and len(rows) < 60
