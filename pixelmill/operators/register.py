@@ -2,6 +2,7 @@
 
 from __future__ import annotations
 
+import functools
 from collections.abc import Iterator
 
 from pyspark.sql import DataFrame
@@ -102,25 +103,53 @@ def estimate_homography(src, dst):
     return h / h[2, 2]
 
 
+@functools.lru_cache(maxsize=256)
+def _samples(n: int, rounds: int, seed: int):
+    """The places of four among n correspondences for each round: they depend on nothing else, so pairs of frames share them."""
+    import numpy as np
+
+    rng = np.random.default_rng(seed)
+    return np.array([rng.choice(n, 4, replace=False) for _ in range(rounds)])
+
+
+def _estimate_fours(src, dst):
+    """estimate_homography for many sets of four at once (rounds, 4, 2)."""
+    import numpy as np
+
+    def normal(p):
+        m = p.mean(1)
+        s = np.sqrt(2) / np.maximum(np.linalg.norm(p - m[:, None], axis=2).mean(1), 1e-12)
+        out = np.zeros((len(p), 3, 3))
+        out[:, 0, 0] = out[:, 1, 1] = s
+        out[:, 0, 2], out[:, 1, 2], out[:, 2, 2] = -s * m[:, 0], -s * m[:, 1], 1
+        return out
+
+    a, b = normal(src), normal(dst)
+    p, q = (x @ t[:, :2, :2].transpose(0, 2, 1) + t[:, None, :2, 2] for x, t in ((src, a), (dst, b)))
+    x, y, u, v = p[..., 0], p[..., 1], q[..., 0], q[..., 1]
+    one, zero = np.ones_like(x), np.zeros_like(x)
+    odd = np.stack([-x, -y, -one, zero, zero, zero, u * x, u * y, u], -1)
+    even = np.stack([zero, zero, zero, -x, -y, -one, v * x, v * y, v], -1)
+    rows = np.stack([odd, even], 2).reshape(len(src), 8, 9)
+    rows[~np.isfinite(rows).all((1, 2))] = 0  # no map agrees with a point that isn't finite, nor may it fail the others
+    h = np.linalg.inv(b) @ np.linalg.svd(rows)[2][:, -1].reshape(-1, 3, 3) @ a
+    with np.errstate(all="ignore"):
+        return h / h[:, 2:, 2:]
+
+
 def robust_homography(src, dst, rounds: int = 200, limit: float = 1.0, seed: int = 0):
-    """The transform that most correspondences agree with, and which they are; samples come from a seeded order, so runs agree."""
+    """The transform that most correspondences agree with, and which they are; samples come from a seeded order, so runs agree. All samples are solved at once."""
     import numpy as np
 
     src, dst = np.asarray(src, float), np.asarray(dst, float)
     if len(src) < 4:
         raise ValueError("four correspondences are needed")
-    rng, best = np.random.default_rng(seed), np.zeros(len(src), bool)
-    for _ in range(rounds):
-        pick = rng.choice(len(src), 4, replace=False)
-        try:
-            h = estimate_homography(src[pick], dst[pick])
-        except np.linalg.LinAlgError:
-            continue
-        mapped = np.hstack([src, np.ones((len(src), 1))]) @ h.T
-        with np.errstate(all="ignore"):
-            off = np.linalg.norm(mapped[:, :2] / mapped[:, 2:] - dst, axis=1)
-        inside = off < limit
-        best = inside if inside.sum() > best.sum() else best
+    pick = _samples(len(src), rounds, seed)
+    h = _estimate_fours(src[pick], dst[pick])
+    with np.errstate(all="ignore"):
+        mapped = np.hstack([src, np.ones((len(src), 1))]) @ h.transpose(0, 2, 1)
+        inside = np.linalg.norm(mapped[..., :2] / mapped[..., 2:] - dst, axis=2) < limit
+    best = inside[inside.sum(1).argmax()]  # the first of those with most
     if best.sum() < 4:
         raise ValueError("no four correspondences agree")
     return estimate_homography(src[best], dst[best]), best
@@ -146,7 +175,9 @@ def pair_homographies(matches: DataFrame, rounds: int = 200, limit: float = 1.0,
 
     kinds = ", ".join(f"{k} long" for k in keys)
     rows = matches.select(*(F.col(k).cast("long").alias(k) for k in keys), *(F.col(c).cast("double").alias(c) for c in ("xs", "ys", "xd", "yd")))
-    return rows.groupBy(*keys).applyInPandas(fit, f"{kinds}, {', '.join(f'{h} double' for h in hg.H)}, n long, inliers long, ok boolean")
+    # Few bytes and much work: dealt by number, else Spark makes one task of small partitions.
+    tasks = int(rows.sparkSession.conf.get("spark.sql.shuffle.partitions"))
+    return rows.repartition(tasks, *keys).groupBy(*keys).applyInPandas(fit, f"{kinds}, {', '.join(f'{h} double' for h in hg.H)}, n long, inliers long, ok boolean")
 
 
 def warp_nearest(pixels: DataFrame, width: int, height: int, matrix: list[float]) -> DataFrame:

@@ -113,3 +113,18 @@ def test_pairs_are_not_written(spark, name, monkeypatch):
     frames = spark.read.parquet(f"{SF}/embeddings.parquet").count()
     most = (16 if name == "h_to_reference" else 2) * frames
     assert max(rows) <= most and len(rows) < 60
+
+
+def test_samples_are_solved_at_once(monkeypatch):
+    import numpy as np
+
+    from pixelmill.operators import register
+
+    calls, svd = [], np.linalg.svd
+    monkeypatch.setattr(np.linalg, "svd", lambda *a, **b: calls.append(1) or svd(*a, **b))
+    src = np.array([(i % 4 * 7.0 + i, i // 4 * 11.0 + i % 3) for i in range(12)])
+    dst = np.stack([src[:, 0] + 5, src[:, 1] - 2], 1)
+    dst[3::4] += 40
+    dst[11] = np.nan
+    h, inside = register.robust_homography(src, dst)
+    assert len(calls) == 2 and inside.sum() == 9 and np.allclose(h, [[1, 0, 5], [0, 1, -2], [0, 0, 1]])
