@@ -8,7 +8,7 @@ from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
 from pixelmill.operators import kmeans
-from pixelmill.session import bounded
+from pixelmill.session import bounded, written
 
 #: Clusters that are joined with every image when zeros are asked for.
 MAX_FILLED = 100_000
@@ -109,14 +109,69 @@ def tf_idf(histogram: DataFrame, images: int) -> DataFrame:
     return histogram.join(seen, "cluster_id").select("image_id", "cluster_id", (F.col("n") * F.log(F.lit(float(images)) / F.col("df"))).alias("w"))
 
 
+#: Images in a row of packed weights, queries that travel to every task, and scores that a task holds at once.
+BLOCK_IMAGES, MAX_QUERIES, MAX_SCORES = 2048, 500_000, 4_000_000
+
+
 def similar(weights: DataFrame, queries: DataFrame, k: int = 5) -> DataFrame:
-    """(image_id, rank, other_id, cosine): the k nearest images of each query image, over the clusters that they share."""
+    """(image_id, rank, other_id, cosine): the k nearest images of each query image, over the clusters that they share.
+
+    Packed blocks of queries meet packed blocks of images in a task, which keeps k for each query: no pair is dealt out.
+    """
     norm = weights.groupBy("image_id").agg(F.sqrt(F.sum(F.col("w") * F.col("w"))).alias("norm"))
     unit = weights.join(norm, "image_id").where("norm > 0").select("image_id", "cluster_id", (F.col("w") / F.col("norm")).alias("w"))
+    unit = written(unit)
     q = unit.join(queries.select("image_id").distinct(), "image_id", "left_semi")
-    dots = q.alias("a").join(unit.alias("b"), F.col("a.cluster_id") == F.col("b.cluster_id")).where("a.image_id <> b.image_id").groupBy(F.col("a.image_id").alias("image_id"), F.col("b.image_id").alias("other_id")).agg(F.round(F.sum(F.col("a.w") * F.col("b.w")), 6).alias("cosine"))
+    side = _packed(q).select(*(F.col(c).alias(f"q_{c}") for c in ("image_id", "cluster_id", "w")))
+    side = F.broadcast(side) if q.agg(F.count_distinct("image_id")).first()[0] <= MAX_QUERIES else side
+
+    def run(batches: Iterator) -> Iterator:
+        import numpy as np
+        import pyarrow as pa
+
+        flat = lambda b, i, row: b.column(i)[row].values.to_numpy()
+        for b in batches:
+            for row in range(b.num_rows):
+                image, cluster, w, q_image, q_cluster, q_w = (flat(b, i, row) for i in range(6))
+                columns = np.unique(q_cluster)
+                at = np.minimum(np.searchsorted(columns, cluster), len(columns) - 1)
+                both = columns[at] == cluster
+                images, place = np.unique(image[both], return_inverse=True)
+                if not len(images):
+                    continue
+                other, has = np.zeros((len(images), len(columns))), np.zeros((len(images), len(columns)), np.float32)
+                other[place, at[both]], has[place, at[both]] = w[both], 1
+                asked, q_place = np.unique(q_image, return_inverse=True)
+                q_at, each, out = np.searchsorted(columns, q_cluster), max(1, MAX_SCORES // max(len(images), len(columns))), []
+                for lo in range(0, len(asked), each):
+                    some = asked[lo : lo + each]
+                    mine = (q_place >= lo) & (q_place < lo + each)
+                    x, shares = np.zeros((len(some), len(columns))), np.zeros((len(some), len(columns)), np.float32)
+                    x[q_place[mine] - lo, q_at[mine]], shares[q_place[mine] - lo, q_at[mine]] = q_w[mine], 1
+                    # Rounded before they are compared, so that equals go by image; images are in order of their numbers.
+                    score = np.floor((x @ other.T) * 1e6 + 0.5)
+                    score[(shares @ has.T == 0) | (some[:, None] == images[None])] = -np.inf
+                    for _ in range(min(k, len(images))):
+                        best = score.argmax(1)
+                        value = score[np.arange(len(some)), best]
+                        good = value > -np.inf
+                        out.append((some[good], images[best[good]], value[good] / 1e6))
+                        score[np.arange(len(some)), best] = -np.inf
+                columns = [np.concatenate(c) for c in zip(*out, strict=True)]
+                yield pa.RecordBatch.from_arrays([pa.array(c) for c in columns], names=["image_id", "other_id", "cosine"])
+
+    near = _packed(unit).join(side).mapInArrow(run, "image_id long, other_id long, cosine double")
     rank = F.row_number().over(Window.partitionBy("image_id").orderBy(F.desc("cosine"), "other_id"))
-    return dots.withColumn("rank", rank).where(F.col("rank") <= k).select("image_id", "rank", "other_id", "cosine")
+    return near.withColumn("rank", rank).where(F.col("rank") <= k).select("image_id", "rank", "other_id", "cosine")
+
+
+def _packed(weights: DataFrame) -> DataFrame:
+    """Weights of about BLOCK_IMAGES images in a row, as three arrays; where the images are few, a row for each of several tasks."""
+    images = weights.agg(F.count_distinct("image_id")).first()[0]
+    blocks = max(int(weights.sparkSession.conf.get("spark.sql.shuffle.partitions")), -(-images // BLOCK_IMAGES))
+    row = F.collect_list(F.struct(F.col("image_id").cast("long").alias("image_id"), "cluster_id", F.col("w").cast("double").alias("w")))
+    each = weights.withColumn("block", F.pmod(F.xxhash64("image_id"), F.lit(blocks))).repartition(blocks, "block").groupBy("block").agg(row.alias("r"))
+    return each.select(*(F.col(f"r.{c}").alias(c) for c in ("image_id", "cluster_id", "w")))
 
 
 def choose_strategy(features_per_image: float, clusters: int, dims: int, work: float = 5e7, batch_rows: int = 10_000) -> str:

@@ -128,3 +128,28 @@ def test_samples_are_solved_at_once(monkeypatch):
     dst[11] = np.nan
     h, inside = register.robust_homography(src, dst)
     assert len(calls) == 2 and inside.sum() == 9 and np.allclose(h, [[1, 0, 5], [0, 1, -2], [0, 0, 1]])
+
+
+def test_similar_images_are_found_in_blocks(spark, monkeypatch):
+    """No join lists the images that share a cluster; ties, images without a shared cluster and several blocks as plain loops have them."""
+    import random
+
+    from pixelmill.operators import bof
+
+    rnd = random.Random(3)
+    rows = [(i, c, float(rnd.choice([0, 1, 1, 2]))) for i in range(120) for c in rnd.sample(range(6), rnd.randrange(1, 4))] + [(500, 99, 1.0), (501, 98, 0.0)]
+    weights = spark.createDataFrame(rows, "image_id long, cluster_id int, w double")
+    queries = weights.where("image_id % 5 = 0")
+    monkeypatch.setattr(bof, "BLOCK_IMAGES", 20)
+    out = bof.similar(weights, queries, 3)
+    assert not [x for x in out._jdf.queryExecution().executedPlan().toString().splitlines() if "Join" in x and "cluster_id" in x]
+    of = {}
+    for i, c, w in rows:
+        of.setdefault(i, {})[c] = w
+    norm = {i: sum(w * w for w in x.values()) ** 0.5 for i, x in of.items()}
+    want = []
+    for i in (x for x in of if x % 5 == 0 and norm[x]):
+        scores = sorted((-round(sum(of[i][c] * w for c, w in of[j].items() if c in of[i]) / norm[i] / norm[j], 6), j) for j in of if j != i and norm[j] and set(of[i]) & set(of[j]))
+        want += [(i, r + 1, j, -s) for r, (s, j) in enumerate(scores[:3])]
+    got = sorted(map(tuple, out.collect()))
+    assert [g[:3] for g in got] == sorted(w[:3] for w in want) and [g[3] for g in got] == pytest.approx([w[3] for w in sorted(want)], abs=2e-6)
