@@ -153,3 +153,13 @@ def test_similar_images_are_found_in_blocks(spark, monkeypatch):
         want += [(i, r + 1, j, -s) for r, (s, j) in enumerate(scores[:3])]
     got = sorted(map(tuple, out.collect()))
     assert [g[:3] for g in got] == sorted(w[:3] for w in want) and [g[3] for g in got] == pytest.approx([w[3] for w in sorted(want)], abs=2e-6)
+
+
+def test_hops_are_not_rounds(spark, monkeypatch):
+    """A chain of a hundred links: each hop was a round with tables of its own."""
+    links = spark.range(100).select(F.col("id").alias("src"), (F.col("id") + 1).alias("dst"), *(F.lit(x).alias(h) for x, h in zip(hg.IDENTITY, hg.H, strict=True)))
+    made, before = [], hg.written
+    monkeypatch.setattr(hg, "written", lambda df: made.append(1) or before(df))
+    out = hg.to_target(links, spark.createDataFrame([(0,)], "vertex long"))
+    assert sorted(map(tuple, out.select("src", "hops").collect())) == [(i, i) for i in range(101)]
+    assert len(made) < 40
